@@ -1,0 +1,51 @@
+"""Shared helpers: the scratch folder that all executors see, and row keys made from content."""
+
+from __future__ import annotations
+
+import atexit
+import shutil
+import tempfile
+import uuid
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+SPACE_CLASS = r"[\x20\x09-\x0D]+"
+
+_local_dir: list[str] = []
+
+
+def scratch_root(spark: SparkSession) -> str:
+    """The folder in spark.checkpoint.dir; only where that is unset (tests, one machine) a temporary one."""
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if shared:
+        return shared.rstrip("/")
+    if not _local_dir:
+        _local_dir.append(tempfile.mkdtemp(prefix="llm-scratch-"))
+        atexit.register(shutil.rmtree, _local_dir[0], True)
+    return f"file://{_local_dir[0]}"
+
+
+def stash(df: DataFrame, name: str) -> DataFrame:
+    """Write df as Parquet in the shared scratch folder and read it back.
+
+    Lineage ends there, so a lost executor costs a reread and not a rerun, and
+    values that depend on task placement are computed once.
+    """
+    spark = df.sparkSession
+    path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def row_key(id_col: str, text: Column) -> list[Column]:
+    """Two longs that name a row by its id and its text. Rows equal in both share a key; every user of the key treats them alike."""
+    ident = F.col(id_col)
+    return [
+        F.coalesce(ident.try_cast("long"), F.lit(0)).alias("key_id"),
+        F.xxhash64(ident.isNull(), ident.cast("string"), text).alias("key_text"),
+    ]
+
+
+def text_of(text_col: str) -> Column:
+    return F.coalesce(F.col(text_col), F.lit(""))
