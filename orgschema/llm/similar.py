@@ -1,0 +1,166 @@
+"""Groups of texts whose shingle sets are alike to a given degree, for cases that a few differing SimHash bits cannot reach.
+
+At a similarity of 0.8 on five-word shingles, 64-bit SimHash fingerprints differ in
+about ten bits, and any exact probing of ten bits costs a fixed share of all pairs.
+So here MinHash bands propose pairs, and signatures verify them; pairs whose SimHash
+fingerprints differ in at most two bits are linked besides, by near_dup.
+
+Equal texts are one node from the start. In a bucket of a band the first node
+leads, the nodes like it follow it, the next node that does not leads the rest, and so on:
+a group of g like texts costs g comparisons and g links, not g squared. This is done
+first within each task, before the shuffle, and only leaders go on to meet those of
+other tasks, so that a group in very many rows meets in no single task.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from orgschema.llm.near_dup import DISTANCE, links, rooted, shingle_hashes, simhash_of
+from orgschema.llm.runtime import row_key, stash, text_of
+
+SHINGLE, SIMILARITY = 5, 0.8
+BANDS, ROWS = 16, 5
+#: Signature bytes that verify a pair; a pair counts as alike if the estimate is at most SLACK below the similarity asked for.
+SIGNATURE, SLACK = 128, 0.02
+NODES_HELD = 20_000
+_rng = np.random.default_rng(20_240)
+_A = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64) | np.uint64(1)
+_B = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64)
+
+
+def minhashes(blocks: list[np.ndarray]) -> np.ndarray:
+    """SIGNATURE minima of the hashes under as many maps; no hashes: all ones."""
+    out = np.full(SIGNATURE, np.uint64((1 << 64) - 1))
+    for hashes in blocks:
+        for at in range(0, len(hashes), 2048):
+            out = np.minimum(out, (hashes[at : at + 2048, None] * _A + _B).min(0))
+    return out
+
+
+def estimate(a: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Estimated similarity of one signature with each of many, from bytes that agree, less those that agree by chance."""
+    same = (many == a).mean(1)
+    return (same - 1 / 256) / (1 - 1 / 256)
+
+
+def _led(bucket: np.ndarray, sig: np.ndarray, least: float) -> np.ndarray:
+    """For nodes sorted by bucket, the index of each node's leader (its own if it leads)."""
+    lead = np.arange(len(bucket))
+    edges = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
+    for lo, hi in zip(edges, edges[1:], strict=False):
+        if hi - lo == 1:
+            continue
+        rest = np.arange(lo, hi)
+        while len(rest) > 1:
+            near = estimate(sig[rest[0]], sig[rest[1:]]) >= least
+            lead[rest[1:][near]] = rest[0]
+            rest = rest[1:][~near]
+    return lead
+
+
+def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, distance: int = DISTANCE) -> DataFrame:
+    """id, key_id, key_text, root, one row per input row; rows of one root are a group. Texts without words are alike.
+
+    A null text is empty. Rows that repeat are in the same group; an empty table gives none.
+    """
+    least = similarity - SLACK
+    source = df.select(F.col(id_col).alias("id"), *row_key(id_col, text_of(text_col)), F.xxhash64(F.lit(1), text_of(text_col)).alias("node"), text_of(text_col).alias("text"))
+    id_type = source.schema["id"].dataType.simpleString()
+
+    def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            fps, sigs, bands = [], [], []
+            for text in batch.column(4).to_pylist():
+                blocks = list(shingle_hashes(text, shingle))
+                fps.append(simhash_of(blocks))
+                low = minhashes(blocks)
+                sigs.append((low >> np.uint64(56)).astype(np.uint8).tobytes())
+                bands.append(low[: BANDS * ROWS].reshape(BANDS, ROWS))
+            mixed = _band_keys(np.array(bands)) if bands else np.zeros((0, BANDS), np.int64)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sigs, pa.binary()), pa.array(list(mixed), pa.list_(pa.int64()))], ["id", "key_id", "key_text", "node", "fp", "sig", "bands"])
+
+    marked = stash(source.mapInArrow(signed, f"id {id_type}, key_id long, key_text long, node long, fp long, sig binary, bands array<long>"), "signed")
+
+    def locally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def flush() -> pa.RecordBatch:
+            t = pa.Table.from_batches(held).combine_chunks()
+            held.clear()
+            node, first = np.unique(t["node"].to_numpy(), return_index=True)
+            t = t.take(pa.array(first))
+            sig = np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+            keys = np.array(t["bands"].to_pylist(), np.int64).reshape(-1, BANDS)
+            out = [np.zeros((0, 3), np.int64)]
+            leaders = []
+            for band in range(BANDS):
+                order = np.argsort(keys[:, band], kind="stable")
+                lead = _led(keys[order, band], sig[order], least)
+                own = lead == np.arange(len(lead))
+                out.append(np.column_stack([np.full((~own).sum(), -1), node[order[~own]], node[order[lead[~own]]]]))
+                leaders.append((np.full(own.sum(), band), keys[order[own], band], order[own]))
+            band, key, at = (np.concatenate(x) for x in zip(*leaders, strict=True))
+            edges = np.concatenate(out)
+            sigs = pa.chunked_array([t["sig"].combine_chunks() if isinstance(t["sig"], pa.ChunkedArray) else t["sig"]]).combine_chunks().take(pa.array(at))
+            none = pa.nulls(len(edges), pa.binary())
+            return pa.RecordBatch.from_arrays(
+                [pa.array(np.append(edges[:, 0], band).astype(np.int32)), pa.array(np.append(edges[:, 1], key)), pa.array(np.append(edges[:, 2], node[at])), pa.concat_arrays([none, sigs.cast(pa.binary())])],
+                ["band", "x", "y", "sig"],
+            )
+
+        for batch in batches:
+            if batch.num_rows:
+                held.append(batch)
+            if sum(b.num_rows for b in held) >= NODES_HELD:
+                yield flush()
+        if held:
+            yield flush()
+
+    def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rest: pa.Table | None = None
+
+        def edges(t: pa.Table) -> pa.RecordBatch:
+            band, key, node = (t[c].to_numpy() for c in ("band", "x", "y"))
+            sig = np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+            bucket = np.cumsum(np.append(True, (band[1:] != band[:-1]) | (key[1:] != key[:-1])))
+            lead = _led(bucket, sig, least)
+            follows = np.flatnonzero((lead != np.arange(len(lead))) & (node != node[lead]))
+            return pa.RecordBatch.from_arrays([pa.array(node[follows]), pa.array(node[lead[follows]])], ["a", "b"])
+
+        for batch in batches:
+            t = pa.Table.from_batches([batch])
+            t = t if rest is None else pa.concat_tables([rest, t]).combine_chunks()
+            band, key = t["band"].to_numpy(), t["x"].to_numpy()
+            last = np.flatnonzero((band[1:] != band[:-1]) | (key[1:] != key[:-1]))
+            cut = int(last[-1]) + 1 if len(last) else 0
+            rest = t.slice(cut)
+            if cut:
+                yield edges(t.slice(0, cut))
+        if rest is not None and rest.num_rows:
+            yield edges(rest)
+
+    found = stash(marked.select("node", "sig", "bands").mapInArrow(locally, "band int, x long, y long, sig binary"), "bands")
+    near = found.where("band < 0").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    met = found.where("band >= 0").repartition("band", "x").sortWithinPartitions("band", "x", "y").mapInArrow(across, "a long, b long")
+    # Fingerprint links join nodes through one node of each fingerprint.
+    prints = stash(marked.groupBy("fp").agg(F.min("node").alias("least")), "prints")
+    by_print = rooted(prints, links(prints.select("fp"), distance))
+    tied = by_print.groupBy("root").agg(F.min("least").alias("b")).join(by_print, "root").join(marked.select("fp", "node").distinct(), "fp").select(F.col("node").alias("a"), "b").where("a <> b")
+    nodes = stash(marked.groupBy(F.col("node").alias("fp")).agg(F.min("id").alias("least")), "texts")
+    roots = rooted(nodes, near.unionByName(met).unionByName(tied))
+    return marked.join(roots.select(F.col("fp").alias("node"), "root"), "node").select("id", "key_id", "key_text", "root")
+
+
+def _band_keys(bands: np.ndarray) -> np.ndarray:
+    """One number for each band's minima."""
+    out = np.zeros(bands.shape[:2], np.uint64)
+    for i in range(ROWS):
+        out = (out ^ (bands[:, :, i] * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xC2B2AE3D27D4EB4F)
+        out ^= out >> np.uint64(29)
+    return out.view(np.int64)
