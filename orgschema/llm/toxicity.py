@@ -1,0 +1,329 @@
+"""Toxicity by a support vector machine on a gapped subsequence string kernel with Nyström landmarks.
+
+A text is judged by its units: words, long words as overlapping windows of
+characters, and runs of single characters as one unit. Two units are alike by the
+subsequences of three characters that they share, each with weight DECAY per
+character that it spans, up to SPAN; so gaps and inserted characters cost little.
+Each unit is mapped to its kernel values with landmark units, whitened (Nyström),
+and a linear support vector machine is trained on labelled sentences: of a toxic
+training text the sentence units that look worst, of others all kinds and the worst.
+A text's margin is its worst unit's, and a logistic curve makes it a score.
+
+What was learnt is linear in the kernel with few landmarks, so it collapses into
+one table of weights for character triples; scoring needs that table only.
+"""
+
+from __future__ import annotations
+
+import re
+from collections import Counter
+from collections.abc import Iterator
+from dataclasses import dataclass
+from itertools import combinations
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from orgschema.llm.pieces import PieceCache
+from orgschema.llm.runtime import text_of
+
+THRESHOLD = 0.7
+#: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the text, and characters of each text.
+TRAIN_TOXIC, TRAIN_OTHER = 3_000, 6_000
+LANDMARKS = 256
+WIDTH, DECAY, SPAN = 8, 0.6, 5
+_SHAPES = [(a, b) for a, b in combinations(range(1, SPAN), 2)]
+_SYMBOLS = 64
+#: Signs that stand for letters.
+_STANDS_FOR = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"})
+_SENTENCE = re.compile(r"(?<=[.!?;])\s+|\n+")
+_RUN = re.compile(r"\S{3,}")
+_EDGE = "\"'()[]{}<>.,;:?*_-|#~`"
+
+
+def units_of_word(word: str) -> list[str]:
+    """The units of one word, lower case, without signs at its ends."""
+    bare = word.lower().strip(_EDGE).translate(_STANDS_FOR)
+    if len(bare) <= WIDTH:
+        return [bare] if len(bare) >= 3 else []
+    return [bare[i : i + WIDTH] for i in range(len(bare) - WIDTH + 1)]
+
+
+def _spelled(words: list[str]) -> list[str]:
+    """Runs of three and more single characters, joined."""
+    return _RUN.findall("".join([w if len(w) == 1 else " " for w in words]))
+
+
+def sentences(text: str) -> list[str]:
+    return [s for s in _SENTENCE.split(text) if s]
+
+
+def _codes(units: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Triples of each unit: codes (with a spare code where there is none) and weights."""
+    raw = np.zeros((len(units), WIDTH + SPAN), np.int64)
+    for i, u in enumerate(units):
+        points = np.frombuffer(u.encode("utf-32-le"), "<u4").astype(np.int64)
+        raw[i, : len(points)] = np.where((points >= 97) & (points <= 122), points - 96, 27 + points % 36)
+    columns, weights = [], []
+    for a, b in _SHAPES:
+        x, y, z = raw[:, :WIDTH], raw[:, a : WIDTH + a], raw[:, b : WIDTH + b]
+        code = (x * _SYMBOLS + y) * _SYMBOLS + z
+        columns.append(np.where(z > 0, code, 0))
+        weights.append(np.full(WIDTH, DECAY ** (b + 1)))
+    return np.concatenate(columns, axis=1), np.concatenate(weights)
+
+
+def features(units: list[str]) -> np.ndarray:
+    """Normalised kernel features of the units as sorted (code, value) rows: codes and values of equal shape, value 0 for what is merged."""
+    code, weight = _codes(units)
+    value = np.where(code > 0, weight, 0.0)
+    order = np.argsort(code, axis=1, kind="stable")
+    code, value = np.take_along_axis(code, order, 1), np.take_along_axis(value, order, 1)
+    # equal codes are merged into the last of them
+    total = np.cumsum(value, axis=1)
+    last = np.concatenate([code[:, 1:] != code[:, :-1], np.ones((len(code), 1), bool)], axis=1)
+    ends = np.where(last, total, 0.0)
+    before = np.maximum.accumulate(np.concatenate([np.zeros((len(code), 1)), ends[:, :-1]], axis=1), axis=1)
+    merged = np.where(last, total - before, 0.0)
+    norm = np.sqrt((merged**2).sum(1, keepdims=True))
+    return code, np.divide(merged, norm, out=np.zeros_like(merged), where=norm > 0)
+
+
+def kernel(a: list[str], b: list[str]) -> np.ndarray:
+    """Kernel of every unit in a with every unit in b. b: landmarks, so few."""
+    code, value = features(b)
+    used = np.unique(code[value > 0])
+    place = np.zeros(_SYMBOLS**3, np.int32)
+    place[used] = np.arange(1, len(used) + 1)
+    rows = np.zeros((len(used) + 1, len(b)), np.float32)
+    for j in range(len(b)):
+        real = value[j] > 0
+        rows[place[code[j][real]], j] = value[j][real]
+    out = np.zeros((len(a), len(b)), np.float32)
+    for at in range(0, len(a), 4096):
+        code, value = features(a[at : at + 4096])
+        for i in range(code.shape[1]):
+            out[at : at + 4096] += rows[place[code[:, i]]] * value[:, i, None].astype(np.float32)
+    return out
+
+
+@dataclass(frozen=True)
+class Model:
+    """weights: of each character triple; a unit's margin is its features' product with them plus bias; a, b: the logistic curve."""
+
+    weights: np.ndarray
+    bias: float
+    a: float
+    b: float
+
+    def margins(self, units: list[str]) -> np.ndarray:
+        out = np.empty(len(units))
+        for at in range(0, len(units), 8192):
+            code, value = features(units[at : at + 8192])
+            out[at : at + 8192] = (self.weights[code] * value).sum(1) + self.bias
+        return out
+
+    def score(self, margin: float) -> float:
+        return float(1 / (1 + np.exp(np.clip(-(self.a * margin + self.b), -40, 40))))
+
+
+class Scorer:
+    """Scores texts; keeps the margins of words that it has seen."""
+
+    def __init__(self, model: Model):
+        self.model = model
+        self.words = PieceCache(self._word)
+
+    def _word(self, word: str) -> float:
+        units = units_of_word(word)
+        return float(self.model.margins(units).max()) if units else self.model.bias
+
+    def learn(self, words: set[str]) -> None:
+        """Margins of many new words at once."""
+        new = [w for w in words if w not in self.words]
+        units = [(w, u) for w in new for u in units_of_word(w)]
+        worst: dict[str, float] = {}
+        for (w, _), m in zip(units, self.model.margins([u for _, u in units]).tolist(), strict=True):
+            if m > worst.get(w, -np.inf):
+                worst[w] = m
+        if len(self.words) + len(new) > self.words.cap:
+            self.words.clear()
+        self.words.update({w: worst.get(w, self.model.bias) for w in new})
+
+    def margin(self, text: str) -> float:
+        words = text.split()
+        worst = max(map(self.words.__getitem__, words), default=self.model.bias)
+        return max([worst, *(m for s in _spelled(words) for m in self.model.margins(units_of_word(s)).tolist())])
+
+
+def _text_units(text: str) -> set[str]:
+    """The units of all sentences; what is spelled out by single characters stays within a sentence."""
+    out: set[str] = set()
+    for sentence in sentences(text):
+        words = sentence.split()
+        for w in [*set(words), *_spelled(words)]:
+            out.update(units_of_word(w))
+    return out
+
+
+def _svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 30) -> np.ndarray:
+    """Linear support vector machine with squared hinge loss, by Newton steps; the last weight is the bias."""
+    x = np.concatenate([x, np.ones((len(x), 1), x.dtype)], axis=1).astype(np.float64)
+    w = np.zeros(x.shape[1])
+    for _ in range(rounds):
+        inside = y * (x @ w) < 1
+        xs, cs = x[inside], cost[inside]
+        fresh = np.linalg.solve(np.eye(len(w)) * 1.0 + (xs * cs[:, None]).T @ xs, (xs * cs[:, None]).T @ y[inside])
+        if np.abs(fresh - w).max() < 1e-6:
+            break
+        w = fresh
+    return w
+
+
+def _logistic(margin: np.ndarray, y: np.ndarray) -> tuple[float, float]:
+    """Slope and offset of the score's curve, fitted with slightly drawn-in targets."""
+    target = np.where(y > 0, (np.sum(y > 0) + 1) / (np.sum(y > 0) + 2), 1 / (np.sum(y <= 0) + 2))
+    p = np.array([1.0, 0.0])
+    z = np.column_stack([margin, np.ones_like(margin)])
+    for _ in range(50):
+        s = 1 / (1 + np.exp(-np.clip(z @ p, -40, 40)))
+        step = np.linalg.solve((z * (s * (1 - s) + 1e-9)[:, None]).T @ z + 1e-3 * np.eye(2), z.T @ (target - s) - 1e-3 * p)
+        p = p + np.clip(step, -2, 2)
+    return float(max(p[0], 1e-3)), float(p[1])
+
+
+def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: int = 7) -> Model:
+    """A model from labelled texts. Without texts of either class every text gets the share of toxic ones."""
+    y = np.array(labels)
+    share = float(np.clip(y.mean() if len(y) else 0.5, 0.01, 0.99))
+    flat = Model(np.zeros(_SYMBOLS**3), 0.0, 1.0, float(np.log(share / (1 - share))))
+    if not len(y) or y.min() == y.max():
+        return flat
+    number: dict[str, int] = {}
+    per_text = [np.array([number.setdefault(u, len(number)) for u in sorted(_text_units(t))], np.int32) for t in texts]
+    names = list(number)
+    n_bad, n_good = int(y.sum()), int(len(y) - y.sum())
+    # How much oftener a stretch of four characters occurs in toxic texts; a unit is as suspicious as its worst stretch.
+    stretch: dict[str, int] = {}
+    of_unit = [[stretch.setdefault(u[i : i + 4], len(stretch)) for i in range(max(1, len(u) - 3))] for u in names]
+    seen = np.zeros((2, len(stretch)))
+    for units, label in zip(per_text, y.tolist(), strict=True):
+        seen[label][list({g for u in units.tolist() for g in of_unit[u]})] += 1
+    odds = np.where(seen[1] > 1, np.log((seen[1] + 0.1) / n_bad) - np.log((seen[0] + 0.5) / n_good), -1.0)
+    suspicion = np.array([max(odds[g]) for g in of_unit])
+
+    def worst(of: np.ndarray) -> list[tuple[int, float]]:
+        """Each text's worst unit, -1 for none, by a value for each unit."""
+        return [(int(u[of[u].argmax()]), float(of[u].max())) if len(u) else (-1, -np.inf) for u in per_text]
+
+    rng = np.random.default_rng(seed)
+    bad, good, pool = [], [], []
+    for units, (top, value), label in zip(per_text, worst(suspicion), y.tolist(), strict=True):
+        if label and value > 1.5:
+            bad.append(top)
+        elif not label and len(units):
+            pool += rng.choice(units, 3).tolist()
+            good.append(top)
+    if not bad:
+        return flat
+    good += pool
+    common = [u for u, _ in Counter(bad).most_common(landmarks // 2)]
+    marks = [names[i] for i in sorted({*common, *rng.permutation(np.unique(pool))[: landmarks - len(common)].tolist()})]
+    values, vectors = np.linalg.eigh(kernel(marks, marks).astype(np.float64))
+    keep = values > 1e-6 * values.max()
+    whiten = vectors[:, keep] / np.sqrt(values[keep])
+    code, value = features(marks)
+    base = list(good)
+    for _ in range(3):
+        units = [*bad, *good]
+        sign = np.array([1.0] * len(bad) + [-1.0] * len(good))
+        cost = np.where(sign > 0, min(40.0, 4.0 * len(good) / len(bad)), 4.0)
+        w = _svm(kernel([names[u] for u in units], marks) @ whiten, sign, cost)
+        alpha = whiten @ w[:-1]
+        weights = np.zeros(_SYMBOLS**3)
+        for j in range(len(marks)):
+            np.add.at(weights, code[j], alpha[j] * value[j])
+        model = Model(weights, float(w[-1]), 1.0, 0.0)
+        # Witnesses anew: each toxic text's worst unit if it looks bad at all, and other texts' worst units as hard cases.
+        tops = worst(model.margins(names))
+        bad = [u for (u, m), label in zip(tops, y, strict=True) if label and m > -0.5] or bad
+        good = base + [u for (u, m), label in zip(tops, y, strict=True) if not label and m > -1]
+    a, b = _logistic(np.array([m if u >= 0 else model.bias for u, m in tops]), y)
+    return Model(weights, model.bias, a, b)
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> DataFrame:
+    """text, toxic: at most so many labelled rows of each class, none of them held out, by the least text hashes."""
+    known = labels.select(F.col(id_col).alias("key"), F.col("toxic").cast("int").alias("toxic")).where("key IS NOT NULL AND toxic IN (0, 1)")
+    known = known.where(~held_out(F.col("key"))).groupBy("key").agg(F.max("toxic").alias("toxic"))
+    joined = docs.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(known, "key").select("text", "toxic", F.xxhash64("text").alias("h"))
+    part = lambda label, n: joined.where(F.col("toxic") == label).orderBy("h").limit(n).select("text", "toxic")
+    return part(1, toxic).unionByName(part(0, other))
+
+
+def held_out(ident: Column) -> Column:
+    return F.crc32(F.encode(ident.cast("string"), "UTF-8")) % 3 == 1
+
+
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
+    """Fits the model on the bounded sample of training_rows."""
+    rows = training_rows(docs, labels, id_col, text_col).collect()
+    rows.sort(key=lambda r: (r.toxic, r.text))
+    return fit([r.text for r in rows], [r.toxic for r in rows])
+
+
+def _scored(model: Model, spark) -> callable:
+    shared = spark.sparkContext.broadcast(model)
+
+    def scores(texts: pa.Array) -> list[float]:
+        scorer = _scorer(shared)
+        every = [t or "" for t in texts.to_pylist()]
+        out = []
+        for at in range(0, len(every), 256):
+            part = every[at : at + 256]
+            scorer.learn({w for t in part for w in t.split()})
+            out += [scorer.model.score(scorer.margin(t)) for t in part]
+        return out
+
+    return scores
+
+
+_scorers: dict[int, Scorer] = {}
+
+
+def _scorer(shared) -> Scorer:
+    """One for each broadcast model in a worker process; only the last is kept."""
+    if id(shared.value) not in _scorers:
+        _scorers.clear()
+        _scorers[id(shared.value)] = Scorer(shared.value)
+    return _scorers[id(shared.value)]
+
+
+def classify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """One row per input row: id, held_out, score, predicted (1 if score >= threshold).
+
+    A null text is empty; the empty text has the score of having no units. A null id
+    is not held out. Repeated rows give repeated results; an empty table gives none.
+    """
+    scores = _scored(model, df.sparkSession)
+    source = df.select(F.col(id_col).alias("id"), F.coalesce(held_out(F.col(id_col)), F.lit(False)).alias("held_out"), text_of(text_col).alias("text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(scores(batch.column(2)), pa.float64())], ["id", "held_out", "score"])
+
+    out = source.mapInArrow(run, f"id {source.schema['id'].dataType.simpleString()}, held_out boolean, score double")
+    return out.select(F.col("id").alias(id_col), "held_out", "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def clean(df: DataFrame, model: Model, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """df without the rows whose text scores threshold or more; rows and columns are otherwise as they came."""
+    scores, at = _scored(model, df.sparkSession), df.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array([s < threshold for s in scores(batch.column(at))]))
+
+    return df.mapInArrow(run, df.schema)
