@@ -1,0 +1,192 @@
+"""Exact top-k by inner product over a pivot-distance index.
+
+Vectors become integers, floor(scale * x). One more coordinate brings all of them
+to the norm of the longest; then the nearest to a query (with 0 there) are those of
+the greatest inner product. Every vector is keyed by its nearest pivot and its
+distance to it; sorted by distance, a pivot's vectors form rings (annuli), and a
+ring of very many vectors has several cells. A query first searches the ring
+around its own distance at its nearest pivot. The k-th score found bounds how far
+the rest may lie, and by the triangle inequality only rings that reach within that
+distance are searched; in a cell, rings are left as soon as the bound passes.
+Scores are exact integers; the bounds are widened by what floating point may lose.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import functions as F
+
+from orgschema.llm.runtime import stash
+
+SCALE, K, QUERY_STEP = 1024, 10, 100
+#: Pivots are chosen from a bounded sample, farthest first; every vector is indexed.
+PIVOTS, SAMPLE = 32, 4_096
+#: Vectors of a cell; distances of a pivot are first counted in so many bins.
+CELL, BINS = 4_096, 128
+QUERY_BLOCK = 1_024
+_SLACK = 1e-6
+
+
+def integer_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = SCALE) -> DataFrame:
+    """vec_id, v (array<long>), n2 (squared norm). Rows with a null id or vector, or null or non-finite components, are left out."""
+    x = F.col(vector_col)
+    fine = lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c.cast("double")) < float("inf"))
+    ok = df.where(F.col(id_col).isNotNull() & x.isNotNull() & F.forall(x, fine))
+    v = ok.select(F.col(id_col).cast("long").alias("vec_id"), F.transform(x, lambda c: F.floor(F.lit(float(scale)) * c.cast("double")).cast("long")).alias("v"))
+    return v.withColumn("n2", F.aggregate("v", F.lit(0).cast("long"), lambda a, c: a + c * c))
+
+
+def _matrix(column: pa.Array | pd.Series, width: int) -> np.ndarray:
+    """Vectors as rows; shorter ones end in zeros."""
+    rows = column.to_numpy(zero_copy_only=False) if isinstance(column, pa.Array) else column.to_numpy()
+    out = np.zeros((len(rows), width), np.int64)
+    for i, r in enumerate(rows):
+        out[i, : len(r)] = r
+    return out
+
+
+def _lifted(v: np.ndarray, n2: np.ndarray, longest: int) -> np.ndarray:
+    return np.column_stack([v.astype(np.float64), np.sqrt(np.maximum(0.0, longest - n2.astype(np.float64)))])
+
+
+def choose_pivots(sample: np.ndarray, pivots: int) -> np.ndarray:
+    """Farthest-first: each pivot is the sampled vector farthest from those before it; fewer if the sample has fewer distinct ones."""
+    if not len(sample):
+        return sample
+    chosen = [0]
+    away = ((sample - sample[0]) ** 2).sum(1)
+    while len(chosen) < pivots and away.max() > 0:
+        chosen.append(int(away.argmax()))
+        away = np.minimum(away, ((sample - sample[chosen[-1]]) ** 2).sum(1))
+    return sample[chosen]
+
+
+def _distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return np.sqrt(np.maximum(0.0, (a * a).sum(1)[:, None] + (b * b).sum(1)[None, :] - 2 * a @ b.T))
+
+
+def _best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Indexes of the k best by (score, smaller id)."""
+    if len(scores) > 4 * k:
+        least = np.partition(scores, len(scores) - k)[len(scores) - k]
+        at = np.flatnonzero(scores >= least)
+    else:
+        at = np.arange(len(scores))
+    return at[np.lexsort((ids[at], -scores[at]))][:k]
+
+
+def top_k(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", k: int = K, is_query: Column | None = None, scale: int = SCALE, pivots: int = PIVOTS, cell: int = CELL) -> DataFrame:
+    """query_id, rank (from 1), vec_id, score: each query's k greatest integer inner products over all other rows, ties to the smaller vec_id.
+
+    Queries are the rows where is_query holds (by default ids divisible by
+    QUERY_STEP). A query's own id is no candidate of it, so of rows that repeat an id
+    none is its own neighbour; as candidates and as queries they count once for each
+    distinct vector. Fewer candidates than k: all of them. An empty table gives no rows.
+    """
+    spark = df.sparkSession
+    vectors = integer_vectors(df, id_col, vector_col, scale).dropDuplicates(["vec_id", "v"])
+    about = vectors.agg(F.max("n2"), F.max(F.size("v"))).first()
+    longest, width = about[0] or 0, max(1, about[1] or 1)
+    chosen = vectors.orderBy(F.xxhash64("vec_id"), "vec_id", "v").limit(SAMPLE).select("v", "n2").collect()
+    points = choose_pivots(_lifted(_matrix(pd.Series([r.v for r in chosen], dtype=object), width), np.array([r.n2 for r in chosen], np.int64), longest), pivots)
+    shared = spark.sparkContext.broadcast(points)
+
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                far = _distances(_lifted(_matrix(batch.column(1), width), batch.column(2).to_numpy(), longest), shared.value)
+                pivot = far.argmin(1)
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(pivot.astype(np.int32)), pa.array(far[np.arange(len(far)), pivot])], ["vec_id", "v", "n2", "pivot", "far"])
+
+    index = stash(vectors.mapInArrow(keyed, "vec_id long, v array<long>, n2 long, pivot int, far double"), "index")
+    ends = {r.pivot: (r.lo, r.hi) for r in index.groupBy("pivot").agg(F.min("far").alias("lo"), F.max("far").alias("hi")).collect()}
+    if not ends:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+    # Rings: runs of a pivot's distance bins with about `cell` vectors; a ring of more is cut into several cells by a hash of the id.
+    span = spark.createDataFrame([(p, lo, max(hi - lo, 1e-9)) for p, (lo, hi) in ends.items()], "pivot int, lo double, wide double")
+    binned = index.join(F.broadcast(span), "pivot").withColumn("bin", F.least(F.lit(BINS - 1), F.floor((F.col("far") - F.col("lo")) / F.col("wide") * BINS)).cast("int"))
+    counts: dict[int, dict[int, list]] = {}
+    for r in binned.groupBy("pivot", "bin").agg(F.count(F.lit(1)).alias("n"), F.min("far").alias("near"), F.max("far").alias("away")).collect():
+        counts.setdefault(r.pivot, {})[r.bin] = [r.n, r.near, r.away]
+    ring_rows, rings = [], []
+    for p, bins in counts.items():
+        held: list[tuple[int, list]] = []
+        for b in [*sorted(bins), None]:
+            if held and (b is None or sum(x[0] for _, x in held) + bins[b][0] > cell):
+                n = sum(x[0] for _, x in held)
+                rings.append((p, held[0][1][1], held[-1][1][2], -(-n // cell)))
+                ring_rows += [(p, i, len(rings) - 1, -(-n // cell)) for i, _ in held]
+                held = []
+            if b is not None:
+                held.append((b, bins[b]))
+    ring_of = spark.createDataFrame(ring_rows, "pivot int, bin int, ring int, cells int")
+    placed = binned.join(F.broadcast(ring_of), ["pivot", "bin"]).select("ring", F.pmod(F.xxhash64("vec_id"), F.col("cells")).cast("int").alias("cell"), "far", "vec_id", "v")
+    ring_table = spark.sparkContext.broadcast((np.array([r[:3] for r in rings], np.float64), np.array([r[3] for r in rings])))
+
+    asked = is_query if is_query is not None else F.col("vec_id") % QUERY_STEP == 0
+    queries = vectors.where(asked).select("vec_id", "v", "n2")
+
+    def visits(first: bool):
+        """Rows (ring, cell) that a query searches: first its own ring, then all others that its bound does not rule out."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            table, cells = ring_table.value
+            pivot, near, away = table[:, 0].astype(int), table[:, 1], table[:, 2]
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                v, n2 = _matrix(batch.column(1), width), batch.column(2).to_numpy()
+                far = _distances(np.column_stack([v.astype(np.float64), np.zeros(len(v))]), shared.value)[:, pivot]
+                least = np.maximum(0.0, np.maximum(near - far, far - away))  # no vector of the ring is nearer than this
+                home = least.argmin(1)
+                if first:
+                    mask = np.zeros(least.shape, bool)
+                    mask[np.arange(len(mask)), home] = True
+                else:
+                    bound = batch.column(3).to_numpy(zero_copy_only=False).astype(np.float64)  # NaN: fewer than k found
+                    reach = np.sqrt(np.maximum(0.0, n2 + float(longest) - 2 * bound))
+                    slack = _SLACK * (1 + np.sqrt(n2 + float(longest)))
+                    mask = ~(least > (reach + slack)[:, None])
+                    mask[np.arange(len(mask)), home] = False
+                q, ring = np.nonzero(mask)
+                q, ring = np.repeat(q, cells[ring]), np.repeat(ring, cells[ring])
+                nth = np.arange(len(ring)) - np.maximum.accumulate(np.where(np.append(True, (q[1:] != q[:-1]) | (ring[1:] != ring[:-1])), np.arange(len(ring)), 0)) if len(ring) else ring
+                take = pa.array(q, pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(ring.astype(np.int32)), pa.array(nth.astype(np.int32)), batch.column(0).take(take), batch.column(1).take(take)], ["ring", "cell", "query_id", "q"])
+
+        return run
+
+    def search(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        """All queries of one cell, in blocks."""
+        none = pd.DataFrame({"query_id": pd.Series([], dtype="int64"), "q": pd.Series([], dtype=object), "vec_id": pd.Series([], dtype="int64"), "score": pd.Series([], dtype="int64")})
+        if not len(left) or not len(right):
+            return none
+        base, ids, out = _matrix(right["v"], width), right["vec_id"].to_numpy(), []
+        names = left["query_id"].to_numpy()
+        for at in range(0, len(left), QUERY_BLOCK):
+            scores = _matrix(left["q"].iloc[at : at + QUERY_BLOCK], width) @ base.T
+            for i, row in enumerate(scores):
+                other = np.flatnonzero(ids != names[at + i])
+                best = other[_best(row[other], ids[other], k)]
+                out.append((at + i, ids[best], row[best]))
+        which = np.repeat([i for i, _, _ in out], [len(b) for _, b, _ in out]).astype(int)
+        return pd.DataFrame({"query_id": names[which], "q": left["q"].to_numpy()[which], "vec_id": np.concatenate([b for _, b, _ in out]), "score": np.concatenate([s for _, _, s in out])})
+
+    found_shape = "query_id long, q array<long>, vec_id long, score long"
+    in_order = Window.partitionBy("query_id", "q").orderBy(F.desc("score"), "vec_id")
+
+    def searched(rows: DataFrame) -> DataFrame:
+        return rows.groupBy("ring", "cell").cogroup(placed.groupBy("ring", "cell")).applyInPandas(search, found_shape)
+
+    visit_shape = "ring int, cell int, query_id long, q array<long>"
+    early = stash(searched(queries.mapInArrow(visits(True), visit_shape)), "early")
+    kth = early.withColumn("nth", F.row_number().over(in_order)).where(F.col("nth") == k).select(F.col("query_id").alias("vec_id"), F.col("q").alias("v"), "score")
+    bounded = queries.join(kth, ["vec_id", "v"], "left").select("vec_id", "v", "n2", "score")
+    late = searched(bounded.mapInArrow(visits(False), visit_shape))
+    ranked = early.unionByName(late).withColumn("rank", F.row_number().over(in_order)).where(F.col("rank") <= k)
+    return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
