@@ -1,0 +1,161 @@
+"""Byte-level BPE encoding and decoding, with long texts encoded by overlapping chunks.
+
+A text longer than a chunk is cut into chunks that overlap. Every chunk is
+pre-tokenised on its own, in parallel; boundaries near its start may be wrong,
+but from the first boundary that two neighbours share on, both agree, since the
+pattern looks only forward. The text is cut at these shared boundaries, the parts
+between them are encoded in parallel, and where two neighbours share none (one
+pre-token longer than the overlap) they are joined and encoded as one part. A
+chunk that starts inside a long run of letters, digits, signs or white space finds
+no boundary before the run's own end, so what two neighbours share is a true boundary.
+Decoding concatenates the raw bytes of the ids.
+"""
+
+from __future__ import annotations
+
+import hashlib
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import functions as F
+
+from orgschema.llm.pieces import PATTERN, PieceCache, RankTokenizer, once, segments
+from orgschema.llm.runtime import text_of
+
+CHUNK_CHARS = 16_384
+OVERLAP_CHARS = 1_024
+
+
+class _Encoder:
+    """Caches, for each piece, its ids as packed integers and as decimal text."""
+
+    def __init__(self, path: str):
+        self.tokenizer = once(RankTokenizer, path)
+        self.packed = PieceCache(lambda piece: np.array(self.tokenizer.whole(piece), "<u4").tobytes())
+        self.words = PieceCache(lambda piece: " ".join(map(str, self.tokenizer.whole(piece))))
+
+    def __call__(self, text: str) -> tuple[np.ndarray, str]:
+        """The ids, and the same in decimal joined by spaces."""
+        if not self.tokenizer.splits(text):
+            ids = self.tokenizer.whole(text)
+            return np.array(ids, "<u4"), " ".join(map(str, ids))
+        packed, words = [], []
+        for part in segments(text):
+            found = PATTERN.findall(part)
+            packed += map(self.packed.__getitem__, found)
+            words += map(self.words.__getitem__, found)
+        return np.frombuffer(b"".join(packed), "<u4"), " ".join(words)
+
+
+def boundaries(text: str, first: int, last: int) -> list[int]:
+    """Where pre-tokens of the text end, within [first, last]; found by the pattern from the start of the text."""
+    out, at = [], 0
+    for piece in PATTERN.findall(text):
+        at += len(piece)
+        if first <= at <= last:
+            out.append(at)
+    return out
+
+
+def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", chunk_chars: int = CHUNK_CHARS, overlap_chars: int = OVERLAP_CHARS, keep_ids: bool = False) -> DataFrame:
+    """One row per input row: id, n_tokens, ids_sha256 (decimal ids joined by one space), decoded_sha256 (of the decoded bytes).
+
+    With keep_ids also ids (array<int>). A null text is empty: no ids, and the
+    digests of nothing. Null ids stay null; repeated rows give repeated results.
+    """
+    assert 1 < overlap_chars < chunk_chars
+    id_type = df.schema[id_col].dataType.simpleString()
+    source = df.select(F.col(id_col).alias("id"), text_of(text_col).alias("text"))
+    shape = f"id {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * keep_ids
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        encoder = _Encoder(path)
+        for batch in batches:
+            counts, shas, raw, every = [], [], [], []
+            for text in batch.column(1).to_pylist():
+                ids, words = encoder(text)
+                counts.append(len(ids))
+                shas.append(hashlib.sha256(words.encode()).hexdigest())
+                raw.append(hashlib.sha256(encoder.tokenizer.decode(ids.tolist())).hexdigest())
+                if keep_ids:
+                    every.append(ids.astype("i4"))
+            arrays = [batch.column(0), pa.array(counts, pa.int64()), pa.array(shas, pa.string()), pa.array(raw, pa.string())]
+            names = ["id", "n_tokens", "ids_sha256", "decoded_sha256"]
+            yield pa.RecordBatch.from_arrays(arrays + [pa.array(every, pa.list_(pa.int32()))] * keep_ids, names + ["ids"] * keep_ids)
+
+    short = source.where(F.length("text") <= chunk_chars).mapInArrow(whole, shape)
+
+    # Rows equal in id and text are encoded once and counted; the group's columns name a long text from here on.
+    name = ["id", "h1", "h2", "copies"]
+    long = (
+        source.where(F.length("text") > chunk_chars)
+        .groupBy("id", F.xxhash64("text").alias("h1"), F.xxhash64(F.lit(1), "text").alias("h2"))
+        .agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
+    )
+    step = chunk_chars - overlap_chars
+    chunks = long.select(
+        *name, F.posexplode(F.transform(F.sequence(F.lit(0), F.length("text") - overlap_chars - 1, F.lit(step)), lambda at: F.struct(at.alias("at"), F.substring("text", at + 1, F.lit(chunk_chars)).alias("body")))).alias("k", "part"),
+        F.length("text").alias("size"),
+    ).select(*name, "k", "size", "part.at", "part.body")
+
+    def pretokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            heads, tails = [], []
+            col = {n: batch.column(i) for i, n in enumerate(batch.schema.names)}
+            for at, size, body in zip(col["at"].to_pylist(), col["size"].to_pylist(), col["body"].to_pylist(), strict=True):
+                inner = boundaries(body, 1, len(body) - 1)  # the last piece may go on beyond the chunk
+                inner = inner if at + len(body) >= size else inner[:-1]
+                heads.append([at + x for x in inner if x <= overlap_chars])
+                tails.append([at + x for x in inner if x >= step])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(heads, pa.list_(pa.int32())), pa.array(tails, pa.list_(pa.int32()))], [*batch.schema.names, "heads", "tails"])
+
+    plain = f"id {id_type}, h1 long, h2 long, copies long"
+    found = chunks.repartition("id", "h1", "h2", "k").mapInArrow(pretokenise, f"{plain}, k int, size int, at int, body string, heads array<int>, tails array<int>")
+    in_order = Window.partitionBy(*name).orderBy("k")
+    # cut: the first boundary that this chunk and the one before share. A chunk without one joins its predecessor.
+    cuts = found.withColumn("cut", F.when(F.col("k") == 0, F.lit(0)).otherwise(F.array_min(F.array_intersect("heads", F.lag("tails").over(in_order)))))
+    parts = (
+        cuts.withColumn("part", F.count("cut").over(in_order.rowsBetween(Window.unboundedPreceding, 0)))
+        # what the chunk adds to the text of its predecessors
+        .withColumn("fresh", F.when(F.col("cut").isNotNull(), F.expr("substring(body, cut - at + 1)")).otherwise(F.expr(f"substring(body, {overlap_chars + 1})")))
+        .groupBy(*name, "part").agg(F.min("cut").alias("cut"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", "fresh"))), lambda x: x["fresh"]), "").alias("body"))
+        .withColumn("end", F.lead("cut").over(Window.partitionBy(*name).orderBy("part")))
+        .withColumn("body", F.when(F.col("end").isNotNull(), F.expr("substring(body, 1, end - cut)")).otherwise(F.col("body")))
+    )
+
+    def encode_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        encoder = _Encoder(path)
+        for batch in batches:
+            packed = [encoder(text)[0].tobytes() for text in batch.column(5).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(packed, pa.binary())], [*name, "part", "ids"])
+
+    def assemble(pdf: pd.DataFrame) -> pd.DataFrame:
+        tokenizer, ids_sha, raw_sha, n, every = once(RankTokenizer, path), hashlib.sha256(), hashlib.sha256(), 0, []
+        for packed in pdf.sort_values("part")["ids"]:
+            ids = np.frombuffer(packed, "<u4").tolist()
+            ids_sha.update((" " * (n > 0 and len(ids) > 0) + " ".join(map(str, ids))).encode())
+            raw_sha.update(tokenizer.decode(ids))
+            n += len(ids)
+            every += ids if keep_ids else ()
+        ident = pdf["id"].iloc[0]
+        row = {"id": None if pd.isna(ident) else ident, "n_tokens": n, "ids_sha256": ids_sha.hexdigest(), "decoded_sha256": raw_sha.hexdigest()} | ({"ids": every} if keep_ids else {})
+        return pd.DataFrame([row] * int(pdf["copies"].iloc[0]))
+
+    encoded = parts.select(*name, "part", "body").mapInArrow(encode_parts, f"{plain}, part long, ids binary")
+    out = short.unionByName(encoded.groupBy(*name).applyInPandas(assemble, shape))
+    return out.select(F.col("id").alias(id_col), "n_tokens", "ids_sha256", "decoded_sha256", *(["ids"] if keep_ids else []))
+
+
+def decode(df: DataFrame, path: str, ids_col: str = "ids", out_col: str = "bytes") -> DataFrame:
+    """df with the raw bytes of its id arrays. Null arrays give null, empty arrays no bytes; an id outside the vocabulary is an error."""
+
+    @F.pandas_udf("binary")
+    def raw(ids: pd.Series) -> pd.Series:
+        tokenizer = once(RankTokenizer, path)
+        return ids.map(lambda x: None if x is None else tokenizer.decode(x))
+
+    col: Column = raw(F.col(ids_col).cast("array<int>"))
+    return df.withColumn(out_col, col)
