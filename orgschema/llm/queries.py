@@ -1,0 +1,67 @@
+"""The registered queries of this subpackage: each applies one operator with production parameters to its whole table."""
+
+from __future__ import annotations
+
+from malleon import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+
+from orgschema.llm import bpe, fingerprints, line_dedup, near_dup, packing, sharding, substring_dedup, token_counts, topk, toxicity
+
+TOKENIZER, RANKS = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
+
+
+def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def op1_multiset_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.edited_fingerprints(_table(spark, sf_dir, "documents"))
+
+
+def op2_bounded_load_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    placed = sharding.shard(_table(spark, sf_dir, "documents"), spread=("source", "lang", "n_chars"))
+    return placed.selectExpr("doc_id", "size", "text_crc32", "'rows' AS law", "shard", "slot", "CAST(NULL AS INT) AS grown_shard")
+
+
+def op3_simhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(_table(spark, sf_dir, "documents"))
+
+
+def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.count_tokens(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
+
+
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    return toxicity.classify(docs, toxicity.train(docs, _table(spark, sf_dir, "labels")))
+
+
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.dedup(_table(spark, sf_dir, "documents"))
+
+
+def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
+
+
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.dedup(_table(spark, sf_dir, "documents"))
+
+
+def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(_table(spark, sf_dir, "embeddings"))
+
+
+def op10_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.encode(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(RANKS))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_multiset_fingerprints, op2_bounded_load_shards, op3_simhash_near_dup, op4_token_counts, op5_toxicity,
+        op6_line_dedup, op7_best_fit_packing, op8_substring_dedup, op9_exact_top_k, op10_bpe_round_trip,
+    )
+}
+
+ORACLE_SQL: dict[str, str] = {}
