@@ -1,0 +1 @@
+"""Small shared functions: canonical forms and statistics."""

@@ -1,0 +1,29 @@
+"""Significance of the difference of two samples."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+
+def mid_ranks(df: DataFrame, value: str = "value") -> DataFrame:
+    """df with mid_rank, the mean rank of equal values. Counts are by distinct value, so ties meet in no window."""
+    by_value = df.groupBy(value).agg(F.count(F.lit(1)).alias("ties"))
+    below = F.sum("ties").over(Window.orderBy(value).rowsBetween(Window.unboundedPreceding, -1))
+    ranks = by_value.withColumn("mid_rank", F.coalesce(below, F.lit(0)) + (F.col("ties") + 1) / 2)
+    return df.join(ranks, value).withColumn("ties", F.col("ties"))
+
+
+def mann_whitney(df: DataFrame, group: str = "tool", value: str = "value") -> DataFrame:
+    """One row: n1, n2, u (of the first group by name), z by the normal approximation with the correction for ties. Made for measured samples, which are small."""
+    ranked = mid_ranks(df, value)
+    first = ranked.agg(F.min(group).alias("g")).first()["g"]
+    own = F.col(group) == F.lit(first)
+    sums = ranked.agg(
+        F.count_if(own).alias("n1"), F.count_if(~own).alias("n2"), F.sum(F.when(own, F.col("mid_rank"))).alias("r1"),
+        F.sum(F.col("ties") * F.col("ties") - 1).alias("tie_sum"),
+    )
+    n1, n2, n = F.col("n1"), F.col("n2"), F.col("n1") + F.col("n2")
+    u = F.col("r1") - n1 * (n1 + 1) / 2
+    variance = n1 * n2 / 12 * ((n + 1) - F.col("tie_sum") / (n * (n - 1)))
+    return sums.select("n1", "n2", u.alias("u"), ((u - n1 * n2 / 2) / F.sqrt(variance)).alias("z"))

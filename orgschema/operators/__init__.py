@@ -1,0 +1 @@
+"""Operators: the nested algebra, span tables, data changes, dependencies and guidance."""

@@ -1,0 +1,38 @@
+"""What the operators are compared with: the nested algebra step by step, and a script of plain SQL steps as a relational designer would need."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from orgschema.operators import nested
+
+
+def move_in_by_hand(df: DataFrame, attr: str, into: str) -> tuple[DataFrame, int]:
+    """Moves an attribute in by unnesting and nesting; the result and how many algebra steps a user took. Other relations of the table are unnested and nested again too."""
+    members = df.schema[into].dataType.elementType.names
+    atoms, others = nested.parts(df, into)
+    steps = 2
+    if not others:
+        return nested.nest(nested.unnest(df, into), [*members, attr], into), steps
+    # With relations beside it, each is taken through separately and the results are joined on the atoms that stay.
+    stay = [a for a in atoms if a != attr]
+    out = nested.nest(nested.unnest(df.drop(*others), into), [*members, attr], into)
+    for o in others:
+        side = nested.unnest(df.select(*stay, o), o).distinct()
+        back = nested.nest(side, df.schema[o].dataType.elementType.names, o)
+        out = out.join(back, stay, "left").withColumn(o, F.coalesce(o, F.array().cast(df.schema[o].dataType)))
+        steps += 3
+    return out.select(*(c for c in df.columns if c != attr)), steps
+
+
+def sql_script(parent: str, child: str, attr: str, dtype: str, key: str, up: str) -> list[str]:
+    """Statements that move an attribute from a parent table to a child table in a relational designer with migration by hand."""
+    return [
+        f"CREATE TABLE {child}_new AS SELECT c.*, p.{attr} FROM {child} c LEFT JOIN {parent} p ON c.{up} = p.{key}",
+        f"CREATE TABLE {parent}_new AS SELECT * EXCEPT ({attr}) FROM {parent}",
+        f"DROP TABLE {child}",
+        f"DROP TABLE {parent}",
+        f"ALTER TABLE {child}_new RENAME TO {child}",
+        f"ALTER TABLE {parent}_new RENAME TO {parent}",
+    ]

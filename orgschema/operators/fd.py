@@ -1,0 +1,252 @@
+"""Functional dependencies: partitions and their errors, level-wise induction over the lattice of attribute sets, and checks of single dependencies.
+
+An attribute set is a bit mask. Its error is the rows less the groups of equal rows
+(nulls equal nulls); X -> a holds if X and X with a have equal errors. Only errors
+come to the driver, at most one number for each visited node of the lattice.
+"""
+
+from __future__ import annotations
+
+from dataclasses import dataclass, field
+from functools import reduce
+from itertools import combinations
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+CHUNK_SETS = 32
+COVER = "lhs array<string>, rhs string"
+
+
+@dataclass(frozen=True)
+class Fd:
+    lhs: frozenset[str]
+    rhs: str
+
+    def __str__(self) -> str:
+        return f"{', '.join(sorted(self.lhs)) or '{}'} -> {self.rhs}"
+
+
+def normal(df: DataFrame, cols: list[str]) -> DataFrame:
+    """The columns in a form that groups as values compare: maps as sorted entries; nested values as they are. Spark groups NaN with NaN and -0.0 with 0.0 already."""
+    def form(c: str) -> Column:
+        return F.array_sort(F.map_entries(c)).alias(c) if isinstance(df.schema[c].dataType, T.MapType) else F.col(c)
+
+    return df.select(*(form(c) for c in cols))
+
+
+# Partitions
+
+def partition(df: DataFrame, cols: list[str], *, stripped: bool = True, ids: str | None = None) -> DataFrame:
+    """Groups of rows equal on cols: cols and n; with ids the ids of each group too, which is for small tables. stripped leaves out groups of one."""
+    aggs = [F.count(F.lit(1)).alias("n")] + ([F.array_sort(F.collect_list(ids)).alias("ids")] if ids else [])
+    out = normal(df, [*cols, *([ids] if ids else [])]).groupBy(*cols).agg(*aggs)
+    return out.where("n > 1") if stripped else out
+
+
+def product(left: DataFrame, right: DataFrame) -> DataFrame:
+    """Partition product. Each side: row, group (rows of groups of one may be missing). Result: row, group of rows that share both groups, without groups of one."""
+    both = left.join(right.withColumnRenamed("group", "other"), "row")
+    key = F.struct("group", "other")
+    sizes = both.groupBy("group", "other").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    return both.join(sizes, ["group", "other"]).select("row", F.to_json(key).alias("group"))
+
+
+def partition_error(df: DataFrame, cols: list[str]) -> int:
+    """Rows less groups; of the empty set: rows less one."""
+    if not cols:
+        return max(df.count() - 1, 0)
+    r = normal(df, cols).agg(F.count(F.lit(1)).alias("n"), F.count_distinct(F.struct(*cols)).alias("d")).first()
+    return r["n"] - r["d"]
+
+
+def fd_holds(df: DataFrame, lhs: list[str], rhs: str) -> bool:
+    """Stops at the first violating group that is found."""
+    rows = normal(df, [*lhs, rhs])
+    bad = rows.groupBy(*lhs).agg(F.count_distinct(F.struct(rhs)).alias("d")).where("d > 1")
+    return bad.limit(1).isEmpty()
+
+
+def violations(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
+    """The rows of groups of lhs with more than one value of rhs. Counts and null-safe joins by the group key, no collected groups."""
+    bad = df.groupBy(*(F.col(c).alias(f"_{c}") for c in lhs)).agg(F.count_distinct(F.struct(rhs)).alias("_d")).where("_d > 1").drop("_d")
+    if not lhs:
+        return df.crossJoin(F.broadcast(bad.limit(1))) if not bad.isEmpty() else df.limit(0)
+    return df.join(bad, reduce(Column.__and__, (df[c].eqNullSafe(bad[f"_{c}"]) for c in lhs)), "left_semi")
+
+
+def fd_confidence(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
+    """One row: kept rows (of each group its commonest value), rows, and removed, the fewest rows to remove for the dependency to hold."""
+    pairs = normal(df, [*lhs, rhs]).groupBy(*lhs, rhs).agg(F.count(F.lit(1)).alias("n"))
+    best = pairs.groupBy(*lhs).agg(F.max("n").alias("top"), F.sum("n").alias("n"))
+    return best.agg(F.coalesce(F.sum("top"), F.lit(0)).alias("kept"), F.coalesce(F.sum("n"), F.lit(0)).alias("total")).select("kept", "total", (F.col("total") - F.col("kept")).alias("removed"))
+
+
+# The lattice
+
+def names_of(mask: int, cols: list[str]) -> list[str]:
+    return [c for i, c in enumerate(cols) if mask >> i & 1]
+
+
+def bits(mask: int) -> list[int]:
+    return [i for i in range(mask.bit_length()) if mask >> i & 1]
+
+
+def level_errors(df: DataFrame, cols: list[str], masks: list[int], chunk: int = CHUNK_SETS) -> tuple[int, dict[int, int]]:
+    """Rows, and the error of each mask: one aggregation with grouping sets for every `chunk` masks."""
+    if not cols or not masks:
+        return df.count(), {m: 0 for m in masks}
+    rows = normal(df, cols)
+    n, out = None, {}
+    for at in range(0, len(masks), chunk):
+        part = masks[at : at + chunk]
+        sets = [names_of(m, cols) for m in part]
+        used = sorted({c for s in sets for c in s}, key=cols.index)
+        groups = rows.groupingSets(sets, *used).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("n"))
+        # In a grouping id, a column that is left out has its bit set, the first column the highest.
+        code = {sum(1 << (len(used) - 1 - i) for i, c in enumerate(used) if c not in s): m for m, s in zip(part, sets, strict=True)}
+        for r in groups.groupBy("gid").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("d")).collect():
+            out[code[r["gid"]]] = r["n"] - r["d"]
+            n = r["n"]
+    return n or 0, {m: out.get(m, 0) for m in masks}
+
+
+@dataclass
+class Lattice:
+    """What induction leaves for maintenance: columns, rows, errors of visited masks, and the minimal cover as (lhs mask, rhs index)."""
+
+    cols: list[str]
+    rows: int
+    errors: dict[int, int]
+    cover: set[tuple[int, int]]
+    max_lhs: int | None = None
+    tested: int = 0
+    levels: int = 0
+    candidates: dict[int, int] = field(default_factory=dict)
+
+    def fds(self) -> set[Fd]:
+        return {Fd(frozenset(names_of(x, self.cols)), self.cols[a]) for x, a in self.cover}
+
+    def frame(self, spark: SparkSession) -> DataFrame:
+        return spark.createDataFrame([(sorted(f.lhs), f.rhs) for f in sorted(self.fds(), key=str)], COVER)
+
+
+def minimal_cover(errors: dict[int, int], m: int, max_lhs: int | None = None, prune: str = "R1") -> tuple[set[tuple[int, int]], int, dict[int, int]]:
+    """The minimal dependencies that errors show, how many were tested, and each node's candidates. errors must have each mask that pruning leaves.
+
+    R1: once X - a -> a is proved at X, a is no candidate at X and above. R1R2: nor is
+    what lies outside X, since supersets of X cannot have a minimal dependency on it.
+    """
+    full = (1 << m) - 1
+    cand = {0: full}
+    cover, tested = set(), 0
+    for size in range(1, min(m, (max_lhs if max_lhs is not None else m) + 1) + 1):
+        for combo in combinations(range(m), size):
+            x = sum(1 << i for i in combo)
+            c = full
+            for a in combo:
+                c &= cand.get(x & ~(1 << a), 0)
+            if c and x in errors:
+                for a in combo:
+                    if c >> a & 1 and (below := x & ~(1 << a)) in errors:
+                        tested += 1
+                        if errors[below] == errors[x]:
+                            cover.add((below, a))
+                            c &= ~(1 << a)
+                            if prune == "R1R2":
+                                c &= x
+            cand[x] = c
+    return cover, tested, cand
+
+
+def discover_fds(df: DataFrame, cols: list[str] | None = None, *, max_lhs: int | None = None, prune: str = "R1", mode: str = "exact", keep_errors: bool = False, sample_groups: int = 64, seed: int = 1) -> Lattice:
+    """Minimal dependencies by levels of the lattice, each level's errors in few jobs.
+
+    Nodes without candidates, and supersets of keys, are not counted unless
+    keep_errors asks for every error (for maintenance). Modes: "exact";
+    "refute_then_verify" first refutes candidates on a hash sample of rows, since a
+    violation in any subset refutes, and counts only nodes that survive;
+    "screen" skips a candidate if approximate counts differ by over six standard errors.
+    """
+    cols = list(cols or df.columns)
+    m = len(cols)
+    if m > 20 and max_lhs is None:
+        raise ValueError("more than 20 columns need max_lhs")
+    top = min(m, (max_lhs if max_lhs is not None else m) + 1)
+    refuted: set[tuple[int, int]] = set()
+    sample = None
+    if mode == "refute_then_verify":
+        sample = df.where(F.pmod(F.xxhash64(F.lit(seed), *cols), F.lit(sample_groups)) == 0)
+    full = (1 << m) - 1
+    rows = df.count()
+    errors: dict[int, int] = {0: max(rows - 1, 0)}
+    cand = {0: full}
+    cover: set[tuple[int, int]] = set()
+    tested = 0
+    for size in range(1, top + 1):
+        nodes = [sum(1 << i for i in c) for c in combinations(range(m), size)]
+        live: list[int] = []
+        for x in nodes:
+            c = full
+            for a in bits(x):
+                c &= cand.get(x & ~(1 << a), 0)
+            cand[x] = c
+            if any(errors.get(x & ~(1 << a)) == 0 for a in bits(x)):
+                errors[x] = 0  # a superset of a key
+            elif keep_errors or c:
+                live.append(x)
+        if mode == "refute_then_verify" and size > 1:
+            need = sorted({*live, *(x & ~(1 << a) for x in live for a in bits(x))} - {0})
+            _, small = level_errors(sample, cols, need)
+            refuted |= {(x & ~(1 << a), a) for x in live for a in bits(x) if x & ~(1 << a) and small[x & ~(1 << a)] != small[x]}
+        elif mode == "screen" and size > 1:
+            approx = _approximate(df, cols, sorted({*live, *(x & ~(1 << a) for x in live for a in bits(x))} - {0}))
+            refuted |= {(x & ~(1 << a), a) for x in live for a in bits(x) if x & ~(1 << a) and abs(approx[x] - approx[x & ~(1 << a)]) > 6 * 0.02 * approx[x]}
+        _, got = level_errors(df, cols, live)
+        errors |= got
+        for x in nodes:
+            c = cand[x]
+            for a in bits(x):
+                below = x & ~(1 << a)
+                if c >> a & 1 and x in errors and below in errors and (below, a) not in refuted:
+                    tested += 1
+                    if errors[below] == errors[x]:
+                        cover.add((below, a))
+                        c &= ~(1 << a)
+                        if prune == "R1R2":
+                            c &= x
+            cand[x] = c
+        if not keep_errors and not any(cand[x] for x in nodes):
+            break
+    return Lattice(cols, rows, errors, cover, max_lhs, tested, size, cand)
+
+
+def _approximate(df: DataFrame, cols: list[str], masks: list[int]) -> dict[int, int]:
+    """Approximate group counts of all masks in one pass with small state."""
+    r = df.agg(*(F.approx_count_distinct(F.struct(*names_of(x, cols)), 0.02).alias(f"m{x}") for x in masks)).first() if masks else {}
+    return {x: r[f"m{x}"] for x in masks}
+
+
+def brute_force(df: DataFrame, cols: list[str], max_lhs: int) -> set[Fd]:
+    """Every minimal dependency by testing each one; a baseline and test oracle for few columns."""
+    held: set[Fd] = set()
+    for rhs in cols:
+        others = [c for c in cols if c != rhs]
+        for size in range(0, max_lhs + 1):
+            for lhs in combinations(others, size):
+                if not any(f.rhs == rhs and f.lhs <= set(lhs) for f in held) and fd_holds(df, list(lhs), rhs):
+                    held.add(Fd(frozenset(lhs), rhs))
+    return held
+
+
+def cost_model(rows: int, columns: int, values: int) -> dict[str, float]:
+    """Expected elementary steps for one edit of uniform independent columns: naive products over nodes of two and more attributes, and for incremental maintenance the average case, the published bound and a tighter one."""
+    grow = 1 + 1 / values
+    return {
+        "naive": rows * (2**columns - columns - 1),
+        "incremental_average": values * 2 ** (columns - 1),
+        "incremental_bound": rows * (grow**columns - 1),
+        "incremental_tight": rows * (grow ** (columns - 1) - 1),
+        "counted_touches": 2 * 2 ** (columns - 1),
+    }

@@ -1,0 +1,208 @@
+"""Keeping a cover of dependencies up to date under edits, in four ways.
+
+NaiveMaintainer: induction anew (a baseline). GroupIndex: explicit groups in memory,
+which touches an edited row's old and new group only and counts the rows it reads.
+CountStateMaintainer: a count for each node and key, as a DataFrame; a batch of edits
+is a sum of -1 and +1 by key. With errors_only it keeps no counts, only errors, and
+counts the touched keys in the table before the batch.
+"""
+
+from __future__ import annotations
+
+from collections import defaultdict
+from collections.abc import Iterable
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from orgschema.operators.fd import Lattice, bits, discover_fds, level_errors, minimal_cover, names_of
+from orgschema.sources.flat import written
+
+
+@dataclass(frozen=True)
+class FdDelta:
+    added: frozenset
+    removed: frozenset
+    rows_accessed: int = 0
+
+
+def touched_nodes(changed: int, m: int, max_size: int | None = None) -> list[int]:
+    """Nodes that meet the changed attributes: half of the lattice for one attribute."""
+    return [x for x in range(1, 1 << m) if x & changed and (max_size is None or x.bit_count() <= max_size)]
+
+
+def naive_rows_accessed(df: DataFrame, cols: list[str], parent: str = "drop_last") -> int:
+    """Rows that products read when all partitions are made anew: for each node of two and more attributes, the rows in groups of its chosen parent."""
+    m = len(cols)
+    need: dict[int, int] = defaultdict(int)
+    for x in range(1, 1 << m):
+        if x.bit_count() >= 2:
+            need[x & ~(1 << (x.bit_length() - 1 if parent == "drop_last" else bits(x)[0]))] += 1
+    masks = sorted(need)
+    total = 0
+    for at in range(0, len(masks), 16):
+        for x in masks[at : at + 16]:
+            own = df.groupBy(*names_of(x, cols)).agg(F.count(F.lit(1)).alias("n")).where("n > 1").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+            total += own * need[x]
+    return total
+
+
+class NaiveMaintainer:
+    def __init__(self, df: DataFrame, cols: list[str], **options):
+        self.cols, self.options = cols, options
+        self.lattice = discover_fds(df, cols, **options)
+
+    def update(self, edited: DataFrame) -> FdDelta:
+        """edited: the whole table after the edits."""
+        before = self.lattice.fds()
+        self.lattice = discover_fds(edited, self.cols, **self.options)
+        return FdDelta(frozenset(self.lattice.fds() - before), frozenset(before - self.lattice.fds()))
+
+
+class GroupIndex:
+    """Explicit groups of every lattice node, in one process; for tables of up to some 100,000 rows. The measure of rows accessed is defined on it."""
+
+    def __init__(self, rows: Iterable[tuple], cols: list[str], order: str = "rowid"):
+        """rows: (row id, value of each column). order: in what order a group is read, "rowid" or "hash"."""
+        self.cols, self.m = cols, len(cols)
+        self.values = {r[0]: list(r[1:]) for r in rows}
+        self.order = (lambda group: sorted(group)) if order == "rowid" else (lambda group: list(group))
+        self.groups: list[dict[tuple, set]] = [{} for _ in range(1 << self.m)]
+        for row in self.values:
+            for x in range(1, 1 << self.m):
+                self.groups[x].setdefault(self._key(row, x), set()).add(row)
+        self.cover, _, _ = minimal_cover(self._errors(), self.m)
+
+    def _key(self, row, x: int) -> tuple:
+        v = self.values[row]
+        return tuple(v[i] for i in bits(x))
+
+    def _errors(self) -> dict[int, int]:
+        n = len(self.values)
+        return {0: max(n - 1, 0)} | {x: n - len(self.groups[x]) for x in range(1, 1 << self.m)}
+
+    def lattice(self) -> Lattice:
+        return Lattice(self.cols, len(self.values), self._errors(), set(self.cover))
+
+    def update(self, attr: str, row, value) -> FdDelta:
+        """Sets one cell. In each node with the attribute, the row leaves its group and joins one of its parent's group that has the new value: that group is read in order until a row has it."""
+        a = self.cols.index(attr)
+        before, accessed = set(self.cover), 0
+        nodes = touched_nodes(1 << a, self.m)
+        old_keys = {x: self._key(row, x) for x in nodes}
+        for x in nodes:
+            parent = x & ~(1 << a)
+            if parent:
+                for other in self.order(self.groups[parent].get(self._key(row, parent), ())):
+                    if other != row:
+                        accessed += 1
+                        if self.values[other][a] == value:
+                            break
+        self.values[row][a] = value
+        for x in nodes:
+            group = self.groups[x][old_keys[x]]
+            group.discard(row)
+            if not group:
+                del self.groups[x][old_keys[x]]
+            self.groups[x].setdefault(self._key(row, x), set()).add(row)
+        # What lacks the attribute stays; dependencies that have it are those of the touched half.
+        fresh, _, _ = minimal_cover(self._errors(), self.m)
+        self.cover = {f for f in before if not (f[0] >> a & 1 or f[1] == a)} | {f for f in fresh if f[0] >> a & 1 or f[1] == a}
+        name = lambda fs: frozenset(Lattice(self.cols, 0, {}, fs).fds())
+        return FdDelta(name(self.cover - before), name(before - self.cover), accessed)
+
+
+class CountStateMaintainer:
+    """Errors of all nodes under batches of row changes; state="counts" or "errors_only"."""
+
+    def __init__(self, df: DataFrame, id_col: str, cols: list[str], *, state: str = "errors_only", max_lhs: int | None = None):
+        self.id_col, self.cols, self.m, self.state, self.max_lhs = id_col, cols, len(cols), state, max_lhs
+        self.table = df.select(id_col, *cols)
+        self.size = None if max_lhs is None else max_lhs + 1
+        self.nodes = touched_nodes((1 << self.m) - 1, self.m, self.size)
+        self.rows, self.errors = level_errors(self.table, cols, self.nodes)
+        self.errors = {0: max(self.rows - 1, 0)} | self.errors
+        self.cover, _, _ = minimal_cover(self.errors, self.m, max_lhs)
+        self.counts = None
+        if state == "counts":
+            keyed = self.table.select(F.explode(self._keys([F.col(c) for c in cols], self.nodes)).alias("k"))
+            self.counts, _ = written(keyed.groupBy("k.node", "k.key").agg(F.count(F.lit(1)).alias("n")))
+
+    def _keys(self, values: list, nodes: list[int]):
+        """array<struct<node, key>>: the key is a 128-bit hash over values and which of them are null."""
+        def key(x: int):
+            parts = [p for i in bits(x) for p in (values[i].isNull(), values[i])]
+            return F.struct(F.xxhash64(*parts).alias("h1"), F.xxhash64(F.lit(x), *parts).alias("h2"))
+
+        return F.array(*(F.struct(F.lit(x).alias("node"), key(x).alias("key")) for x in nodes))
+
+    def lattice(self) -> Lattice:
+        return Lattice(self.cols, self.rows, dict(self.errors), set(self.cover), self.max_lhs)
+
+    def apply_cells(self, edits: DataFrame) -> FdDelta:
+        """edits: row_id, attr, new_value (string), seq; the last of a cell by seq wins. Edits of missing rows do nothing."""
+        last = edits.groupBy("row_id", "attr").agg(F.max_by("new_value", "seq").alias("v"), F.lit(True).alias("hit"))
+        wide = last.groupBy("row_id").pivot("attr", self.cols).agg(F.first("v").alias("v"), F.first("hit").alias("hit"))
+        joined = self.table.join(wide.withColumnRenamed("row_id", self.id_col), self.id_col)
+        types = {f.name: f.dataType for f in self.table.schema}
+        new = joined.select(self.id_col, *(F.when(F.col(f"{c}_hit"), F.col(f"{c}_v").cast(types[c])).otherwise(F.col(c)).alias(c) for c in self.cols))
+        return self.apply(upserts=new)
+
+    def apply(self, upserts: DataFrame | None = None, deletes: DataFrame | None = None) -> FdDelta:
+        """upserts: whole rows, new or changed, each id once. deletes: ids. One shuffle of the batch's keys, and one pass over the table or its counts."""
+        none = self.table.limit(0)
+        new = none if upserts is None else upserts.select(self.id_col, *self.cols)
+        gone = none.select(self.id_col) if deletes is None else deletes.select(self.id_col)
+        new = new.join(gone, self.id_col, "left_anti")
+        touched = new.select(self.id_col).unionByName(gone).distinct()
+        old = self.table.join(touched, self.id_col, "left_semi")
+        o, n = (d.select(self.id_col, F.lit(True).alias(f"{p}_there"), *(F.col(c).alias(f"{p}_{c}") for c in self.cols)) for p, d in (("o", old), ("n", new)))
+        pairs, _ = written(o.join(n, self.id_col, "full_outer"))
+        both = F.col("o_there") & F.col("n_there")
+        same = [F.coalesce(both, F.lit(False)) & F.col(f"o_{c}").eqNullSafe(F.col(f"n_{c}")) for c in self.cols]
+        changed = pairs.agg(*(F.coalesce(F.bool_or(~s), F.lit(False)).alias(c) for s, c in zip(same, self.cols, strict=True))).first()
+        mask = sum(1 << i for i, c in enumerate(self.cols) if changed[c])
+        before = set(self.cover)
+        if not mask:
+            return FdDelta(frozenset(), frozenset())
+        nodes = touched_nodes(mask, self.m, self.size)
+        moved = [~s for s in same]
+
+        def side(prefix: str, sign: int) -> DataFrame:
+            keys = self._keys([F.col(f"{prefix}_{c}") for c in self.cols], nodes)
+            # a row counts at a node only if one of the node's attributes changed in it
+            hit = F.array(*(_any([moved[i] for i in bits(x)]) for x in nodes))
+            rows = pairs.where(F.col(f"{prefix}_there")).select(F.explode(F.arrays_zip(keys.alias("k"), hit.alias("h"))).alias("z")).where("z.h")
+            return rows.select("z.k.node", "z.k.key", F.lit(sign).alias("d"))
+
+        delta, _ = written(side("o", -1).unionByName(side("n", 1)).groupBy("node", "key").agg(F.sum("d").alias("d")).where("d <> 0"))
+        if self.counts is not None:
+            was = self.counts
+        else:
+            keyed = self.table.select(F.explode(self._keys([F.col(c) for c in self.cols], nodes)).alias("k")).select("k.node", "k.key")
+            was = keyed.join(delta.select("node", "key"), ["node", "key"], "left_semi").groupBy("node", "key").agg(F.count(F.lit(1)).alias("n"))
+        met = delta.join(was, ["node", "key"], "left").select("node", F.coalesce("n", F.lit(0)).alias("n"), "d")
+        born, died = (F.col("n") == 0) & (F.col("d") > 0), (F.col("n") > 0) & (F.col("n") + F.col("d") == 0)
+        sums = met.groupBy("node").agg((F.count_if(born) - F.count_if(died)).alias("groups"), F.sum("d").alias("rows")).collect()
+        added = pairs.agg(F.count_if(F.col("n_there") & F.col("o_there").isNull()).alias("i"), F.count_if(F.col("o_there") & F.col("n_there").isNull()).alias("d")).first()
+        self.rows += added["i"] - added["d"]
+        by = {r["node"]: r["rows"] - r["groups"] for r in sums}
+        for x in nodes:
+            self.errors[x] += by.get(x, 0)
+        self.errors[0] = max(self.rows - 1, 0)
+        if self.counts is not None:
+            self.counts, _ = written(self.counts.unionByName(delta.withColumnRenamed("d", "n")).groupBy("node", "key").agg(F.sum("n").alias("n")).where("n > 0"))
+        self.table, _ = written(self.table.join(touched, self.id_col, "left_anti").unionByName(new))
+        fresh, _, _ = minimal_cover(self.errors, self.m, self.max_lhs)
+        meets = lambda f: (f[0] | 1 << f[1]) & mask
+        self.cover = {f for f in before if not meets(f)} | {f for f in fresh if meets(f)}
+        name = lambda fs: frozenset(Lattice(self.cols, 0, {}, fs).fds())
+        return FdDelta(name(self.cover - before), name(before - self.cover))
+
+
+def _any(flags: list):
+    out = flags[0]
+    for f in flags[1:]:
+        out = out | f
+    return out

@@ -1,0 +1 @@
+"""Schema trees and plans of moves."""

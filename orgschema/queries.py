@@ -1,0 +1,685 @@
+"""Queries that the driver runs: name -> function of (spark, folder), and SQL with the same rows where SQL can express them. Results are flat, with natural keys."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from orgschema import workloads as W
+from orgschema.functions.stats import mann_whitney
+from orgschema.operators import baselines, guide, maintain, nested, nested_fd
+from orgschema.operators.fd import Fd, cost_model, discover_fds, fd_confidence, level_errors, names_of, partition, violations
+from orgschema.operators.span import SpanTable
+from orgschema.plans import planner
+from orgschema.sources.flat import FlatStore
+from orgschema.sources.readers import table
+from orgschema.sources.wide import WideStore
+from orgschema.streaming import edits
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLE_SQL: dict[str, str] = {}
+
+
+def query(sql: str | None = None, *names: str):
+    """Registers a function under its name, with its SQL."""
+
+    def add(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLE_SQL[f.__name__] = sql
+        return f
+
+    return add
+
+
+def _flat(df: DataFrame) -> DataFrame:
+    return nested.flattened(df)
+
+
+def _rows(spark: SparkSession, rows: list, schema: str) -> DataFrame:
+    return spark.createDataFrame(rows, schema)
+
+
+# Moves
+
+SEGMENTS = "SELECT c_nationkey, c_custkey, o_orderkey, c_mktsegment FROM customer JOIN orders ON o_custkey = c_custkey"
+
+
+def _segment_rows(span: SpanTable) -> DataFrame:
+    return span.store.flat("c_nationkey", "persons/c_custkey", "persons/orders/o_orderkey", "persons/orders/c_mktsegment")
+
+
+@query(SEGMENTS)
+def move_in_segment_multilevel(spark, d):
+    return _segment_rows(SpanTable.of(W.segment_book(spark, d)).move_in("c_mktsegment", "persons/orders"))
+
+
+@query(SEGMENTS)
+def move_in_stepwise_same(spark, d):
+    return _segment_rows(SpanTable.of(W.segment_book(spark, d)).move_in("c_mktsegment", "persons/orders", strategy="stepwise"))
+
+
+@query("SELECT count(DISTINCT c_nationkey) AS roots, count(DISTINCT c_custkey) AS persons, count(o_orderkey) AS orders FROM customer LEFT JOIN orders ON o_custkey = c_custkey")
+def move_in_segment_levels(spark, d):
+    s = SpanTable.of(W.segment_book(spark, d)).move_in("c_mktsegment", "persons/orders").store
+    count = lambda p, name: s.tables[s.tree.relation(p)].agg(F.count(F.lit(1)).alias(name))
+    return count("", "roots").crossJoin(count("persons", "persons")).crossJoin(count("persons/orders", "orders"))
+
+
+REGIONS = """SELECT n_regionkey, (SELECT count(*) FROM supplier JOIN nation m ON s_nationkey = m.n_nationkey WHERE m.n_regionkey = n.n_regionkey) AS suppliers,
+ (SELECT count(*) FROM customer JOIN nation m ON c_nationkey = m.n_nationkey WHERE m.n_regionkey = n.n_regionkey) AS customers FROM (SELECT DISTINCT n_regionkey FROM nation) n"""
+
+
+@query(REGIONS)
+def move_in_off_path_union(spark, d):
+    out = SpanTable.of(W.region_two_branches(spark, d)).move_in("n_name", "customers").nested()
+    return out.select("n_regionkey", F.size("suppliers").cast("long").alias("suppliers"), F.size("customers").cast("long").alias("customers"))
+
+
+@query(REGIONS)
+def move_in_reference_union(spark, d):
+    out = nested.move_in(W.region_two_branches(spark, d), "n_name", "customers")
+    return out.select("n_regionkey", F.size("suppliers").cast("long").alias("suppliers"), F.size("customers").cast("long").alias("customers"))
+
+
+@query("SELECT source, lang, string_agg(doc_id::VARCHAR, ',' ORDER BY doc_id) AS docs FROM documents GROUP BY source, lang")
+def move_out_lang(spark, d):
+    out = nested.move_out(W.doc_categories(spark, d), "lang", "docs")
+    return out.select("source", "lang", F.array_join(F.transform("docs", lambda x: x["doc_id"].cast("string")), ",").alias("docs"))
+
+
+@query("SELECT lang, source, doc_id FROM documents")
+def move_in_source_after_out(spark, d):
+    ops = [planner.MoveOut("docs/lang", ""), planner.MoveIn("source", "docs")]
+    return planner.run(SpanTable.of(W.doc_categories(spark, d)), ops).store.flat("lang", "docs/source", "docs/doc_id")
+
+
+@query("SELECT lang, count(*) AS n, min(source) AS first_source, max(source) AS last_source FROM documents GROUP BY lang")
+def move_in_source_reference(spark, d):
+    out = nested.move_in(nested.move_out(W.doc_categories(spark, d), "lang", "docs"), "source", "docs")
+    sources = F.transform("docs", lambda x: x["source"])
+    return out.select("lang", F.size("docs").cast("long").alias("n"), F.array_min(sources).alias("first_source"), F.array_max(sources).alias("last_source"))
+
+
+@query("SELECT DISTINCT r_regionkey, c_mktsegment, n_nationkey FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey")
+def move_out_two_levels(spark, d):
+    span = SpanTable.of(W.region_names(spark, d)).move_out("nations/customers/c_mktsegment")
+    return span.store.flat("r_regionkey", "c_mktsegment", "nations/n_nationkey")
+
+
+@query("SELECT n_nationkey, c_custkey FROM nation JOIN customer ON c_nationkey = n_nationkey")
+def move_out_only_attr(spark, d):
+    c = table(spark, d, "customer").groupBy(F.col("c_nationkey").alias("n_nationkey")).agg(F.array_sort(F.collect_list(F.struct("c_custkey"))).alias("customers"))
+    out = SpanTable.of(c).move_out("customers/c_custkey")
+    return out.store.flat("n_nationkey", "c_custkey")
+
+
+@query("SELECT c_nationkey, c_mktsegment, c_custkey FROM customer")
+def move_roundtrip_lossless(spark, d):
+    book = table(spark, d, "customer").groupBy("c_nationkey", "c_mktsegment").agg(F.array_sort(F.collect_list(F.struct("c_custkey"))).alias("persons"))
+    span = SpanTable.of(book).move_in("c_mktsegment", "persons").move_out("persons/c_mktsegment")
+    return span.store.flat("c_nationkey", "c_mktsegment", "persons/c_custkey")
+
+
+@query("""SELECT n.n_name, (SELECT count(*) FROM supplier JOIN nation m ON s_nationkey = m.n_nationkey WHERE m.n_regionkey = n.n_regionkey) AS suppliers,
+ (SELECT count(*) FROM customer WHERE c_nationkey = n.n_nationkey) AS customers FROM nation n""")
+def move_roundtrip_lossy(spark, d):
+    out = SpanTable.of(W.region_two_branches(spark, d)).move_in("n_name", "customers").move_out("customers/n_name").nested()
+    return out.select("n_name", F.size("suppliers").cast("long").alias("suppliers"), F.size("customers").cast("long").alias("customers"))
+
+
+@query("SELECT p_brand, string_agg(DISTINCT p_type, ',' ORDER BY p_type) AS types FROM part GROUP BY p_brand")
+def wrap_part_type(spark, d):
+    out = SpanTable.of(table(spark, d, "part").select("p_brand", "p_type").distinct()).wrap("p_type", "types").nested()
+    return out.select("p_brand", F.array_join(F.transform("types", lambda x: x["p_type"]), ",").alias("types"))
+
+
+@query("SELECT p_type, count(DISTINCT p_brand) AS brands, min(p_brand) AS first_brand FROM part GROUP BY p_type")
+def lift_type(spark, d):
+    out = SpanTable.of(table(spark, d, "part").select("p_type", "p_brand").distinct()).lift("p_type", "members").nested()
+    return out.select("p_type", F.size("members").cast("long").alias("brands"), F.array_min(F.transform("members", lambda x: x["p_brand"])).alias("first_brand"))
+
+
+BRANDS = "SELECT p_type, p_brand, p_partkey FROM part"
+
+
+def _brand_parts(spark, d):
+    return table(spark, d, "part").groupBy("p_brand", "p_type").agg(F.array_sort(F.collect_list(F.struct("p_partkey"))).alias("parts"))
+
+
+@query(BRANDS)
+def lift_brand_all(spark, d):
+    return SpanTable.of(_brand_parts(spark, d)).lift("p_type", "brands", carry="all").store.flat("p_type", "brands/p_brand", "brands/parts/p_partkey")
+
+
+@query("SELECT p_type, count(DISTINCT p_brand) AS brands, count(DISTINCT p_partkey) AS parts FROM part GROUP BY p_type")
+def lift_brand_atomic(spark, d):
+    out = SpanTable.of(_brand_parts(spark, d)).lift("p_type", "brands", carry="atomic").nested()
+    return out.select("p_type", F.size("brands").cast("long").alias("brands"), F.size("parts").cast("long").alias("parts"))
+
+
+NEST = "SELECT p_type, string_agg(DISTINCT p_brand || ':' || p_size, ',' ORDER BY p_brand || ':' || p_size) AS members FROM part GROUP BY p_type"
+
+
+def _nested_parts(df: DataFrame) -> DataFrame:
+    return df.select("p_type", F.array_join(F.array_sort(F.transform("members", lambda x: F.concat(x["p_brand"], F.lit(":"), x["p_size"].cast("string")))), ",").alias("members"))
+
+
+@query(NEST)
+def nest_two_attrs(spark, d):
+    return _nested_parts(nested.nest(table(spark, d, "part").select("p_type", "p_brand", "p_size"), ["p_brand", "p_size"], "members"))
+
+
+@query(NEST)
+def theorem_nest_via_moves(spark, d):
+    return _nested_parts(nested.nest_via_moves(table(spark, d, "part").select("p_type", "p_brand", "p_size").distinct(), ["p_brand", "p_size"], "members"))
+
+
+LINES = "SELECT DISTINCT o_orderkey, o_orderpriority, l_linenumber, l_partkey, l_suppkey, l_quantity FROM orders {} JOIN lineitem ON l_orderkey = o_orderkey"
+
+
+@query(LINES.format(""))
+def unnest_inner(spark, d):
+    return nested.unnest(W.orders_lines(spark, d), "lines").distinct()
+
+
+@query(LINES.format("LEFT"))
+def unnest_outer_orders(spark, d):
+    return nested.unnest(W.orders_lines(spark, d), "lines", outer=True).distinct()
+
+
+@query("SELECT DISTINCT o_orderkey, l_linenumber, l_partkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
+def theorem_unnest_via_moves(spark, d):
+    rows = W.orders_lines(spark, d).select("o_orderkey", F.transform("lines", lambda x: F.struct(x["l_linenumber"].alias("l_linenumber"), x["l_partkey"].alias("l_partkey"))).alias("lines"))
+    return nested.unnest_via_moves(rows, "lines").distinct()
+
+
+def _differences(spark, a: DataFrame, b: DataFrame) -> DataFrame:
+    text = lambda x: x.select(F.to_json(F.struct(*sorted(x.columns))).alias("row"))
+    diff = text(a).exceptAll(text(b)).unionByName(text(b).exceptAll(text(a)))
+    return diff.agg(F.count(F.lit(1)).alias("differences")).crossJoin(a.agg(F.count(F.lit(1)).alias("tuples")))
+
+
+@query("SELECT 0::BIGINT AS differences, count(DISTINCT c_nationkey) AS tuples FROM customer")
+def lemma_import_equals_nest_unnest(spark, d):
+    book = table(spark, d, "customer").groupBy("c_nationkey", "c_mktsegment").agg(F.array_sort(F.collect_list(F.struct("c_custkey"))).alias("persons"))
+    return _differences(spark, nested.move_in(book, "c_mktsegment", "persons"), nested.move_in_by_nesting(book, "c_mktsegment", "persons"))
+
+
+@query("SELECT 0::BIGINT AS differences, count(*) AS tuples FROM (SELECT DISTINCT source, lang FROM documents)")
+def lemma_export_equals_nest_unnest(spark, d):
+    book = W.doc_categories(spark, d)
+    return _differences(spark, nested.move_out(book, "lang", "docs"), nested.move_out_by_nesting(book, "lang", "docs"))
+
+
+@query("SELECT '' AS level, count(DISTINCT o_orderkey) AS tuples, count(DISTINCT o_orderkey) AS distinct_tuples FROM orders UNION ALL SELECT 'lines', count(*), count(DISTINCT (l_orderkey, l_linenumber)) FROM lineitem JOIN orders ON o_orderkey = l_orderkey")
+def pnf_check_lineitem(spark, d):
+    l = table(spark, d, "lineitem").groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.collect_list(F.struct("l_linenumber")).alias("lines"))
+    return nested.check_pnf(table(spark, d, "orders").select("o_orderkey").join(l, "o_orderkey", "left").select("o_orderkey", F.coalesce("lines", F.array().cast(l.schema["lines"].dataType)).alias("lines")))
+
+
+@query("SELECT source, count(*) AS docs FROM documents GROUP BY source")
+def pnf_union_dupes(spark, d):
+    book = W.doc_categories(spark, d)
+    return nested.pnf_union(book, book).select("source", F.size("docs").cast("long").alias("docs"))
+
+
+@query("SELECT r_regionkey, n_nationkey, c_custkey, r_name FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey")
+def move_in_region_name(spark, d):
+    return SpanTable.of(W.region_names(spark, d)).move_in("r_name", "nations/customers").store.flat("r_regionkey", "nations/n_nationkey", "nations/customers/c_custkey", "nations/customers/r_name")
+
+
+@query("SELECT n_nationkey, c_mktsegment, count(*) AS customers FROM nation JOIN customer ON c_nationkey = n_nationkey GROUP BY ALL")
+def lift_segment(spark, d):
+    span = SpanTable.of(W.region_names(spark, d)).lift("nations/customers/c_mktsegment", "people")
+    rows = span.store.flat("nations/n_nationkey", "nations/customers/c_mktsegment", "nations/customers/people/c_custkey")
+    return rows.groupBy("n_nationkey", "c_mktsegment").agg(F.count(F.lit(1)).alias("customers"))
+
+
+@query("SELECT source, lang, doc_id FROM documents")
+def flat_to_nested_docs(spark, d):
+    flat = table(spark, d, "documents").select("source", "lang", "doc_id")
+    return SpanTable.of(flat).lift("source", "docs").lift("docs/lang", "items").store.flat("source", "docs/lang", "docs/items/doc_id")
+
+
+@query("SELECT conv_id, count(*) FILTER (WHERE role = 'user') AS user_turns, count(*) FILTER (WHERE role = 'assistant') AS assistant_turns FROM conversations GROUP BY conv_id")
+def create_from_scratch(spark, d):
+    c = W.conversations(spark, d)
+    span = SpanTable.empty(spark, "conversation").add_attr("", "conv_id", "bigint")
+    span = span.insert("", c.select("conv_id").distinct())
+    for role in ("user", "assistant"):
+        span = span.add_relation("", f"{role}_turns", [("turn", "bigint"), ("text", "string")])
+        span = span.insert(f"{role}_turns", c.where(F.col("role") == role).select(F.col("conv_id").alias("conv"), "turn", "text"), parent={"conv_id": "conv"})
+    return span.nested().select("conv_id", F.size("user_turns").cast("long").alias("user_turns"), F.size("assistant_turns").cast("long").alias("assistant_turns"))
+
+
+# Columns and data
+
+@query("SELECT c_mktsegment, c_custkey, 'new' AS note FROM customer")
+def add_drop_reorder(spark, d):
+    span = SpanTable.of(table(spark, d, "customer").select("c_custkey", "c_nationkey", "c_mktsegment"))
+    span = span.add_attr("", "note", "string", "new").drop_attr("c_nationkey").reorder("", ["c_mktsegment", "c_custkey", "note"])
+    return span.nested()
+
+
+@query("SELECT c_custkey, o_orderkey, o_orderpriority FROM customer JOIN orders ON o_custkey = c_custkey UNION ALL SELECT c_custkey, -c_custkey, 'NEW' FROM customer WHERE c_nationkey = 3")
+def insert_under_parents(spark, d):
+    span = SpanTable.of(W.customer_orders(spark, d))
+    new = table(spark, d, "customer").where("c_nationkey = 3").select(F.col("c_custkey").alias("owner"), (-F.col("c_custkey")).alias("o_orderkey"), F.lit("NEW").alias("o_orderpriority"), F.lit("N").alias("o_orderstatus"))
+    lost = new.limit(3).withColumn("owner", F.lit(-7).cast("long"))
+    span = span.insert("orders", new.unionByName(new).unionByName(lost), parent={"c_custkey": "owner"})
+    return span.store.flat("c_custkey", "orders/o_orderkey", "orders/o_orderpriority")
+
+
+@query("SELECT c_custkey, o_orderkey FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_nationkey <> 5")
+def delete_cascade_customer(spark, d):
+    return SpanTable.of(W.customer_orders(spark, d)).delete("", F.col("c_nationkey") == 5).store.flat("c_custkey", "orders/o_orderkey")
+
+
+@query("SELECT 0::BIGINT AS orphans, count(*) AS orders FROM customer JOIN orders ON o_custkey = c_custkey WHERE c_nationkey <> 5")
+def audit_after_delete(spark, d):
+    store = SpanTable.of(W.customer_orders(spark, d)).delete("", F.col("c_nationkey") == 5).store
+    return store.audit().agg(F.sum("n").alias("orphans")).crossJoin(store.tables[store.tree.relation("orders")].agg(F.count(F.lit(1)).alias("orders")))
+
+
+@query("SELECT c_nationkey, CASE WHEN c_mktsegment = 'BUILDING' THEN 'MACHINERY' ELSE c_mktsegment END AS c_mktsegment, count(*) AS persons FROM customer GROUP BY ALL")
+def update_merge_segment(spark, d):
+    book = table(spark, d, "customer").groupBy("c_nationkey", "c_mktsegment").agg(F.array_sort(F.collect_list(F.struct("c_custkey"))).alias("persons"))
+    out = SpanTable.of(book).update("", F.col("c_mktsegment") == "BUILDING", {"c_mktsegment": F.lit("MACHINERY")}).nested()
+    return out.select("c_nationkey", "c_mktsegment", F.size("persons").cast("long").alias("persons"))
+
+
+@query("SELECT c_custkey, CASE WHEN c_custkey % 7 = 0 THEN 'LAST' ELSE c_mktsegment END AS c_mktsegment FROM customer")
+def apply_edit_batch(spark, d):
+    span = SpanTable.of(table(spark, d, "customer").select("c_custkey", "c_mktsegment"))
+    hit = table(spark, d, "customer").where("c_custkey % 7 = 0").select(F.col("c_custkey").cast("string").alias("row_key"), F.lit("c_mktsegment").alias("attr"))
+    log = hit.withColumns({"edit_id": F.lit(1), "new_value": F.lit("FIRST")}).unionByName(hit.withColumns({"edit_id": F.lit(2), "new_value": F.lit("LAST")}))
+    return span.apply_edits("", "c_custkey", log).nested()
+
+
+# Storage
+
+@query("SELECT c_custkey, c_nationkey, c_mktsegment, o_orderkey, o_orderpriority, o_orderstatus FROM customer JOIN orders ON o_custkey = c_custkey")
+def flat_store_roundtrip(spark, d):
+    return nested.unnest(FlatStore.decompose(W.customer_orders(spark, d)).to_nested(), "orders")
+
+
+@query("""SELECT * FROM (VALUES (0, NULL, 'relation', 'part', 'l_0'), (1, 0, 'atom', 'p_partkey', 'v_1'), (2, 0, 'atom', 'p_name', 'v_2'), (3, 0, 'atom', 'p_type', 'v_3'), (4, 0, 'atom', 'p_size', 'v_4'),
+ (5, 0, 'atom', 'p_brand', 'v_5'), (6, 0, 'relation', 'pairs', 'l_6'), (7, 6, 'atom', 'pair_id', 'v_7'), (8, 6, 'atom', 'gid1', 'v_8'), (9, 6, 'atom', 'name1', 'v_9'), (10, 6, 'atom', 'type1', 'v_10'), (11, 6, 'atom', 'size1', 'v_11'),
+ (12, 6, 'atom', 'gid2', 'v_12'), (13, 6, 'atom', 'name2', 'v_13'), (14, 6, 'atom', 'type2', 'v_14'), (15, 6, 'atom', 'size2', 'v_15')) t(node_id, parent_id, kind, name, file)""")
+def structure_table(spark, d):
+    return W.pair_store(spark, d).structure().select("node_id", "parent_id", "kind", "name", "file")
+
+
+PAIRS = """SELECT DISTINCT a.l_partkey AS gid1, b.l_partkey AS gid2 FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey WHERE a.l_partkey < b.l_partkey"""
+
+
+@query(f"SELECT gid1 || '-' || gid2 AS pair_id, gid1, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
+def move_brand_flat(spark, d):
+    span = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip")  # the part key stays: parents cannot merge
+    return span.store.flat("pairs/pair_id", "pairs/gid1", "pairs/p_brand")
+
+
+@query(f"SELECT DISTINCT p_partkey, p_brand FROM part JOIN ({PAIRS}) ON gid1 = p_partkey")
+def move_brand_back(spark, d):
+    span = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip").move_out("pairs/p_brand")
+    return span.store.flat("p_partkey", "p_brand")
+
+
+@query(f"SELECT gid1 || '-' || gid2 AS pair_id, gid1, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
+def move_brand_wide(spark, d):
+    wide = WideStore(table(spark, d, "part").select("p_partkey", "p_name", "p_type", "p_size", "p_brand"), W.part_pairs(spark, d), "p_partkey", "gid1")
+    return wide.transport("p_brand").child.select("pair_id", "gid1", "p_brand")
+
+
+SHOWN = ["p_partkey", "p_name", "p_type", "p_size", "p_brand"]
+
+
+def _display(k: int):
+    def run(spark, d):
+        store = W.pair_store(spark, d)
+        pairs = store.tree.relation("pairs")
+        g1, g2 = (store.tables[store.tree.atom(f"pairs/{g}")].select("id", F.col("val").alias(g)) for g in ("gid1", "gid2"))
+        both = store.tables[pairs].select(F.col("cid").alias("id")).join(g1, "id").join(g2, "id")
+        name = store.tables[store.tree.atom("p_name")].where(F.col("val").like("%gear%")).select(F.col("id").alias("hit"))
+        ways = both.select(F.col("gid1").alias("hit"), F.col("gid2").alias("id")).unionByName(both.select(F.col("gid2").alias("hit"), F.col("gid1").alias("id")))
+        found = ways.join(name, "hit", "left_semi")
+        for a in SHOWN[:k]:
+            found = found.join(store.tables[store.tree.atom(a)].select("id", F.col("val").alias(a)), "id")
+        return found.select(*SHOWN[:k])
+
+    run.__name__ = f"display_pairs_k{k}"
+    query(f"""SELECT {', '.join('q.' + a for a in SHOWN[:k])} FROM (SELECT gid1 AS hit, gid2 AS other FROM ({PAIRS}) UNION ALL SELECT gid2, gid1 FROM ({PAIRS})) w
+ JOIN part p ON p.p_partkey = w.hit JOIN part q ON q.p_partkey = w.other WHERE p.p_name LIKE '%gear%'""")(run)
+
+
+for _k in range(1, 6):
+    _display(_k)
+
+
+@query(f"""SELECT q.p_partkey, q.p_name, q.p_type, q.p_size FROM (SELECT gid1 AS hit, gid2 AS other FROM ({PAIRS}) UNION ALL SELECT gid2, gid1 FROM ({PAIRS})) w
+ JOIN part p ON p.p_partkey = w.hit JOIN part q ON q.p_partkey = w.other WHERE p.p_name LIKE '%gear%'""")
+def display_wide(spark, d):
+    part, pairs = table(spark, d, "part").select(*SHOWN), W.part_pairs(spark, d)
+    ways = pairs.select(F.col("gid1").alias("hit"), F.col("gid2").alias("p_partkey")).unionByName(pairs.select(F.col("gid2").alias("hit"), F.col("gid1").alias("p_partkey")))
+    hits = part.where(F.col("p_name").like("%gear%")).select(F.col("p_partkey").alias("hit"))
+    return ways.join(hits, "hit").join(part, "p_partkey").select("p_partkey", "p_name", "p_type", "p_size")
+
+
+@query("SELECT c_custkey, c_mktsegment FROM customer WHERE c_mktsegment LIKE 'B%' ORDER BY c_custkey LIMIT 20 OFFSET 5")
+def display_page(spark, d):
+    c = table(spark, d, "customer")
+    tree = W.SchemaTree.of("customer", ("c_custkey", "bigint"), ("c_mktsegment", "string"), ("c_acctbal", "double"))
+    return FlatStore.from_keys(tree, {"": (c, "c_custkey", None)}).display("", ["c_custkey", "c_mktsegment"], where=("c_mktsegment", F.col("val").like("B%")), limit=20, offset=5)
+
+
+@query("SELECT source, lang, doc_id FROM documents")
+def snapshot_and_undo(spark, d):
+    from orgschema.sources.flat import scratch_root
+    import uuid
+
+    span = SpanTable.of(W.doc_categories(spark, d)).move_out("docs/lang").undo()
+    folder = f"{scratch_root(spark)}/store-{uuid.uuid4().hex}"
+    span.store.snapshot(folder, "1")
+    return FlatStore.load(spark, folder, "1").flat("source", "docs/lang", "docs/doc_id")
+
+
+# Dependencies
+
+def _masks(cols: list[str], most: int | None = None) -> list[int]:
+    return [m for m in range(1, 1 << len(cols)) if most is None or m.bit_count() <= most]
+
+
+def _error_rows(spark, df, cols) -> DataFrame:
+    _, errors = level_errors(df, cols, _masks(cols))
+    return _rows(spark, [("+".join(names_of(m, cols)), e) for m, e in errors.items()], "node string, error long")
+
+
+def error_sql(source: str, cols: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT '{'+'.join(names_of(m, cols))}' AS node, (SELECT count(*) FROM ({source})) - (SELECT count(*) FROM (SELECT DISTINCT {', '.join(names_of(m, cols))} FROM ({source}))) AS error" for m in _masks(cols))
+
+
+FD5_SQL = """SELECT event_id, user_id % 10 AS c1, CASE WHEN event_id % 2 = 0 THEN user_id % 10 ELSE (event_id // 10) % 10 END AS c2, ((event_id * 7919) // 13) % 10 AS c3,
+ floor(value)::BIGINT % 10 AS c4, second(ts)::BIGINT % 10 AS c5 FROM events"""
+FD5_FIXED = f"SELECT event_id, c1, CASE WHEN event_id % 2 = 1 {{}} THEN c1 ELSE c2 END AS c2, c3, c4, c5 FROM ({FD5_SQL})"
+PART_COLS = ["p_name", "p_brand", "p_type", "p_size"]
+
+
+@query(error_sql("SELECT * FROM part", PART_COLS))
+def partition_errors_part(spark, d):
+    return _error_rows(spark, table(spark, d, "part"), PART_COLS)
+
+
+@query(error_sql(FD5_SQL, W.FD5))
+def partition_errors_fd5(spark, d):
+    return _error_rows(spark, W.fd5(spark, d), W.FD5)
+
+
+@query("SELECT p_brand, p_size, count(*) AS n FROM part GROUP BY ALL HAVING count(*) > 1")
+def stripped_groups_part(spark, d):
+    return partition(table(spark, d, "part"), ["p_brand", "p_size"])
+
+
+def cover_sql(source: str, cols: list[str], max_lhs: int) -> str:
+    """Minimal dependencies: each candidate tested by its violating groups, those with a held subset left out."""
+    tests = []
+    for i, rhs in enumerate(cols):
+        for m in range(1 << len(cols)):
+            if not m >> i & 1 and m.bit_count() <= max_lhs:
+                lhs = names_of(m, cols)
+                group = f"GROUP BY {', '.join(lhs)}" if lhs else ""
+                tests.append(f"SELECT {m} AS m, '{','.join(sorted(lhs))}' AS lhs, '{rhs}' AS rhs WHERE NOT EXISTS (SELECT 1 FROM src {group} HAVING count(DISTINCT {rhs}) > 1)")
+    return f"WITH src AS MATERIALIZED ({source}), held AS MATERIALIZED ({' UNION ALL '.join(tests)}) SELECT lhs, rhs FROM held h WHERE NOT EXISTS (SELECT 1 FROM held s WHERE s.rhs = h.rhs AND s.m <> h.m AND s.m & h.m = s.m)"
+
+
+def _cover(spark, fds) -> DataFrame:
+    return _rows(spark, [(",".join(sorted(f.lhs)), f.rhs) for f in fds], "lhs string, rhs string")
+
+
+def _covers(name: str, cols: list[str], sql: str, load, max_lhs: int = 3, **options) -> None:
+    def run(spark, d):
+        return _cover(spark, discover_fds(load(spark, d), cols, max_lhs=max_lhs, **options).fds())
+
+    run.__name__ = name
+    query(cover_sql(sql, cols, max_lhs))(run)
+
+
+GEO_SQL = "SELECT c_custkey, r_regionkey, r_name, n_nationkey, n_name, c_mktsegment FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+_of = lambda t: lambda spark, d: table(spark, d, t)
+_covers("fds_part", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"))
+_covers("fds_part_both_rules", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), prune="R1R2")
+_covers("fds_part_refuted_first", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), mode="refute_then_verify")
+_covers("fds_part_screened", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), mode="screen")
+_covers("fds_geo", W.GEO, GEO_SQL, W.geo, 2)
+_covers("fds_nation", ["n_nationkey", "n_name", "n_regionkey"], "SELECT * FROM nation", _of("nation"))
+_covers("fds_customer", ["c_nationkey", "c_mktsegment", "c_acctbal"], "SELECT * FROM customer", _of("customer"))
+_covers("fds_supplier", ["s_suppkey", "s_nationkey", "s_acctbal"], "SELECT * FROM supplier", _of("supplier"))
+_covers("fds_conversations", ["conv_id", "turn", "role", "text"], "SELECT * FROM conversations", _of("conversations"))
+_covers("fds_documents", ["doc_id", "lang", "source", "n_chars"], "SELECT * FROM documents", _of("documents"))
+_covers("fds_labels", ["doc_id", "quality", "toxic"], "SELECT * FROM labels", _of("labels"))
+_covers("fds_lineitem_none", ["l_returnflag", "l_linestatus", "l_discount", "l_tax", "l_linenumber"], "SELECT * FROM lineitem", _of("lineitem"), 2)
+_covers("fds_fd5_before", W.FD5, FD5_SQL, W.fd5, 4)
+
+
+@query(cover_sql(FD5_FIXED.format(""), W.FD5, 4))
+def fds_fd5_after_naive(spark, d):
+    m = maintain.NaiveMaintainer(W.fd5(spark, d), W.FD5)
+    m.update(W.repaired(W.fd5(spark, d)))
+    return _cover(spark, m.lattice.fds())
+
+
+def _cell_edits(spark, d, below: int | None = None) -> DataFrame:
+    rows = W.fd5(spark, d).where("event_id % 2 = 1" + (f" AND event_id < {below}" if below else ""))
+    return rows.select(F.col("event_id").alias("row_id"), F.lit("c2").alias("attr"), F.col("c1").cast("string").alias("new_value"), F.lit(1).alias("seq"))
+
+
+def _incremental(state: str):
+    def run(spark, d):
+        m = maintain.CountStateMaintainer(W.fd5(spark, d), "event_id", W.FD5, state=state)
+        m.apply_cells(_cell_edits(spark, d, 1001))
+        m.apply_cells(_cell_edits(spark, d))
+        return _cover(spark, m.lattice().fds())
+
+    run.__name__ = "fds_fd5_after_incremental" if state == "errors_only" else "fds_fd5_after_counted"
+    query(cover_sql(FD5_FIXED.format(""), W.FD5, 4))(run)
+
+
+_incremental("errors_only")
+_incremental("counts")
+
+
+@query(error_sql(FD5_FIXED.format("AND event_id < 1001"), W.FD5))
+def errors_after_partial_repair(spark, d):
+    m = maintain.CountStateMaintainer(W.fd5(spark, d), "event_id", W.FD5)
+    m.apply_cells(_cell_edits(spark, d, 1001))
+    return _rows(spark, [("+".join(names_of(x, W.FD5)), e) for x, e in m.errors.items() if x], "node string, error long")
+
+
+@query(error_sql(f"SELECT * FROM ({FD5_SQL}) WHERE event_id % 5 <> 0 UNION ALL SELECT -event_id, c5, c4, c3, c2, c1 FROM ({FD5_SQL}) WHERE event_id % 50 = 7", W.FD5))
+def errors_after_inserts_and_deletes(spark, d):
+    base = W.fd5(spark, d)
+    m = maintain.CountStateMaintainer(base, "event_id", W.FD5)
+    new = base.where("event_id % 50 = 7").select((-F.col("event_id")).alias("event_id"), *(F.col(b).alias(a) for a, b in zip(W.FD5, reversed(W.FD5), strict=True)))
+    m.apply(new, base.where("event_id % 5 = 0").select("event_id"))
+    return _rows(spark, [("+".join(names_of(x, W.FD5)), e) for x, e in m.errors.items() if x], "node string, error long")
+
+
+@query(f"SELECT sum(top)::BIGINT AS kept, sum(n)::BIGINT AS total, (sum(n) - sum(top))::BIGINT AS removed FROM (SELECT c1, max(n) AS top, sum(n) AS n FROM (SELECT c1, c2, count(*) AS n FROM ({FD5_SQL}) GROUP BY ALL) GROUP BY c1)")
+def fd_confidence_fd5(spark, d):
+    return fd_confidence(W.fd5(spark, d), ["c1"], "c2")
+
+
+WRONG_NAME = "CASE WHEN c_custkey = (SELECT min(c_custkey) FROM customer) THEN 'ELSEWHERE' ELSE r_name END"
+
+
+def _geo_edit(spark, d):
+    base = W.geo(spark, d)
+    first = base.agg(F.min("c_custkey")).first()[0]
+    return base, base.where(F.col("c_custkey") == first).withColumn("r_name", F.lit("ELSEWHERE"))
+
+
+@query(f"WITH g AS (SELECT c_custkey, n_nationkey, {WRONG_NAME} AS r_name FROM ({GEO_SQL})) SELECT c_custkey, n_nationkey, r_name FROM g WHERE n_nationkey IN (SELECT n_nationkey FROM g GROUP BY 1 HAVING count(DISTINCT r_name) > 1)")
+def fd_violations_geo_edit(spark, d):
+    base, edit = _geo_edit(spark, d)
+    now = base.join(edit, "c_custkey", "left_anti").unionByName(edit)
+    return violations(now.select("c_custkey", "n_nationkey", "r_name"), ["n_nationkey"], "r_name")
+
+
+def _nested_book(spark, d) -> SpanTable:
+    o = table(spark, d, "orders").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.array_sort(F.collect_list(F.struct("o_orderkey", "o_orderstatus"))).alias("orders"))
+    return SpanTable.of(table(spark, d, "customer").join(o, "c_custkey").select("c_custkey", "c_nationkey", "orders"))
+
+
+NFD = ["c_custkey", "c_nationkey", "orders/o_orderkey", "orders/o_orderstatus"]
+NFD_SQL = "SELECT lhs, rhs FROM (" + cover_sql("SELECT c_custkey, c_nationkey, o_orderkey, o_orderstatus FROM customer JOIN orders ON o_custkey = c_custkey", ["c_custkey", "c_nationkey", "o_orderkey", "o_orderstatus"], 2) + ") WHERE rhs IN ('o_orderkey', 'o_orderstatus')"
+
+
+def _nested_rows(spark, fds) -> DataFrame:
+    short = lambda p: p.rpartition("/")[2]
+    return _rows(spark, [(",".join(sorted(map(short, f.lhs))), short(f.rhs)) for f in fds], "lhs string, rhs string")
+
+
+@query(NFD_SQL)
+def nested_fds_customer_orders(spark, d):
+    return _nested_rows(spark, nested_fd.discover_nested_fds(_nested_book(spark, d), "orders", method="view"))
+
+
+@query(NFD_SQL)
+def nested_fds_bottom_up(spark, d):
+    return _nested_rows(spark, nested_fd.discover_nested_fds(_nested_book(spark, d), "orders", method="bottom_up"))
+
+
+@query("SELECT lhs, rhs, status FROM (VALUES ('nations/n_nationkey', 'nations/customers/r_name', 'holds'), ('r_regionkey', 'nations/customers/r_name', 'holds'), ('nations/n_nationkey', 'nations/n_name', 'holds')) t(lhs, rhs, status)")
+def nfd_rewrite_after_move(spark, d):
+    span = SpanTable.of(W.region_names(spark, d))
+    found = {nested_fd.NestedFd("", frozenset({"r_regionkey"}), "r_name"), nested_fd.NestedFd("", frozenset({"nations/n_nationkey"}), "r_name"), nested_fd.NestedFd("nations", frozenset({"nations/n_nationkey"}), "nations/n_name")}
+    after = span.move_in("r_name", "nations/customers")
+    kept = nested_fd.revalidate(nested_fd.rewrite_nfds(found, span.tree, after.tree), after)
+    return _rows(spark, [(",".join(sorted(f.lhs)), f.rhs, f.status) for f in kept], "lhs string, rhs string, status string")
+
+
+# Guidance
+
+RULES = [Fd(frozenset({"n_nationkey"}), "n_name"), Fd(frozenset({"n_nationkey"}), "r_name"), Fd(frozenset({"n_nationkey"}), "r_regionkey")]
+
+
+def _new_customers(base: DataFrame) -> DataFrame:
+    blank = {c: F.lit(None).cast(base.schema[c].dataType) for c in ("r_regionkey", "r_name", "n_name")}
+    return base.where("c_custkey % 50 = 0").withColumns({"c_custkey": -F.col("c_custkey") - 1, **blank})
+
+
+@query(f"""WITH g AS ({GEO_SQL}) SELECT (-b.c_custkey - 1)::VARCHAR AS row_id, a.attr, CASE a.attr WHEN 'n_name' THEN b.n_name WHEN 'r_name' THEN b.r_name ELSE b.r_regionkey::VARCHAR END AS value, n.support
+ FROM g b CROSS JOIN (VALUES ('n_name'), ('r_name'), ('r_regionkey')) a(attr) JOIN (SELECT n_nationkey, count(*) AS support FROM g GROUP BY 1) n USING (n_nationkey) WHERE b.c_custkey % 50 = 0""")
+def suggest_new_customers(spark, d):
+    base = W.geo(spark, d)
+    return guide.suggest(base, _new_customers(base), RULES, "c_custkey").select("row_id", "attr", "value", "support")
+
+
+@query(f"WITH g AS ({GEO_SQL}) SELECT c_custkey::VARCHAR AS row_id, 'r_name' AS attr, 'ELSEWHERE' AS value, r_name AS expected FROM g WHERE c_custkey = (SELECT min(c_custkey) FROM customer)")
+def warn_bad_region(spark, d):
+    base, edit = _geo_edit(spark, d)
+    return guide.check(base, edit, [RULES[1]], "c_custkey").select("row_id", "attr", "value", "expected")
+
+
+def _resolved(choice: str, expr: str):
+    def run(spark, d):
+        base, edit = _geo_edit(spark, d)
+        return guide.resolve(base, edit, RULES[1], "c_custkey", choice).select("c_custkey", "n_nationkey", "r_name")
+
+    run.__name__ = f"resolve_{choice}"
+    query(f"WITH g AS ({GEO_SQL}), e AS (SELECT n_nationkey AS k FROM g WHERE c_custkey = (SELECT min(c_custkey) FROM customer)) SELECT c_custkey, n_nationkey, {expr} AS r_name FROM g")(run)
+
+
+_resolved("undo", "r_name")
+_resolved("propagate", "CASE WHEN n_nationkey = (SELECT k FROM e) THEN 'ELSEWHERE' ELSE r_name END")
+_resolved("force", WRONG_NAME)
+
+
+@query(f"""WITH g AS ({GEO_SQL}) SELECT count(*) AS cells, sum(length(v))::BIGINT AS keys_without, count(*) AS keys_with, count(*) AS completed
+ FROM (SELECT n_name AS v FROM g WHERE c_custkey % 50 = 0 UNION ALL SELECT r_name FROM g WHERE c_custkey % 50 = 0)""")
+def guidance_effort(spark, d):
+    base = W.geo(spark, d)
+    got = guide.suggest(base, _new_customers(base), RULES[:2], "c_custkey")
+    typed = base.where("c_custkey % 50 = 0").select((-F.col("c_custkey") - 1).cast("string").alias("row_id"), F.expr("stack(2, 'n_name', n_name, 'r_name', r_name) AS (attr, typed)"))
+    return guide.effort(typed.join(got, ["row_id", "attr"], "left").select("typed", F.col("value").alias("suggested")))
+
+
+# Streams
+
+EDITS_SQL = "SELECT event_id AS edit_id, ts, user_id AS row_id, event_type AS attr, floor(value)::BIGINT::VARCHAR AS new_value FROM events"
+
+
+@query(f"SELECT row_id, attr, arg_max(new_value, (ts, edit_id)) AS new_value FROM ({EDITS_SQL}) GROUP BY ALL")
+def edit_stream_state(spark, d):
+    import tempfile
+
+    cells = edits.CellTable(spark)
+    stream = edits.as_edits(spark.readStream.schema(edits.EVENTS).option("pathGlobFilter", "events.parquet").parquet(f"{d}/"))
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or f"file://{tempfile.mkdtemp()}"
+    import uuid
+
+    edits.drain(stream, cells.apply, f"{root}/stream-{uuid.uuid4().hex}")
+    return cells.state.select("row_id", "attr", "new_value")
+
+
+@query(f"SELECT row_id, attr, arg_max(new_value, (ts, edit_id)) AS new_value FROM ({EDITS_SQL}) GROUP BY ALL")
+def edit_batch_state(spark, d):
+    return edits.last_writes(edits.as_edits(table(spark, d, "events"))).select("row_id", "attr", "new_value")
+
+
+@query(f"SELECT date_trunc('day', ts)::TIMESTAMP AS day, attr, count(*) AS edits FROM ({EDITS_SQL}) GROUP BY ALL")
+def edit_windows(spark, d):
+    return edits.windows(edits.as_edits(table(spark, d, "events"))).withColumn("day", F.col("day").cast("timestamp_ntz"))
+
+
+@query(f"""SELECT row_id, min(ts) AS begin, count(*) AS edits FROM (SELECT *, sum(fresh) OVER (PARTITION BY row_id ORDER BY ts, edit_id) AS s FROM (
+ SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY row_id ORDER BY ts, edit_id) <= INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM ({EDITS_SQL}))) GROUP BY row_id, s""")
+def edit_sessions(spark, d):
+    return edits.sessions(edits.as_edits(table(spark, d, "events"))).withColumn("begin", F.col("begin").cast("timestamp_ntz"))
+
+
+# Baselines and measures
+
+@query(f"SELECT gid1 || '-' || gid2 AS pair_id, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
+def move_brand_nested_algebra(spark, d):
+    pairs = W.part_pairs(spark, d).groupBy(F.col("gid1").alias("p_partkey")).agg(F.array_sort(F.collect_list(F.struct("pair_id", "gid2"))).alias("pairs"))
+    book = table(spark, d, "part").select("p_partkey", "p_name", "p_brand").join(pairs, "p_partkey")
+    out, _ = baselines.move_in_by_hand(book, "p_brand", "pairs")
+    return nested.unnest(out, "pairs").select("pair_id", "p_brand")
+
+
+@query("SELECT * FROM (VALUES ('span algebra', 1), ('nested algebra', 2), ('sql script', 6)) t(tool, steps)")
+def steps_by_tool(spark, d):
+    steps = {"span algebra": 1, "nested algebra": 2, "sql script": len(baselines.sql_script("part", "pairs", "p_brand", "string", "p_partkey", "gid1"))}
+    return _rows(spark, list(steps.items()), "tool string, steps int")
+
+
+@query()
+def cost_rows_accessed(spark, d):
+    """Rows read per edit on the near-dependency table: the first 100 violating rows are repaired; explicit groups against partitions made anew. At most 100,000 rows fit one process."""
+    base = W.fd5(spark, d)
+    rows = [tuple(r) for r in base.orderBy("event_id").limit(100_000).collect()]
+    index = maintain.GroupIndex(rows, W.FD5)
+    bad = [r for r in rows if r[1] != r[2]][:100]
+    read = [index.update("c2", r[0], r[1]).rows_accessed for r in bad]
+    naive = maintain.naive_rows_accessed(base, W.FD5)
+    model = cost_model(len(rows), 5, 10)
+    return _rows(spark, [(len(rows), float(sum(read)) / max(len(read), 1), naive, model["naive"], float(model["incremental_average"]), float(model["incremental_bound"]), float(model["incremental_tight"]))],
+                 "n_rows int, incremental double, naive long, model_naive int, model_average double, model_bound double, model_tight double")
+
+
+@query("""WITH s AS (SELECT o_orderpriority AS tool, o_totalprice AS value FROM orders WHERE o_orderpriority IN ('1-URGENT', '5-LOW')),
+ r AS (SELECT tool, rank() OVER (ORDER BY value) + (count(*) OVER (PARTITION BY value) - 1) / 2.0 AS mid FROM s)
+ SELECT count(*) FILTER (WHERE tool = '1-URGENT') AS n1, count(*) FILTER (WHERE tool = '5-LOW') AS n2,
+ (2 * (sum(mid) FILTER (WHERE tool = '1-URGENT') - count(*) FILTER (WHERE tool = '1-URGENT') * (count(*) FILTER (WHERE tool = '1-URGENT') + 1) / 2.0))::BIGINT AS u_twice FROM r""")
+def mann_whitney_demo(spark, d):
+    s = table(spark, d, "orders").where(F.col("o_orderpriority").isin("1-URGENT", "5-LOW")).select(F.col("o_orderpriority").alias("tool"), F.col("o_totalprice").alias("value"))
+    return mann_whitney(s).select("n1", "n2", F.round(F.col("u") * 2).cast("long").alias("u_twice"))
+
+
+@query("SELECT user_id, event_id, ts, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events")
+def edit_before_edit(spark, d):
+    """Each edit with the one before it in its row: an as-of lookup on the log itself."""
+    return table(spark, d, "events").select("user_id", "event_id", "ts", F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("before"))

@@ -1,0 +1 @@
+"""Where tables live: the vertical store, the wide store and spreadsheet files."""

@@ -1,0 +1 @@
+"""Edit logs as streams."""

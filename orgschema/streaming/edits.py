@@ -1,0 +1,67 @@
+"""Edit logs as streams: dedupe, late edits, windows of activity, and the last value of each cell, kept in a table batch by batch."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from orgschema.sources.flat import written
+
+EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+
+
+def as_edits(events: DataFrame) -> DataFrame:
+    """Events as edits of cells (user, kind of event). The time is cast: a watermark needs a timestamp with a zone."""
+    return events.select(
+        F.col("event_id").alias("edit_id"), F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("row_id"), F.col("event_type").alias("attr"), F.floor("value").cast("string").alias("new_value")
+    )
+
+
+def last_writes(edits: DataFrame) -> DataFrame:
+    """The last edit of each cell, by time and then by edit_id, and how many there were."""
+    return edits.groupBy("row_id", "attr").agg(F.max_by("new_value", F.struct("ts", "edit_id")).alias("new_value"), F.max(F.struct("ts", "edit_id")).alias("at"), F.count(F.lit(1)).alias("edits"))
+
+
+def windows(edits: DataFrame, width: str = "1 day", *, watermark: str | None = None) -> DataFrame:
+    """Edits in tumbling windows by attribute."""
+    source = edits.withWatermark("ts", watermark) if watermark else edits
+    return source.groupBy(F.window("ts", width).alias("w"), "attr").agg(F.count(F.lit(1)).alias("edits")).select(F.col("w.start").alias("day"), "attr", "edits")
+
+
+def sessions(edits: DataFrame, gap: str = "6 hours", *, watermark: str | None = None) -> DataFrame:
+    """Runs of a row's edits without a gap."""
+    source = edits.withWatermark("ts", watermark) if watermark else edits
+    return source.groupBy(F.session_window("ts", gap).alias("w"), "row_id").agg(F.count(F.lit(1)).alias("edits")).select("row_id", F.col("w.start").alias("begin"), "edits")
+
+
+def deduplicated(edits: DataFrame, watermark: str = "1 day") -> DataFrame:
+    """Each edit once, replays within the watermark dropped."""
+    return edits.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["edit_id"])
+
+
+class CellTable:
+    """The last value of each cell under micro-batches. Applying a batch again changes nothing, so a replay after a failure is harmless.
+
+    An edit that is older than what its cell has is late: it goes to `late` and not into the table.
+    """
+
+    def __init__(self, spark: SparkSession):
+        self.state = spark.createDataFrame([], "row_id long, attr string, new_value string, at struct<ts: timestamp, edit_id: long>")
+        self.late = spark.createDataFrame([], "edit_id long, ts timestamp, row_id long, attr string, new_value string")
+
+    def apply(self, batch: DataFrame, batch_id: int = 0) -> None:
+        edits = batch.dropDuplicates(["edit_id"])
+        held = self.state.select("row_id", "attr", F.col("at").alias("held"))
+        old = edits.join(held, ["row_id", "attr"]).where(F.struct("ts", "edit_id") < F.col("held"))
+        known = self.late.select("edit_id")
+        self.late, _ = written(self.late.unionByName(old.select(*self.late.columns).join(known, "edit_id", "left_anti")))
+        fresh = last_writes(edits).select("row_id", "attr", "new_value", "at")
+        both = self.state.unionByName(fresh).groupBy("row_id", "attr").agg(F.max_by("new_value", "at").alias("new_value"), F.max("at").alias("at"))
+        self.state, _ = written(both.select("row_id", "attr", "new_value", "at"))
+
+
+def drain(stream: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str) -> None:
+    """Runs a stream over what is there now, each micro-batch through a function."""
+    stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
