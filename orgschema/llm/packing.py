@@ -19,7 +19,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import PATTERN, LibraryTokenizer, PieceCache, once, segments
+from orgschema.llm.pieces import LibraryTokenizer, once
 from orgschema.llm.runtime import stash, text_of
 
 CAPACITY, END_ID = 1024, 2
@@ -66,14 +66,10 @@ def tokenised_pieces(df: DataFrame, path: str, id_col: str = "doc_id", text_col:
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = once(LibraryTokenizer, path)
-        cache = PieceCache(lambda piece: np.array(tokenizer.whole(piece), "<u4").tobytes())
         for batch in batches:
             row, piece, start, length, crc = [], [], [], [], []
             for i, text in enumerate(batch.column(1).to_pylist()):
-                if tokenizer.splits(text):
-                    ids = b"".join(b"".join(map(cache.__getitem__, PATTERN.findall(part))) for part in segments(text)) + end
-                else:
-                    ids = np.array(tokenizer.whole(text), "<u4").tobytes() + end
+                ids = tokenizer.ids(text).astype("<u4", copy=False).tobytes() + end
                 n = len(ids) // 4
                 edges = [0, *range(n % capacity or capacity, n + 1, capacity)] if n > capacity else [0, n]
                 for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False)):

@@ -15,6 +15,7 @@ from collections.abc import Callable, Iterator
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
+import numpy as np  # noqa: E402
 from malleon import _tokenizer_assets  # noqa: E402
 import regex  # noqa: E402
 
@@ -74,9 +75,33 @@ class LibraryTokenizer:
         )
         self.added = regex.compile("|".join(regex.escape(t["content"]) for t in added)) if added else None
 
+        self.ranks = self._by_rank(spec["model"]) if self.by_piece else None
+
+    @staticmethod
+    def _by_rank(model: dict):
+        """The same vocabulary for the rank library, if each merge makes an id that no later merge undercuts: then least rank and first merge are one rule."""
+        import tiktoken
+
+        plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        shown = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in plain)}
+        vocab = model["vocab"]
+        made = [vocab["".join(m.split(" ") if isinstance(m, str) else m)] for m in model["merges"]]
+        if model.get("ignore_merges") or made != sorted(set(made)) or len(made) + 256 > len(vocab):
+            return None
+        ranks = {bytes(shown[c] for c in word): i for word, i in vocab.items() if all(c in shown for c in word)}
+        known = set(made)
+        ranks = {w: i for w, i in ranks.items() if len(w) == 1 or i in known}
+        return tiktoken.Encoding("vocabulary", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+
     def whole(self, text: str) -> list[int]:
         return self.library.encode(text, add_special_tokens=False).ids
 
+    def ids(self, text: str) -> np.ndarray:
+        """The ids as the library gives them; by ranks where those must agree."""
+        if self.ranks is not None and self.splits(text):
+            return self.ranks.encode_to_numpy(text, disallowed_special=())
+        return np.array(self.whole(text), "<u4")
+
     def splits(self, text: str) -> bool:
         """Whether the text is the concatenation of pre-tokens that this module finds."""
         return self.by_piece and not UNSAFE.search(text) and not (self.added and self.added.search(text))

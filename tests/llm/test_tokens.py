@@ -50,6 +50,14 @@ def test_pieces_encode_apart(text):
     assert [i for p in found for i in TIKTOKEN.encode_ordinary(p)] == TIKTOKEN.encode_ordinary(text)
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.text(max_size=80) | st.text(alphabet="ab'slt 1\n\t.é　-", max_size=80))
+def test_ids_by_rank_are_the_librarys(text):
+    tokenizer = pieces.once(pieces.LibraryTokenizer, JSON)
+    assert tokenizer.ranks is not None
+    assert tokenizer.ids(text).tolist() == LIBRARY.encode(text, add_special_tokens=False).ids
+
+
 def test_segments_cut_where_pieces_end(monkeypatch):
     monkeypatch.setattr(pieces, "SEGMENT", 50)
     text = "it's  a text, with   spaces \n\n and words" * 20 + "y" * 300
