@@ -30,12 +30,15 @@ from orgschema.llm.pieces import PieceCache
 from orgschema.llm.runtime import text_of
 
 THRESHOLD = 0.7
-#: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the text, and characters of each text.
-TRAIN_TOXIC, TRAIN_OTHER = 3_000, 6_000
+#: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
+TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
+#: Words whose margins a worker process keeps.
+WORDS_KEPT = 1_000_000
 LANDMARKS = 256
 WIDTH, DECAY, SPAN = 8, 0.6, 5
 _SHAPES = [(a, b) for a, b in combinations(range(1, SPAN), 2)]
 _SYMBOLS = 64
+_WEIGHTS = np.repeat([DECAY ** (b + 1) for _, b in _SHAPES], WIDTH).astype(np.float32)
 #: Signs that stand for letters.
 _STANDS_FOR = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"})
 _SENTENCE = re.compile(r"(?<=[.!?;])\s+|\n+")
@@ -60,35 +63,18 @@ def sentences(text: str) -> list[str]:
     return [s for s in _SENTENCE.split(text) if s]
 
 
-def _codes(units: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Triples of each unit: codes (with a spare code where there is none) and weights."""
-    raw = np.zeros((len(units), WIDTH + SPAN), np.int64)
-    for i, u in enumerate(units):
-        points = np.frombuffer(u.encode("utf-32-le"), "<u4").astype(np.int64)
-        raw[i, : len(points)] = np.where((points >= 97) & (points <= 122), points - 96, 27 + points % 36)
-    columns, weights = [], []
+def features(units: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Triples of each unit: codes (0 where there is none) and values. A unit's values are its triples' weights over their norm, as if no triple occurred twice."""
+    flat = np.frombuffer("".join([u.ljust(WIDTH + SPAN, "\0") for u in units]).encode("utf-32-le"), "<u4").astype(np.int32).reshape(-1, WIDTH + SPAN)
+    raw = np.where((flat >= 97) & (flat <= 122), flat - 96, np.where(flat == 0, 0, 27 + flat % 36))
+    columns = []
     for a, b in _SHAPES:
-        x, y, z = raw[:, :WIDTH], raw[:, a : WIDTH + a], raw[:, b : WIDTH + b]
-        code = (x * _SYMBOLS + y) * _SYMBOLS + z
-        columns.append(np.where(z > 0, code, 0))
-        weights.append(np.full(WIDTH, DECAY ** (b + 1)))
-    return np.concatenate(columns, axis=1), np.concatenate(weights)
-
-
-def features(units: list[str]) -> np.ndarray:
-    """Normalised kernel features of the units as sorted (code, value) rows: codes and values of equal shape, value 0 for what is merged."""
-    code, weight = _codes(units)
-    value = np.where(code > 0, weight, 0.0)
-    order = np.argsort(code, axis=1, kind="stable")
-    code, value = np.take_along_axis(code, order, 1), np.take_along_axis(value, order, 1)
-    # equal codes are merged into the last of them
-    total = np.cumsum(value, axis=1)
-    last = np.concatenate([code[:, 1:] != code[:, :-1], np.ones((len(code), 1), bool)], axis=1)
-    ends = np.where(last, total, 0.0)
-    before = np.maximum.accumulate(np.concatenate([np.zeros((len(code), 1)), ends[:, :-1]], axis=1), axis=1)
-    merged = np.where(last, total - before, 0.0)
-    norm = np.sqrt((merged**2).sum(1, keepdims=True))
-    return code, np.divide(merged, norm, out=np.zeros_like(merged), where=norm > 0)
+        z = raw[:, b : WIDTH + b]
+        columns.append(np.where(z > 0, (raw[:, :WIDTH] * _SYMBOLS + raw[:, a : WIDTH + a]) * _SYMBOLS + z, 0))
+    code = np.concatenate(columns, axis=1)
+    value = np.where(code > 0, _WEIGHTS, np.float32(0))
+    norm = np.sqrt((value * value).sum(1, keepdims=True))
+    return code, np.divide(value, norm, out=np.zeros_like(value), where=norm > 0)
 
 
 def kernel(a: list[str], b: list[str]) -> np.ndarray:
@@ -100,7 +86,7 @@ def kernel(a: list[str], b: list[str]) -> np.ndarray:
     rows = np.zeros((len(used) + 1, len(b)), np.float32)
     for j in range(len(b)):
         real = value[j] > 0
-        rows[place[code[j][real]], j] = value[j][real]
+        np.add.at(rows[:, j], place[code[j][real]], value[j][real])
     out = np.zeros((len(a), len(b)), np.float32)
     for at in range(0, len(a), 4096):
         code, value = features(a[at : at + 4096])
@@ -134,7 +120,7 @@ class Scorer:
 
     def __init__(self, model: Model):
         self.model = model
-        self.words = PieceCache(self._word)
+        self.words = PieceCache(self._word, cap=WORDS_KEPT)
 
     def _word(self, word: str) -> float:
         units = units_of_word(word)
@@ -198,7 +184,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
     """A model from labelled texts. Without texts of either class every text gets the share of toxic ones."""
     y = np.array(labels)
     share = float(np.clip(y.mean() if len(y) else 0.5, 0.01, 0.99))
-    flat = Model(np.zeros(_SYMBOLS**3), 0.0, 1.0, float(np.log(share / (1 - share))))
+    flat = Model(np.zeros(_SYMBOLS**3, np.float32), 0.0, 1.0, float(np.log(share / (1 - share))))
     if not len(y) or y.min() == y.max():
         return flat
     number: dict[str, int] = {}
@@ -245,6 +231,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
         weights = np.zeros(_SYMBOLS**3)
         for j in range(len(marks)):
             np.add.at(weights, code[j], alpha[j] * value[j])
+        weights = weights.astype(np.float32)
         model = Model(weights, float(w[-1]), 1.0, 0.0)
         # Witnesses anew: each toxic text's worst unit if it looks bad at all, and other texts' worst units as hard cases.
         tops = worst(model.margins(names))
@@ -254,13 +241,20 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
     return Model(weights, model.bias, a, b)
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> DataFrame:
-    """text, toxic: at most so many labelled rows of each class, none of them held out, by the least text hashes."""
+def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> list:
+    """(text, toxic) of at most so many labelled rows of each class, none of them held out, in order of a hash of the id.
+
+    Ids are chosen first, so that only chosen texts move. Rows that share an id are
+    all taken, up to twice the bound in all.
+    """
     known = labels.select(F.col(id_col).alias("key"), F.col("toxic").cast("int").alias("toxic")).where("key IS NOT NULL AND toxic IN (0, 1)")
     known = known.where(~held_out(F.col("key"))).groupBy("key").agg(F.max("toxic").alias("toxic"))
-    joined = docs.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(known, "key").select("text", "toxic", F.xxhash64("text").alias("h"))
-    part = lambda label, n: joined.where(F.col("toxic") == label).orderBy("h").limit(n).select("text", "toxic")
-    return part(1, toxic).unionByName(part(0, other))
+    known = known.join(docs.select(F.col(id_col).alias("key")), "key", "left_semi")
+    part = lambda label, n: known.where(F.col("toxic") == label).orderBy(F.xxhash64("key"), "key").limit(n)
+    chosen = part(1, toxic).unionByName(part(0, other)).collect()  # at most toxic + other rows
+    table = docs.sparkSession.createDataFrame(chosen, known.schema)
+    rows = docs.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(F.broadcast(table), "key")
+    return rows.limit(2 * (toxic + other)).select("text", "toxic").collect()
 
 
 def held_out(ident: Column) -> Column:
@@ -269,7 +263,7 @@ def held_out(ident: Column) -> Column:
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
     """Fits the model on the bounded sample of training_rows."""
-    rows = training_rows(docs, labels, id_col, text_col).collect()
+    rows = training_rows(docs, labels, id_col, text_col)
     rows.sort(key=lambda r: (r.toxic, r.text))
     return fit([r.text for r in rows], [r.toxic for r in rows])
 

@@ -21,9 +21,11 @@ def plain_kernel(a, b):
                 out[u[i] + u[j] + u[k]] += toxicity.DECAY ** (k - i + 1)
         return out
 
+    def norm(u):
+        return np.sqrt(sum(toxicity.DECAY ** (2 * (k - i + 1)) for i, j, k in combinations(range(len(u)), 3) if k - i < toxicity.SPAN))
+
     x, y = spans(a), spans(b)
-    dot = lambda p, q: sum(v * q.get(g, 0) for g, v in p.items())
-    return dot(x, y) / np.sqrt(dot(x, x) * dot(y, y))
+    return sum(v * y.get(g, 0) for g, v in x.items()) / (norm(a) * norm(b))
 
 
 def test_kernel_is_the_gapped_subsequence_kernel():
