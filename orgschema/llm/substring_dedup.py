@@ -33,8 +33,8 @@ WINDOW = 35
 #: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.
 LEAST_BITS, MOST_BITS = 16, 28
 BLOCK_BITS = 14
-ANCHORS_HELD = 3_000_000
-WINDOWS_HELD = 1_000_000
+ANCHORS_HELD = 1_500_000
+WINDOWS_HELD = 500_000
 #: Candidate windows that one group of the exact grouping takes on average.
 WINDOWS_A_BUCKET, LEAST_BUCKETS = 400_000, 256
 #: Documents are hashed in stretches of so many words, which overlap by a window.
