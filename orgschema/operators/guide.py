@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from orgschema.operators.fd import Fd
 from orgschema.operators.maintain import CountStateMaintainer
+from orgschema.sources.flat import written
 
 SUGGESTION = "row_id string, attr string, value string, fd string, support long"
 
@@ -121,7 +122,7 @@ class GuidedSession:
             self.completed += got.count()
             wide = got.groupBy("row_id").pivot("attr", self.cols).agg(F.first("value"))
             filled = rows.join(wide.select(F.col("row_id").alias("_row"), *(F.col(c).alias(f"_s_{c}") for c in self.cols)), rows[self.id_col].cast("string") == F.col("_row"), "left")
-            rows = filled.select(self.id_col, *(F.coalesce(F.col(c), F.col(f"_s_{c}").cast(rows.schema[c].dataType)).alias(c) for c in self.cols))
+            rows, _ = written(filled.select(self.id_col, *(F.coalesce(F.col(c), F.col(f"_s_{c}").cast(rows.schema[c].dataType)).alias(c) for c in self.cols)))
             broken = check(base, rows, fds, self.id_col)
             self.warned += broken.count()
             if self.choice == "undo":
@@ -129,5 +130,5 @@ class GuidedSession:
             elif self.choice == "propagate":
                 for fd in _rules(fds):
                     after = resolve(base, rows, fd, self.id_col, "propagate")
-                    rows = after.exceptAll(base.select(*after.columns)).unionByName(rows.limit(0))
+                    rows, _ = written(after.exceptAll(base.select(*after.columns)))
         return self.state.apply(rows)

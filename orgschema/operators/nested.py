@@ -39,6 +39,10 @@ def as_set(tuples: Column) -> Column:
     return F.array_sort(F.array_distinct(tuples))
 
 
+def _member(tuples: Column, name: str) -> Column:
+    return F.transform(tuples, lambda x: x[name])
+
+
 def _merge_elements(tuples: Column, dtype: T.StructType) -> Column:
     """A set of nested tuples in normal form: tuples equal on atoms become one with the union of their relations, level by level."""
     inner = [f for f in dtype if is_relation(f)]
@@ -50,7 +54,7 @@ def _merge_elements(tuples: Column, dtype: T.StructType) -> Column:
 
     def gathered(k: Column) -> Column:
         same = F.filter(tuples, lambda x: key(x).eqNullSafe(k))
-        return F.struct(*(k[f.name].alias(f.name) if not is_relation(f) else _merge_elements(F.flatten(F.transform(same, lambda x, n=f.name: x[n])), f.dataType.elementType).alias(f.name) for f in dtype))
+        return F.struct(*(k[f.name].alias(f.name) if not is_relation(f) else _merge_elements(F.flatten(_member(same, f.name)), f.dataType.elementType).alias(f.name) for f in dtype))
 
     return F.transform(keys, gathered)
 
@@ -162,7 +166,7 @@ def nest_via_moves(df: DataFrame, attrs: list[str], name: str) -> DataFrame:
     out = wrap(df, attrs[-1], name)
     for a in reversed(attrs[:-1]):
         out = move_in(out, a, name)
-    return out
+    return out.withColumn(name, as_set(F.transform(name, lambda x: F.struct(*(x[a].alias(a) for a in attrs)))))
 
 
 def unnest_via_moves(df: DataFrame, name: str) -> DataFrame:

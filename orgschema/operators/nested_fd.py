@@ -88,8 +88,9 @@ class NestedMaintainer:
         at = tree.relation(self.relation)
         rows = span.store.level(at)
         for r in reversed(tree.chain(ROOT, at)[:-1]):
-            up = span.store.level(r).withColumnsRenamed({"_id": "_pid", "_pid": "_up"})
-            rows = rows.join(up, "_pid").drop("_pid").withColumnRenamed("_up", "_pid")
+            level = span.store.level(r)
+            up = level.select(F.col("_id").alias("_at"), F.col("_pid").alias("_up"), *(c for c in level.columns if c not in ("_id", "_pid")))
+            rows = rows.join(up, F.col("_pid") == F.col("_at")).drop("_pid", "_at").withColumnRenamed("_up", "_pid")
         return rows.select("_id", *(F.col(f"a{tree.atom(p)}").alias(c) for c, p in self.names.items()))
 
     def apply(self, edited: SpanTable) -> FdDelta:
