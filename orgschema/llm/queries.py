@@ -64,4 +64,43 @@ QUERIES = {
     )
 }
 
-ORACLE_SQL: dict[str, str] = {}
+_LINES = f"""lines AS (
+  SELECT doc_id, k, line, ('0x' || substr(md5(line), 1, 8))::BIGINT % {line_dedup.PRIME} AS h
+  FROM (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS k FROM documents)
+), ended AS (
+  SELECT *, CASE WHEN (h + coalesce(lag(h) OVER (PARTITION BY doc_id ORDER BY k) * {line_dedup.FACTOR} % {line_dedup.PRIME}, 0)) % {line_dedup.DIVISOR} = 0 THEN 1 ELSE 0 END AS ends FROM lines
+), natural_chunks AS (
+  SELECT *, coalesce(sum(ends) OVER (PARTITION BY doc_id ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS c FROM ended
+), cut AS (
+  SELECT *, (row_number() OVER (PARTITION BY doc_id, c ORDER BY k) - 1) // {line_dedup.MOST_LINES} AS part FROM natural_chunks
+), chunks AS (
+  SELECT doc_id, c, part, min(k) AS first_line, count(*) AS n, string_agg(line, chr(10) ORDER BY k) AS body FROM cut GROUP BY doc_id, c, part
+)"""
+
+#: For tables in which no id repeats.
+ORACLE_SQL: dict[str, str] = {
+    "op6_line_dedup": f"""WITH {_LINES}, judged AS (
+  SELECT *, n >= {line_dedup.LEAST_LINES} AND (min(doc_id) OVER (PARTITION BY body, n >= {line_dedup.LEAST_LINES}) < doc_id
+    OR row_number() OVER (PARTITION BY doc_id, body ORDER BY first_line) > 1) AS gone FROM chunks
+) SELECT doc_id, sum(n)::BIGINT AS n_lines, coalesce(sum(n) FILTER (WHERE gone), 0)::BIGINT AS n_removed, sha256(coalesce(string_agg(body, chr(10) ORDER BY first_line) FILTER (WHERE NOT gone), '')) AS kept_sha256
+FROM judged GROUP BY doc_id""",
+    "op8_substring_dedup": f"""WITH words AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents
+), windows AS (
+  SELECT doc_id, i, array_to_string(w[i : i + {substring_dedup.WINDOW - 1}], ' ') AS body FROM words, unnest(range(1, len(w) - {substring_dedup.WINDOW - 2})) AS t(i)
+), repeated AS (
+  SELECT doc_id, i FROM windows WHERE body IN (SELECT body FROM windows GROUP BY body HAVING count(*) > 1)
+), gone AS (
+  SELECT DISTINCT doc_id, i + j AS i FROM repeated, unnest(range(0, {substring_dedup.WINDOW})) AS t(j)
+), kept AS (
+  SELECT a.doc_id, count(*) AS n, string_agg(a.word, ' ' ORDER BY a.i) AS body
+  FROM (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS i FROM words) a ANTI JOIN gone g ON a.doc_id = g.doc_id AND a.i = g.i GROUP BY a.doc_id
+) SELECT doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(body, '')) AS kept_sha256 FROM words LEFT JOIN kept USING (doc_id)""",
+    "op9_exact_top_k": f"""WITH parts AS (
+  SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+), fine AS (
+  SELECT vec_id, i, floor({topk.SCALE} * x::DOUBLE)::BIGINT AS v FROM parts WHERE vec_id NOT IN (SELECT vec_id FROM parts WHERE x IS NULL OR NOT isfinite(x))
+), scored AS (
+  SELECT q.vec_id AS query_id, c.vec_id, sum(q.v * c.v)::BIGINT AS score FROM fine q JOIN fine c ON q.i = c.i AND q.vec_id <> c.vec_id WHERE q.vec_id % {topk.QUERY_STEP} = 0 GROUP BY q.vec_id, c.vec_id
+) SELECT query_id, rank, vec_id, score FROM (SELECT *, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank FROM scored) WHERE rank <= {topk.K}""",
+}
