@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import PATTERN, PieceCache, RankTokenizer, once, segments
-from orgschema.llm.runtime import text_of
+from orgschema.llm.runtime import ship, text_of
 
 CHUNK_CHARS = 16_384
 OVERLAP_CHARS = 1_024
@@ -66,6 +66,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     With keep_ids also ids (array<int>). A null text is empty: no ids, and the
     digests of nothing. Null ids stay null; repeated rows give repeated results.
     """
+    ship(df.sparkSession)
     assert 1 < overlap_chars < chunk_chars
     id_type = df.schema[id_col].dataType.simpleString()
     source = df.select(F.col(id_col).alias("id"), text_of(text_col).alias("text"))
@@ -152,6 +153,8 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
 def decode(df: DataFrame, path: str, ids_col: str = "ids", out_col: str = "bytes") -> DataFrame:
     """df with the raw bytes of its id arrays. Null arrays give null, empty arrays no bytes; an id outside the vocabulary is an error."""
 
+    ship(df.sparkSession)
+
     @F.pandas_udf("binary")
     def raw(ids: pd.Series) -> pd.Series:
         tokenizer = once(RankTokenizer, path)

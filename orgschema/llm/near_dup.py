@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.components import components
-from orgschema.llm.runtime import row_key, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of
 
 BITS, DISTANCE, SHINGLE, SEED = 64, 2, 3, 42
 HOT_BUCKET = 4_096
@@ -57,6 +57,7 @@ def simhash(text: str | None, shingle: int = SHINGLE) -> int:
 
 def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, more: list[Column] = ()) -> DataFrame:
     """id, fp (long with the fingerprint's bits) and the columns `more`, one row per input row."""
+    ship(df.sparkSession)
     source = df.select(text_of(text_col).alias("text"), F.col(id_col).alias("id"), *more)
     rest = source.drop("text").schema
 
@@ -213,6 +214,7 @@ def _edges(rows: np.ndarray, distance: int) -> pa.RecordBatch:
 
 def links(nodes: DataFrame, distance: int = DISTANCE, hot_bucket: int = HOT_BUCKET) -> DataFrame:
     """Edges (a, b) whose components are those of all pairs of distinct fingerprints at most `distance` apart. nodes: fp, each once."""
+    ship(nodes.sparkSession)
     n, both = bit_statistics(nodes)
     plan = plan_parts(max(n, 1), both, distance)
     rows = probes(nodes, plan)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import LibraryTokenizer, once
-from orgschema.llm.runtime import stash, text_of
+from orgschema.llm.runtime import ship, stash, text_of
 
 CAPACITY, END_ID = 1024, 2
 #: A bin with at most this share of its room left is done in any round but the last.
@@ -61,6 +61,7 @@ def best_fit(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray,
 
 def tokenised_pieces(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
     """id, piece, start, length, ids_crc32 of every piece; a document of more than capacity ids is cut, its first piece takes the rest of the division."""
+    ship(df.sparkSession)
     id_type = df.schema[id_col].dataType.simpleString()
     end = np.array([end_id], "<u4").tobytes()
 

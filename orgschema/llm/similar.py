@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.near_dup import DISTANCE, links, rooted, shingle_hashes, simhash_of
-from orgschema.llm.runtime import row_key, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of
 
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5
@@ -69,6 +69,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
 
     A null text is empty. Rows that repeat are in the same group; an empty table gives none.
     """
+    ship(df.sparkSession)
     least = similarity - SLACK
     source = df.select(F.col(id_col).alias("id"), *row_key(id_col, text_of(text_col)), F.xxhash64(F.lit(1), text_of(text_col)).alias("node"), text_of(text_col).alias("text"))
     id_type = source.schema["id"].dataType.simpleString()

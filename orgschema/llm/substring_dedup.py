@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import PieceCache
-from orgschema.llm.runtime import row_key, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of
 
 WINDOW = 35
 #: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.
@@ -181,6 +181,7 @@ _BACK = "bucket int, key_id long, key_text long, runs binary, many binary, docs
 
 def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", bits: int | None = None, stretch: int = STRETCH) -> DataFrame:
     """key_id, key_text and runs (list of packed (start, length) pairs of int32) of repeated windows, one row per row key that has any."""
+    ship(df.sparkSession)
     spark = df.sparkSession
     source = df.select(*row_key(id_col, text_of(text_col)), text_of(text_col).alias("text")).where(F.length("text") >= 2 * window - 1)
     chars = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0

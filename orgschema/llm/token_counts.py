@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import LONGEST_CACHED, PATTERN, LibraryTokenizer, PieceCache, once, segments
-from orgschema.llm.runtime import text_of
+from orgschema.llm.runtime import ship, text_of
 
 #: Rows of the broadcast table; with pieces of at most LONGEST_CACHED characters it stays under 10 MB.
 TABLE_ROWS = 32_768
@@ -29,6 +29,8 @@ TASK_ROWS, TASK_HELD = 4_096, 200_000
 def frequent_lengths(df: DataFrame, path: str, text_col: str = "text", rows: int = TABLE_ROWS) -> dict[str, int]:
     """The most frequent pre-tokens of all texts with their token counts; at most `rows` of them."""
 
+    ship(df.sparkSession)
+
     def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer, seen = once(LibraryTokenizer, path), Counter()
         for batch in batches:
@@ -57,6 +59,7 @@ def count_tokens(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str
     added tokens inside a text are handled as the library's default does: such
     texts, and those with characters outside the compared blocks, are encoded whole.
     """
+    ship(df.sparkSession)
     spark = df.sparkSession
     table = frequent_lengths(df, path, text_col) if table is None else table
     shared = spark.sparkContext.broadcast(table)

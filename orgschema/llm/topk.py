@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import stash
+from orgschema.llm.runtime import ship, stash
 
 SCALE, K, QUERY_STEP = 1024, 10, 100
 #: Pivots are chosen from a bounded sample, farthest first; every vector is indexed.
@@ -88,6 +88,7 @@ def top_k(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding",
     none is its own neighbour; as candidates and as queries they count once for each
     distinct vector. Fewer candidates than k: all of them. An empty table gives no rows.
     """
+    ship(df.sparkSession)
     spark = df.sparkSession
     vectors = integer_vectors(df, id_col, vector_col, scale).dropDuplicates(["vec_id", "v"])
     about = vectors.agg(F.max("n2"), F.max(F.size("v"))).first()

@@ -7,7 +7,8 @@ character that it spans, up to SPAN; so gaps and inserted characters cost little
 Each unit is mapped to its kernel values with landmark units, whitened (Nyström),
 and a linear support vector machine is trained on labelled sentences: of a toxic
 training text the sentence units that look worst, of others all kinds and the worst.
-A text's margin is its worst unit's, and a logistic curve makes it a score.
+A text's margin is its worst unit's, and the share of toxic training texts at that margin
+makes it a score.
 
 What was learnt is linear in the kernel with few landmarks, so it collapses into
 one table of weights for character triples; scoring needs that table only.
@@ -27,15 +28,19 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import PieceCache
-from orgschema.llm.runtime import text_of
+from orgschema.llm.runtime import ship, text_of
 
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
 #: Words whose margins a worker process keeps.
-WORDS_KEPT = 1_000_000
-LANDMARKS = 256
+WORDS_KEPT = 250_000
+LANDMARKS = 320
 WIDTH, DECAY, SPAN = 8, 0.6, 5
+#: Units taken from a toxic training text at most, and the least log likelihood ratio of a suspicious stretch.
+WITNESSES, SURE, STRETCH = 8, 8.0, 6
+#: Times that the machine is trained, each time with new hard cases.
+ROUNDS = 5
 _SHAPES = [(a, b) for a, b in combinations(range(1, SPAN), 2)]
 _SYMBOLS = 64
 _WEIGHTS = np.repeat([DECAY ** (b + 1) for _, b in _SHAPES], WIDTH).astype(np.float32)
@@ -43,14 +48,18 @@ _WEIGHTS = np.repeat([DECAY ** (b + 1) for _, b in _SHAPES], WIDTH).astype(np.fl
 _STANDS_FOR = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"})
 _SENTENCE = re.compile(r"(?<=[.!?;])\s+|\n+")
 _RUN = re.compile(r"\S{3,}")
+_BEGIN = "\x01"
 _EDGE = "\"'()[]{}<>.,;:?*_-|#~`"
 
 
 def units_of_word(word: str) -> list[str]:
-    """The units of one word, lower case, without signs at its ends."""
+    """The units of one word, lower case, without signs at its ends; a mark stands for where the word begins."""
     bare = word.lower().strip(_EDGE).translate(_STANDS_FOR)
+    if len(bare) < 3:
+        return []
+    bare = _BEGIN + bare
     if len(bare) <= WIDTH:
-        return [bare] if len(bare) >= 3 else []
+        return [bare]
     return [bare[i : i + WIDTH] for i in range(len(bare) - WIDTH + 1)]
 
 
@@ -97,12 +106,12 @@ def kernel(a: list[str], b: list[str]) -> np.ndarray:
 
 @dataclass(frozen=True)
 class Model:
-    """weights: of each character triple; a unit's margin is its features' product with them plus bias; a, b: the logistic curve."""
+    """weights: of each character triple; a unit's margin is its features' product with them plus bias; knots, levels: margins and the share of toxic texts there, both ascending."""
 
     weights: np.ndarray
     bias: float
-    a: float
-    b: float
+    knots: np.ndarray
+    levels: np.ndarray
 
     def margins(self, units: list[str]) -> np.ndarray:
         out = np.empty(len(units))
@@ -112,7 +121,8 @@ class Model:
         return out
 
     def score(self, margin: float) -> float:
-        return float(1 / (1 + np.exp(np.clip(-(self.a * margin + self.b), -40, 40))))
+        """The share at the margin, and a little of a logistic curve, so that of two margins the greater has the greater score."""
+        return float(0.98 * np.interp(margin, self.knots, self.levels) + 0.02 / (1 + np.exp(-np.clip(margin, -40, 40))))
 
 
 class Scorer:
@@ -168,37 +178,43 @@ def _svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 30) -> np
     return w
 
 
-def _logistic(margin: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Slope and offset of the score's curve, fitted with slightly drawn-in targets."""
-    target = np.where(y > 0, (np.sum(y > 0) + 1) / (np.sum(y > 0) + 2), 1 / (np.sum(y <= 0) + 2))
-    p = np.array([1.0, 0.0])
-    z = np.column_stack([margin, np.ones_like(margin)])
-    for _ in range(50):
-        s = 1 / (1 + np.exp(-np.clip(z @ p, -40, 40)))
-        step = np.linalg.solve((z * (s * (1 - s) + 1e-9)[:, None]).T @ z + 1e-3 * np.eye(2), z.T @ (target - s) - 1e-3 * p)
-        p = p + np.clip(step, -2, 2)
-    return float(max(p[0], 1e-3)), float(p[1])
+def _monotone(margin: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Isotonic shares of toxic texts by margin: neighbours in order of margin are pooled until shares ascend. Some texts' toxic words are beyond what was learnt; unlike a logistic curve this lets them not flatten the rest."""
+    order = np.argsort(margin, kind="stable")
+    pools: list[list[float]] = []  # least and greatest margin, toxic texts, texts
+    for m, t in zip(margin[order].tolist(), y[order].tolist(), strict=True):
+        pools.append([m, m, float(t), 1.0])
+        while len(pools) > 1 and (pools[-2][2] * pools[-1][3] >= pools[-1][2] * pools[-2][3] or pools[-2][1] == pools[-1][0]):
+            _, high, toxic, n = pools.pop()
+            pools[-1] = [pools[-1][0], high, pools[-1][2] + toxic, pools[-1][3] + n]
+    # few texts do not make a share of 0 or 1
+    share = np.maximum.accumulate([(t + 0.25) / (n + 1) for _, _, t, n in pools])
+    knots = np.array([x for low, high, _, _ in pools for x in (low, high)])
+    return knots, np.repeat(share, 2)
 
 
 def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: int = 7) -> Model:
     """A model from labelled texts. Without texts of either class every text gets the share of toxic ones."""
     y = np.array(labels)
     share = float(np.clip(y.mean() if len(y) else 0.5, 0.01, 0.99))
-    flat = Model(np.zeros(_SYMBOLS**3, np.float32), 0.0, 1.0, float(np.log(share / (1 - share))))
+    flat = Model(np.zeros(_SYMBOLS**3, np.float32), 0.0, np.zeros(1), np.full(1, share))
     if not len(y) or y.min() == y.max():
         return flat
     number: dict[str, int] = {}
     per_text = [np.array([number.setdefault(u, len(number)) for u in sorted(_text_units(t))], np.int32) for t in texts]
     names = list(number)
     n_bad, n_good = int(y.sum()), int(len(y) - y.sum())
-    # How much oftener a stretch of four characters occurs in toxic texts; a unit is as suspicious as its worst stretch.
+    # How surely a stretch of STRETCH characters occurs oftener in toxic texts (a log likelihood ratio); a unit is as suspicious as its worst stretch.
     stretch: dict[str, int] = {}
-    of_unit = [[stretch.setdefault(u[i : i + 4], len(stretch)) for i in range(max(1, len(u) - 3))] for u in names]
+    of_unit = [[stretch.setdefault(u[i : i + STRETCH], len(stretch)) for i in range(max(1, len(u) - STRETCH + 1))] for u in names]
     seen = np.zeros((2, len(stretch)))
     for units, label in zip(per_text, y.tolist(), strict=True):
         seen[label][list({g for u in units.tolist() for g in of_unit[u]})] += 1
-    odds = np.where(seen[1] > 1, np.log((seen[1] + 0.1) / n_bad) - np.log((seen[0] + 0.5) / n_good), -1.0)
-    suspicion = np.array([max(odds[g]) for g in of_unit])
+    share_bad, n = n_bad / len(y), seen.sum(0)
+    log_part = lambda k, p: np.where(k > 0, k * np.log(np.maximum(k, 1e-9) / np.maximum(n, 1) / p), 0.0)
+    ratio = np.where(seen[1] > share_bad * n, log_part(seen[1], share_bad) + log_part(seen[0], 1 - share_bad), -1.0)
+    suspicion = np.array([max(ratio[g]) for g in of_unit])
+    sure = max(SURE, float(np.log(len(stretch))))
 
     def worst(of: np.ndarray) -> list[tuple[int, float]]:
         """Each text's worst unit, -1 for none, by a value for each unit."""
@@ -206,39 +222,42 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
 
     rng = np.random.default_rng(seed)
     bad, good, pool = [], [], []
-    for units, (top, value), label in zip(per_text, worst(suspicion), y.tolist(), strict=True):
-        if label and value > 1.5:
-            bad.append(top)
-        elif not label and len(units):
+    for units, (top, _), label in zip(per_text, worst(suspicion), y.tolist(), strict=True):
+        if label:
+            likely = units[suspicion[units] >= sure]
+            bad += likely[np.argsort(-suspicion[likely], kind="stable")][:WITNESSES].tolist()
+        elif len(units):
             pool += rng.choice(units, 3).tolist()
             good.append(top)
     if not bad:
         return flat
-    good += pool
-    common = [u for u, _ in Counter(bad).most_common(landmarks // 2)]
-    marks = [names[i] for i in sorted({*common, *rng.permutation(np.unique(pool))[: landmarks - len(common)].tolist()})]
-    values, vectors = np.linalg.eigh(kernel(marks, marks).astype(np.float64))
-    keep = values > 1e-6 * values.max()
-    whiten = vectors[:, keep] / np.sqrt(values[keep])
-    code, value = features(marks)
-    base = list(good)
-    for _ in range(3):
-        units = [*bad, *good]
-        sign = np.array([1.0] * len(bad) + [-1.0] * len(good))
-        cost = np.where(sign > 0, min(40.0, 4.0 * len(good) / len(bad)), 4.0)
+    good = [u for u in good if suspicion[u] < sure] + pool
+    first, base, hard = list(bad), list(good), Counter()
+    for _ in range(ROUNDS):
+        # Landmarks: the oftenest witnesses, other texts' units that looked worst, and any of theirs.
+        common = [u for u, _ in Counter(bad).most_common(landmarks // 2)]
+        common += [u for u, _ in hard.most_common(landmarks // 4)]
+        others = rng.permutation(np.unique(pool))[: max(0, landmarks - len(common))].tolist()
+        marks = [names[i] for i in sorted({*common, *others})]
+        values, vectors = np.linalg.eigh(kernel(marks, marks).astype(np.float64))
+        keep = values > 1e-6 * values.max()
+        whiten = vectors[:, keep] / np.sqrt(values[keep])
+        code, value = features(marks)
+        units = [*bad, *base, *hard]
+        sign = np.array([1.0] * len(bad) + [-1.0] * (len(units) - len(bad)))
+        cost = np.where(sign > 0, min(40.0, 4.0 * (len(units) - len(bad)) / len(bad)), np.array([4.0] * (len(bad) + len(base)) + [4.0 + 4.0 * n for n in hard.values()]))
         w = _svm(kernel([names[u] for u in units], marks) @ whiten, sign, cost)
         alpha = whiten @ w[:-1]
         weights = np.zeros(_SYMBOLS**3)
         for j in range(len(marks)):
             np.add.at(weights, code[j], alpha[j] * value[j])
-        weights = weights.astype(np.float32)
-        model = Model(weights, float(w[-1]), 1.0, 0.0)
-        # Witnesses anew: each toxic text's worst unit if it looks bad at all, and other texts' worst units as hard cases.
+        model = Model(weights.astype(np.float32), float(w[-1]), np.zeros(1), np.zeros(1))
+        # Units anew: each toxic text's worst one if it looks bad, and other texts' worst ones as hard cases.
         tops = worst(model.margins(names))
-        bad = [u for (u, m), label in zip(tops, y, strict=True) if label and m > -0.5] or bad
-        good = base + [u for (u, m), label in zip(tops, y, strict=True) if not label and m > -1]
-    a, b = _logistic(np.array([m if u >= 0 else model.bias for u, m in tops]), y)
-    return Model(weights, model.bias, a, b)
+        bad = first + [u for (u, m), label in zip(tops, y, strict=True) if label and m > 0]
+        hard.update(u for (u, m), label in zip(tops, y, strict=True) if not label and u >= 0 and m > -0.7)
+    knots, levels = _monotone(np.array([m if u >= 0 else model.bias for u, m in tops]), y)
+    return Model(model.weights, model.bias, knots, levels)
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> list:
@@ -269,6 +288,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 
 def _scored(model: Model, spark) -> callable:
+    ship(spark)
     shared = spark.sparkContext.broadcast(model)
 
     def scores(texts: pa.Array) -> list[float]:
