@@ -14,6 +14,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.functions import udtf
 
 CHUNK_SETS = 32
 COVER = "lhs array<string>, rhs string"
@@ -72,7 +73,7 @@ def violations(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
     """The rows of groups of lhs with more than one value of rhs. Counts and null-safe joins by the group key, no collected groups."""
     bad = df.groupBy(*(F.col(c).alias(f"_{c}") for c in lhs)).agg(F.count_distinct(F.struct(rhs)).alias("_d")).where("_d > 1").drop("_d")
     if not lhs:
-        return df.crossJoin(F.broadcast(bad.limit(1))) if not bad.isEmpty() else df.limit(0)
+        return df.limit(0) if bad.isEmpty() else df
     return df.join(bad, reduce(Column.__and__, (df[c].eqNullSafe(bad[f"_{c}"]) for c in lhs)), "left_semi")
 
 
@@ -240,6 +241,29 @@ def brute_force(df: DataFrame, cols: list[str], max_lhs: int) -> set[Fd]:
     return held
 
 
+@udtf(returnType="node: int, size: int")
+class LatticeNodes:
+    """Table function: the nodes of an M-attribute lattice that meet the attributes of a mask. Register it by spark.udtf.register."""
+
+    def eval(self, m: int, mask: int):
+        for x in range(1, 1 << m):
+            if x & mask:
+                yield x, x.bit_count()
+
+
+def fd_report(df: DataFrame, cols: list[str], max_lhs: int = 2) -> DataFrame:
+    """lhs, rhs, status, removed: minimal dependencies ("holds"), and of single attributes those that fail by few rows ("soft", removed: the fewest rows to take away), at most a twentieth of all."""
+    found = discover_fds(df, cols, max_lhs=max_lhs)
+    rows = [(sorted(f.lhs), f.rhs, "holds", 0) for f in found.fds()]
+    for a in cols:
+        for b in cols:
+            if a != b and not any(f.rhs == b and f.lhs <= {a} for f in found.fds()):
+                removed = fd_confidence(df, [a], b).first()["removed"]
+                if removed * 20 <= found.rows:
+                    rows.append(([a], b, "soft", removed))
+    return df.sparkSession.createDataFrame(rows, f"{COVER}, status string, removed long")
+
+
 def cost_model(rows: int, columns: int, values: int) -> dict[str, float]:
     """Expected elementary steps for one edit of uniform independent columns: naive products over nodes of two and more attributes, and for incremental maintenance the average case, the published bound and a tighter one."""
     grow = 1 + 1 / values

@@ -640,6 +640,14 @@ def edit_sessions(spark, d):
     return edits.sessions(edits.as_edits(table(spark, d, "events"))).withColumn("begin", F.col("begin").cast("timestamp_ntz"))
 
 
+@query(f"""WITH e AS ({EDITS_SQL}), p AS (SELECT DISTINCT row_id, attr, TIMESTAMP '2024-01-15 00:00:00' AS ts FROM e)
+ SELECT row_id, attr, (SELECT arg_max(e.new_value, (e.ts, e.edit_id)) FROM e WHERE e.row_id = p.row_id AND e.attr = p.attr AND e.ts <= p.ts) AS new_value FROM p""")
+def edit_as_of(spark, d):
+    log = edits.as_edits(table(spark, d, "events"))
+    probes = log.select("row_id", "attr").distinct().withColumn("ts", F.lit("2024-01-15 00:00:00").cast("timestamp_ntz").cast("timestamp"))
+    return edits.as_of(probes, log).select("row_id", "attr", "new_value")
+
+
 # Baselines and measures
 
 @query(f"SELECT gid1 || '-' || gid2 AS pair_id, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")

@@ -131,6 +131,15 @@ class FlatStore:
             tables[k], files[k] = (df, self.files[k]) if k in self.files else written(df)
         return replace(self, tables=tables, files=files)
 
+    def bucketed(self, prefix: str, buckets: int) -> FlatStore:
+        """The same version over managed tables, values bucketed and sorted by id and links by child: joins of a level's atoms with its link then need no shuffle. Needs a catalogue that keeps tables."""
+        tables = {}
+        for k, df in self.tables.items():
+            key = "id" if self.tree[k].kind == "atom" else "cid"
+            df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(f"{prefix}_{k}")
+            tables[k] = self.spark.table(f"{prefix}_{k}")
+        return replace(self, tables=tables, files={})
+
     # Upward mapping
 
     def level(self, relation: int, atoms: list[int] | None = None) -> DataFrame:

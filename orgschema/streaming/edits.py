@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from orgschema.sources.flat import written
@@ -41,6 +41,18 @@ def deduplicated(edits: DataFrame, watermark: str = "1 day") -> DataFrame:
     return edits.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["edit_id"])
 
 
+def as_of(probes: DataFrame, edits: DataFrame) -> DataFrame:
+    """probes (row_id, attr, ts) with new_value, that of the last edit of the cell at or before ts, or null.
+
+    An as-of join: both sides in one sequence for each cell and a value carried down.
+    It shuffles by cell once and needs neither a range join nor pairs.
+    """
+    log = edits.select("row_id", "attr", "ts", F.struct("new_value").alias("v"), F.col("edit_id").alias("n"), F.lit(False).alias("probe"))
+    asked = probes.select("row_id", "attr", "ts", F.lit(None).cast(log.schema["v"].dataType).alias("v"), F.lit(None).cast("long").alias("n"), F.lit(True).alias("probe"))
+    down = Window.partitionBy("row_id", "attr").orderBy("ts", "probe", "n").rowsBetween(Window.unboundedPreceding, 0)
+    return log.unionByName(asked).withColumn("last", F.last("v", ignorenulls=True).over(down)).where("probe").select("row_id", "attr", "ts", F.col("last.new_value").alias("new_value"))
+
+
 class CellTable:
     """The last value of each cell under micro-batches. Applying a batch again changes nothing, so a replay after a failure is harmless.
 

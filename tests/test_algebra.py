@@ -194,3 +194,15 @@ def test_deep_union_in_the_reference(spark):
     df = deep_table(spark).select("n", "people")
     got = nested.pnf_union(df).collect()
     assert sorted((r.n, p.k, len(p.orders), len(p.tags)) for r in got for p in r.people) == [(1, 1, 3, 2), (1, 2, 1, 0), (1, 3, 1, 1), (2, 4, 1, 0)]
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark):
+    df = spark.range(500).select("id", (F.col("id") % 7).alias("v"), F.array(F.struct(F.col("id").alias("c"))).alias("r"))
+    store = FlatStore.decompose(df).bucketed("bucketed_test", 4)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        level = store.level(0)
+        plan = level._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "Exchange hashpartitioning" not in plan and level.count() == 500

@@ -211,3 +211,22 @@ def test_mann_whitney(spark):
     df = spark.createDataFrame([("a", x) for x in (1.0, 2.0, 2.0, 5.0)] + [("b", x) for x in (2.0, 6.0, 7.0)], "tool string, value double")
     r = mann_whitney(df).first()
     assert (r.n1, r.n2, r.u) == (4, 3, 2.0) and r.z < -1.4
+
+
+def test_table_function_and_report(spark):
+    spark.udtf.register("lattice_nodes", fds.LatticeNodes)
+    assert sorted(r.node for r in spark.sql("SELECT * FROM lattice_nodes(4, 2)").collect()) == maintain.touched_nodes(2, 4)
+    rows = [(i, i % 5, i % 5 if i else 4) for i in range(60)]
+    got = {(tuple(r.lhs), r.rhs, r.status, r.removed) for r in fds.fd_report(spark.createDataFrame(rows, "k int, a int, b int"), ["k", "a", "b"]).collect()}
+    assert (("a",), "b", "soft", 1) in got and (("k",), "a", "holds", 0) in got
+
+
+def test_settings(spark):
+    from orgschema.conf import EngineConf
+
+    df = student(spark)
+    conf = EngineConf(max_lhs=1, prune="R1R2", strategy="stepwise", empties="preserve")
+    assert conf.discover(df, COLS).fds() == {F_("who", "mark")} == conf.maintainer(df, "id", COLS).lattice().fds()
+    span = SpanTable.of(book(spark))
+    assert conf.move_out(conf.move_in(span, "cell", "homes"), "homes/cell").tree.expression() == "root(who, homes(addr, zip, home), cell)"
+    assert conf.lift(span, "cell", "w").tree.expression() == "root(cell, w(who, homes(addr, zip, home)))"
