@@ -27,7 +27,7 @@ from orgschema.llm.runtime import row_key, ship, stash, text_of
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5
 #: Signature bytes that verify a pair; a pair counts as alike if the estimate is at most SLACK below the similarity asked for.
-SIGNATURE, SLACK = 128, 0.02
+SIGNATURE, SLACK = 256, 0.05
 NODES_HELD = 20_000
 _rng = np.random.default_rng(20_240)
 _A = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64) | np.uint64(1)
@@ -81,7 +81,8 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
                 blocks = list(shingle_hashes(text, shingle))
                 fps.append(simhash_of(blocks))
                 low = minhashes(blocks)
-                sigs.append((low >> np.uint64(56)).astype(np.uint8).tobytes())
+                # minima are small numbers: their high bits say nothing, so the byte is taken from a product
+                sigs.append(((low * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(56)).astype(np.uint8).tobytes())
                 bands.append(low[: BANDS * ROWS].reshape(BANDS, ROWS))
             mixed = _band_keys(np.array(bands)) if bands else np.zeros((0, BANDS), np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sigs, pa.binary()), pa.array(list(mixed), pa.list_(pa.int64()))], ["id", "key_id", "key_text", "node", "fp", "sig", "bands"])

@@ -259,3 +259,15 @@ def test_empty_tables(spark):
     assert line_dedup.dedup(df).count() == 0
     assert substring_dedup.dedup(df).count() == 0
     assert near_dup.keep_least(df, similar.classes(df)).count() == 0
+
+
+def test_signatures_estimate_the_similarity_of_long_texts():
+    rng = np.random.default_rng(9)
+    whole = rng.integers(0, 1 << 63, 6000, np.uint64)
+    key = np.uint64(0x9E3779B97F4A7C15)
+    sign = lambda h: ((similar.minhashes([h]) * key) >> np.uint64(56)).astype(np.uint8)
+    for share in (0.0, 0.5, 0.9):
+        cut = int(4000 * 2 * share / (1 + share))
+        a = whole[:4000]
+        b = np.concatenate([whole[4000 - cut : 4000], rng.integers(0, 1 << 63, 4000 - cut, np.uint64)])
+        assert abs(similar.estimate(sign(a), sign(b)[None, :])[0] - share) < 0.13
