@@ -8,7 +8,8 @@ between them are encoded in parallel, and where two neighbours share none (one
 pre-token longer than the overlap) they are joined and encoded as one part. A
 chunk that starts inside a long run of letters, digits, signs or white space finds
 no boundary before the run's own end, so what two neighbours share is a true boundary.
-Decoding concatenates the raw bytes of the ids.
+The rank library encodes each pre-token of a part apart. Decoding concatenates the
+raw bytes of the ids.
 """
 
 from __future__ import annotations
@@ -22,34 +23,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import PATTERN, PieceCache, RankTokenizer, once, segments
+from orgschema.llm.pieces import PATTERN, RankTokenizer, once
 from orgschema.llm.runtime import ship, text_of
 
-CHUNK_CHARS = 16_384
+CHUNK_CHARS = 65_536
 OVERLAP_CHARS = 1_024
 
 
-class _Encoder:
-    """Caches, for each piece, its ids as packed integers and as decimal text."""
-
-    def __init__(self, path: str):
-        self.tokenizer = once(RankTokenizer, path)
-        self.packed = PieceCache(lambda piece: np.array(self.tokenizer.whole(piece), "<u4").tobytes())
-        self.words = PieceCache(lambda piece: " ".join(map(str, self.tokenizer.whole(piece))))
-
-    def __call__(self, text: str) -> tuple[np.ndarray, str]:
-        """The ids, and the same in decimal joined by spaces."""
-        if not self.tokenizer.splits(text):
-            ids = self.tokenizer.whole(text)
-            return np.array(ids, "<u4"), " ".join(map(str, ids))
-        packed, words = [], []
-        for part in segments(text):
-            found = PATTERN.findall(part)
-            packed += map(self.packed.__getitem__, found)
-            words += map(self.words.__getitem__, found)
-        return np.frombuffer(b"".join(packed), "<u4"), " ".join(words)
-
-
 def boundaries(text: str, first: int, last: int) -> list[int]:
     """Where pre-tokens of the text end, within [first, last]; found by the pattern from the start of the text."""
     out, at = [], 0
@@ -73,16 +53,16 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     shape = f"id {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * keep_ids
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = _Encoder(path)
+        tokenizer = once(RankTokenizer, path)
         for batch in batches:
             counts, shas, raw, every = [], [], [], []
             for text in batch.column(1).to_pylist():
-                ids, words = encoder(text)
+                ids = tokenizer.whole(text)
                 counts.append(len(ids))
-                shas.append(hashlib.sha256(words.encode()).hexdigest())
-                raw.append(hashlib.sha256(encoder.tokenizer.decode(ids.tolist())).hexdigest())
+                shas.append(hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest())
+                raw.append(hashlib.sha256(tokenizer.decode(ids)).hexdigest())
                 if keep_ids:
-                    every.append(ids.astype("i4"))
+                    every.append(ids)
             arrays = [batch.column(0), pa.array(counts, pa.int64()), pa.array(shas, pa.string()), pa.array(raw, pa.string())]
             names = ["id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays(arrays + [pa.array(every, pa.list_(pa.int32()))] * keep_ids, names + ["ids"] * keep_ids)
@@ -128,9 +108,9 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     )
 
     def encode_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = _Encoder(path)
+        tokenizer = once(RankTokenizer, path)
         for batch in batches:
-            packed = [encoder(text)[0].tobytes() for text in batch.column(5).to_pylist()]
+            packed = [np.array(tokenizer.whole(text), "<u4").tobytes() for text in batch.column(5).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(packed, pa.binary())], [*name, "part", "ids"])
 
     def assemble(pdf: pd.DataFrame) -> pd.DataFrame:

@@ -124,9 +124,6 @@ class RankTokenizer:
     def whole(self, text: str) -> list[int]:
         return self.library.encode_ordinary(text)
 
-    def splits(self, text: str) -> bool:
-        return not UNSAFE.search(text)
-
     def decode(self, ids) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
 
