@@ -66,7 +66,7 @@ def count_tokens(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str
 
     def lengths(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = once(LibraryTokenizer, path)
-        cache = PieceCache(lambda piece: len(tokenizer.whole(piece)), shared.value)
+        cache = PieceCache(lambda piece: len(tokenizer.ids(piece)), shared.value)
         for batch in batches:
             counts = []
             for text in batch.column(1).to_pylist():
