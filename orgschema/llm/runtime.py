@@ -18,9 +18,16 @@ _local_dir: list[str] = []
 _shipped: set[str] = set()
 
 
+#: Rows and bytes that a Python worker gets at a time: texts may be long.
+BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
+
+
 def ship(spark: SparkSession) -> None:
-    """Sends this package to the Python workers once per application, so that they need no path of the driver's."""
+    """Sends this package to the Python workers once per application, so that they need no path of the driver's, and keeps the session's Arrow batches small."""
     context = spark.sparkContext
+    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     if context.applicationId in _shipped:
         return
     package = Path(__file__).resolve().parents[1]
