@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.components import components
-from orgschema.llm.runtime import row_key, ship, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
 
 BITS, DISTANCE, SHINGLE, SEED = 64, 2, 3, 42
 HOT_BUCKET = 4_096
@@ -66,7 +66,7 @@ def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             fps = np.array([simhash(t, shingle) for t in batch.column(0).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(fps)], [*rest.names, "fp"])
 
-    return source.mapInArrow(hashed, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rest) + ", fp long")
+    return source.mapInArrow(tidy(hashed), ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rest) + ", fp long")
 
 
 def bit_statistics(nodes: DataFrame) -> tuple[int, np.ndarray]:
@@ -242,7 +242,7 @@ def links(nodes: DataFrame, distance: int = DISTANCE, hot_bucket: int = HOT_BUCK
         rows = stash(rows, f"finer-{level}")
     every = reduce(DataFrame.unionByName, cold)
     sorted_rows = every.repartition(*_BUCKET).sortWithinPartitions(*_BUCKET).select(*_BUCKET, "role", "fp")
-    return sorted_rows.mapInArrow(_compare(distance), "a long, b long")
+    return sorted_rows.mapInArrow(tidy(_compare(distance)), "a long, b long")
 
 
 def rooted(nodes: DataFrame, edges: DataFrame) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import LibraryTokenizer, once
-from orgschema.llm.runtime import ship, stash, text_of
+from orgschema.llm.runtime import ship, stash, text_of, tidy
 
 CAPACITY, END_ID = 1024, 2
 #: A bin with at most this share of its room left is done in any round but the last.
@@ -123,7 +123,7 @@ def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text
         if sum(x.num_rows for x in held):
             yield from flush()
 
-    packed = stash(pieces.mapInArrow(first, f"id {id_type}, piece int, start long, length long, ids_crc32 long, bin long, at long, fill long"), "pack-0")
+    packed = stash(pieces.mapInArrow(tidy(first), f"id {id_type}, piece int, start long, length long, ids_crc32 long, bin long, at long, fill long"), "pack-0")
     bins = packed.where((F.col("at") == 0) & (F.col("fill") < done_at)).select("bin", "fill")
     moves: list[DataFrame] = []
     open_bins, width = bins.agg(F.count(F.lit(1)), F.count_distinct(F.shiftright("bin", 34))).first()

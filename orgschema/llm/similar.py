@@ -22,13 +22,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.near_dup import DISTANCE, links, rooted, shingle_hashes, simhash_of
-from orgschema.llm.runtime import row_key, ship, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
 
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5
 #: Signature bytes that verify a pair; a pair counts as alike if the estimate is at most SLACK below the similarity asked for.
 SIGNATURE, SLACK = 256, 0.05
-NODES_HELD = 20_000
+NODES_HELD = 4_000
 _rng = np.random.default_rng(20_240)
 _A = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64) | np.uint64(1)
 _B = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64)
@@ -87,7 +87,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
             mixed = _band_keys(np.array(bands)) if bands else np.zeros((0, BANDS), np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sigs, pa.binary()), pa.array(list(mixed), pa.list_(pa.int64()))], ["id", "key_id", "key_text", "node", "fp", "sig", "bands"])
 
-    marked = stash(source.mapInArrow(signed, f"id {id_type}, key_id long, key_text long, node long, fp long, sig binary, bands array<long>"), "signed")
+    marked = stash(source.mapInArrow(tidy(signed), f"id {id_type}, key_id long, key_text long, node long, fp long, sig binary, bands array<long>"), "signed")
 
     def locally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -109,12 +109,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
                 leaders.append((np.full(own.sum(), band), keys[order[own], band], order[own]))
             band, key, at = (np.concatenate(x) for x in zip(*leaders, strict=True))
             edges = np.concatenate(out)
-            sigs = pa.chunked_array([t["sig"].combine_chunks() if isinstance(t["sig"], pa.ChunkedArray) else t["sig"]]).combine_chunks().take(pa.array(at))
-            none = pa.nulls(len(edges), pa.binary())
-            return pa.RecordBatch.from_arrays(
-                [pa.array(np.append(edges[:, 0], band).astype(np.int32)), pa.array(np.append(edges[:, 1], key)), pa.array(np.append(edges[:, 2], node[at])), pa.concat_arrays([none, sigs.cast(pa.binary())])],
-                ["band", "x", "y", "sig"],
-            )
+            return pa.RecordBatch.from_arrays([pa.array(np.append(edges[:, 0], band).astype(np.int32)), pa.array(np.append(edges[:, 1], key)), pa.array(np.append(edges[:, 2], node[at]))], ["band", "x", "y"])
 
         for batch in batches:
             if batch.num_rows:
@@ -147,9 +142,14 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
         if rest is not None and rest.num_rows:
             yield edges(rest)
 
-    found = stash(marked.select("node", "sig", "bands").mapInArrow(locally, "band int, x long, y long, sig binary"), "bands")
+    found = stash(marked.select("node", "sig", "bands").mapInArrow(tidy(locally), "band int, x long, y long"), "bands")
     near = found.where("band < 0").select(F.col("x").alias("a"), F.col("y").alias("b"))
-    met = found.where("band >= 0").repartition("band", "x").sortWithinPartitions("band", "x", "y").mapInArrow(across, "a long, b long")
+    # Signatures travel only with the leaders of buckets that have several.
+    leaders = found.where("band >= 0")
+    shared = leaders.groupBy("band", "x").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "x")
+    signatures = marked.groupBy(F.col("node").alias("y")).agg(F.first("sig").alias("sig"))
+    several = leaders.join(shared, ["band", "x"], "left_semi").join(signatures, "y").select("band", "x", "y", "sig")
+    met = several.repartition("band", "x").sortWithinPartitions("band", "x", "y").mapInArrow(tidy(across), "a long, b long")
     # Fingerprint links join nodes through one node of each fingerprint.
     prints = stash(marked.groupBy("fp").agg(F.min("node").alias("least")), "prints")
     by_print = rooted(prints, links(prints.select("fp"), distance))

@@ -27,14 +27,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import PieceCache
-from orgschema.llm.runtime import row_key, ship, stash, text_of
+from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
 
 WINDOW = 35
 #: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.
 LEAST_BITS, MOST_BITS = 16, 28
 BLOCK_BITS = 14
-ANCHORS_HELD = 1_500_000
-WINDOWS_HELD = 500_000
+ANCHORS_HELD = 500_000
+WINDOWS_HELD = 250_000
 #: Candidate windows that one group of the exact grouping takes on average.
 WINDOWS_A_BUCKET, LEAST_BUCKETS = 400_000, 256
 #: Documents are hashed in stretches of so many words, which overlap by a window.
@@ -79,7 +79,7 @@ class _Words:
     """Word hashes of a text, from a cache."""
 
     def __init__(self):
-        self.cache = PieceCache(xxhash.xxh3_64_intdigest)
+        self.cache = PieceCache(xxhash.xxh3_64_intdigest, cap=100_000)
 
     def __call__(self, text: str) -> tuple[list[bytes], np.ndarray]:
         words = text.encode().split()  # bytes split at the six ASCII white space characters only
@@ -160,7 +160,7 @@ def sketch(df: DataFrame, window: int, bits: int, stretch: int = STRETCH) -> np.
 
     out = np.zeros(2 << bits >> 3, np.uint8)
     part = 1 << part_bits >> 3
-    merged = df.mapInArrow(sparse, "block int, once binary, twice binary").repartition("block").sortWithinPartitions("block").mapInPandas(merge, "block int, bits binary")
+    merged = df.mapInArrow(tidy(sparse), "block int, once binary, twice binary").repartition("block").sortWithinPartitions("block").mapInPandas(merge, "block int, bits binary")
     for row in merged.toLocalIterator():
         out[row.block * part : row.block * part + part] = np.frombuffer(row.bits, np.uint8)
     return out
@@ -282,7 +282,7 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
         out = [(docs[d[x[0]]][0], docs[d[x[0]]][1], _pairs(start[x], length[x])) for x in np.split(np.arange(len(d)), np.flatnonzero(np.diff(d)) + 1) if len(x)]
         return pd.DataFrame(out, columns=["key_id", "key_text", "runs"])
 
-    found = stash(source.mapInArrow(candidates, _BACK), "windows")
+    found = stash(source.mapInArrow(tidy(candidates), _BACK), "windows")
     near = found.where("bucket < 0").select("key_id", "key_text", "runs")
     far = found.where("bucket >= 0").select("bucket", "many", "docs", "spans", "hashes").groupBy("bucket").applyInPandas(resolve, "key_id long, key_text long, runs binary")
     return near.unionByName(far).groupBy("key_id", "key_text").agg(F.collect_list("runs").alias("runs"))
@@ -351,5 +351,5 @@ def dedup(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col:
             yield pa.RecordBatch.from_arrays(arrays + [pa.array(kept, pa.string())] * keep_text, ["id", "n_words", "n_removed", "kept_sha256"] + ["kept_text"] * keep_text)
 
     joined = source.join(runs, ["key_id", "key_text"], "left").select("id", "text", "runs")
-    out = joined.mapInArrow(apply, f"id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text)
+    out = joined.mapInArrow(tidy(apply), f"id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * keep_text)
     return out.withColumnRenamed("id", id_col)

@@ -28,13 +28,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orgschema.llm.pieces import PieceCache
-from orgschema.llm.runtime import ship, text_of
+from orgschema.llm.runtime import ship, text_of, tidy
 
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
 #: Words whose margins a worker process keeps.
-WORDS_KEPT = 250_000
+WORDS_KEPT = 100_000
 LANDMARKS = 320
 WIDTH, DECAY, SPAN = 8, 0.6, 5
 #: Units taken from a toxic training text at most, and the least log likelihood ratio of a suspicious stretch.
@@ -328,7 +328,7 @@ def classify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(scores(batch.column(2)), pa.float64())], ["id", "held_out", "score"])
 
-    out = source.mapInArrow(run, f"id {source.schema['id'].dataType.simpleString()}, held_out boolean, score double")
+    out = source.mapInArrow(tidy(run), f"id {source.schema['id'].dataType.simpleString()}, held_out boolean, score double")
     return out.select(F.col("id").alias(id_col), "held_out", "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
@@ -340,4 +340,4 @@ def clean(df: DataFrame, model: Model, text_col: str = "text", threshold: float
         for batch in batches:
             yield batch.filter(pa.array([s < threshold for s in scores(batch.column(at))]))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(tidy(run), df.schema)
