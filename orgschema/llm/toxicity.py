@@ -27,14 +27,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import PieceCache
 from orgschema.llm.runtime import ship, text_of, tidy
 
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
 #: Words whose margins a worker process keeps.
-WORDS_KEPT = 100_000
+WORDS_KEPT = 1_000_000
 LANDMARKS = 320
 WIDTH, DECAY, SPAN = 8, 0.6, 5
 #: Units taken from a toxic training text at most, and the least log likelihood ratio of a suspicious stretch.
@@ -54,7 +53,7 @@ _EDGE = "\"'()[]{}<>.,;:?*_-|#~`"
 
 def units_of_word(word: str) -> list[str]:
     """The units of one word, lower case, without signs at its ends; a mark stands for where the word begins."""
-    bare = word.lower().strip(_EDGE).translate(_STANDS_FOR)
+    bare = word.lower() if word.isalpha() else word.lower().strip(_EDGE).translate(_STANDS_FOR)
     if len(bare) < 3:
         return []
     bare = _BEGIN + bare
@@ -126,32 +125,38 @@ class Model:
 
 
 class Scorer:
-    """Scores texts; keeps the margins of words that it has seen."""
+    """Scores texts; keeps the margins of words that it has seen, in two generations: when the younger is full it becomes the older, and words that are met again return from there."""
 
     def __init__(self, model: Model):
         self.model = model
-        self.words = PieceCache(self._word, cap=WORDS_KEPT)
-
-    def _word(self, word: str) -> float:
-        units = units_of_word(word)
-        return float(self.model.margins(units).max()) if units else self.model.bias
+        self.words: dict[str, float] = {}
+        self.older: dict[str, float] = {}
 
     def learn(self, words: set[str]) -> None:
-        """Margins of many new words at once."""
-        new = [w for w in words if w not in self.words]
+        """Makes sure that these words' margins are in the younger generation; those of new words are found at once."""
+        if len(self.words) > WORDS_KEPT // 2:
+            self.older, self.words = self.words, {}
+        missing = [w for w in words if w not in self.words]
+        new = [w for w in missing if w not in self.older]
+        self.words.update((w, self.older[w]) for w in missing if w in self.older)
         units = [(w, u) for w in new for u in units_of_word(w)]
         worst: dict[str, float] = {}
         for (w, _), m in zip(units, self.model.margins([u for _, u in units]).tolist(), strict=True):
             if m > worst.get(w, -np.inf):
                 worst[w] = m
-        if len(self.words) + len(new) > self.words.cap:
-            self.words.clear()
-        self.words.update({w: worst.get(w, self.model.bias) for w in new})
+        bias = self.model.bias
+        self.words.update((w, worst.get(w, bias)) for w in new)
 
-    def margin(self, text: str) -> float:
-        words = text.split()
-        worst = max(map(self.words.__getitem__, words), default=self.model.bias)
-        return max([worst, *(m for s in _spelled(words) for m in self.model.margins(units_of_word(s)).tolist())])
+    def margins(self, texts: list[str]) -> list[float]:
+        """Each text's worst unit."""
+        out = []
+        for at in range(0, len(texts), 64):
+            split = [t.split() for t in texts[at : at + 64]]
+            self.learn(set().union(*split))
+            for words in split:
+                worst = max(map(self.words.__getitem__, words), default=self.model.bias)
+                out.append(max([worst, *(m for s in _spelled(words) for m in self.model.margins(units_of_word(s)).tolist())]))
+        return out
 
 
 def _text_units(text: str) -> set[str]:
@@ -293,13 +298,7 @@ def _scored(model: Model, spark) -> callable:
 
     def scores(texts: pa.Array) -> list[float]:
         scorer = _scorer(shared)
-        every = [t or "" for t in texts.to_pylist()]
-        out = []
-        for at in range(0, len(every), 256):
-            part = every[at : at + 256]
-            scorer.learn({w for t in part for w in t.split()})
-            out += [scorer.model.score(scorer.margin(t)) for t in part]
-        return out
+        return [scorer.model.score(m) for m in scorer.margins([t or "" for t in texts.to_pylist()])]
 
     return scores
 

@@ -55,7 +55,7 @@ def model():
 def test_gapped_and_inserted_insults_are_found(model):
     fitted, word = model
     scorer = toxicity.Scorer(fitted)
-    score = lambda t: fitted.score(scorer.margin(t))
+    score = lambda t: fitted.score(scorer.margins([t])[0])
     clean = [" ".join(word() for _ in range(60)) for _ in range(50)]
     assert sum(score(t) >= 0.7 for t in clean) <= 1
     for insult in INSULTS:
@@ -65,13 +65,13 @@ def test_gapped_and_inserted_insults_are_found(model):
     assert 0 <= score("") <= 0.5 and score("a" * 5000) < 0.7
 
 
-def test_scores_do_not_depend_on_the_cache(model):
+def test_scores_do_not_depend_on_the_cache(model, monkeypatch):
     fitted, word = model
-    texts = [" ".join(word() for _ in range(30)) + " idiot" * (i % 2) for i in range(20)]
-    fresh = [toxicity.Scorer(fitted).margin(t) for t in texts]
-    warm = toxicity.Scorer(fitted)
-    warm.learn({w for t in texts for w in t.split()})
-    assert np.allclose(fresh, [warm.margin(t) for t in texts])
+    texts = [" ".join(word() for _ in range(30)) + " idiot" * (i % 2) for i in range(200)]
+    fresh = [toxicity.Scorer(fitted).margins([t])[0] for t in texts]
+    assert np.allclose(fresh, toxicity.Scorer(fitted).margins(texts))
+    monkeypatch.setattr(toxicity, "WORDS_KEPT", 50)
+    assert np.allclose(fresh, toxicity.Scorer(fitted).margins(texts))
 
 
 def test_held_out_accuracy(spark, sf):
