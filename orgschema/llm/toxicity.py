@@ -33,7 +33,7 @@ THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
 #: Words whose margins a worker process keeps.
-WORDS_KEPT = 1_000_000
+WORDS_KEPT = 500_000
 LANDMARKS = 320
 WIDTH, DECAY, SPAN = 8, 0.6, 5
 #: Units taken from a toxic training text at most, and the least log likelihood ratio of a suspicious stretch.
