@@ -9,12 +9,16 @@ Equal texts are one node from the start. In a bucket of a band the first node
 leads, the nodes like it follow it, the next node that does not leads the rest, and so on:
 a group of g like texts costs g comparisons and g links, not g squared. This is done
 first within each task, before the shuffle, and only leaders go on to meet those of
-other tasks, so that a group in very many rows meets in no single task.
+other tasks, so that a group in very many rows meets in no single task. What that
+links is then settled: in every bucket that still has nodes of several groups, each
+node is compared with all nodes of the other groups, a follower like any other, so
+that every two nodes that share a band are verified or already connected. A bucket
+is cut into cells of few nodes for it.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +33,8 @@ BANDS, ROWS = 16, 5
 #: Signature bytes that verify a pair; a pair counts as alike if the estimate is at most SLACK below the similarity asked for.
 SIGNATURE, SLACK = 256, 0.05
 NODES_HELD = 4_000
+#: Nodes of a bucket's largest group, and of its other groups, that meet in one cell.
+CELL_NODES = 1_000
 _rng = np.random.default_rng(20_240)
 _A = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64) | np.uint64(1)
 _B = _rng.integers(0, 1 << 63, SIGNATURE, np.uint64)
@@ -64,7 +70,52 @@ def _led(bucket: np.ndarray, sig: np.ndarray, least: float) -> np.ndarray:
     return lead
 
 
-def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, distance: int = DISTANCE) -> DataFrame:
+def _ties(bucket: np.ndarray, root: np.ndarray, sig: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """Links (indices) that connect what is alike among nodes of different roots, for nodes sorted by bucket. Nodes of the commonest root are compared with the others only."""
+    found = [np.zeros((0, 2), np.int64)]
+    edges = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
+    for lo, hi in zip(edges, edges[1:], strict=False):
+        _, label, n = np.unique(root[lo:hi], return_inverse=True, return_counts=True)
+        order = np.argsort(label == n.argmax(), kind="stable")
+        label, at = label[order], lo + order
+        for i in range(hi - lo - int(n.max())):
+            rest = i + 1 + np.flatnonzero(label[i + 1 :] != label[i])
+            near = rest[estimate(sig[at[i]], sig[at[rest]]) >= least]
+            # One link joins two groups.
+            near = near[np.unique(label[near], return_index=True)[1]]
+            found.append(np.column_stack([np.full(len(near), at[i]), at[near]]))
+            label[np.isin(label, label[near])] = label[i]
+    a, b = np.concatenate(found).T
+    return a, b
+
+
+def _cells(placed: DataFrame, cell_nodes: int) -> DataFrame:
+    """band, x, p, q, y, root: the buckets with several roots, cut into cells (p, q) so that any two nodes of different roots meet in one.
+
+    The nodes of the commonest root are dealt to slices, those of the others to slices
+    of their own; each slice of the one meets each of the other, and the latter meet
+    one another. placed: y, root, band, x, each node once in a band.
+    """
+    bucket = ["band", "x"]
+    mixed = placed.groupBy(bucket).agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select(bucket)
+    several = stash(placed.join(mixed, bucket, "left_semi"), "several")
+    sizes = several.groupBy(*bucket, "root").agg(F.count(F.lit(1)).alias("n"))
+    top = sizes.groupBy(bucket).agg(F.max(F.struct("n", "root")).alias("top"), F.sum("n").alias("n"))
+    slices = lambda n: F.ceil(n / F.lit(cell_nodes)).cast("int")
+    top = top.select(*bucket, F.col("top.root").alias("major"), slices(F.col("top.n")).alias("s"), slices(F.col("n") - F.col("top.n")).alias("t"))
+    own = lambda n: F.pmod(F.xxhash64(F.lit(7), "y"), F.col(n)).cast("int")
+    cell = lambda p, q: F.struct(p.cast("int").alias("p"), q.cast("int").alias("q"))
+    t, s = F.sequence(F.lit(0), F.col("t") - 1), F.sequence(F.lit(0), F.col("s") - 1)
+    of_major = F.transform(t, lambda j: cell(own("s"), F.col("s") + j))
+    of_minor = F.concat(
+        F.transform(s, lambda i: cell(i, F.col("s") + own("t"))),
+        F.transform(F.filter(t, lambda j: j != own("t")), lambda j: cell(F.col("s") + F.least(j, own("t")), F.col("s") + F.greatest(j, own("t")))),
+    )
+    met = several.join(top, bucket).withColumn("cell", F.explode(F.when(F.col("root") == F.col("major"), of_major).otherwise(of_minor)))
+    return met.select(*bucket, "cell.p", "cell.q", "y", "root")
+
+
+def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, distance: int = DISTANCE, cell_nodes: int = CELL_NODES) -> DataFrame:
     """id, key_id, key_text, root, one row per input row; rows of one root are a group. Texts without words are alike.
 
     A null text is empty. Rows that repeat are in the same group; an empty table gives none.
@@ -97,7 +148,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
             held.clear()
             node, first = np.unique(t["node"].to_numpy(), return_index=True)
             t = t.take(pa.array(first))
-            sig = np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+            sig = _signatures(t)
             keys = np.array(t["bands"].to_pylist(), np.int64).reshape(-1, BANDS)
             out = [np.zeros((0, 3), np.int64)]
             leaders = []
@@ -120,27 +171,21 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
             yield flush()
 
     def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: pa.Table | None = None
-
-        def edges(t: pa.Table) -> pa.RecordBatch:
-            band, key, node = (t[c].to_numpy() for c in ("band", "x", "y"))
-            sig = np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
-            bucket = np.cumsum(np.append(True, (band[1:] != band[:-1]) | (key[1:] != key[:-1])))
-            lead = _led(bucket, sig, least)
+        def edges(t: pa.Table, bucket: np.ndarray) -> pa.RecordBatch:
+            node = t["y"].to_numpy()
+            lead = _led(bucket, _signatures(t), least)
             follows = np.flatnonzero((lead != np.arange(len(lead))) & (node != node[lead]))
             return pa.RecordBatch.from_arrays([pa.array(node[follows]), pa.array(node[lead[follows]])], ["a", "b"])
 
-        for batch in batches:
-            t = pa.Table.from_batches([batch])
-            t = t if rest is None else pa.concat_tables([rest, t]).combine_chunks()
-            band, key = t["band"].to_numpy(), t["x"].to_numpy()
-            last = np.flatnonzero((band[1:] != band[:-1]) | (key[1:] != key[:-1]))
-            cut = int(last[-1]) + 1 if len(last) else 0
-            rest = t.slice(cut)
-            if cut:
-                yield edges(t.slice(0, cut))
-        if rest is not None and rest.num_rows:
-            yield edges(rest)
+        return _by_bucket(batches, ["band", "x"], edges)
+
+    def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def edges(t: pa.Table, bucket: np.ndarray) -> pa.RecordBatch:
+            node = t["y"].to_numpy()
+            a, b = _ties(bucket, t["root"].to_numpy(), _signatures(t), least)
+            return pa.RecordBatch.from_arrays([pa.array(node[a]), pa.array(node[b])], ["a", "b"])
+
+        return _by_bucket(batches, ["band", "x", "p", "q"], edges)
 
     found = stash(marked.select("node", "sig", "bands").mapInArrow(tidy(locally), "band int, x long, y long"), "bands")
     near = found.where("band < 0").select(F.col("x").alias("a"), F.col("y").alias("b"))
@@ -155,10 +200,47 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     by_print = rooted(prints, links(prints.select("fp"), distance))
     tied = by_print.groupBy("root").agg(F.min("least").alias("b")).join(by_print, "root").join(marked.select("fp", "node").distinct(), "fp").select(F.col("node").alias("a"), "b").where("a <> b")
     nodes = stash(marked.groupBy(F.col("node").alias("fp")).agg(F.min("id").alias("least")), "texts")
-    roots = rooted(nodes, near.unionByName(met).unionByName(tied))
+    linked = stash(near.unionByName(met).unionByName(tied), "linked")
+    roots = rooted(nodes, linked)
+    each = marked.groupBy("node").agg(F.first("bands").alias("bands")).join(roots.select(F.col("fp").alias("node"), "root"), "node")
+    placed = stash(each.select(F.col("node").alias("y"), "root", F.posexplode("bands").alias("band", "x")), "placed")
+    cells = stash(_cells(placed, cell_nodes).join(signatures, "y").select("band", "x", "p", "q", "y", "root", "sig"), "cells")
+    if not cells.isEmpty():
+        cell = ["band", "x", "p", "q"]
+        settled = stash(cells.repartition(*cell).sortWithinPartitions(*cell, "y").mapInArrow(tidy(settle), "a long, b long"), "settled")
+        roots = rooted(nodes, linked.unionByName(settled))
     return marked.join(roots.select(F.col("fp").alias("node"), "root"), "node").select("id", "key_id", "key_text", "root")
 
 
+def _signatures(t: pa.Table) -> np.ndarray:
+    return np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+
+
+def _by_bucket(batches: Iterator[pa.RecordBatch], by: list[str], edges: Callable[[pa.Table, np.ndarray], pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """edges() of whole buckets and their numbers; rows come sorted by the bucket's columns."""
+    rest: pa.Table | None = None
+
+    def starts(t: pa.Table) -> np.ndarray:
+        keys = [t[c].to_numpy() for c in by]
+        return 1 + np.flatnonzero(np.any([k[1:] != k[:-1] for k in keys], axis=0))
+
+    def made(t: pa.Table) -> pa.RecordBatch:
+        bucket = np.zeros(t.num_rows, np.int64)
+        bucket[starts(t)] = 1
+        return edges(t, bucket.cumsum())
+
+    for batch in batches:
+        t = pa.Table.from_batches([batch])
+        t = t if rest is None else pa.concat_tables([rest, t]).combine_chunks()
+        last = starts(t)
+        cut = int(last[-1]) if len(last) else 0
+        rest = t.slice(cut)
+        if cut:
+            yield made(t.slice(0, cut))
+    if rest is not None and rest.num_rows:
+        yield made(rest)
+
+
 def _band_keys(bands: np.ndarray) -> np.ndarray:
     """One number for each band's minima."""
     out = np.zeros(bands.shape[:2], np.uint64)

@@ -172,6 +172,43 @@ def test_similar_groups_and_keep(spark, odd, documents):
         assert set(lone) <= set(ids)
 
 
+def chained_copies(rng, groups, copies, far):
+    """In each group: texts with 5 words of a base changed, and one with `far` words changed from the first of them."""
+    out = []
+    for g in range(groups):
+        base = [f"g{g}w{rng.integers(1 << 30)}" for _ in range(600)]
+
+        def changed(words, n):
+            words = list(words)
+            for i in rng.choice(120, n, replace=False) * 5 + 2:
+                words[i] = f"x{rng.integers(1 << 40)}"
+            return words
+
+        near = [changed(base, 5) for _ in range(copies)]
+        out += [" ".join(w) for w in [*near, changed(near[0], far)]]
+    return out
+
+
+@pytest.mark.parametrize("cell_nodes", [3, 1000])
+def test_followers_meet_what_did_not_join_their_leader(spark, cell_nodes):
+    texts = chained_copies(np.random.default_rng(4), 24, 30, 12)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3, "doc_id")
+    root = {r.id: r.root for r in similar.classes(df, cell_nodes=cell_nodes).collect()}
+    assert len(root) == len(texts)
+    lows = [similar.minhashes(list(near_dup.shingle_hashes(t, 5))) for t in texts]
+    sets = [np.unique(np.concatenate(list(near_dup.shingle_hashes(t, 5)))) for t in texts]
+    sigs = np.array([((x * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(56)).astype(np.uint8) for x in lows])
+    bands = similar._band_keys(np.array([x[: similar.BANDS * similar.ROWS].reshape(similar.BANDS, similar.ROWS) for x in lows]))
+    met = 0
+    for i in range(len(texts)):
+        for j in range(i // 31 * 31, i):
+            common = len(np.intersect1d(sets[i], sets[j]))
+            if (bands[i] == bands[j]).any() and similar.estimate(sigs[i], sigs[j : j + 1])[0] >= 0.75 and common >= 0.8 * (len(sets[i]) + len(sets[j]) - common):
+                met += i % 31 == 30
+                assert root[i] == root[j], (i, j)
+    assert met > 10 and len({root[i] for i in range(0, len(texts), 31)}) == 24
+
+
 def plain_chunks(text, span=2, divisor=3, most=32):
     lines = text.split("\n")
     h = [int(hashlib.md5(x.encode()).hexdigest()[:8], 16) % line_dedup.PRIME for x in lines]
