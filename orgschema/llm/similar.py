@@ -2,7 +2,8 @@
 
 At a similarity of 0.8 on five-word shingles, 64-bit SimHash fingerprints differ in
 about ten bits, and any exact probing of ten bits costs a fixed share of all pairs.
-So here MinHash bands propose pairs, and signatures verify them; pairs whose SimHash
+So here MinHash bands propose pairs, signatures leave out those that are far from
+alike, and the exact Jaccard similarity of the texts' shingle hashes decides; pairs whose SimHash
 fingerprints differ in at most two bits are linked besides, by near_dup.
 
 Equal texts are one node from the start. In a bucket of a band the first node
@@ -30,9 +31,10 @@ from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
 
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5
-#: Signature bytes that verify a pair; a pair counts as alike if the estimate is at most SLACK below the similarity asked for.
-SIGNATURE, SLACK = 256, 0.05
+#: Signature bytes of a text; a pair whose estimate is over SLACK below the similarity asked for is not compared exactly.
+SIGNATURE, SLACK = 256, 0.10
 NODES_HELD = 4_000
+PAIRS_KNOWN = 200_000
 #: Nodes of a bucket's largest group, and of its other groups, that meet in one cell.
 CELL_NODES = 1_000
 _rng = np.random.default_rng(20_240)
@@ -55,8 +57,40 @@ def estimate(a: np.ndarray, many: np.ndarray) -> np.ndarray:
     return (same - 1 / 256) / (1 - 1 / 256)
 
 
-def _led(bucket: np.ndarray, sig: np.ndarray, least: float) -> np.ndarray:
-    """For nodes sorted by bucket, the index of each node's leader (its own if it leads)."""
+def jaccard(a: np.ndarray, many: list[np.ndarray]) -> np.ndarray:
+    """Similarity of one sorted set of hashes with each of many; two empty sets are alike."""
+    sizes = np.array([len(m) for m in many], np.int64)
+    if not len(a):
+        return (sizes == 0).astype(float)
+    flat = np.concatenate(many) if many else a[:0]
+    hit = a[np.minimum(np.searchsorted(a, flat), len(a) - 1)] == flat
+    both = np.diff(np.append(0, np.cumsum(hit))[np.append(0, np.cumsum(sizes))])
+    return both / (len(a) + sizes - both)
+
+
+class Texts:
+    """Signatures and sets of shingle hashes of a table's rows, and which rows are like a given one. `known` keeps what was compared, as pairs meet in several bands."""
+
+    def __init__(self, t: pa.Table, similarity: float):
+        self.sig = np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
+        self.sets = [np.frombuffer(x, np.uint64) for x in t["shingles"].to_pylist()]
+        self.similarity, self.known = similarity, {}
+
+    def alike(self, one: int, many: np.ndarray) -> np.ndarray:
+        if len(self.known) > PAIRS_KNOWN:
+            self.known.clear()
+        out = estimate(self.sig[one], self.sig[many]) >= self.similarity - SLACK
+        near = many[out]
+        fresh = [m for m in near.tolist() if (one, m) not in self.known]
+        for at in range(0, len(fresh), 256):
+            part = fresh[at : at + 256]
+            self.known.update(zip([(one, m) for m in part], (jaccard(self.sets[one], [self.sets[m] for m in part]) >= self.similarity).tolist(), strict=True))
+        out[out] = [self.known[one, m] for m in near.tolist()]
+        return out
+
+
+def _led(bucket: np.ndarray, texts: Texts, order: np.ndarray) -> np.ndarray:
+    """For nodes sorted by bucket, the index of each node's leader (its own if it leads). order: their places in texts."""
     lead = np.arange(len(bucket))
     edges = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
     for lo, hi in zip(edges, edges[1:], strict=False):
@@ -64,13 +98,13 @@ def _led(bucket: np.ndarray, sig: np.ndarray, least: float) -> np.ndarray:
             continue
         rest = np.arange(lo, hi)
         while len(rest) > 1:
-            near = estimate(sig[rest[0]], sig[rest[1:]]) >= least
+            near = texts.alike(int(order[rest[0]]), order[rest[1:]])
             lead[rest[1:][near]] = rest[0]
             rest = rest[1:][~near]
     return lead
 
 
-def _ties(bucket: np.ndarray, root: np.ndarray, sig: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+def _ties(bucket: np.ndarray, root: np.ndarray, texts: Texts) -> tuple[np.ndarray, np.ndarray]:
     """Links (indices) that connect what is alike among nodes of different roots, for nodes sorted by bucket. Nodes of the commonest root are compared with the others only."""
     found = [np.zeros((0, 2), np.int64)]
     edges = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
@@ -80,7 +114,7 @@ def _ties(bucket: np.ndarray, root: np.ndarray, sig: np.ndarray, least: float) -
         label, at = label[order], lo + order
         for i in range(hi - lo - int(n.max())):
             rest = i + 1 + np.flatnonzero(label[i + 1 :] != label[i])
-            near = rest[estimate(sig[at[i]], sig[at[rest]]) >= least]
+            near = rest[texts.alike(int(at[i]), at[rest])]
             # One link joins two groups.
             near = near[np.unique(label[near], return_index=True)[1]]
             found.append(np.column_stack([np.full(len(near), at[i]), at[near]]))
@@ -121,24 +155,24 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     A null text is empty. Rows that repeat are in the same group; an empty table gives none.
     """
     ship(df.sparkSession)
-    least = similarity - SLACK
     source = df.select(F.col(id_col).alias("id"), *row_key(id_col, text_of(text_col)), F.xxhash64(F.lit(1), text_of(text_col)).alias("node"), text_of(text_col).alias("text"))
     id_type = source.schema["id"].dataType.simpleString()
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps, sigs, bands = [], [], []
+            fps, sigs, bands, sets = [], [], [], []
             for text in batch.column(4).to_pylist():
                 blocks = list(shingle_hashes(text, shingle))
                 fps.append(simhash_of(blocks))
                 low = minhashes(blocks)
+                sets.append(np.unique(np.concatenate(blocks)).tobytes() if blocks else b"")
                 # minima are small numbers: their high bits say nothing, so the byte is taken from a product
                 sigs.append(((low * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(56)).astype(np.uint8).tobytes())
                 bands.append(low[: BANDS * ROWS].reshape(BANDS, ROWS))
             mixed = _band_keys(np.array(bands)) if bands else np.zeros((0, BANDS), np.int64)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sigs, pa.binary()), pa.array(list(mixed), pa.list_(pa.int64()))], ["id", "key_id", "key_text", "node", "fp", "sig", "bands"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sigs, pa.binary()), pa.array(list(mixed), pa.list_(pa.int64())), pa.array(sets, pa.binary())], ["id", "key_id", "key_text", "node", "fp", "sig", "bands", "shingles"])
 
-    marked = stash(source.mapInArrow(tidy(signed), f"id {id_type}, key_id long, key_text long, node long, fp long, sig binary, bands array<long>"), "signed")
+    marked = stash(source.mapInArrow(tidy(signed), f"id {id_type}, key_id long, key_text long, node long, fp long, sig binary, bands array<long>, shingles binary"), "signed")
 
     def locally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -148,13 +182,13 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
             held.clear()
             node, first = np.unique(t["node"].to_numpy(), return_index=True)
             t = t.take(pa.array(first))
-            sig = _signatures(t)
+            texts = Texts(t, similarity)
             keys = np.array(t["bands"].to_pylist(), np.int64).reshape(-1, BANDS)
             out = [np.zeros((0, 3), np.int64)]
             leaders = []
             for band in range(BANDS):
                 order = np.argsort(keys[:, band], kind="stable")
-                lead = _led(keys[order, band], sig[order], least)
+                lead = _led(keys[order, band], texts, order)
                 own = lead == np.arange(len(lead))
                 out.append(np.column_stack([np.full((~own).sum(), -1), node[order[~own]], node[order[lead[~own]]]]))
                 leaders.append((np.full(own.sum(), band), keys[order[own], band], order[own]))
@@ -173,7 +207,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def edges(t: pa.Table, bucket: np.ndarray) -> pa.RecordBatch:
             node = t["y"].to_numpy()
-            lead = _led(bucket, _signatures(t), least)
+            lead = _led(bucket, Texts(t, similarity), np.arange(len(node)))
             follows = np.flatnonzero((lead != np.arange(len(lead))) & (node != node[lead]))
             return pa.RecordBatch.from_arrays([pa.array(node[follows]), pa.array(node[lead[follows]])], ["a", "b"])
 
@@ -182,18 +216,24 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def edges(t: pa.Table, bucket: np.ndarray) -> pa.RecordBatch:
             node = t["y"].to_numpy()
-            a, b = _ties(bucket, t["root"].to_numpy(), _signatures(t), least)
+            a, b = _ties(bucket, t["root"].to_numpy(), Texts(t, similarity))
             return pa.RecordBatch.from_arrays([pa.array(node[a]), pa.array(node[b])], ["a", "b"])
 
         return _by_bucket(batches, ["band", "x", "p", "q"], edges)
 
-    found = stash(marked.select("node", "sig", "bands").mapInArrow(tidy(locally), "band int, x long, y long"), "bands")
+    found = stash(marked.select("node", "sig", "bands", "shingles").mapInArrow(tidy(locally), "band int, x long, y long"), "bands")
     near = found.where("band < 0").select(F.col("x").alias("a"), F.col("y").alias("b"))
-    # Signatures travel only with the leaders of buckets that have several.
+    # Signatures and shingles travel only with the leaders of buckets that have several.
     leaders = found.where("band >= 0")
     shared = leaders.groupBy("band", "x").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "x")
-    signatures = marked.groupBy(F.col("node").alias("y")).agg(F.first("sig").alias("sig"))
-    several = leaders.join(shared, ["band", "x"], "left_semi").join(signatures, "y").select("band", "x", "y", "sig")
+
+    def with_texts(rows: DataFrame) -> DataFrame:
+        """rows with sig and shingles of y, of which only those that rows name are shuffled."""
+        asked = rows.select(F.col("y").alias("node")).distinct()
+        one = marked.join(asked, "node", "left_semi").groupBy(F.col("node").alias("y")).agg(F.first("sig").alias("sig"), F.first("shingles").alias("shingles"))
+        return rows.join(one, "y").select(*rows.columns, "sig", "shingles")
+
+    several = with_texts(stash(leaders.join(shared, ["band", "x"], "left_semi"), "several"))
     met = several.repartition("band", "x").sortWithinPartitions("band", "x", "y").mapInArrow(tidy(across), "a long, b long")
     # Fingerprint links join nodes through one node of each fingerprint.
     prints = stash(marked.groupBy("fp").agg(F.min("node").alias("least")), "prints")
@@ -204,18 +244,14 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     roots = rooted(nodes, linked)
     each = marked.groupBy("node").agg(F.first("bands").alias("bands")).join(roots.select(F.col("fp").alias("node"), "root"), "node")
     placed = stash(each.select(F.col("node").alias("y"), "root", F.posexplode("bands").alias("band", "x")), "placed")
-    cells = stash(_cells(placed, cell_nodes).join(signatures, "y").select("band", "x", "p", "q", "y", "root", "sig"), "cells")
+    cells = stash(_cells(placed, cell_nodes), "cells")
     if not cells.isEmpty():
         cell = ["band", "x", "p", "q"]
-        settled = stash(cells.repartition(*cell).sortWithinPartitions(*cell, "y").mapInArrow(tidy(settle), "a long, b long"), "settled")
+        settled = stash(with_texts(cells).repartition(*cell).sortWithinPartitions(*cell, "y").mapInArrow(tidy(settle), "a long, b long"), "settled")
         roots = rooted(nodes, linked.unionByName(settled))
     return marked.join(roots.select(F.col("fp").alias("node"), "root"), "node").select("id", "key_id", "key_text", "root")
 
 
-def _signatures(t: pa.Table) -> np.ndarray:
-    return np.frombuffer(b"".join(t["sig"].to_pylist()), np.uint8).reshape(-1, SIGNATURE)
-
-
 def _by_bucket(batches: Iterator[pa.RecordBatch], by: list[str], edges: Callable[[pa.Table, np.ndarray], pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """edges() of whole buckets and their numbers; rows come sorted by the bucket's columns."""
     rest: pa.Table | None = None

@@ -209,6 +209,19 @@ def test_followers_meet_what_did_not_join_their_leader(spark, cell_nodes):
     assert met > 10 and len({root[i] for i in range(0, len(texts), 31)}) == 24
 
 
+def test_texts_below_the_similarity_stay_apart(spark):
+    rng = np.random.default_rng(8)
+    texts = [t for _ in range(40) for t in chained_copies(rng, 1, 1, 16)]
+    sets = [np.unique(np.concatenate(list(near_dup.shingle_hashes(t, 5)))) for t in texts]
+    assert all(0.74 < similar.jaccard(a, [b])[0] < 0.79 for a, b in zip(sets[::2], sets[1::2], strict=True))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3, "doc_id")
+    assert len({r.root for r in similar.classes(df).collect()}) == len(texts)
+    some = [set(range(5)), set(range(4)), set(), set(range(9, 12))]
+    arrays = [np.array(sorted(x), np.uint64) for x in some]
+    for a, x in zip(some, arrays, strict=True):
+        assert similar.jaccard(x, arrays).tolist() == [len(a & b) / len(a | b) if a | b else 1.0 for b in some]
+
+
 def plain_chunks(text, span=2, divisor=3, most=32):
     lines = text.split("\n")
     h = [int(hashlib.md5(x.encode()).hexdigest()[:8], 16) % line_dedup.PRIME for x in lines]
