@@ -438,12 +438,13 @@ def _cover(spark, fds) -> DataFrame:
     return _rows(spark, [(",".join(sorted(f.lhs)), f.rhs) for f in fds], "lhs string, rhs string")
 
 
-def _covers(name: str, cols: list[str], sql: str, load, max_lhs: int = 3, **options) -> None:
+def _covers(name: str, cols: list[str], sql: str, load, sql_lhs: int = 3, **options) -> None:
+    """Induction over the whole lattice; its SQL tests left sides of at most sql_lhs attributes."""
     def run(spark, d):
-        return _cover(spark, discover_fds(load(spark, d), cols, max_lhs=max_lhs, **options).fds())
+        return _cover(spark, discover_fds(load(spark, d), cols, **options).fds())
 
     run.__name__ = name
-    query(cover_sql(sql, cols, max_lhs))(run)
+    query(cover_sql(sql, cols, sql_lhs))(run)
 
 
 GEO_SQL = "SELECT c_custkey, r_regionkey, r_name, n_nationkey, n_name, c_mktsegment FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"

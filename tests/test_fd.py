@@ -11,6 +11,7 @@ from orgschema.operators import fd as fds
 from orgschema.operators import guide, maintain, nested_fd
 from orgschema.operators.fd import Fd
 from orgschema.operators.span import SpanTable
+from orgschema.queries import QUERIES
 
 STUDENT = [(1, "Ann", "alg", "x"), (2, "Ann", "geo", "x"), (3, "Ben", "alg", "y"), (4, "Ben", "geo", "y"), (5, "Cyd", "alg", "x")]
 COLS = ["who", "subject", "mark"]
@@ -230,3 +231,13 @@ def test_settings(spark):
     span = SpanTable.of(book(spark))
     assert conf.move_out(conf.move_in(span, "cell", "homes"), "homes/cell").tree.expression() == "root(who, homes(addr, zip, home), cell)"
     assert conf.lift(span, "cell", "w").tree.expression() == "root(cell, w(who, homes(addr, zip, home)))"
+
+
+def test_part_covers_reach_the_top_of_the_lattice(spark, sf):
+    part = spark.read.parquet(f"{sf}/part.parquet")
+    lhs = ["p_brand", "p_name", "p_retailprice", "p_type"]
+    assert fds.fd_holds(part, lhs, "p_size")
+    assert not any(fds.fd_holds(part, [c for c in lhs if c != less], "p_size") for less in lhs)
+    for name in ("fds_part", "fds_part_both_rules", "fds_part_refuted_first", "fds_part_screened"):
+        got = [tuple(r) for r in QUERIES[name](spark, sf).collect()]
+        assert (",".join(lhs), "p_size") in got and len(got) == len(set(got)), name
