@@ -48,6 +48,29 @@ def naive_rows_accessed(df: DataFrame, cols: list[str], parent: str = "drop_last
     return total
 
 
+def repair_rows_accessed(df: DataFrame, id_col: str, cols: list[str], lhs: str, rhs: str, edits: int) -> tuple[int, int]:
+    """Edits and the rows they read in GroupIndex (order "rowid") when the first rows by id in which rhs differs from lhs get the value of lhs, one after the other. Ids are unique.
+
+    For each edit and each parent (a set of the other columns): the rows of the edited
+    row's group up to the first that has the new value, or all. Rows edited before count with their new value.
+    """
+    others = [c for c in cols if c != rhs]
+    wrong = ~F.col(lhs).eqNullSafe(F.col(rhs))
+    parents = [names_of(x, others) for x in range(1, 1 << len(others))]
+    key = lambda x, names: F.struct(F.lit(x).alias("parent"), F.to_json(F.struct(*names)).alias("values"))
+    keyed = df.withColumn("k", F.explode(F.array(*(key(x, names) for x, names in enumerate(parents)))))
+    rows = keyed.select("k.parent", "k.values", F.col(id_col).alias("other"), F.col(lhs).alias("fixed"), F.col(rhs).alias("old"))
+    bad = df.where(wrong).orderBy(id_col).limit(edits)
+    asked = bad.withColumn("k", F.explode(F.array(*(key(x, names) for x, names in enumerate(parents)))))
+    asked = asked.select("k.parent", "k.values", F.col(id_col).alias("row"), F.col(lhs).alias("new"))
+    met = rows.join(F.broadcast(asked), ["parent", "values"]).where("other <> row")
+    now = F.when(F.col("other") < F.col("row"), F.col("fixed")).otherwise(F.col("old"))
+    # Rows before an edited one are right or repaired by then: there, rhs has the value of lhs.
+    first = met.where(now.eqNullSafe(F.col("new"))).groupBy("parent", "row").agg(F.min("other").alias("first"))
+    read = met.join(F.broadcast(first), ["parent", "row"], "left").where("first IS NULL OR other <= first").count()
+    return bad.count(), read
+
+
 class NaiveMaintainer:
     def __init__(self, df: DataFrame, cols: list[str], **options):
         self.cols, self.options = cols, options

@@ -667,16 +667,14 @@ def steps_by_tool(spark, d):
 
 @query()
 def cost_rows_accessed(spark, d):
-    """Rows read per edit on the near-dependency table: the first 100 violating rows are repaired; explicit groups against partitions made anew. At most 100,000 rows fit one process."""
+    """Rows read per edit on the near-dependency table: the first 100 violating rows are repaired; explicit groups against partitions made anew, both over the whole table."""
     base = W.fd5(spark, d)
-    rows = [tuple(r) for r in base.orderBy("event_id").limit(100_000).collect()]
-    index = maintain.GroupIndex(rows, W.FD5)
-    bad = [r for r in rows if r[1] != r[2]][:100]
-    read = [index.update("c2", r[0], r[1]).rows_accessed for r in bad]
+    rows = base.count()
+    n, read = maintain.repair_rows_accessed(base, "event_id", W.FD5, "c1", "c2", 100)
     naive = maintain.naive_rows_accessed(base, W.FD5)
-    model = cost_model(len(rows), 5, 10)
-    return _rows(spark, [(len(rows), float(sum(read)) / max(len(read), 1), naive, model["naive"], float(model["incremental_average"]), float(model["incremental_bound"]), float(model["incremental_tight"]))],
-                 "n_rows int, incremental double, naive long, model_naive int, model_average double, model_bound double, model_tight double")
+    model = cost_model(rows, 5, 10)
+    return _rows(spark, [(rows, float(read) / max(n, 1), naive, model["naive"], float(model["incremental_average"]), float(model["incremental_bound"]), float(model["incremental_tight"]))],
+                 "n_rows long, incremental double, naive long, model_naive long, model_average double, model_bound double, model_tight double")
 
 
 @query("""WITH s AS (SELECT o_orderpriority AS tool, o_totalprice AS value FROM orders WHERE o_orderpriority IN ('1-URGENT', '5-LOW')),

@@ -241,3 +241,14 @@ def test_part_covers_reach_the_top_of_the_lattice(spark, sf):
     for name in ("fds_part", "fds_part_both_rules", "fds_part_refuted_first", "fds_part_screened"):
         got = [tuple(r) for r in QUERIES[name](spark, sf).collect()]
         assert (",".join(lhs), "p_size") in got and len(got) == len(set(got)), name
+
+
+def test_cost_is_of_the_whole_table(spark, small, tmp_path):
+    rows = [tuple(r) for r in W.fd5(spark, small).orderBy("event_id").collect()]
+    index = maintain.GroupIndex(rows, W.FD5)
+    read = [index.update("c2", r[0], r[1]).rows_accessed for r in [r for r in rows if r[1] != r[2]][:100]]
+    assert maintain.repair_rows_accessed(W.fd5(spark, small), "event_id", W.FD5, "c1", "c2", 100) == (100, sum(read))
+    events = spark.read.parquet(f"{small}/events.parquet")
+    many = events.crossJoin(spark.range(101)).withColumn("event_id", F.col("event_id") + F.col("id") * 1000).drop("id")
+    many.write.parquet(f"{tmp_path}/events.parquet")
+    assert QUERIES["cost_rows_accessed"](spark, str(tmp_path)).first()["n_rows"] == 101_000
