@@ -6,9 +6,9 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
-from orgschema.operators.fd import Lattice, discover_fds
-from orgschema.operators.maintain import CountStateMaintainer
-from orgschema.operators.span import SpanTable
+from malleon.operators.fd import Lattice, discover_fds
+from malleon.operators.maintain import CountStateMaintainer
+from malleon.operators.span import SpanTable
 
 
 @dataclass(frozen=True)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.operators import nested
+from malleon.operators import nested
 
 
 def move_in_by_hand(df: DataFrame, attr: str, into: str) -> tuple[DataFrame, int]:

@@ -8,9 +8,9 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.operators.fd import Fd
-from orgschema.operators.maintain import CountStateMaintainer
-from orgschema.sources.flat import written
+from malleon.operators.fd import Fd
+from malleon.operators.maintain import CountStateMaintainer
+from malleon.sources.flat import written
 
 SUGGESTION = "row_id string, attr string, value string, fd string, support long"
 

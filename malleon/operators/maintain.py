@@ -16,8 +16,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.operators.fd import Lattice, bits, discover_fds, level_errors, minimal_cover, names_of
-from orgschema.sources.flat import written
+from malleon.operators.fd import Lattice, bits, discover_fds, level_errors, minimal_cover, names_of
+from malleon.sources.flat import written
 
 
 @dataclass(frozen=True)

@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from orgschema.plans.tree import PnfViolation, SchemaError
+from malleon.plans.tree import PnfViolation, SchemaError
 
 EMPTIES = ("definition", "lemma", "preserve")
 

@@ -8,10 +8,10 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.operators.fd import discover_fds, fd_holds
-from orgschema.operators.maintain import CountStateMaintainer, FdDelta
-from orgschema.operators.span import SpanTable
-from orgschema.plans.tree import ROOT, SchemaTree
+from malleon.operators.fd import discover_fds, fd_holds
+from malleon.operators.maintain import CountStateMaintainer, FdDelta
+from malleon.operators.span import SpanTable
+from malleon.plans.tree import ROOT, SchemaTree
 
 
 @dataclass(frozen=True)

@@ -13,8 +13,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.plans.tree import ROOT, PnfViolation, SchemaError, SchemaTree
-from orgschema.sources.flat import FlatStore, OpReport, written
+from malleon.plans.tree import ROOT, PnfViolation, SchemaError, SchemaTree
+from malleon.sources.flat import FlatStore, OpReport, written
 
 
 def _reach(store: FlatStore, chain: list[int]) -> DataFrame:

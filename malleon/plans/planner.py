@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from orgschema.operators.span import SpanTable
-from orgschema.plans.tree import SchemaTree
+from malleon.operators.span import SpanTable
+from malleon.plans.tree import SchemaTree
 
 
 @dataclass(frozen=True)

@@ -7,16 +7,16 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from orgschema import workloads as W
-from orgschema.functions.stats import mann_whitney
-from orgschema.operators import baselines, guide, maintain, nested, nested_fd
-from orgschema.operators.fd import Fd, cost_model, discover_fds, fd_confidence, level_errors, names_of, partition, violations
-from orgschema.operators.span import SpanTable
-from orgschema.plans import planner
-from orgschema.sources.flat import FlatStore
-from orgschema.sources.readers import table
-from orgschema.sources.wide import WideStore
-from orgschema.streaming import edits
+from malleon import workloads as W
+from malleon.functions.stats import mann_whitney
+from malleon.operators import baselines, guide, maintain, nested, nested_fd
+from malleon.operators.fd import Fd, cost_model, discover_fds, fd_confidence, level_errors, names_of, partition, violations
+from malleon.operators.span import SpanTable
+from malleon.plans import planner
+from malleon.sources.flat import FlatStore
+from malleon.sources.readers import table
+from malleon.sources.wide import WideStore
+from malleon.streaming import edits
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -377,7 +377,7 @@ def display_page(spark, d):
 
 @query("SELECT source, lang, doc_id FROM documents")
 def snapshot_and_undo(spark, d):
-    from orgschema.sources.flat import scratch_root
+    from malleon.sources.flat import scratch_root
     import uuid
 
     span = SpanTable.of(W.doc_categories(spark, d)).move_out("docs/lang").undo()

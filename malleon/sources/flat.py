@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from orgschema.plans.tree import ROOT, Node, SchemaTree
+from malleon.plans.tree import ROOT, Node, SchemaTree
 
 #: The parent id of all root tuples.
 TOP = 0
@@ -27,7 +27,7 @@ STRUCTURE = "node_id int, parent_id int, kind string, name string, ordinal int,
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder of spark.checkpoint.dir; a temporary folder only where that is unset, as in tests."""
     shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    return shared.rstrip("/") if shared else f"file://{tempfile.gettempdir()}/orgschema-scratch"
+    return shared.rstrip("/") if shared else f"file://{tempfile.gettempdir()}/malleon-scratch"
 
 
 def written(df: DataFrame, folder: str | None = None) -> tuple[DataFrame, str]:

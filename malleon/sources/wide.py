@@ -7,7 +7,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.sources.flat import written
+from malleon.sources.flat import written
 
 
 @dataclass(frozen=True)

@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgschema.sources.flat import FlatStore
-from orgschema.sources.readers import table
-from orgschema.plans.tree import SchemaTree
+from malleon.sources.flat import FlatStore
+from malleon.sources.readers import table
+from malleon.plans.tree import SchemaTree
 
 FD5 = ["c1", "c2", "c3", "c4", "c5"]
 GEO = ["r_regionkey", "r_name", "n_nationkey", "n_name", "c_mktsegment"]

@@ -5,12 +5,12 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from orgschema.operators import baselines, nested
-from orgschema.operators.span import SpanTable
-from orgschema.plans.planner import Lift, MoveIn, MoveOut, Reorder, Wrap, is_lossless_move, optimize, run
-from orgschema.plans.tree import PnfViolation, SchemaError, SchemaTree
-from orgschema.sources.flat import FlatStore
-from orgschema.sources.wide import WideStore
+from malleon.operators import baselines, nested
+from malleon.operators.span import SpanTable
+from malleon.plans.planner import Lift, MoveIn, MoveOut, Reorder, Wrap, is_lossless_move, optimize, run
+from malleon.plans.tree import PnfViolation, SchemaError, SchemaTree
+from malleon.sources.flat import FlatStore
+from malleon.sources.wide import WideStore
 
 SHAPE = "p string, a int, q array<struct<b: int, c: string>>, x array<struct<e: int>>"
 

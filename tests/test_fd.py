@@ -5,13 +5,13 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from orgschema import workloads as W
-from orgschema.functions.stats import mann_whitney
-from orgschema.operators import fd as fds
-from orgschema.operators import guide, maintain, nested_fd
-from orgschema.operators.fd import Fd
-from orgschema.operators.span import SpanTable
-from orgschema.queries import QUERIES
+from malleon import workloads as W
+from malleon.functions.stats import mann_whitney
+from malleon.operators import fd as fds
+from malleon.operators import guide, maintain, nested_fd
+from malleon.operators.fd import Fd
+from malleon.operators.span import SpanTable
+from malleon.queries import QUERIES
 
 STUDENT = [(1, "Ann", "alg", "x"), (2, "Ann", "geo", "x"), (3, "Ben", "alg", "y"), (4, "Ben", "geo", "y"), (5, "Cyd", "alg", "x")]
 COLS = ["who", "subject", "mark"]
@@ -223,7 +223,7 @@ def test_table_function_and_report(spark):
 
 
 def test_settings(spark):
-    from orgschema.conf import EngineConf
+    from malleon.conf import EngineConf
 
     df = student(spark)
     conf = EngineConf(max_lhs=1, prune="R1R2", strategy="stepwise", empties="preserve")

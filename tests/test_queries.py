@@ -1,6 +1,6 @@
 import pytest
 
-from orgschema.queries import ORACLE_SQL, QUERIES
+from malleon.queries import ORACLE_SQL, QUERIES
 from tests.oracle import compare, connect
 
 

@@ -2,8 +2,8 @@
 
 import datetime as dt
 
-from orgschema.sources import readers
-from orgschema.streaming import edits
+from malleon.sources import readers
+from malleon.streaming import edits
 
 
 def log(spark, rows):
