@@ -23,8 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import PATTERN, RankTokenizer, once
-from orgschema.llm.runtime import ship, text_of
+from malleon.llm.pieces import PATTERN, RankTokenizer, once
+from malleon.llm.runtime import ship, text_of
 
 CHUNK_CHARS = 65_536
 OVERLAP_CHARS = 1_024

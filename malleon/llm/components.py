@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import stash
+from malleon.llm.runtime import stash
 
 
 def components(edges: DataFrame) -> DataFrame:

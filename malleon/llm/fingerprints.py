@@ -16,7 +16,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import SPACE_CLASS, text_of
+from malleon.llm.runtime import SPACE_CLASS, text_of
 
 EXACT_LANES, LIKE_LANES, SHINGLE = 16, 128, 3
 EXACT_BITS, LIKE_BITS = 32, 24

@@ -14,7 +14,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import row_key, text_of
+from malleon.llm.runtime import row_key, text_of
 
 SPAN, DIVISOR, MOST_LINES, LEAST_LINES = 2, 3, 32, 2
 PRIME, FACTOR = 2_147_483_647, 1_000_003

@@ -22,8 +22,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.components import components
-from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
+from malleon.llm.components import components
+from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
 
 BITS, DISTANCE, SHINGLE, SEED = 64, 2, 3, 42
 HOT_BUCKET = 4_096

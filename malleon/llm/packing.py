@@ -19,8 +19,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import LibraryTokenizer, once
-from orgschema.llm.runtime import ship, stash, text_of, tidy
+from malleon.llm.pieces import LibraryTokenizer, once
+from malleon.llm.runtime import ship, stash, text_of, tidy
 
 CAPACITY, END_ID = 1024, 2
 #: A bin with at most this share of its room left is done in any round but the last.

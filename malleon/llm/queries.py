@@ -5,7 +5,7 @@ from __future__ import annotations
 from malleon import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from orgschema.llm import bpe, fingerprints, line_dedup, near_dup, packing, sharding, substring_dedup, token_counts, topk, toxicity
+from malleon.llm import bpe, fingerprints, line_dedup, near_dup, packing, sharding, substring_dedup, token_counts, topk, toxicity
 
 TOKENIZER, RANKS = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
 

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import text_of
+from malleon.llm.runtime import text_of
 
 SHARDS, VIRTUAL_NODES, SLACK = 8, 128, 0.0
 #: Arcs are sliced so that this many cells are never exceeded; the table of cells on the driver and in the broadcast has at most so many rows.

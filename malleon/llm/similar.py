@@ -26,8 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.near_dup import DISTANCE, links, rooted, shingle_hashes, simhash_of
-from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
+from malleon.llm.near_dup import DISTANCE, links, rooted, shingle_hashes, simhash_of
+from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
 
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5

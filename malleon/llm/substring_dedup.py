@@ -26,8 +26,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orgschema.llm.pieces import PieceCache
-from orgschema.llm.runtime import row_key, ship, stash, text_of, tidy
+from malleon.llm.pieces import PieceCache
+from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
 
 WINDOW = 35
 #: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from orgschema.llm.runtime import ship, stash
+from malleon.llm.runtime import ship, stash
 
 SCALE, K, QUERY_STEP = 1024, 10, 100
 #: Pivots are chosen from a bounded sample, farthest first; every vector is indexed.

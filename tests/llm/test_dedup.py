@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from orgschema.llm import components, fingerprints, line_dedup, near_dup, sharding, similar, substring_dedup
+from malleon.llm import components, fingerprints, line_dedup, near_dup, sharding, similar, substring_dedup
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from orgschema.llm import topk, toxicity
+from malleon.llm import topk, toxicity
 
 INSULTS = ["idiot", "moron", "loser", "scum", "clown", "trash"]
 

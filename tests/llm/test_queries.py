@@ -2,7 +2,7 @@
 
 import pytest
 
-from orgschema.llm.queries import ORACLE_SQL, QUERIES
+from malleon.llm.queries import ORACLE_SQL, QUERIES
 from tests.oracle import compare, connect
 
 COLUMNS = {

@@ -13,7 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer, pre_tokenizers
 
-from orgschema.llm import bpe, packing, pieces, token_counts
+from malleon.llm import bpe, packing, pieces, token_counts
 
 JSON, RANKS = P.path("byte_bpe_50k.json"), P.path("byte_bpe_50k.tiktoken")
 LIBRARY = Tokenizer.from_file(JSON)
