@@ -6,9 +6,9 @@ from malleon import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgschema.llm import line_dedup, near_dup, packing, similar, substring_dedup, toxicity
-from orgschema.llm.queries import TOKENIZER
-from orgschema.llm.runtime import stash
+from malleon.llm import line_dedup, near_dup, packing, similar, substring_dedup, toxicity
+from malleon.llm.queries import TOKENIZER
+from malleon.llm.runtime import stash
 
 
 def _counted(docs: DataFrame) -> DataFrame:
