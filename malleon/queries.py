@@ -422,12 +422,12 @@ def stripped_groups_part(spark, d):
     return partition(table(spark, d, "part"), ["p_brand", "p_size"])
 
 
-def cover_sql(source: str, cols: list[str], max_lhs: int) -> str:
-    """Minimal dependencies: each candidate tested by its violating groups, those with a held subset left out."""
+def cover_sql(source: str, cols: list[str], max_lhs: int | None = None) -> str:
+    """Minimal dependencies: each candidate of the lattice (up to max_lhs attributes on the left) tested by its violating groups, those with a held subset left out."""
     tests = []
     for i, rhs in enumerate(cols):
         for m in range(1 << len(cols)):
-            if not m >> i & 1 and m.bit_count() <= max_lhs:
+            if not m >> i & 1 and (max_lhs is None or m.bit_count() <= max_lhs):
                 lhs = names_of(m, cols)
                 group = f"GROUP BY {', '.join(lhs)}" if lhs else ""
                 tests.append(f"SELECT {m} AS m, '{','.join(sorted(lhs))}' AS lhs, '{rhs}' AS rhs WHERE NOT EXISTS (SELECT 1 FROM src {group} HAVING count(DISTINCT {rhs}) > 1)")
@@ -438,13 +438,13 @@ def _cover(spark, fds) -> DataFrame:
     return _rows(spark, [(",".join(sorted(f.lhs)), f.rhs) for f in fds], "lhs string, rhs string")
 
 
-def _covers(name: str, cols: list[str], sql: str, load, sql_lhs: int = 3, **options) -> None:
-    """Induction over the whole lattice; its SQL tests left sides of at most sql_lhs attributes."""
+def _covers(name: str, cols: list[str], sql: str, load, **options) -> None:
+    """Induction over the whole lattice, and SQL over the same."""
     def run(spark, d):
         return _cover(spark, discover_fds(load(spark, d), cols, **options).fds())
 
     run.__name__ = name
-    query(cover_sql(sql, cols, sql_lhs))(run)
+    query(cover_sql(sql, cols))(run)
 
 
 GEO_SQL = "SELECT c_custkey, r_regionkey, r_name, n_nationkey, n_name, c_mktsegment FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
@@ -453,18 +453,18 @@ _covers("fds_part", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("pa
 _covers("fds_part_both_rules", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), prune="R1R2")
 _covers("fds_part_refuted_first", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), mode="refute_then_verify")
 _covers("fds_part_screened", [*PART_COLS, "p_retailprice"], "SELECT * FROM part", _of("part"), mode="screen")
-_covers("fds_geo", W.GEO, GEO_SQL, W.geo, 2)
+_covers("fds_geo", W.GEO, GEO_SQL, W.geo)
 _covers("fds_nation", ["n_nationkey", "n_name", "n_regionkey"], "SELECT * FROM nation", _of("nation"))
 _covers("fds_customer", ["c_nationkey", "c_mktsegment", "c_acctbal"], "SELECT * FROM customer", _of("customer"))
 _covers("fds_supplier", ["s_suppkey", "s_nationkey", "s_acctbal"], "SELECT * FROM supplier", _of("supplier"))
 _covers("fds_conversations", ["conv_id", "turn", "role", "text"], "SELECT * FROM conversations", _of("conversations"))
 _covers("fds_documents", ["doc_id", "lang", "source", "n_chars"], "SELECT * FROM documents", _of("documents"))
 _covers("fds_labels", ["doc_id", "quality", "toxic"], "SELECT * FROM labels", _of("labels"))
-_covers("fds_lineitem_none", ["l_returnflag", "l_linestatus", "l_discount", "l_tax", "l_linenumber"], "SELECT * FROM lineitem", _of("lineitem"), 2)
-_covers("fds_fd5_before", W.FD5, FD5_SQL, W.fd5, 4)
+_covers("fds_lineitem_none", ["l_returnflag", "l_linestatus", "l_discount", "l_tax", "l_linenumber"], "SELECT * FROM lineitem", _of("lineitem"))
+_covers("fds_fd5_before", W.FD5, FD5_SQL, W.fd5)
 
 
-@query(cover_sql(FD5_FIXED.format(""), W.FD5, 4))
+@query(cover_sql(FD5_FIXED.format(""), W.FD5))
 def fds_fd5_after_naive(spark, d):
     m = maintain.NaiveMaintainer(W.fd5(spark, d), W.FD5)
     m.update(W.repaired(W.fd5(spark, d)))
@@ -484,7 +484,7 @@ def _incremental(state: str):
         return _cover(spark, m.lattice().fds())
 
     run.__name__ = "fds_fd5_after_incremental" if state == "errors_only" else "fds_fd5_after_counted"
-    query(cover_sql(FD5_FIXED.format(""), W.FD5, 4))(run)
+    query(cover_sql(FD5_FIXED.format(""), W.FD5))(run)
 
 
 _incremental("errors_only")
