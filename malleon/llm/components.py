@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from malleon.llm.runtime import stash
+from malleon.llm.runtime import scope, stash
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -18,6 +18,11 @@ def components(edges: DataFrame) -> DataFrame:
     quarters the paths that are in order. Self-loops and repeated edges are harmless.
     """
     least, most = F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")
+    with scope(edges.sparkSession):
+        return _contracted(edges, least, most)
+
+
+def _contracted(edges: DataFrame, least: Column, most: Column) -> DataFrame:
     live = stash(edges.where("a <> b").select(least, most).distinct(), "edges-0")
     steps: list[DataFrame] = []
     while not live.isEmpty():
@@ -37,4 +42,4 @@ def components(edges: DataFrame) -> DataFrame:
         later = out.select(F.col("node").alias("up"), "root")
         here = up.join(later, "up", "left").select("node", F.coalesce("root", "up").alias("root"))
         out = stash(here.unionByName(out.join(up.select("node"), "node", "left_anti")), f"roots-{k}")
-    return out
+    return stash(out, "components", outer=True)

@@ -23,18 +23,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from malleon.llm.components import components
-from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
+from malleon.llm.runtime import row_key, scope, ship, stash, text_of, tidy
 
 BITS, DISTANCE, SHINGLE, SEED = 64, 2, 3, 42
 HOT_BUCKET = 4_096
 #: Costs of a probe (a row shuffled) and of a candidate (a pair compared), in one unit.
 PROBE_COST, CANDIDATE_COST = 1.0, 0.02
-_LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
+LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
 
 def shingle_hashes(text: str | None, shingle: int = SHINGLE) -> Iterator[np.ndarray]:
     """XXH64 of each shingle of the text, repeats included, in blocks; fewer words than a shingle: of all of them."""
-    words = (text or "").encode().translate(_LOWER).split()
+    words = (text or "").encode().translate(LOWER).split()
     if words:
         n = max(1, len(words) - shingle + 1)
         for at in range(0, n, 1 << 16):
@@ -247,9 +247,14 @@ def links(nodes: DataFrame, distance: int = DISTANCE, hot_bucket: int = HOT_BUCK
 
 def rooted(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """fp, root, least of every node (fp, least), where roots name the components of the edges (a, b) of fps."""
+    with scope(nodes.sparkSession):
+        return _rooted(nodes, edges)
+
+
+def _rooted(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     roots = components(edges.select(_numbered("a").alias("a"), _numbered("b").alias("b")))
     named = nodes.withColumn("node", _numbered("fp")).join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    return stash(named.select("fp", "root", "least"), "roots")
+    return stash(named.select("fp", "root", "least"), "roots", outer=True)
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, distance: int = DISTANCE, hot_bucket: int = HOT_BUCKET, more: list[Column] = ()) -> DataFrame:

@@ -10,6 +10,7 @@ import tempfile
 import uuid
 import zipfile
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 import pyarrow as pa
@@ -18,20 +19,19 @@ from pyspark.sql import functions as F
 
 SPACE_CLASS = r"[\x20\x09-\x0D]+"
 
+#: Rows and bytes that a Python worker is sent at a time while a stash is written, and rows that an operator looks at together at any time: texts may be long.
+BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
+_ARROW = {"spark.sql.execution.arrow.maxRecordsPerBatch": str(BATCH_ROWS), "spark.sql.execution.arrow.maxBytesPerBatch": str(BATCH_BYTES)}
+
 _local_dir: list[str] = []
 _shipped: set[str] = set()
-
-
-#: Rows and bytes that a Python worker gets at a time: texts may be long.
-BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
+#: Folders of the stashes made in each open scope, the outermost first.
+_scopes: list[list[str]] = [[]]
 
 
 def ship(spark: SparkSession) -> None:
-    """Sends this package to the Python workers once per application, so that they need no path of the driver's, and keeps the session's Arrow batches small."""
+    """Sends this package to the Python workers once per application, so that they need no path of the driver's."""
     context = spark.sparkContext
-    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     if context.applicationId in _shipped:
         return
     package = Path(__file__).resolve().parents[1]
@@ -46,28 +46,52 @@ def ship(spark: SparkSession) -> None:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; only where that is unset (tests, one machine) a temporary one."""
+    """The folder in spark.checkpoint.dir. Where that is unset, a temporary one on a single machine, and an error on a cluster, whose machines share no such folder."""
     shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if shared:
         return shared.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _local_dir:
         _local_dir.append(tempfile.mkdtemp(prefix="llm-scratch-"))
         atexit.register(shutil.rmtree, _local_dir[0], True)
     return f"file://{_local_dir[0]}"
 
 
-def stash(df: DataFrame, name: str) -> DataFrame:
+def stash(df: DataFrame, name: str, outer: bool = False) -> DataFrame:
     """Write df as Parquet in the shared scratch folder and read it back.
 
     Lineage ends there, so a lost executor costs a reread and not a rerun, and
-    values that depend on task placement are computed once.
+    values that depend on task placement are computed once. The folder lasts as long
+    as the scope it was made in, or with outer the one around that.
     """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = {k: spark.conf.get(k) for k in _ARROW}
+    try:
+        for k, v in _ARROW.items():
+            spark.conf.set(k, v)
+        df.write.parquet(path)
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    _scopes[-2 if outer and len(_scopes) > 1 else -1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextmanager
+def scope(spark: SparkSession) -> Iterator[None]:
+    """Stashes made inside are deleted at the end. What is to last must be stashed with outer: a DataFrame that still reads a deleted one fails."""
+    _scopes.append([])
+    try:
+        yield
+    finally:
+        hadoop = spark._jvm.org.apache.hadoop.fs.Path
+        for path in _scopes.pop():
+            at = hadoop(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def row_key(id_col: str, text: Column) -> list[Column]:
     """Two longs that name a row by its id and its text. Rows equal in both share a key; every user of the key treats them alike."""
     ident = F.col(id_col)
@@ -82,11 +106,11 @@ def text_of(text_col: str) -> Column:
 
 
 def tidy(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
-    """A task's function that gives freed memory back to the system when the task ends: workers live on, and what one operator held would add to the next one's."""
+    """A task's function that gets batches of at most BATCH_ROWS rows and gives freed memory back to the system when the task ends: workers live on, and what one operator held would add to the next one's."""
 
-    def tidied(batches: Iterator) -> Iterator:
+    def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         try:
-            yield from run(batches)
+            yield from run(b.slice(at, BATCH_ROWS) for b in batches for at in range(0, max(1, b.num_rows), BATCH_ROWS))
         finally:
             give_back()
 

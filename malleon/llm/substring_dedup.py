@@ -22,12 +22,11 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from malleon.llm.pieces import PieceCache
 from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
+from malleon.llm.words import FACTOR, OTHER_FACTOR, HashedWords, mix, rolled
 
 WINDOW = 35
 #: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.
@@ -39,33 +38,9 @@ WINDOWS_HELD = 250_000
 WINDOWS_A_BUCKET, LEAST_BUCKETS = 400_000, 256
 #: Documents are hashed in stretches of so many words, which overlap by a window.
 STRETCH = 1 << 19
-_M1, _M2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
 _LOW20 = np.uint64((1 << 20) - 1)
 
 
-def mix(x: np.ndarray) -> np.ndarray:
-    """A bijection of 64-bit numbers that spreads their bits."""
-    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(32))
-
-
-def _roll(h: np.ndarray, width: int, factor: int) -> np.ndarray:
-    """A polynomial hash of each `width` consecutive numbers, by doubling."""
-    n = len(h) - width + 1
-    out, have, done = None, h, 0
-    span, power = 1, factor
-    while True:
-        if width & span:
-            piece = have[done : done + n]
-            out = piece.copy() if out is None else out * np.uint64(power) + piece
-            done += span
-        if 2 * span > width:
-            return out
-        have = have[: len(have) - span] * np.uint64(power) + have[span:]
-        span, power = 2 * span, power * power % (1 << 64)
-
-
 def _least(x: np.ndarray, width: int) -> np.ndarray:
     """The least of each `width` consecutive numbers."""
     n, span = len(x) - width + 1, 1
@@ -75,17 +50,6 @@ def _least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(x[:n], x[width - span : width - span + n])
 
 
-class _Words:
-    """Word hashes of a text, from a cache."""
-
-    def __init__(self):
-        self.cache = PieceCache(xxhash.xxh3_64_intdigest, cap=100_000)
-
-    def __call__(self, text: str) -> tuple[list[bytes], np.ndarray]:
-        words = text.encode().split()  # bytes split at the six ASCII white space characters only
-        return words, np.fromiter(map(self.cache.__getitem__, words), np.uint64, len(words))
-
-
 def windows(h: np.ndarray, window: int, stretch: int = STRETCH) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
     """For stretches of a text: where it starts, its word hashes, each window's anchor hash (44 bits) and each window's anchor place in the text."""
     k = (window + 1) // 2
@@ -93,7 +57,7 @@ def windows(h: np.ndarray, window: int, stretch: int = STRETCH) -> Iterator[tupl
         part = h[at : at + stretch + window - 1]
         if len(part) < window:
             return
-        grams = mix(_roll(part, k, _M1))
+        grams = mix(rolled(part, k, FACTOR))
         place = np.arange(len(grams), dtype=np.uint64)
         least = _least((grams & ~_LOW20) | place, window - k + 1)
         yield at, part, least >> np.uint64(20), (least & _LOW20).astype(np.int64) + at
@@ -101,9 +65,9 @@ def windows(h: np.ndarray, window: int, stretch: int = STRETCH) -> Iterator[tupl
 
 def _cells(anchors: np.ndarray, bits: int) -> list[np.ndarray]:
     """The cell of each anchor in either row of the sketch; the second row's cells follow the first's."""
-    a = mix(anchors * np.uint64(_M1) + np.uint64(_M2))
+    a = mix(anchors * np.uint64(FACTOR) + np.uint64(OTHER_FACTOR))
     shift = np.uint64(64 - bits)
-    return [a >> shift, ((a * np.uint64(_M2)) >> shift) + np.uint64(1 << bits)]
+    return [a >> shift, ((a * np.uint64(OTHER_FACTOR)) >> shift) + np.uint64(1 << bits)]
 
 
 def _add(counts: np.ndarray, cells: np.ndarray, twice: bool) -> None:
@@ -116,7 +80,7 @@ def sketch(df: DataFrame, window: int, bits: int, stretch: int = STRETCH) -> np.
     part_bits = max(min(BLOCK_BITS, bits), bits - 6)  # a task sends a row for each of up to 128 parts of the sketch
 
     def sparse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        word_hashes, held, size = _Words(), [], 0
+        word_hashes, held, size = HashedWords(), [], 0
 
         def flush() -> Iterator[pa.RecordBatch]:
             anchors = np.concatenate(held)
@@ -134,7 +98,7 @@ def sketch(df: DataFrame, window: int, bits: int, stretch: int = STRETCH) -> np.
 
         for batch in batches:
             for text in batch.column(0).to_pylist():
-                for _, _, anchor, place in windows(word_hashes(text)[1], window, stretch):
+                for _, _, anchor, place in windows(word_hashes(text.encode())[1], window, stretch):
                     new = np.flatnonzero(np.diff(place, prepend=-1))
                     held.append(anchor[new])
                     size += len(new)
@@ -191,7 +155,7 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
     repeated = spark.sparkContext.broadcast(sketch(source.select("text"), window, bits, stretch))
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        word_hashes, seen = _Words(), repeated.value
+        word_hashes, seen = HashedWords(), repeated.value
         keys: list[tuple[int, int]] = []
         held: list[tuple[np.ndarray, ...]] = []
         size = 0
@@ -235,7 +199,7 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
 
         for batch in batches:
             for a, b, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                _, h = word_hashes(text)
+                _, h = word_hashes(text.encode())
                 for begin, part, anchor, _ in windows(h, window, stretch):
                     hit = np.ones(len(anchor), bool)
                     for cell in _cells(anchor, bits):
@@ -243,7 +207,7 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
                     if not hit.any():
                         continue
                     i = np.flatnonzero(hit)
-                    held.append((anchor[i], mix(_roll(part, window, _M1)[i]), mix(_roll(part, window, _M2)[i]) & np.uint64(0xFFFFFFFF), np.full(len(i), len(keys), np.int64), i + begin))
+                    held.append((anchor[i], mix(rolled(part, window, FACTOR)[i]), mix(rolled(part, window, OTHER_FACTOR)[i]) & np.uint64(0xFFFFFFFF), np.full(len(i), len(keys), np.int64), i + begin))
                     size += len(i)
                 keys.append((a, b))
                 if size >= WINDOWS_HELD:

@@ -172,6 +172,32 @@ def test_similar_groups_and_keep(spark, odd, documents):
         assert set(lone) <= set(ids)
 
 
+def test_nearly_all_pairs_alike_are_grouped(spark, sf):
+    """Recall of the pipeline's near-dedup against all pairs of a similarity of 0.8 and more, by words and not by hashes."""
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    root = {r.id: r.root for r in similar.classes(spark.read.parquet(f"{sf}/documents.parquet")).collect()}
+    holders, sets = defaultdict(set), {}
+    for i, t in rows:
+        w = WORD.findall((t or "").translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")))
+        sets[i] = frozenset(" ".join(w[k : k + 5]) for k in range(max(1, len(w) - 4))) if w else frozenset()
+        for x in sets[i]:
+            holders[x].add(i)
+    pairs = {(a, b) for ids in holders.values() for a in ids for b in ids if a < b}
+    alike = {(a, b) for a, b in pairs if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    found = sum(root[a] == root[b] for a, b in alike)
+    assert len(alike) > 50 and found >= 0.99 * len(alike), (found, len(alike))
+    # Groups hold together by such pairs only.
+    linked = defaultdict(set)
+    for a, b in alike:
+        linked[root[a]] |= {a, b}
+    texts = dict(rows)
+    members = defaultdict(set)
+    for i, r in root.items():
+        members[r].add(i)
+    for r, ids in members.items():
+        assert ids <= linked[r] or len({sets[i] for i in ids}) == 1, [texts[i] for i in ids]
+
+
 def chained_copies(rng, groups, copies, far):
     """In each group: texts with 5 words of a base changed, and one with `far` words changed from the first of them."""
     out = []
@@ -195,8 +221,8 @@ def test_followers_meet_what_did_not_join_their_leader(spark, cell_nodes):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3, "doc_id")
     root = {r.id: r.root for r in similar.classes(df, cell_nodes=cell_nodes).collect()}
     assert len(root) == len(texts)
-    lows = [similar.minhashes(list(near_dup.shingle_hashes(t, 5))) for t in texts]
-    sets = [np.unique(np.concatenate(list(near_dup.shingle_hashes(t, 5)))) for t in texts]
+    sets = [similar.shingle_set(t, 5) for t in texts]
+    lows = [similar.minhashes(s) for s in sets]
     sigs = np.array([((x * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(56)).astype(np.uint8) for x in lows])
     bands = similar._band_keys(np.array([x[: similar.BANDS * similar.ROWS].reshape(similar.BANDS, similar.ROWS) for x in lows]))
     met = 0
@@ -212,7 +238,7 @@ def test_followers_meet_what_did_not_join_their_leader(spark, cell_nodes):
 def test_texts_below_the_similarity_stay_apart(spark):
     rng = np.random.default_rng(8)
     texts = [t for _ in range(40) for t in chained_copies(rng, 1, 1, 16)]
-    sets = [np.unique(np.concatenate(list(near_dup.shingle_hashes(t, 5)))) for t in texts]
+    sets = [similar.shingle_set(t, 5) for t in texts]
     assert all(0.74 < similar.jaccard(a, [b])[0] < 0.79 for a, b in zip(sets[::2], sets[1::2], strict=True))
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3, "doc_id")
     assert len({r.root for r in similar.classes(df).collect()}) == len(texts)
@@ -315,7 +341,7 @@ def test_signatures_estimate_the_similarity_of_long_texts():
     rng = np.random.default_rng(9)
     whole = rng.integers(0, 1 << 63, 6000, np.uint64)
     key = np.uint64(0x9E3779B97F4A7C15)
-    sign = lambda h: ((similar.minhashes([h]) * key) >> np.uint64(56)).astype(np.uint8)
+    sign = lambda h: ((similar.minhashes(h) * key) >> np.uint64(56)).astype(np.uint8)
     for share in (0.0, 0.5, 0.9):
         cut = int(4000 * 2 * share / (1 + share))
         a = whole[:4000]
