@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from malleon.llm import line_dedup, near_dup, packing, similar, substring_dedup, toxicity
 from malleon.llm.queries import TOKENIZER
-from malleon.llm.runtime import stash
+from malleon.llm.runtime import scope, stash
 
 
 def _counted(docs: DataFrame) -> DataFrame:
@@ -61,5 +61,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents of sf_dir, each result written and read again."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for k, (_, stage) in enumerate(STAGES):
-        docs = stash(stage(spark, docs, sf_dir), f"stage-{k}")
+        with scope(spark):
+            docs = stash(stage(spark, docs, sf_dir), f"stage-{k}", outer=True)
     return docs
