@@ -85,10 +85,13 @@ def test_counts(request, name):
     assert got == want
 
 
-@pytest.mark.parametrize(("name", "chunk", "overlap"), [("odd", bpe.CHUNK_CHARS, bpe.OVERLAP_CHARS), ("odd", 60, 20), ("documents", 700, 80)])
-def test_bpe(request, name, chunk, overlap):
+@pytest.mark.parametrize(
+    ("name", "chunk", "overlap", "block", "block_overlap"),
+    [("odd", bpe.CHUNK_CHARS, bpe.OVERLAP_CHARS, bpe.BLOCK_CHARS, bpe.BLOCK_OVERLAP), ("odd", 60, 20, 60, 20), ("odd", 40, 9, 150, 40), ("documents", 300, 30, 700, 80)],
+)
+def test_bpe(request, name, chunk, overlap, block, block_overlap):
     df = request.getfixturevalue(name)
-    got = Counter((r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256, tuple(r.ids)) for r in bpe.encode(df, RANKS, chunk_chars=chunk, overlap_chars=overlap, keep_ids=True).collect())
+    got = Counter((r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256, tuple(r.ids)) for r in bpe.encode(df, RANKS, chunk_chars=chunk, overlap_chars=overlap, block_chars=block, block_overlap=block_overlap, keep_ids=True).collect())
     want = Counter()
     for r in df.select("doc_id", "text").collect():
         text = r.text or ""
@@ -97,6 +100,16 @@ def test_bpe(request, name, chunk, overlap):
     assert got == want
 
 
+def test_parts_of_long_runs_are_joined():
+    rng = np.random.default_rng(1)
+    texts = ["".join(rng.choice(["a" * 90, "7" * 33, " ", "'ll", "it's", "\n\n  ", "--", "é", "x "], 60)) for _ in range(100)]
+    for text in texts:
+        for chunk, overlap in ((16, 5), (50, 20), (200, 10)):
+            parts = bpe.parts(text, chunk, overlap)
+            assert "".join(parts) == text and [i for p in parts for i in TIKTOKEN.encode_ordinary(p)] == TIKTOKEN.encode_ordinary(text)
+    assert max(len(bpe.parts(t, 50, 20)) for t in texts) > 10
+
+
 def test_decode(spark):
     df = spark.createDataFrame([([1, 2, 300],), ([],), (None,)], "ids array<int>")
     assert [None if r.bytes is None else bytes(r.bytes) for r in bpe.decode(df, RANKS).collect()] == [TIKTOKEN.decode_bytes([1, 2, 300]), b"", None]
@@ -118,6 +131,26 @@ def test_best_fit_is_a_packing_and_near_the_bound(sizes):
     assert len(fill) <= 11 / 9 * max(-(-sum(sizes) // 64), sum(s > 32 for s in sizes)) * 11 / 9 + 1
 
 
+def test_packing_by_counts_is_a_packing():
+    rng = np.random.default_rng(3)
+    for _ in range(50):
+        sizes = rng.integers(1, 64, int(rng.integers(1, 400)))
+        counts = dict(zip(*(x.tolist() for x in np.unique(sizes, return_counts=True)), strict=True))
+        bins = {}
+        for size, runs in packing.best_fit_of_counts(counts, 64).items():
+            assert sum(n for n, _, _ in runs) == counts[size]
+            for n, first, offset in runs:
+                for b in range(first, first + n):
+                    bins.setdefault(b, []).append((offset, size))
+        for items in bins.values():
+            at = 0
+            for offset, size in sorted(items):
+                assert offset == at
+                at += size
+            assert at <= 64
+        assert len(bins) <= len(packing.best_fit(sizes, 64)[2]) + 1 and sorted(bins) == list(range(len(bins)))
+
+
 @pytest.mark.parametrize(("name", "most"), [("odd", 16_000), ("documents", 16_000), ("documents", 20)])
 def test_packing(request, name, most):
     df = request.getfixturevalue(name)
