@@ -3,8 +3,11 @@
 Every partition packs its own pieces by best fit, largest first. Bins that are
 nearly full are done; the others become items of the next round, in which fewer
 partitions each take the bins of several and pack them by best fit again, and so
-on up a tree. A round's tasks never hold more than MOST_BINS bins: where more stay
-open than that, the tree stops at that width.
+on up a tree. A round's tasks never hold more than MOST_BINS bins. Where more stay
+open than one task may hold, the root of the tree packs counts: bins of one fill are
+all alike, so best fit over how many there are of each fill, a table of at most
+`capacity` rows, is best fit over the bins; each then takes a place by its rank
+among the bins of its fill.
 """
 
 from __future__ import annotations
@@ -16,7 +19,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from malleon.llm.pieces import LibraryTokenizer, once
@@ -26,8 +29,10 @@ CAPACITY, END_ID = 1024, 2
 #: A bin with at most this share of its room left is done in any round but the last.
 NEARLY_FULL = 1 / 128
 FAN_IN = 8
-#: Pieces that a task of the first round packs at a time, and open bins that a task of a later round takes.
+#: Pieces that a task of the first round packs at a time, open bins that a task of a later round takes.
 PIECES_HELD, MOST_BINS = 400_000, 16_000
+#: Bins of a slice that are ranked together where counts are packed.
+SLICE_BINS = 1_000_000
 
 
 def best_fit(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, list[int]]:
@@ -59,6 +64,61 @@ def best_fit(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray,
     return where, place, fill
 
 
+def best_fit_of_counts(counts: dict[int, int], capacity: int) -> dict[int, list[tuple[int, int, int]]]:
+    """Best fit, largest first, of counts[size] items of each size. For each size, runs (items, first bin, offset): the items of a run lie at one offset in as many bins, numbered on from the first."""
+    by_room: dict[int, list[tuple[int, int]]] = {}  # room -> runs of bins (first, how many)
+    out: dict[int, list[tuple[int, int, int]]] = {}
+    made = 0
+    for size in sorted(counts, reverse=True):
+        left, runs = counts[size], out.setdefault(size, [])
+        while left:
+            room = min((r for r in by_room if r >= size), default=None)
+            if room is None:
+                first, n, room, made = made, left, capacity, made + left
+                if 2 * size <= capacity:  # as many of these as fit share a bin
+                    made -= left - -(-left // (capacity // size))
+                    n = made - first
+            else:
+                first, n = by_room[room].pop()
+                if n > left:
+                    by_room[room].append((first + left, n - left))
+                    n = left
+                if not by_room[room]:
+                    del by_room[room]
+            runs.append((n, first, capacity - room))
+            left -= n
+            if room > size:
+                by_room.setdefault(room - size, []).append((first, n))
+    return out
+
+
+def _merged_counts(bins: DataFrame, capacity: int, level: int, slice_bins: int) -> DataFrame:
+    """bin, parent, shift, fill: all open bins packed together, by counts of fills. A fill of very many bins is ranked in slices."""
+    total = bins.count()
+    slices = max(1, -(-total // slice_bins))
+    sliced = bins.withColumn("slice", F.pmod(F.xxhash64("bin", F.lit(level)), F.lit(slices)).cast("int"))
+    cells = sliced.groupBy("fill", "slice").agg(F.count(F.lit(1)).alias("n")).orderBy("fill", "slice").collect()  # at most capacity * slices rows
+    counts: dict[int, int] = {}
+    before = []
+    for c in cells:
+        before.append((c.fill, c.slice, counts.get(c.fill, 0)))
+        counts[c.fill] = counts.get(c.fill, 0) + c.n
+    runs = []
+    for size, parts in best_fit_of_counts(counts, capacity).items():
+        below = 0
+        for n, first, offset in parts:
+            runs.append((size, below, below + n, first, offset))
+            below += n
+    spark = bins.sparkSession
+    ranked = sliced.join(F.broadcast(spark.createDataFrame(before, "fill long, slice int, before long")), ["fill", "slice"])
+    rank = F.row_number().over(Window.partitionBy("fill", "slice").orderBy("bin")).cast("long") - 1 + F.col("before")
+    ranked = ranked.withColumn("rank", rank)
+    ranges = spark.createDataFrame(runs, "fill long, lo long, hi long, first long, offset long")
+    placed = ranked.join(F.broadcast(ranges), "fill").where("rank >= lo AND rank < hi")
+    parent = F.lit(level << 58) + F.col("first") + F.col("rank") - F.col("lo")
+    return placed.select("bin", parent.alias("parent"), F.col("offset").alias("shift"), "fill")
+
+
 def tokenised_pieces(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
     """id, piece, start, length, ids_crc32 of every piece; a document of more than capacity ids is cut, its first piece takes the rest of the division."""
     ship(df.sparkSession)
@@ -91,7 +151,7 @@ def _numbered(fill: Iterable[int], level: int) -> np.ndarray:
     return (np.int64(level) << 58) + (np.int64(TaskContext.get().partitionId()) << 34) + np.arange(n, dtype=np.int64)
 
 
-def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, fan_in: int = FAN_IN, most_bins: int = MOST_BINS) -> DataFrame:
+def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, fan_in: int = FAN_IN, most_bins: int = MOST_BINS, slice_bins: int = SLICE_BINS) -> DataFrame:
     """One row per piece: id, piece, start, length, ids_crc32, sequence_id, offset.
 
     A null text is empty: one piece that holds the end id. Null ids stay null,
@@ -144,7 +204,10 @@ def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text
         moves.append(moved)
         bins = moved.where((F.col("shift") == 0) & (F.col("fill") < done_at)).select(F.col("parent").alias("bin"), "fill")
         before, open_bins = open_bins, bins.count()
-        if width <= max(1, -(-before // most_bins)):
+        if width == 1:
+            break
+        if width == -(-before // most_bins) and open_bins > most_bins:
+            moves.append(stash(_merged_counts(bins, capacity, level + 1, slice_bins), f"pack-{level + 1}"))
             break
 
     # From the last round down: where each bin of the first round came to lie.
