@@ -12,6 +12,14 @@ is estimated as repeated, and only these, go to an exact grouping by 96 bits of
 hash. Within a task equal windows are found before the shuffle and go out once, so
 a passage in a third of all documents is no hot key. What comes back to each
 document are runs of window starts.
+
+The merged sketch is broadcast while it has at most 2**MOST_BITS counters a row.
+Larger inputs need a larger one: its counters then stay where they are, as rows of a
+shuffled table, one for each counter in use, and each document gets those of its own
+that reached two. So the prefilter is as sharp at any size.
+
+Windows with one anchor meet in one bucket, different ones too. A bucket of more than
+WINDOWS_A_BUCKET windows is split by the windows' own hashes.
 """
 
 from __future__ import annotations
@@ -29,7 +37,7 @@ from malleon.llm.runtime import row_key, ship, stash, text_of, tidy
 from malleon.llm.words import FACTOR, OTHER_FACTOR, HashedWords, mix, rolled
 
 WINDOW = 35
-#: The sketch: two rows of 2**bits counters. bits follows the input between these; past the upper one more windows pass the prefilter and the grouping is as exact.
+#: The sketch: two rows of 2**bits counters. bits follows the input from the lower one on; up to the upper one the sketch is broadcast (64 MB).
 LEAST_BITS, MOST_BITS = 16, 28
 BLOCK_BITS = 14
 ANCHORS_HELD = 500_000
@@ -143,19 +151,43 @@ def _pairs(start: np.ndarray, length: np.ndarray) -> bytes:
 _BACK = "bucket int, key_id long, key_text long, runs binary, many binary, docs binary, spans binary, hashes binary"
 
 
-def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", bits: int | None = None, stretch: int = STRETCH) -> DataFrame:
-    """key_id, key_text and runs (list of packed (start, length) pairs of int32) of repeated windows, one row per row key that has any."""
+def counters(source: DataFrame, window: int, bits: int, stretch: int = STRETCH) -> DataFrame:
+    """key_id, key_text, cells (array<long>): for each row key the counters its anchors fall on that reached two, of one row of 2**bits. Rows without any are left out. source: key_id, key_text, text."""
+
+    def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        word_hashes = HashedWords()
+        for batch in batches:
+            rows = [[], [], [], []]
+            for a, b, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                anchors = [anchor[np.flatnonzero(np.diff(place, prepend=-1))] for _, _, anchor, place in windows(word_hashes(text.encode())[1], window, stretch)]
+                cell, n = np.unique(_cells(np.concatenate(anchors), bits)[0], return_counts=True) if anchors else (np.zeros(0, np.uint64), np.zeros(0, int))
+                for column, x in zip(rows, (np.full(len(cell), a), np.full(len(cell), b), cell.view(np.int64), np.minimum(n, 2)), strict=True):
+                    column.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *x])) for x in rows], ["key_id", "key_text", "cell", "n"])
+
+    own = stash(source.mapInArrow(tidy(cells), "key_id long, key_text long, cell long, n long"), "counters")
+    twice = own.groupBy("cell").agg(F.sum("n").alias("n")).where("n > 1").select("cell")
+    return own.select("key_id", "key_text", "cell").distinct().join(twice, "cell").groupBy("key_id", "key_text").agg(F.collect_list("cell").alias("cells"))
+
+
+def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", bits: int | None = None, stretch: int = STRETCH, most_bits: int = MOST_BITS, bucket_windows: int = WINDOWS_A_BUCKET) -> DataFrame:
+    """key_id, key_text and runs (set of packed (start, length) pairs of int32) of repeated windows, one row per row key that has any, however many rows share it."""
     ship(df.sparkSession)
     spark = df.sparkSession
     source = df.select(*row_key(id_col, text_of(text_col)), text_of(text_col).alias("text")).where(F.length("text") >= 2 * window - 1)
     chars = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     # about one anchor in ten words of six bytes, eight counters for each
-    bits = bits or min(MOST_BITS, max(LEAST_BITS, int(chars // 15).bit_length()))
-    buckets = max(LEAST_BUCKETS, int(chars) // 24 // WINDOWS_A_BUCKET)
-    repeated = spark.sparkContext.broadcast(sketch(source.select("text"), window, bits, stretch))
+    bits = bits or max(LEAST_BITS, int(chars // 15).bit_length())
+    buckets = max(LEAST_BUCKETS, int(chars) // 24 // bucket_windows)
+    small = bits <= most_bits
+    repeated = spark.sparkContext.broadcast(sketch(source.select("text"), window, bits, stretch)) if small else None
+    if not small:
+        reached = counters(source, window, min(bits, 63), stretch)
+        # Of rows that share a key every one is needed: it is its own copy.
+        source = source.join(reached, ["key_id", "key_text"]).select("key_id", "key_text", "text", "cells")
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        word_hashes, seen = HashedWords(), repeated.value
+        word_hashes, seen = HashedWords(), repeated.value if repeated else None
         keys: list[tuple[int, int]] = []
         held: list[tuple[np.ndarray, ...]] = []
         size = 0
@@ -198,12 +230,15 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(rows.values(), kinds, strict=True)], list(rows))
 
         for batch in batches:
-            for a, b, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for a, b, text, *own in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 _, h = word_hashes(text.encode())
                 for begin, part, anchor, _ in windows(h, window, stretch):
-                    hit = np.ones(len(anchor), bool)
-                    for cell in _cells(anchor, bits):
-                        hit &= (seen[(cell >> np.uint64(3)).astype(np.int64)] >> (7 - (cell & np.uint64(7)).astype(np.uint8))) & 1 == 1
+                    if own:
+                        hit = np.isin(_cells(anchor, min(bits, 63))[0].view(np.int64), own[0])
+                    else:
+                        hit = np.ones(len(anchor), bool)
+                        for cell in _cells(anchor, bits):
+                            hit &= (seen[(cell >> np.uint64(3)).astype(np.int64)] >> (7 - (cell & np.uint64(7)).astype(np.uint8))) & 1 == 1
                     if not hit.any():
                         continue
                     i = np.flatnonzero(hit)
@@ -215,12 +250,13 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
         if size:
             yield from flush()
 
-    def resolve(pdf: pd.DataFrame) -> pd.DataFrame:
-        """Exact groups of one bucket: windows that occur in more than one row of it, or are marked as repeated by one."""
-        h1, h2, weight, where, docs, starts = [], [], [], [], [], []
+    def unpacked(many: pd.Series, hashes: pd.Series, spans: pd.Series, keys: pd.Series) -> tuple[np.ndarray, ...]:
+        """Of packed rows the windows' h1, h2, weight, document (a place in the last array, -1 for none) and start, and the documents' keys."""
+        h1, h2, weight, where, docs, starts = ([np.zeros(0, t)] for t in ("<u8", "<u4", int, int, int, int))
+        docs = [np.zeros((0, 2), np.int64)]
         base = 0
-        for many, hashes, spans, key in zip(pdf["many"], pdf["hashes"], pdf["spans"], pdf["docs"], strict=True):
-            for raw, w in ((many, 2), (hashes, 1)):
+        for several, alone, packed, key in zip(many, hashes, spans, keys, strict=True):
+            for raw, w in ((several, 2), (alone, 1)):
                 n = len(raw) // 12
                 h1.append(np.frombuffer(raw, "<u8", n))
                 h2.append(np.frombuffer(raw, "<u4", n, 8 * n))
@@ -228,12 +264,31 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
                 if w == 2:
                     where.append(np.full(n, -1))
                     starts.append(np.zeros(n, np.int64))
-            span, key = np.frombuffer(spans, "<i4").reshape(-1, 3).astype(np.int64), np.frombuffer(key, "<i8").reshape(-1, 2)
+            span, key = np.frombuffer(packed, "<i4").reshape(-1, 3).astype(np.int64), np.frombuffer(key, "<i8").reshape(-1, 2)
             where.append(np.repeat(span[:, 0] + base, span[:, 2]))
             starts.append(np.repeat(span[:, 1] - np.cumsum(span[:, 2]) + span[:, 2], span[:, 2]) + np.arange(span[:, 2].sum()))
             docs.append(key)
             base += len(key)
-        h1, h2, weight, where, starts, docs = (np.concatenate(x) for x in (h1, h2, weight, where, starts, docs))
+        return tuple(np.concatenate(x) for x in (h1, h2, weight, where, starts, docs))
+
+    def split(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """Rows of large buckets, each as several rows by the windows' own hashes."""
+        for frame in frames:
+            rows = []
+            for r in frame.itertuples(index=False):
+                h1, h2, weight, where, starts, docs = unpacked(*(pd.Series([x]) for x in (r.many, r.hashes, r.spans, r.docs)))
+                sub = (mix(h1) % np.uint64(r.subs)).astype(np.int64)
+                for k in np.unique(sub).tolist():
+                    m, s = np.flatnonzero((sub == k) & (weight == 2)), np.flatnonzero((sub == k) & (weight == 1))
+                    pack = lambda i: h1[i].astype("<u8").tobytes() + h2[i].astype("<u4").tobytes()  # noqa: B023, E731
+                    d, start, length = _runs(where[s], starts[s])
+                    used, d = np.unique(d, return_inverse=True)
+                    rows.append((r.bucket, k, pack(m), docs[used].astype("<i8").tobytes(), np.column_stack([d, start, length]).astype("<i4").tobytes(), pack(s)))
+            yield pd.DataFrame(rows, columns=["bucket", "sub", "many", "docs", "spans", "hashes"])
+
+    def resolve(pdf: pd.DataFrame) -> pd.DataFrame:
+        """Exact groups of one bucket: windows that occur in more than one row of it, or are marked as repeated by one."""
+        h1, h2, weight, where, starts, docs = unpacked(pdf["many"], pdf["hashes"], pdf["spans"], pdf["docs"])
         order = np.lexsort((h2, h1))
         s1, s2 = h1[order], h2[order]
         first = np.flatnonzero(np.append(True, (s1[1:] != s1[:-1]) | (s2[1:] != s2[:-1])))
@@ -248,8 +303,15 @@ def repeated_runs(df: DataFrame, window: int = WINDOW, id_col: str = "doc_id", t
 
     found = stash(source.mapInArrow(tidy(candidates), _BACK), "windows")
     near = found.where("bucket < 0").select("key_id", "key_text", "runs")
-    far = found.where("bucket >= 0").select("bucket", "many", "docs", "spans", "hashes").groupBy("bucket").applyInPandas(resolve, "key_id long, key_text long, runs binary")
-    return near.unionByName(far).groupBy("key_id", "key_text").agg(F.collect_list("runs").alias("runs"))
+    size = ((F.length("many") + F.length("hashes")) / 12).cast("long")
+    large = found.where("bucket >= 0").groupBy("bucket").agg(F.sum(size).alias("n")).where(F.col("n") > 2 * bucket_windows).select("bucket", F.ceil(F.col("n") / bucket_windows).cast("int").alias("subs"))
+    large = stash(large, "large")
+    packed = found.where("bucket >= 0").select("bucket", F.lit(0).alias("sub"), "many", "docs", "spans", "hashes")
+    if not large.isEmpty():
+        parts = found.join(large, "bucket").select("bucket", "subs", "many", "docs", "spans", "hashes").mapInPandas(split, "bucket int, sub int, many binary, docs binary, spans binary, hashes binary")
+        packed = packed.join(large, "bucket", "left_anti").unionByName(parts)
+    far = packed.groupBy("bucket", "sub").applyInPandas(resolve, "key_id long, key_text long, runs binary")
+    return near.unionByName(far).groupBy("key_id", "key_text").agg(F.collect_set("runs").alias("runs"))
 
 
 def covered(n_words: int, runs: list[bytes] | None, window: int) -> np.ndarray:
