@@ -1,10 +1,11 @@
 """Removal of repeated multi-line chunks whose boundaries follow the content, in DataFrame functions only.
 
-Each line has a hash; a rolling hash over the last SPAN line hashes ends a chunk
-where it is 0 modulo DIVISOR (and at MOST_LINES). So boundaries depend on nearby
-lines only, and a passage keeps its chunks when other lines shift it. Chunks of at
-least two lines are grouped by their bytes over all documents; where one occurs in
-several, the document of the smallest id keeps it and the others lose it.
+Each line has a hash; a place is marked where a rolling hash over the last SPAN line
+hashes is 0 modulo DIVISOR, and a chunk ends at each mark that follows no other mark
+(and at MOST_LINES). So boundaries depend on few nearby lines only, a passage keeps
+its chunks when other lines shift it, and chunks have two lines at least. Chunks are
+grouped by their bytes over all documents; where one occurs in several, the document
+of the smallest id keeps it and the others lose it.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from malleon.llm.runtime import row_key, text_of
 
-SPAN, DIVISOR, MOST_LINES, LEAST_LINES = 2, 3, 32, 2
+SPAN, DIVISOR, MOST_LINES, LEAST_LINES = 2, 2, 32, 2
 PRIME, FACTOR = 2_147_483_647, 1_000_003
 _LAST_ID = (1 << 63) - 1
 
@@ -31,7 +32,9 @@ def chunked(text: Column, span: int = SPAN, divisor: int = DIVISOR, most_lines:
 
     The hash of a line is the first 32 bits of its MD5, modulo a prime; that of a
     place sums the last `span` of them, each times a power of a factor, modulo the
-    prime. What comes before the first line counts as 0.
+    prime. What comes before the first line counts as 0. Neither the first line nor
+    the last but one ends a chunk; only a text of one line, and what MOST_LINES
+    leaves over, makes a chunk of one.
     """
 
     def of_lines(lines: Column) -> Column:
@@ -39,13 +42,20 @@ def chunked(text: Column, span: int = SPAN, divisor: int = DIVISOR, most_lines:
         return _let(F.transform(lines, line_hash), lambda hashes: of_hashes(lines, hashes))
 
     def of_hashes(lines: Column, hashes: Column) -> Column:
-        def ends(h: Column, i: Column) -> Column:
+        def mark(h: Column, i: Column) -> Column:
             total = h
             for back in range(1, span):
                 total = total + F.when(i >= back, F.element_at(hashes, F.greatest(i - back, F.lit(0)) + 1) * pow(FACTOR, back, PRIME) % PRIME).otherwise(0)
-            return F.when((total % divisor == 0) | (i + 1 == F.size(hashes)), i + 1).otherwise(0)
+            return total % divisor == 0
 
-        return _let(F.filter(F.transform(hashes, ends), lambda e: e > 0), lambda last: of_ends(lines, last))
+        return _let(F.transform(hashes, mark), lambda marks: of_marks(lines, marks))
+
+    def of_marks(lines: Column, marks: Column) -> Column:
+        def ends(m: Column, i: Column) -> Column:
+            fresh = m & ~F.element_at(marks, F.greatest(i, F.lit(1))) & (i > 0) & (i + 2 < F.size(marks))
+            return F.when(fresh | (i + 1 == F.size(marks)), i + 1).otherwise(0)
+
+        return _let(F.filter(F.transform(marks, ends), lambda e: e > 0), lambda last: of_ends(lines, last))
 
     def of_ends(lines: Column, last: Column) -> Column:
         def parts(end: Column, k: Column) -> Column:
@@ -58,7 +68,7 @@ def chunked(text: Column, span: int = SPAN, divisor: int = DIVISOR, most_lines:
 
 
 def removed_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_lines: int = LEAST_LINES) -> DataFrame:
-    """key_id, key_text and gone, the bodies of chunks that a row loses to rows of smaller ids; one row per row key that loses any."""
+    """key_id, key_text and gone, the bodies of chunks that a row loses to rows of smaller ids; one row per row key that loses any, however many rows share the key."""
     ident = F.coalesce(F.col(id_col).try_cast("long"), F.lit(_LAST_ID))
     long_enough = F.filter(chunked(text_of(text_col)), lambda c: c["lines"] >= least_lines)
     bodies = F.array_distinct(F.transform(long_enough, lambda c: c["body"]))
@@ -67,7 +77,7 @@ def removed_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     # Equal bytes meet here, added up in each task first; the hashes below only carry what this found to its rows.
     groups = each.groupBy("body").agg(F.min("order").alias("first"), F.max("order").alias("last")).where("first < last")
     found = each.select("key_id", "key_text", "order", *name).join(groups.select(*name, "body", "first"), ["h1", "h2"]).where("order > first")
-    return found.groupBy("key_id", "key_text").agg(F.collect_list("body").alias("gone"))
+    return found.groupBy("key_id", "key_text").agg(F.collect_set("body").alias("gone"))
 
 
 def deduplicated(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_lines: int = LEAST_LINES) -> DataFrame:

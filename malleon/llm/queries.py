@@ -67,8 +67,10 @@ QUERIES = {
 _LINES = f"""lines AS (
   SELECT doc_id, k, line, ('0x' || substr(md5(line), 1, 8))::BIGINT % {line_dedup.PRIME} AS h
   FROM (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS k FROM documents)
+), marked AS (
+  SELECT *, (h + coalesce(lag(h) OVER (PARTITION BY doc_id ORDER BY k) * {line_dedup.FACTOR} % {line_dedup.PRIME}, 0)) % {line_dedup.DIVISOR} = 0 AS mark, count(*) OVER (PARTITION BY doc_id) AS size FROM lines
 ), ended AS (
-  SELECT *, CASE WHEN (h + coalesce(lag(h) OVER (PARTITION BY doc_id ORDER BY k) * {line_dedup.FACTOR} % {line_dedup.PRIME}, 0)) % {line_dedup.DIVISOR} = 0 THEN 1 ELSE 0 END AS ends FROM lines
+  SELECT *, CASE WHEN mark AND k > 1 AND k + 1 < size AND NOT lag(mark) OVER (PARTITION BY doc_id ORDER BY k) THEN 1 ELSE 0 END AS ends FROM marked
 ), natural_chunks AS (
   SELECT *, coalesce(sum(ends) OVER (PARTITION BY doc_id ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS c FROM ended
 ), cut AS (
