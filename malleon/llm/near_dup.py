@@ -104,12 +104,38 @@ def correlated_parts(n: int, both: np.ndarray, parts: int) -> list[list[int]]:
 
 
 def pairs_within(n: int, both: np.ndarray, part: list[int], most: int) -> list[float]:
-    """Estimated pairs of fingerprints that differ in at most t bits of the part, for t up to `most`."""
-    p = np.diag(both)[part] / max(n, 1)
-    differ = np.clip(2 * p * (1 - p), 1e-6, 1)
-    chance = [1.0] + [0.0] * most
-    for d in differ:
-        chance = [c * (1 - d) + (chance[i - 1] * d if i else 0) for i, c in enumerate(chance)]
+    """Estimated pairs of fingerprints that differ in at most t bits of the part, for t up to `most`.
+
+    The bits of a part are correlated, so their joint distribution is that of a tree:
+    each bit depends on the one before it that tells most about it. Two fingerprints
+    drawn from it agree or differ bit by bit along the tree; the numbers of bits in
+    which they differ are summed from its leaves up, up to `most`.
+    """
+    n = max(n, 1)
+    p = np.clip(np.diag(both)[part] / n, 1e-6, 1 - 1e-6)
+    one = np.clip(both[np.ix_(part, part)] / n, 1e-9, 1)
+    # joint[i, j, x, y]: the chance that bit i is x and bit j is y
+    joint = np.stack([np.stack([1 - p[:, None] - p[None, :] + one, p[None, :] - one], -1), np.stack([p[:, None] - one, one], -1)], -2).clip(1e-9, 1)
+    alone = np.stack([1 - p, p], -1)
+    told = (joint * np.log(joint / (alone[:, None, :, None] * alone[None, :, None, :]))).sum((-1, -2))
+    up, order = {0: -1}, [0]
+    while len(order) < len(part):
+        left = [i for i in range(len(part)) if i not in up]
+        parent, bit = max(((i, j) for i in order for j in left), key=lambda x: told[x])
+        up[bit] = parent
+        order.append(bit)
+    differ = np.zeros((2, 2, most + 1))  # by the values of both fingerprints at a bit: one difference or none
+    differ[[0, 1], [0, 1], 0] = 1
+    if most:
+        differ[[0, 1], [1, 0], 1] = 1
+    below = {i: differ.copy() for i in order}
+    for i in reversed(order):
+        if i:
+            given = joint[up[i], i] / joint[up[i], i].sum(1, keepdims=True)
+            passed = np.einsum("ac,bd,cdk->abk", given, given, below[i])
+            at = below[up[i]]
+            below[up[i]] = np.stack([sum(at[:, :, j] * passed[:, :, k - j] for j in range(k + 1)) for k in range(most + 1)], -1)
+    chance = np.einsum("a,b,abk->k", alone[0], alone[0], below[0])
     return (np.cumsum(chance) * n * (n - 1) / 2).tolist()
 
 
