@@ -2,9 +2,10 @@
 
 Tier one is a broadcast table of frequent pre-tokens and their token counts: each
 task keeps the heaviest pre-tokens of its rows in a bounded summary, the
-summaries (never the pre-tokens themselves) are added up, and the heaviest
-TABLE_ROWS of all stay. Tier two is a bounded cache in each worker process that
-encodes what the table misses. Counting then needs no shuffle at all.
+summaries (at most TASK_ROWS pieces a task, never the texts' pre-tokens) are shuffled
+and added up, and the heaviest TABLE_ROWS of all stay. Tier two is a bounded cache in
+each worker process, kept from task to task, that encodes what the table misses.
+Counting then needs no shuffle at all.
 """
 
 from __future__ import annotations
@@ -51,6 +52,19 @@ def frequent_lengths(df: DataFrame, path: str, text_col: str = "text", rows: int
     return {r.piece: len(tokenizer.whole(r.piece)) for r in heavy}
 
 
+_lookups: dict[tuple[str, int], PieceCache] = {}
+
+
+def _lookup(path: str, table: dict[str, int]) -> PieceCache:
+    """The table and the misses of all tasks of this worker so far; only those of the last table are kept."""
+    key = (path, id(table))
+    if key not in _lookups:
+        tokenizer = once(LibraryTokenizer, path)
+        _lookups.clear()
+        _lookups[key] = PieceCache(lambda piece: len(tokenizer.ids(piece)), table)
+    return _lookups[key]
+
+
 def count_tokens(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", limit: int = 512, table: dict[str, int] | None = None) -> DataFrame:
     """One row per input row: id, n_bytes, n_tokens, over_limit (n_tokens > limit).
 
@@ -65,8 +79,7 @@ def count_tokens(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str
     shared = spark.sparkContext.broadcast(table)
 
     def lengths(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = once(LibraryTokenizer, path)
-        cache = PieceCache(lambda piece: len(tokenizer.ids(piece)), shared.value)
+        tokenizer, cache = once(LibraryTokenizer, path), _lookup(path, shared.value)
         for batch in batches:
             counts = []
             for text in batch.column(1).to_pylist():
