@@ -32,6 +32,8 @@ from malleon.llm.runtime import ship, text_of, tidy
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
+#: Bytes of a training text at most, so that what the driver gathers is bounded in bytes too; longer labelled texts teach nothing.
+TRAIN_BYTES = 1 << 15
 #: Words whose margins a worker process keeps.
 WORDS_KEPT = 500_000
 LANDMARKS = 320
@@ -268,17 +270,20 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> list:
     """(text, toxic) of at most so many labelled rows of each class, none of them held out, in order of a hash of the id.
 
-    Ids are chosen first, so that only chosen texts move. Rows that share an id are
-    all taken, up to twice the bound in all.
+    Ids are chosen first, so that only chosen texts move; of texts, only those of at
+    most TRAIN_BYTES. A label that is null or neither 0 nor 1 is none, and an id with
+    both labels is toxic; a null text is empty. Rows that share an id are all taken,
+    up to twice the bound in all, in order of the hash, the id and the text.
     """
     known = labels.select(F.col(id_col).alias("key"), F.col("toxic").cast("int").alias("toxic")).where("key IS NOT NULL AND toxic IN (0, 1)")
     known = known.where(~held_out(F.col("key"))).groupBy("key").agg(F.max("toxic").alias("toxic"))
-    known = known.join(docs.select(F.col(id_col).alias("key")), "key", "left_semi")
+    short = docs.where(F.octet_length(text_of(text_col)) <= TRAIN_BYTES)
+    known = known.join(short.select(F.col(id_col).alias("key")), "key", "left_semi")
     part = lambda label, n: known.where(F.col("toxic") == label).orderBy(F.xxhash64("key"), "key").limit(n)
     chosen = part(1, toxic).unionByName(part(0, other)).collect()  # at most toxic + other rows
     table = docs.sparkSession.createDataFrame(chosen, known.schema)
-    rows = docs.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(F.broadcast(table), "key")
-    return rows.limit(2 * (toxic + other)).select("text", "toxic").collect()
+    rows = short.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(F.broadcast(table), "key")
+    return rows.orderBy(F.xxhash64("key"), "key", "text").limit(2 * (toxic + other)).select("text", "toxic").collect()
 
 
 def held_out(ident: Column) -> Column:
