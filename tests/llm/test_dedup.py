@@ -248,14 +248,14 @@ def test_texts_below_the_similarity_stay_apart(spark):
         assert similar.jaccard(x, arrays).tolist() == [len(a & b) / len(a | b) if a | b else 1.0 for b in some]
 
 
-def plain_chunks(text, span=2, divisor=3, most=32):
+def plain_chunks(text, span=2, divisor=line_dedup.DIVISOR, most=32):
     lines = text.split("\n")
     h = [int(hashlib.md5(x.encode()).hexdigest()[:8], 16) % line_dedup.PRIME for x in lines]
-    out, held, begin = [], [], 0
+    marks = [(h[i] + sum(h[i - b] * pow(line_dedup.FACTOR, b, line_dedup.PRIME) % line_dedup.PRIME for b in range(1, span) if i >= b)) % divisor == 0 for i in range(len(lines))]
+    out, held = [], []
     for i in range(len(lines)):
-        total = h[i] + sum(h[i - b] * pow(line_dedup.FACTOR, b, line_dedup.PRIME) % line_dedup.PRIME for b in range(1, span) if i >= b)
         held.append(lines[i])
-        if total % divisor == 0 or i == len(lines) - 1:
+        if i == len(lines) - 1 or (marks[i] and 0 < i < len(lines) - 2 and not marks[i - 1]):
             out += [held[k : k + most] for k in range(0, len(held), most)]
             held = []
     return [(len(c), "\n".join(c)) for c in out]
@@ -320,6 +320,44 @@ def test_a_saturated_sketch_loses_nothing(documents):
     assert at(runs) == at(wide)
 
 
+def test_counters_beyond_the_broadcast_and_split_buckets_lose_nothing(odd, documents):
+    for df in (odd, documents):
+        at = lambda **x: {(r.key_id, r.key_text): substring_dedup.covered(40_000, r.runs, 35).tobytes() for r in substring_dedup.repeated_runs(df, **x).collect()}  # noqa: B023, E731
+        want = at()
+        assert want and at(most_bits=8) == want and at(bucket_windows=20) == want and at(most_bits=8, bits=40, bucket_windows=100) == want
+
+
+def test_equal_rows_come_back_once(spark):
+    text = " ".join(f"word{i}" for i in range(80))
+    df = spark.createDataFrame([(1, text)] * 400 + [(2, "lines\nof a text\nthat repeats")] * 400, "doc_id long, text string").repartition(4)
+    runs = substring_dedup.repeated_runs(df).collect()
+    assert len(runs) == 1 and len(runs[0].runs) < 10
+    assert {tuple(r)[1:3] for r in substring_dedup.dedup(df).where("doc_id = 1").collect()} == {(80, 80)}
+    assert all(len(r.gone) == 1 for r in line_dedup.removed_chunks(df.unionByName(df.selectExpr("doc_id - 2 AS doc_id", "text"))).collect())
+
+
+def test_chunks_have_two_lines_and_copies_lose_all(spark):
+    rng = np.random.default_rng(2)
+    texts = ["\n".join(f"line {rng.integers(1 << 40)}" for _ in range(n)) for n in range(2, 33)]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts + texts)], "doc_id long, text string")
+    got = {r.doc_id: r for r in line_dedup.dedup(df).collect()}
+    assert all(got[len(texts) + i].n_removed == t.count("\n") + 1 and not got[i].n_removed for i, t in enumerate(texts))
+
+
+def test_candidates_are_estimated_for_correlated_bits():
+    rng = np.random.default_rng(5)
+    for noise in (0.5, 0.05):
+        base = rng.random((3000, 4)) < 0.5
+        bits = np.repeat(base, 4, axis=1) ^ (rng.random((3000, 16)) < noise)
+        wide = np.zeros((3000, 64), np.int64)
+        wide[:, :16] = bits
+        near = near_dup.pairs_within(3000, wide.T @ wide, list(range(16)), 2)
+        apart = (bits[:, None, :] != bits[None, :, :]).sum(-1)[np.triu_indices(3000, 1)]
+        for t in range(3):
+            real = int((apart <= t).sum())
+            assert 0.5 * real - 30 <= near[t] <= 2 * real + 30, (noise, t, near[t], real)
+
+
 def test_cleaned_texts(odd):
     got = substring_dedup.cleaned(odd)
     assert got.columns == odd.columns and got.count() == odd.count()
