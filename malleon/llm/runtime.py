@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 SPACE_CLASS = r"[\x20\x09-\x0D]+"
 
-#: Rows and bytes that a Python worker is sent at a time while a stash is written, and rows that an operator looks at together at any time: texts may be long.
+#: Rows and bytes that a Python worker is sent at a time: texts may be long.
 BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
 _ARROW = {"spark.sql.execution.arrow.maxRecordsPerBatch": str(BATCH_ROWS), "spark.sql.execution.arrow.maxBytesPerBatch": str(BATCH_BYTES)}
 
@@ -30,8 +30,16 @@ _scopes: list[list[str]] = [[]]
 
 
 def ship(spark: SparkSession) -> None:
-    """Sends this package to the Python workers once per application, so that they need no path of the driver's."""
+    """Sends this package to the Python workers once per application, so that they need no path of the driver's.
+
+    It also lowers the session's Arrow batches, if they are larger: results are lazy,
+    and a plan reads the setting when it runs, so it cannot be set around a call.
+    It changes no result, only how much an executor holds outside its heap.
+    """
     context = spark.sparkContext
+    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        for k, v in _ARROW.items():
+            spark.conf.set(k, v)
     if context.applicationId in _shipped:
         return
     package = Path(__file__).resolve().parents[1]
@@ -67,14 +75,7 @@ def stash(df: DataFrame, name: str, outer: bool = False) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
-    before = {k: spark.conf.get(k) for k in _ARROW}
-    try:
-        for k, v in _ARROW.items():
-            spark.conf.set(k, v)
-        df.write.parquet(path)
-    finally:
-        for k, v in before.items():
-            spark.conf.set(k, v)
+    df.write.parquet(path)
     _scopes[-2 if outer and len(_scopes) > 1 else -1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
