@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import re
+import uuid
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from malleon.operators import nested
+from malleon.sources.flat import written
 
 
 def move_in_by_hand(df: DataFrame, attr: str, into: str) -> tuple[DataFrame, int]:
@@ -26,6 +31,39 @@ def move_in_by_hand(df: DataFrame, attr: str, into: str) -> tuple[DataFrame, int
     return out.select(*(c for c in df.columns if c != attr)), steps
 
 
+@dataclass(frozen=True)
+class Script:
+    """An executed script: its tables, how many statements ran, and how many rows its tables took."""
+
+    tables: dict[str, DataFrame]
+    statements: int
+    rows_written: int
+
+
+def run_script(spark: SparkSession, tables: dict[str, DataFrame], statements: list[str]) -> Script:
+    """Runs statements like those of `sql_script`, each CREATE TABLE to files of its own. Tables are views of this script only, by a prefix."""
+    prefix = f"script_{uuid.uuid4().hex}_"
+    now = dict(tables)
+    rows = 0
+    for statement in statements:
+        words = statement.split()
+        if words[0] == "CREATE":
+            for name, df in now.items():
+                df.createOrReplaceTempView(prefix + name)
+            body = statement.split(" AS ", 1)[1]
+            for name in now:
+                body = re.sub(rf"\b(FROM|JOIN) {name}\b", rf"\1 {prefix}{name}", body)
+            now[words[2]], _ = written(spark.sql(body))
+            rows += now[words[2]].count()
+            for name in now:
+                spark.catalog.dropTempView(prefix + name)
+        elif words[0] == "DROP":
+            del now[words[2]]
+        else:  # ALTER TABLE a RENAME TO b
+            now[words[5]] = now.pop(words[2])
+    return Script(now, len(statements), rows)
+
+
 def sql_script(parent: str, child: str, attr: str, dtype: str, key: str, up: str) -> list[str]:
     """Statements that move an attribute from a parent table to a child table in a relational designer with migration by hand."""
     return [

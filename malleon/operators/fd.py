@@ -17,6 +17,8 @@ from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 CHUNK_SETS = 32
+#: Rows of the sample that refutes; relative standard error of approximate counts, and standard errors of a difference that refute.
+SAMPLE_ROWS, APPROXIMATION, SCREEN = 50_000, 0.02, 8
 COVER = "lhs array<string>, rhs string"
 
 
@@ -95,9 +97,9 @@ def bits(mask: int) -> list[int]:
 
 
 def level_errors(df: DataFrame, cols: list[str], masks: list[int], chunk: int = CHUNK_SETS) -> tuple[int, dict[int, int]]:
-    """Rows, and the error of each mask: one aggregation with grouping sets for every `chunk` masks."""
+    """Rows (0 if no mask is asked for), and the error of each mask: one aggregation with grouping sets for every `chunk` masks."""
     if not cols or not masks:
-        return df.count(), {m: 0 for m in masks}
+        return 0, {m: 0 for m in masks}
     rows = normal(df, cols)
     n, out = None, {}
     for at in range(0, len(masks), chunk):
@@ -115,7 +117,7 @@ def level_errors(df: DataFrame, cols: list[str], masks: list[int], chunk: int =
 
 @dataclass
 class Lattice:
-    """What induction leaves for maintenance: columns, rows, errors of visited masks, and the minimal cover as (lhs mask, rhs index)."""
+    """What induction leaves for maintenance: columns, rows, errors of counted masks, and the minimal cover as (lhs mask, rhs index). tested: candidates decided by errors; counted: nodes whose groups were counted over the whole table."""
 
     cols: list[str]
     rows: int
@@ -123,6 +125,7 @@ class Lattice:
     cover: set[tuple[int, int]]
     max_lhs: int | None = None
     tested: int = 0
+    counted: int = 0
     levels: int = 0
     candidates: dict[int, int] = field(default_factory=dict)
 
@@ -133,102 +136,132 @@ class Lattice:
         return spark.createDataFrame([(sorted(f.lhs), f.rhs) for f in sorted(self.fds(), key=str)], COVER)
 
 
-def minimal_cover(errors: dict[int, int], m: int, max_lhs: int | None = None, prune: str = "R1") -> tuple[set[tuple[int, int]], int, dict[int, int]]:
-    """The minimal dependencies that errors show, how many were tested, and each node's candidates. errors must have each mask that pruning leaves.
+def _inherited(x: int, cand: dict[int, int], full: int) -> int:
+    """A node's candidates before any test: those that all its children below have left."""
+    c = full
+    for a in bits(x):
+        c &= cand.get(x & ~(1 << a), 0)
+    return c
+
+
+def _decide(x: int, errors: dict[int, int], cand: dict[int, int], prune: str, refuted: frozenset | set = frozenset()) -> tuple[list[tuple[int, int]], int]:
+    """Tests a node's candidates by errors: what holds as (lhs, rhs), and how many were tested. Those that hold stop being candidates.
 
     R1: once X - a -> a is proved at X, a is no candidate at X and above. R1R2: nor is
     what lies outside X, since supersets of X cannot have a minimal dependency on it.
     """
+    held, tested, c = [], 0, cand[x]
+    for a in bits(x & c):
+        below = x & ~(1 << a)
+        if c >> a & 1 and x in errors and below in errors and (below, a) not in refuted:
+            tested += 1
+            if errors[below] == errors[x]:
+                held.append((below, a))
+                c &= ~(1 << a)
+                if prune == "R1R2":
+                    c &= x
+    cand[x] = c
+    return held, tested
+
+
+def _level(m: int, size: int) -> list[int]:
+    return [sum(1 << i for i in c) for c in combinations(range(m), size)]
+
+
+def minimal_cover(errors: dict[int, int], m: int, max_lhs: int | None = None, prune: str = "R1") -> tuple[set[tuple[int, int]], int, dict[int, int]]:
+    """The minimal dependencies that errors show, how many were tested, and each node's candidates. errors must have each mask that pruning leaves."""
     full = (1 << m) - 1
-    cand = {0: full}
-    cover, tested = set(), 0
+    cand, cover, tested = {0: full}, set(), 0
     for size in range(1, min(m, (max_lhs if max_lhs is not None else m) + 1) + 1):
-        for combo in combinations(range(m), size):
-            x = sum(1 << i for i in combo)
-            c = full
-            for a in combo:
-                c &= cand.get(x & ~(1 << a), 0)
-            if c and x in errors:
-                for a in combo:
-                    if c >> a & 1 and (below := x & ~(1 << a)) in errors:
-                        tested += 1
-                        if errors[below] == errors[x]:
-                            cover.add((below, a))
-                            c &= ~(1 << a)
-                            if prune == "R1R2":
-                                c &= x
-            cand[x] = c
+        for x in _level(m, size):
+            cand[x] = _inherited(x, cand, full)
+            held, n = _decide(x, errors, cand, prune)
+            cover.update(held)
+            tested += n
     return cover, tested, cand
 
 
-def discover_fds(df: DataFrame, cols: list[str] | None = None, *, max_lhs: int | None = None, prune: str = "R1", mode: str = "exact", keep_errors: bool = False, sample_groups: int = 64, seed: int = 1) -> Lattice:
+def discover_fds(df: DataFrame, cols: list[str] | None = None, *, max_lhs: int | None = None, prune: str = "R1", mode: str = "exact", keep_errors: bool = False, sample_rows: int = SAMPLE_ROWS, seed: int = 1) -> Lattice:
     """Minimal dependencies by levels of the lattice, each level's errors in few jobs.
 
     Nodes without candidates, and supersets of keys, are not counted unless
     keep_errors asks for every error (for maintenance). Modes: "exact";
-    "refute_then_verify" first refutes candidates on a hash sample of rows, since a
-    violation in any subset refutes, and counts only nodes that survive;
-    "screen" skips a candidate if approximate counts differ by over six standard errors.
+    "refute_then_verify" first refutes candidates on about sample_rows rows, since a
+    violation in any subset refutes; "screen" takes a candidate as refuted if
+    approximate counts, made in one pass without a shuffle of groups, differ by over
+    SCREEN standard errors of their difference, and counts all others exactly. In both
+    a node is counted over the whole table only if a candidate that is left needs it.
     """
     cols = list(cols or df.columns)
     m = len(cols)
     if m > 20 and max_lhs is None:
         raise ValueError("more than 20 columns need max_lhs")
+    if mode not in ("exact", "refute_then_verify", "screen"):
+        raise ValueError(mode)
     top = min(m, (max_lhs if max_lhs is not None else m) + 1)
-    refuted: set[tuple[int, int]] = set()
-    sample = None
-    if mode == "refute_then_verify":
-        sample = df.where(F.pmod(F.xxhash64(F.lit(seed), *cols), F.lit(sample_groups)) == 0)
     full = (1 << m) - 1
     rows = df.count()
+    sample = None
+    if mode == "refute_then_verify":
+        part = max(1, rows // sample_rows)
+        sample = df.where(F.pmod(F.xxhash64(F.lit(seed), *normal(df, cols).columns), F.lit(part)) == 0) if not _has_maps(df, cols) else df.limit(sample_rows)
     errors: dict[int, int] = {0: max(rows - 1, 0)}
-    cand = {0: full}
-    cover: set[tuple[int, int]] = set()
-    tested = 0
+    cand, cover, tested, counted = {0: full}, set(), 0, 0
+    refuted: set[tuple[int, int]] = set()
     for size in range(1, top + 1):
-        nodes = [sum(1 << i for i in c) for c in combinations(range(m), size)]
+        nodes = _level(m, size)
         live: list[int] = []
         for x in nodes:
-            c = full
-            for a in bits(x):
-                c &= cand.get(x & ~(1 << a), 0)
-            cand[x] = c
+            cand[x] = _inherited(x, cand, full)
             if any(errors.get(x & ~(1 << a)) == 0 for a in bits(x)):
                 errors[x] = 0  # a superset of a key
-            elif keep_errors or c:
+            elif keep_errors or cand[x]:
                 live.append(x)
-        if mode == "refute_then_verify" and size > 1:
-            need = sorted({*live, *(x & ~(1 << a) for x in live for a in bits(x))} - {0})
-            _, small = level_errors(sample, cols, need)
-            refuted |= {(x & ~(1 << a), a) for x in live for a in bits(x) if x & ~(1 << a) and small[x & ~(1 << a)] != small[x]}
-        elif mode == "screen" and size > 1:
-            approx = _approximate(df, cols, sorted({*live, *(x & ~(1 << a) for x in live for a in bits(x))} - {0}))
-            refuted |= {(x & ~(1 << a), a) for x in live for a in bits(x) if x & ~(1 << a) and abs(approx[x] - approx[x & ~(1 << a)]) > 6 * 0.02 * approx[x]}
-        _, got = level_errors(df, cols, live)
+        edges = {(x & ~(1 << a), a) for x in nodes for a in bits(x & cand[x])}
+        need = set(live)
+        if mode != "exact" and not keep_errors:
+            both = sorted({x for below, a in edges for x in (below, below | 1 << a)} - {0})
+            if sample is not None:
+                _, small = level_errors(sample, cols, both)
+                refuted |= {(x, a) for x, a in edges if x and small[x] != small[x | 1 << a]}
+            else:
+                groups = _approximate(df, cols, both)
+                apart = lambda p, q: abs(p - q) > SCREEN * APPROXIMATION * (p * p + q * q) ** 0.5
+                refuted |= {(x, a) for x, a in edges if x and apart(groups[x], groups[x | 1 << a])}
+            # Left: both ends of what is not refuted, a lower end also if no earlier level had to count it.
+            need = {x for below, a in edges - refuted for x in (below, below | 1 << a)}
+        todo = sorted(need - errors.keys())
+        _, got = level_errors(df, cols, todo)
+        counted += len(todo)
         errors |= got
         for x in nodes:
-            c = cand[x]
-            for a in bits(x):
-                below = x & ~(1 << a)
-                if c >> a & 1 and x in errors and below in errors and (below, a) not in refuted:
-                    tested += 1
-                    if errors[below] == errors[x]:
-                        cover.add((below, a))
-                        c &= ~(1 << a)
-                        if prune == "R1R2":
-                            c &= x
-            cand[x] = c
+            held, n = _decide(x, errors, cand, prune, refuted)
+            cover.update(held)
+            tested += n
         if not keep_errors and not any(cand[x] for x in nodes):
             break
-    return Lattice(cols, rows, errors, cover, max_lhs, tested, size, cand)
+    return Lattice(cols, rows, errors, cover, max_lhs, tested, counted, size, cand)
+
+
+def _has_maps(df: DataFrame, cols: list[str]) -> bool:
+    return any(isinstance(df.schema[c].dataType, T.MapType) for c in cols)
 
 
 def _approximate(df: DataFrame, cols: list[str], masks: list[int]) -> dict[int, int]:
     """Approximate group counts of all masks in one pass with small state."""
-    r = df.agg(*(F.approx_count_distinct(F.struct(*names_of(x, cols)), 0.02).alias(f"m{x}") for x in masks)).first() if masks else {}
+    r = df.agg(*(F.approx_count_distinct(F.struct(*names_of(x, cols)), APPROXIMATION).alias(f"m{x}") for x in masks)).first() if masks else {}
     return {x: r[f"m{x}"] for x in masks}
 
 
+def discover_local_fds(rows: DataFrame, parent: str, cols: list[str], max_lhs: int | None = None) -> set[Fd]:
+    """Minimal dependencies that hold within each parent: induction in which the parent belongs to every left side. An empty left side: the attribute has one value in each parent."""
+    m = len(cols)
+    masks = [x for x in range(1 << m) if max_lhs is None or x.bit_count() <= max_lhs + 1]
+    _, errors = level_errors(rows, [*cols, parent], [x | 1 << m for x in masks])
+    cover, _, _ = minimal_cover({x: errors[x | 1 << m] for x in masks}, m, max_lhs)
+    return {Fd(frozenset(names_of(x, cols)), cols[a]) for x, a in cover}
+
+
 def brute_force(df: DataFrame, cols: list[str], max_lhs: int) -> set[Fd]:
     """Every minimal dependency by testing each one; a baseline and test oracle for few columns."""
     held: set[Fd] = set()

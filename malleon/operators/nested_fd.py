@@ -8,7 +8,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from malleon.operators.fd import discover_fds, fd_holds
+from malleon.operators.fd import discover_fds, discover_local_fds, fd_holds, level_errors, names_of
 from malleon.operators.maintain import CountStateMaintainer, FdDelta
 from malleon.operators.span import SpanTable
 from malleon.plans.tree import ROOT, SchemaTree
@@ -37,9 +37,9 @@ def chain_view(span: SpanTable, relation: str) -> tuple[DataFrame, dict[str, str
 def discover_nested_fds(span: SpanTable, relation: str, *, method: str = "bottom_up", max_lhs: int = 2) -> set[NestedFd]:
     """Minimal dependencies whose right side is an atom of the relation and whose left side has atoms of it and its ancestors, read over the whole table.
 
-    "view": induction on the flat view with all ancestors' atoms. "bottom_up": the
-    relation's own atoms first; what fails goes up as potential and is tried with
-    ancestors' atoms, nearest first, on the rows of violating groups only.
+    "view": induction on the flat view with all ancestors' atoms. "bottom_up": left
+    sides of the relation's own atoms first; what fails stays potential and is tried
+    with atoms from above, one count of groups for all that a step tries.
     """
     tree = span.tree
     at = tree.relation(relation)
@@ -48,31 +48,36 @@ def discover_nested_fds(span: SpanTable, relation: str, *, method: str = "bottom
     if method == "view":
         found = discover_fds(view, list(names), max_lhs=max_lhs).fds()
         return {NestedFd("", frozenset(names[c] for c in f.lhs), names[f.rhs]) for f in found if f.rhs in own}
-    held: set[tuple[frozenset[str], str]] = set()
-    above = [c for c in reversed(list(names)) if c not in own]
-    local = discover_fds(view, own, max_lhs=max_lhs).fds()
-    held |= {(f.lhs, f.rhs) for f in local}
-    for size in range(0, max_lhs + 1):
-        for k in range(1, size + 1):  # atoms from above, at least one
-            for up in combinations(above, k):
-                for base in combinations(own, size - k):
-                    for rhs in own:
-                        lhs = frozenset((*up, *base))
-                        if rhs in base or any(r == rhs and x <= lhs for x, r in held):
-                            continue
-                        # a potential: base alone fails, so only groups of base that violate matter
-                        rows = view
-                        if base:
-                            bad = view.groupBy(*base).agg(F.count_distinct(F.struct(rhs)).alias("_d")).where("_d > 1").drop("_d")
-                            keys = bad.toDF(*(f"_{c}" for c in base))
-                            on = [view[c].eqNullSafe(keys[f"_{c}"]) for c in base]
-                            cond = on[0]
-                            for o in on[1:]:
-                                cond = cond & o
-                            rows = view.join(keys, cond, "left_semi")
-                        if fd_holds(rows, sorted(lhs), rhs):
-                            held.add((lhs, rhs))
-    return {NestedFd("", frozenset(names[c] for c in x), names[r]) for x, r in held}
+    # What the relation's own atoms do not determine is potential: each size of left sides adds atoms from above, and all errors that a size needs are counted together.
+    cols = list(names)
+    place = {c: 1 << i for i, c in enumerate(cols)}
+    errors: dict[int, int] = {}
+
+    def count(masks: set[int]) -> None:
+        todo = sorted(masks - errors.keys() - {0})
+        errors.update(level_errors(view, cols, todo)[1])
+        if 0 in masks and 0 not in errors:
+            errors[0] = max(view.count() - 1, 0)
+
+    held: set[tuple[int, str]] = set()
+    for size in range(max_lhs + 1):
+        for lower in range(size, -1, -1):  # atoms of the relation itself first, then fewer of them and more from above
+            tries = []
+            for base in combinations(own, lower):
+                for up in combinations([c for c in cols if c not in own], size - lower):
+                    lhs = sum(place[c] for c in (*base, *up))
+                    tries += [(lhs, rhs) for rhs in own if rhs not in base and not any(r == rhs and x & lhs == x for x, r in held)]
+            count({x for lhs, rhs in tries for x in (lhs, lhs | place[rhs])})
+            held |= {(lhs, rhs) for lhs, rhs in tries if errors[lhs] == errors[lhs | place[rhs]]}
+    return {NestedFd("", frozenset(names[c] for c in names_of(x, cols)), names[r]) for x, r in held}
+
+
+def local_nested_fds(span: SpanTable, relation: str, max_lhs: int | None = None) -> set[NestedFd]:
+    """Minimal dependencies among a relation's atoms that hold inside each parent tuple; scope is the relation. Only the relation's own level is read."""
+    at = span.tree.relation(relation)
+    names = {f"a{a.number}": span.tree.path(a.number) for a in span.tree.atoms(at)}
+    found = discover_local_fds(span.store.level(at), "_pid", list(names), max_lhs)
+    return {NestedFd(relation, frozenset(names[c] for c in f.lhs), names[f.rhs]) for f in found}
 
 
 class NestedMaintainer:
@@ -139,8 +144,8 @@ def rewrite_nfds(fds: set[NestedFd], before: SchemaTree, after: SchemaTree) -> s
         if fd.scope:
             number = before.relation(fd.scope)
             scope = after.path(number) if number in there else ""
-            prefix = [{t.path(a.number) if t is after else after.path(a.number) for r in t.chain(ROOT, number)[:-1] for a in t.atoms(r) if a.number in there} for t in (before, after)] if number in there else [set(), {""}]
-            if not prefix[0] <= prefix[1]:
+            above = [{a.number for r in t.chain(ROOT, number)[:-1] for a in t.atoms(r)} if number in there else set() for t in (before, after)]
+            if number not in there or not above[0] <= above[1]:
                 status = "must_recheck"
         if not on_chain:
             status = "unscopable"

@@ -271,7 +271,7 @@ class SpanTable:
     def insert(self, path: str, rows: DataFrame, *, parent: dict[str, str] | None = None) -> SpanTable:
         """Inserts tuples at a level. rows has the level's atoms; below the root also columns that name the parent: parent maps atoms of the parent level to columns of rows.
 
-        Rows without a parent are left out and counted as lost; rows equal to a tuple that is there are not inserted again.
+        Rows without a parent are left out and counted as lost, rows with several go to each; rows equal to a tuple that is there are not inserted again.
         """
         at = self.tree.relation(path)
         atoms = self.tree.atoms(at)
@@ -281,8 +281,9 @@ class SpanTable:
             up = self.tree[at].parent
             number = {n.name: n.number for n in self.tree.atoms(up)}
             keys = self.store.level(up, [number[a] for a in parent]).withColumnRenamed("_pid", "_up").withColumnRenamed("_id", "_pid")
-            placed = rows.join(keys, reduce(Column.__and__, (rows[c].eqNullSafe(keys[f"a{number[a]}"]) for a, c in parent.items()))).select("_pid", *(rows[n.name] for n in atoms))
-            lost = max(0, rows.count() - placed.count())
+            on = reduce(Column.__and__, (rows[c].eqNullSafe(keys[f"a{number[a]}"]) for a, c in parent.items()))
+            placed = rows.join(keys, on).select("_pid", *(rows[n.name] for n in atoms))
+            lost = rows.join(keys, on, "left_anti").count()
         values = placed.select("_pid", *(F.col(n.name).cast(n.dtype).alias(f"a{n.number}") for n in atoms)).distinct()
         there = self.store.level(at)
         new = values.join(there, reduce(Column.__and__, (values[c].eqNullSafe(there[c]) for c in values.columns)), "left_anti")

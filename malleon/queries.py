@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -10,10 +11,10 @@ from pyspark.sql import functions as F
 from malleon import workloads as W
 from malleon.functions.stats import mann_whitney
 from malleon.operators import baselines, guide, maintain, nested, nested_fd
-from malleon.operators.fd import Fd, cost_model, discover_fds, fd_confidence, level_errors, names_of, partition, violations
+from malleon.operators.fd import Fd, cost_model, discover_fds, fd_confidence, level_errors, names_of, partition, product, violations
 from malleon.operators.span import SpanTable
 from malleon.plans import planner
-from malleon.sources.flat import FlatStore
+from malleon.sources.flat import FlatStore, scratch_root
 from malleon.sources.readers import table
 from malleon.sources.wide import WideStore
 from malleon.streaming import edits
@@ -377,9 +378,6 @@ def display_page(spark, d):
 
 @query("SELECT source, lang, doc_id FROM documents")
 def snapshot_and_undo(spark, d):
-    from malleon.sources.flat import scratch_root
-    import uuid
-
     span = SpanTable.of(W.doc_categories(spark, d)).move_out("docs/lang").undo()
     folder = f"{scratch_root(spark)}/store-{uuid.uuid4().hex}"
     span.store.snapshot(folder, "1")
@@ -614,14 +612,9 @@ EDITS_SQL = "SELECT event_id AS edit_id, ts, user_id AS row_id, event_type AS at
 
 @query(f"SELECT row_id, attr, arg_max(new_value, (ts, edit_id)) AS new_value FROM ({EDITS_SQL}) GROUP BY ALL")
 def edit_stream_state(spark, d):
-    import tempfile
-
     cells = edits.CellTable(spark)
     stream = edits.as_edits(spark.readStream.schema(edits.EVENTS).option("pathGlobFilter", "events.parquet").parquet(f"{d}/"))
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or f"file://{tempfile.mkdtemp()}"
-    import uuid
-
-    edits.drain(stream, cells.apply, f"{root}/stream-{uuid.uuid4().hex}")
+    edits.drain(stream, cells.apply, f"{scratch_root(spark)}/stream-{uuid.uuid4().hex}")
     return cells.state.select("row_id", "attr", "new_value")
 
 
@@ -659,22 +652,55 @@ def move_brand_nested_algebra(spark, d):
     return nested.unnest(out, "pairs").select("pair_id", "p_brand")
 
 
-@query("SELECT * FROM (VALUES ('span algebra', 1), ('nested algebra', 2), ('sql script', 6)) t(tool, steps)")
-def steps_by_tool(spark, d):
-    steps = {"span algebra": 1, "nested algebra": 2, "sql script": len(baselines.sql_script("part", "pairs", "p_brand", "string", "p_partkey", "gid1"))}
-    return _rows(spark, list(steps.items()), "tool string, steps int")
+@query(f"SELECT gid1 || '-' || gid2 AS pair_id, gid1, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
+def move_brand_designer_script(spark, d):
+    """The same move by a designer's script of statements, executed one by one."""
+    done = baselines.run_script(spark, {"part": table(spark, d, "part").select("p_partkey", "p_name", "p_brand"), "pairs": W.part_pairs(spark, d)}, baselines.sql_script("part", "pairs", "p_brand", "string", "p_partkey", "gid1"))
+    return done.tables["pairs"].select("pair_id", "gid1", "p_brand")
 
 
-@query()
+@query(f"""WITH pairs AS ({PAIRS}) SELECT * FROM (VALUES ('span algebra', 1, (SELECT count(*) FROM pairs)), ('nested algebra', 2, (SELECT count(*) FROM pairs)),
+ ('designer script', 6, (SELECT count(*) FROM pairs) + (SELECT count(*) FROM part))) t(tool, steps, rows_written)""")
+def steps_by_tool(spark, d):
+    """Steps that each tool took to move the brand to the pairs, and rows it wrote; all three are executed."""
+    part, pairs = table(spark, d, "part").select("p_partkey", "p_name", "p_brand"), W.part_pairs(spark, d).select("pair_id", "gid1", "gid2")
+    moved = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip")
+    values = moved.store.tables[moved.tree.atom("pairs/p_brand")]
+    book = part.join(pairs.groupBy(F.col("gid1").alias("p_partkey")).agg(F.array_sort(F.collect_list(F.struct("pair_id", "gid2"))).alias("pairs")), "p_partkey")
+    by_hand, steps = baselines.move_in_by_hand(book, "p_brand", "pairs")
+    script = baselines.run_script(spark, {"part": part, "pairs": pairs}, baselines.sql_script("part", "pairs", "p_brand", "string", "p_partkey", "gid1"))
+    rows = [("span algebra", 1, values.count()), ("nested algebra", steps, nested.unnest(by_hand, "pairs").count()), ("designer script", script.statements, script.rows_written)]
+    return _rows(spark, rows, "tool string, steps int, rows_written long")
+
+
+def _parents_sql() -> str:
+    """Each row with its key in each set of the columns other than c2."""
+    sets = [[c for i, c in enumerate(("c1", "c3", "c4", "c5")) if m >> i & 1] for m in range(1, 16)]
+    return " UNION ALL ".join(f"SELECT {k} AS parent, concat_ws('|', {', '.join(cols)}) AS key, event_id, c1, c2 FROM f" for k, cols in enumerate(sets))
+
+
+def _naive_sql() -> str:
+    """Rows in groups of two and more of each node's parent without its last column, summed over nodes."""
+    nodes = [m for m in _masks(W.FD5) if m.bit_count() >= 2]
+    parents = [names_of(m & ~(1 << (m.bit_length() - 1)), W.FD5) for m in nodes]
+    return " + ".join(f"(SELECT coalesce(sum(n), 0) FROM (SELECT count(*) AS n FROM f GROUP BY {', '.join(p)} HAVING count(*) > 1))" for p in parents)
+
+
+@query(f"""WITH f AS MATERIALIZED ({FD5_SQL}), keyed AS MATERIALIZED ({_parents_sql()}), edited AS (SELECT event_id, c1 FROM f WHERE c1 <> c2 ORDER BY event_id LIMIT 100),
+ met AS (SELECT k.parent, e.event_id AS row, o.event_id AS other, CASE WHEN o.event_id < e.event_id THEN o.c1 ELSE o.c2 END = e.c1 AS same
+  FROM edited e JOIN keyed k ON k.event_id = e.event_id JOIN keyed o ON o.parent = k.parent AND o.key = k.key AND o.event_id <> e.event_id),
+ firsts AS (SELECT parent, row, min(other) FILTER (WHERE same) AS first FROM met GROUP BY ALL),
+ read AS (SELECT count(*) AS n FROM met JOIN firsts USING (parent, row) WHERE first IS NULL OR other <= first)
+ SELECT (SELECT count(*) FROM f) AS n_rows, (SELECT n FROM read)::DOUBLE / (SELECT count(*) FROM edited) AS incremental, ({_naive_sql()})::BIGINT AS naive,
+ (SELECT count(*) FROM f) * 26 AS model_naive, 160.0::DOUBLE AS model_average""")
 def cost_rows_accessed(spark, d):
-    """Rows read per edit on the near-dependency table: the first 100 violating rows are repaired; explicit groups against partitions made anew, both over the whole table."""
+    """Rows read per edit on the near-dependency table: the first 100 violating rows are repaired; explicit groups against partitions made anew, both over the whole table, and the cost model's figures."""
     base = W.fd5(spark, d)
     rows = base.count()
     n, read = maintain.repair_rows_accessed(base, "event_id", W.FD5, "c1", "c2", 100)
     naive = maintain.naive_rows_accessed(base, W.FD5)
     model = cost_model(rows, 5, 10)
-    return _rows(spark, [(rows, float(read) / max(n, 1), naive, model["naive"], float(model["incremental_average"]), float(model["incremental_bound"]), float(model["incremental_tight"]))],
-                 "n_rows long, incremental double, naive long, model_naive long, model_average double, model_bound double, model_tight double")
+    return _rows(spark, [(rows, float(read) / max(n, 1), naive, model["naive"], float(model["incremental_average"]))], "n_rows long, incremental double, naive long, model_naive long, model_average double")
 
 
 @query("""WITH s AS (SELECT o_orderpriority AS tool, o_totalprice AS value FROM orders WHERE o_orderpriority IN ('1-URGENT', '5-LOW')),
@@ -690,3 +716,115 @@ def mann_whitney_demo(spark, d):
 def edit_before_edit(spark, d):
     """Each edit with the one before it in its row: an as-of lookup on the log itself."""
     return table(spark, d, "events").select("user_id", "event_id", "ts", F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("before"))
+
+
+# What reports, partitions, scopes and streams give besides
+
+@query("SELECT p_partkey AS row FROM part WHERE (p_brand, p_size) IN (SELECT (p_brand, p_size) FROM part GROUP BY p_brand, p_size HAVING count(*) > 1)")
+def partition_product(spark, d):
+    """Rows that the product of the partitions by brand and by size keeps."""
+    p = table(spark, d, "part")
+    return product(p.select(F.col("p_partkey").alias("row"), F.col("p_brand").alias("group")), p.select(F.col("p_partkey").alias("row"), F.col("p_size").alias("group"))).select("row")
+
+
+@query("SELECT c_custkey AS customer, c_mktsegment AS segment FROM customer")
+def rename_attributes(spark, d):
+    span = SpanTable.of(table(spark, d, "customer").select("c_custkey", "c_mktsegment"))
+    return span.rename("c_custkey", "customer").rename("c_mktsegment", "segment").nested()
+
+
+@query("SELECT 'move_out' AS op, (SELECT count(*) FROM (SELECT DISTINCT c_nationkey, c_mktsegment FROM customer)) - (SELECT count(DISTINCT c_nationkey) FROM customer) AS split, 0::BIGINT AS merged, 0::BIGINT AS lost UNION ALL "
+       "SELECT 'move_in', 0, (SELECT count(*) FROM (SELECT DISTINCT c_nationkey, c_mktsegment FROM customer)) - (SELECT count(DISTINCT c_nationkey) FROM customer), 0 UNION ALL "
+       "SELECT 'insert', 0, 0, (SELECT count(*) FROM nation WHERE n_nationkey NOT IN (SELECT c_nationkey FROM customer WHERE c_nationkey > 4))")
+def move_reports(spark, d):
+    """What operators report: tuples split, merged and lost."""
+    c = table(spark, d, "customer")
+    book = SpanTable.of(c.groupBy("c_nationkey").agg(F.array_sort(F.collect_list(F.struct("c_custkey", "c_mktsegment"))).alias("persons")))
+    out = book.move_out("persons/c_mktsegment")
+    back = out.move_in("c_mktsegment", "persons")
+    few = book.delete("", F.col("c_nationkey") <= 4)
+    new = few.insert("persons", table(spark, d, "nation").select(F.col("n_nationkey").alias("owner"), (-F.col("n_nationkey") - 1).alias("c_custkey"), F.lit("NEW").alias("c_mktsegment")), parent={"c_nationkey": "owner"})
+    return _rows(spark, [(op, x.report.split, x.report.merged, x.report.lost) for op, x in (("move_out", out), ("move_in", back), ("insert", new))], "op string, split long, merged long, lost long")
+
+
+LOCAL_COLS = ["l_linenumber", "l_returnflag", "l_linestatus"]
+
+
+def local_cover_sql(source: str, parent: str, cols: list[str]) -> str:
+    """Minimal dependencies within each parent: no group of parent and left side has two values."""
+    tests = []
+    for i, rhs in enumerate(cols):
+        for m in range(1 << len(cols)):
+            if not m >> i & 1:
+                lhs = names_of(m, cols)
+                tests.append(f"SELECT {m} AS m, '{','.join(sorted(lhs))}' AS lhs, '{rhs}' AS rhs WHERE NOT EXISTS (SELECT 1 FROM src GROUP BY {', '.join([parent, *lhs])} HAVING count(DISTINCT {rhs}) > 1)")
+    return f"WITH src AS MATERIALIZED ({source}), held AS MATERIALIZED ({' UNION ALL '.join(tests)}) SELECT lhs, rhs FROM held h WHERE NOT EXISTS (SELECT 1 FROM held s WHERE s.rhs = h.rhs AND s.m <> h.m AND s.m & h.m = s.m)"
+
+
+@query(local_cover_sql("SELECT l_orderkey, l_linenumber, l_returnflag, l_linestatus FROM lineitem JOIN orders ON o_orderkey = l_orderkey", "l_orderkey", LOCAL_COLS))
+def nested_fds_local_lines(spark, d):
+    """Dependencies that hold inside each order, read at the lines' own level."""
+    l = table(spark, d, "lineitem").groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.array_sort(F.collect_list(F.struct(*LOCAL_COLS))).alias("lines"))
+    span = SpanTable.of(table(spark, d, "orders").select("o_orderkey").join(l, "o_orderkey"))
+    return _nested_rows(spark, nested_fd.local_nested_fds(span, "lines"))
+
+
+@query("SELECT lhs, rhs FROM (" + cover_sql("SELECT c_custkey, CASE WHEN c_custkey % 2 = 0 THEN 1 ELSE c_nationkey END AS c_nationkey, o_orderkey, o_orderstatus FROM customer JOIN orders ON o_custkey = c_custkey", ["c_custkey", "c_nationkey", "o_orderkey", "o_orderstatus"], 2) + ") WHERE rhs IN ('o_orderkey', 'o_orderstatus')")
+def nested_fds_after_edit(spark, d):
+    """Nested dependencies kept up to date while half of the parents change."""
+    span = _nested_book(spark, d)
+    kept = nested_fd.NestedMaintainer(span, "orders")
+    kept.apply(span.update("", F.col("c_custkey") % 2 == 0, {"c_nationkey": F.lit(1)}))
+    return _nested_rows(spark, kept.fds())
+
+
+@query("""SELECT * FROM (VALUES ('nations/customers', 'nations/customers/c_custkey', 'nations/customers/c_mktsegment', 'must_recheck'),
+ ('nations', 'nations/n_nationkey', 'nations/n_name', 'must_recheck')) t(scope, lhs, rhs, status)""")
+def nfd_statuses_after_drop(spark, d):
+    """Dependencies with a scope whose way from the root loses an atom: to be read again."""
+    span = SpanTable.of(W.region_names(spark, d))
+    found = {nested_fd.NestedFd("nations/customers", frozenset({"nations/customers/c_custkey"}), "nations/customers/c_mktsegment"), nested_fd.NestedFd("nations", frozenset({"nations/n_nationkey"}), "nations/n_name")}
+    after = span.tree.drop(span.tree.atom("r_name"))
+    now = nested_fd.rewrite_nfds(found, span.tree, after)
+    return _rows(spark, [(f.scope, ",".join(sorted(f.lhs)), f.rhs, f.status) for f in now], "scope string, lhs string, rhs string, status string")
+
+
+MOVED = "c_custkey % 50 = 1"
+
+
+@query(f"""WITH g AS ({GEO_SQL}), n AS (SELECT DISTINCT n_nationkey, n_name, r_name, r_regionkey FROM g), m AS (SELECT c_custkey, (n_nationkey + 1) % 25 AS k FROM g WHERE {MOVED}),
+ t AS (SELECT n_name AS v FROM m JOIN n ON k = n_nationkey UNION ALL SELECT r_name FROM m JOIN n ON k = n_nationkey UNION ALL SELECT r_regionkey::VARCHAR FROM m JOIN n ON k = n_nationkey)
+ SELECT count(*) AS cells, coalesce(sum(length(v)), 0)::BIGINT AS keys_without, count(*) AS keys_with, count(*) AS completed FROM t""")
+def guidance_move_entry(spark, d):
+    """An entry moves to another's cells: only the new nation's key is typed, what it determines is suggested. Guidance off: all of it is typed."""
+    base = W.geo(spark, d)
+    known = base.select("n_nationkey", "n_name", "r_name", F.col("r_regionkey").cast("string").alias("r_regionkey")).distinct()
+    moved = base.where(MOVED).withColumn("n_nationkey", (F.col("n_nationkey") + 1) % 25)
+    blank = moved.withColumns({c: F.lit(None).cast(base.schema[c].dataType) for c in ("n_name", "r_name", "r_regionkey")})
+    got = guide.suggest(base, blank, RULES, "c_custkey")
+    typed = moved.select("c_custkey", "n_nationkey").join(known, "n_nationkey").select(F.col("c_custkey").cast("string").alias("row_id"), F.expr("stack(3, 'n_name', n_name, 'r_name', r_name, 'r_regionkey', r_regionkey) AS (attr, typed)"))
+    return guide.effort(typed.join(got, ["row_id", "attr"], "left").select("typed", F.col("value").alias("suggested")))
+
+
+@query(f"SELECT day, attr, count(*) AS edits FROM (SELECT date_trunc('day', ts)::TIMESTAMP - INTERVAL (k) DAY AS day, attr FROM ({EDITS_SQL}), range(2) t(k)) GROUP BY ALL")
+def edit_sliding_windows(spark, d):
+    """Edits in windows of two days that begin every day."""
+    return edits.windows(edits.as_edits(table(spark, d, "events")), "2 days", slide="1 day").withColumn("day", F.col("day").cast("timestamp_ntz"))
+
+
+@query(f"SELECT row_id, attr, arg_max(new_value, (ts, edit_id)) AS new_value FROM ({EDITS_SQL}) GROUP BY ALL")
+def edit_state_after_replay(spark, d):
+    """The cells after batches that come late and again: even ids, odd ids, and the even ones once more."""
+    cells, log = edits.CellTable(spark), edits.as_edits(table(spark, d, "events"))
+    for k, part in enumerate(("edit_id % 2 = 0", "edit_id % 2 = 1", "edit_id % 2 = 0")):
+        cells.apply(log.where(part), k)
+    return cells.state.select("row_id", "attr", "new_value")
+
+
+@query(f"""SELECT row_id, attr, count(*) FILTER (WHERE new_value IS DISTINCT FROM before) AS changes FROM (SELECT *, lag(new_value, 1, '') OVER (PARTITION BY row_id, attr ORDER BY ts, edit_id) AS before FROM ({EDITS_SQL})) GROUP BY ALL""")
+def edit_stream_changes(spark, d):
+    """How often each cell's value changed, by a stateful operator over the stream of edits."""
+    stream = edits.as_edits(spark.readStream.schema(edits.EVENTS).option("pathGlobFilter", "events.parquet").parquet(f"{d}/"))
+    root = f"{scratch_root(spark)}/stream-{uuid.uuid4().hex}"
+    edits.drain(edits.changes(stream), lambda rows, k: rows.write.mode("append").parquet(f"{root}/out"), f"{root}/checkpoint")
+    return spark.read.parquet(f"{root}/out").groupBy("row_id", "attr").agg(F.max("changes").alias("changes"))

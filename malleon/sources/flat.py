@@ -8,7 +8,9 @@ the tables that are new.
 
 from __future__ import annotations
 
+import atexit
 import json
+import shutil
 import tempfile
 import uuid
 from dataclasses import asdict, dataclass, field, replace
@@ -19,15 +21,23 @@ from pyspark.sql import types as T
 
 from malleon.plans.tree import ROOT, Node, SchemaTree
 
+_local_dir: list[str] = []
 #: The parent id of all root tuples.
 TOP = 0
 STRUCTURE = "node_id int, parent_id int, kind string, name string, ordinal int, dtype string, file string"
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of spark.checkpoint.dir; a temporary folder only where that is unset, as in tests."""
+    """The shared folder of spark.checkpoint.dir. Where that is unset, a temporary one on a single machine, deleted at exit, and an error on a cluster, whose machines share no such folder."""
     shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    return shared.rstrip("/") if shared else f"file://{tempfile.gettempdir()}/malleon-scratch"
+    if shared:
+        return shared.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    if not _local_dir:
+        _local_dir.append(tempfile.mkdtemp(prefix="malleon-scratch-"))
+        atexit.register(shutil.rmtree, _local_dir[0], True)
+    return f"file://{_local_dir[0]}"
 
 
 def written(df: DataFrame, folder: str | None = None) -> tuple[DataFrame, str]:

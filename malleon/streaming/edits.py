@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from malleon.sources.flat import written
 
@@ -24,10 +26,10 @@ def last_writes(edits: DataFrame) -> DataFrame:
     return edits.groupBy("row_id", "attr").agg(F.max_by("new_value", F.struct("ts", "edit_id")).alias("new_value"), F.max(F.struct("ts", "edit_id")).alias("at"), F.count(F.lit(1)).alias("edits"))
 
 
-def windows(edits: DataFrame, width: str = "1 day", *, watermark: str | None = None) -> DataFrame:
-    """Edits in tumbling windows by attribute."""
+def windows(edits: DataFrame, width: str = "1 day", *, slide: str | None = None, watermark: str | None = None) -> DataFrame:
+    """Edits by attribute in tumbling windows, or in sliding ones that begin every `slide`."""
     source = edits.withWatermark("ts", watermark) if watermark else edits
-    return source.groupBy(F.window("ts", width).alias("w"), "attr").agg(F.count(F.lit(1)).alias("edits")).select(F.col("w.start").alias("day"), "attr", "edits")
+    return source.groupBy(F.window("ts", width, slide).alias("w"), "attr").agg(F.count(F.lit(1)).alias("edits")).select(F.col("w.start").alias("day"), "attr", "edits")
 
 
 def sessions(edits: DataFrame, gap: str = "6 hours", *, watermark: str | None = None) -> DataFrame:
@@ -41,6 +43,21 @@ def deduplicated(edits: DataFrame, watermark: str = "1 day") -> DataFrame:
     return edits.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["edit_id"])
 
 
+def changes(edits: DataFrame) -> DataFrame:
+    """row_id, attr, changes: a stateful operator on a stream. For each cell it keeps the last value and how often the value became another one, and gives the number after each batch. Edits of a batch count in order of time and edit_id."""
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        value, n = state.get if state.exists else ("", 0)
+        for new in pd.concat(list(frames)).sort_values(["ts", "edit_id"])["new_value"]:
+            new = None if pd.isna(new) else new
+            n += new != value
+            value = new
+        state.update((value, n))
+        yield pd.DataFrame({"row_id": [key[0]], "attr": [key[1]], "changes": [n]})
+
+    return edits.groupBy("row_id", "attr").applyInPandasWithState(run, "row_id long, attr string, changes long", "value string, changes long", "update", GroupStateTimeout.NoTimeout)
+
+
 def as_of(probes: DataFrame, edits: DataFrame) -> DataFrame:
     """probes (row_id, attr, ts) with new_value, that of the last edit of the cell at or before ts, or null.
 
@@ -76,4 +93,4 @@ class CellTable:
 
 def drain(stream: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str) -> None:
     """Runs a stream over what is there now, each micro-batch through a function."""
-    stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    stream.writeStream.outputMode("update").foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()

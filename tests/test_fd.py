@@ -252,3 +252,69 @@ def test_cost_is_of_the_whole_table(spark, small, tmp_path):
     many = events.crossJoin(spark.range(101)).withColumn("event_id", F.col("event_id") + F.col("id") * 1000).drop("id")
     many.write.parquet(f"{tmp_path}/events.parquet")
     assert QUERIES["cost_rows_accessed"](spark, str(tmp_path)).first()["n_rows"] == 101_000
+
+
+def test_refuting_and_screening_count_fewer_nodes_and_lose_nothing(spark, sf):
+    for df, cols in ((W.fd5(spark, sf), W.FD5), (W.geo(spark, sf), W.GEO), (spark.read.parquet(f"{sf}/lineitem.parquet"), ["l_returnflag", "l_linestatus", "l_discount", "l_tax", "l_linenumber"])):
+        whole = fds.discover_fds(df, cols)
+        for mode in ("refute_then_verify", "screen"):
+            found = fds.discover_fds(df, cols, mode=mode)
+            assert found.fds() == whole.fds() and found.counted <= whole.counted
+            assert all(whole.errors.get(x, e) == e for x, e in found.errors.items())
+    assert fds.discover_fds(W.fd5(spark, sf), W.FD5, mode="refute_then_verify").counted < fds.discover_fds(W.fd5(spark, sf), W.FD5).counted // 2
+
+
+def test_true_dependencies_survive_the_screen(spark):
+    """Equal columns of very many values: approximate counts of both sides differ, and every dependency holds but those on the last column."""
+    df = spark.range(60_000).select(*(F.xxhash64("id", F.lit(0)).alias(f"c{k}") for k in range(4)), (F.col("id") % 59_000).alias("last"))
+    want = fds.discover_fds(df, max_lhs=2).fds()
+    assert len(want) > 12 and fds.discover_fds(df, max_lhs=2, mode="screen").fds() == want
+
+
+@pytest.mark.parametrize("state", ["counts", "errors_only"])
+@pytest.mark.parametrize("small", [0, 3, 1000])
+def test_batches_by_lookup_and_by_join_agree_with_induction(spark, state, small, monkeypatch):
+    monkeypatch.setattr(maintain, "OVERLAY", 12)
+    rng = random.Random(small)
+    rows = {i: [rng.choice([None, 1, 2]), rng.choice("xyz"), rng.choice([True, False])] for i in range(30)}
+    schema = "id long, a int, b string, c boolean"
+    frame = lambda rs: spark.createDataFrame([(i, *v) for i, v in rs.items()], schema)
+    m = maintain.CountStateMaintainer(frame(rows), "id", ["a", "b", "c"], state=state, small_batch=small)
+    for step in range(2):
+        new = {i: [rng.choice([None, 1, 2]), rng.choice("xyz"), rng.choice([True, False])] for i in rng.sample(range(34), 4)}
+        gone = rng.sample(sorted(rows), 1)
+        m.apply(frame(new), spark.createDataFrame([(i,) for i in gone], "id long"))
+        rows = {i: v for i, v in {**rows, **new}.items() if i not in gone}
+        edits = [(i, rng.choice(["a", "b"]), "2", k) for k, i in enumerate(rng.sample(sorted(rows), 2))] + [(999, "a", "1", 9)]
+        m.apply_cells(spark.createDataFrame(edits, "row_id long, attr string, new_value string, seq int"))
+        for i, attr, v, _ in edits[:2]:
+            rows[i] = [2, *rows[i][1:]] if attr == "a" else [rows[i][0], v, rows[i][2]]
+        want = fds.discover_fds(frame(rows), ["a", "b", "c"], keep_errors=True)
+        assert m.rows == len(rows) and {x: e for x, e in m.errors.items() if x} == {x: e for x, e in want.errors.items() if x}, step
+        assert m.lattice().fds() == want.fds()
+        assert {tuple(r) for r in m.table.collect()} == {(i, *v) for i, v in rows.items()}
+
+
+def test_local_dependencies(spark):
+    """subject -> mark holds inside each class and not over all; who -> mark holds nowhere in class 1."""
+    rows = [(1, "ann", "alg", 1), (1, "ben", "alg", 1), (1, "ann", "geo", 2), (2, "cyd", "alg", 3), (2, "ben", "alg", 3), (2, "cyd", "art", 4)]
+    flat = spark.createDataFrame(rows, "class int, who string, subject string, mark int")
+    nested = flat.groupBy("class").agg(F.array_sort(F.collect_list(F.struct("who", "subject", "mark"))).alias("results"))
+    span = SpanTable.of(nested)
+    found = nested_fd.local_nested_fds(span, "results")
+    assert nested_fd.NestedFd("results", frozenset({"results/subject"}), "results/mark") in found
+    whole = {(f.lhs, f.rhs) for f in nested_fd.discover_nested_fds(span, "results", max_lhs=3)}
+    for f in found:
+        g = nested_fd.to_global(f, span.tree)
+        assert any(x <= g.lhs and r == g.rhs for x, r in whole) and nested_fd.to_local(g, "results", span.tree).lhs <= f.lhs
+
+
+def test_p_value(spark):
+    from math import erfc, sqrt
+
+    values = [("a", 1.0), ("a", 2.0), ("a", 2.0), ("b", 2.0), ("b", 5.0), ("b", 7.0), ("b", 9.0)]
+    r = mann_whitney(spark.createDataFrame(values, "tool string, value double")).first()
+    ranks = {1.0: 1.0, 2.0: 3.0, 5.0: 5.0, 7.0: 6.0, 9.0: 7.0}
+    u = sum(ranks[v] for t, v in values if t == "a") - 3 * 4 / 2
+    sd = sqrt(3 * 4 / 12 * (8 - (3**3 - 3) / (7 * 6)))
+    assert r.u == u and abs(r.z - (u - 6) / sd) < 1e-9 and abs(r.p - erfc(abs(r.z) / sqrt(2))) < 1e-12
