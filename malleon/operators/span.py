@@ -128,21 +128,22 @@ class SpanTable:
             for r in chain[1:]:
                 out = out.move_in(out.tree.path(p), out.tree.path(r), empties=empties, merge=merge)
             return SpanTable(FlatStore(out.store.spark, out.tree, out.store.tables, out.store.files, self.store, out.report))
-        store, lost = self.store, 0
-        reach, _ = written(_reach(store, chain))
+        store = self.store
+        # One step down the link is the way itself; a longer way is composed once, as it is read several times.
+        way = lambda s: _reach(s, chain) if len(chain) == 2 else written(_reach(s, chain))[0]
+        reach = way(store)
         bare = store.tables[source].select(F.col("cid").alias("id")).join(reach.select(F.col("src").alias("id")), "id", "left_anti")
-        lost = bare.count()
-        if lost and empties == "lemma":
+        if empties == "lemma":
             store = _deleted(store, source, bare)
-        elif lost and empties == "preserve":
+        elif empties == "preserve":
             store = _padded(store, chain)
-            reach, _ = written(_reach(store, chain))
+            reach = way(store)
         value = reach.join(store.tables[p].withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id"), "val")
         log: list = []
         now = store.evolve(tree.move(p, t), {p: value})
         if merge != "skip":
             now = merge_level(now, source, frozenset({t}), None, log)
-        return self._done(now, "move_in", log, lost=0 if empties == "preserve" else lost)
+        return self._done(now, "move_in", log, lost_tuples=0 if empties == "preserve" else bare)
 
     def move_out(self, attr: str, target: str = "", *, empties: str = "definition") -> SpanTable:
         """Moves an atom (by path) up to an ancestor relation: every tuple on the way splits by the values below it.
@@ -194,7 +195,7 @@ class SpanTable:
         if last:
             after = after.drop(source)
             changed[source] = None
-        return self._done(store.evolve(after, changed), "move_out", [], split=made, lost=lost)
+        return self._done(store.evolve(after, changed), "move_out", [], split=made, lost_tuples=lost)
 
     def wrap(self, attr: str, name: str) -> SpanTable:
         """An atom (by path) becomes a new relation of its values at its own level. The new relation takes over the ids, so the atom's table stays."""
@@ -283,7 +284,7 @@ class SpanTable:
             keys = self.store.level(up, [number[a] for a in parent]).withColumnRenamed("_pid", "_up").withColumnRenamed("_id", "_pid")
             on = reduce(Column.__and__, (rows[c].eqNullSafe(keys[f"a{number[a]}"]) for a, c in parent.items()))
             placed = rows.join(keys, on).select("_pid", *(rows[n.name] for n in atoms))
-            lost = rows.join(keys, on, "left_anti").count()
+            lost = rows.join(keys, on, "left_anti")
         values = placed.select("_pid", *(F.col(n.name).cast(n.dtype).alias(f"a{n.number}") for n in atoms)).distinct()
         there = self.store.level(at)
         new = values.join(there, reduce(Column.__and__, (values[c].eqNullSafe(there[c]) for c in values.columns)), "left_anti")
@@ -292,7 +293,7 @@ class SpanTable:
         changed = {at: self.store.tables[at].unionByName(fixed.select(F.col("_pid").alias("pid"), F.col("_id").alias("cid")))}
         for n in atoms:
             changed[n.number] = self.store.tables[n.number].unionByName(fixed.select(F.col("_id").alias("id"), F.col(f"a{n.number}").alias("val")))
-        return self._done(self.store.evolve(tables=changed), "insert", [], lost=lost)
+        return self._done(self.store.evolve(tables=changed), "insert", [], lost_tuples=lost)
 
     def _chosen(self, at: int, predicate: Column) -> DataFrame:
         """Ids of tuples of a level by a condition on its atoms' names."""
@@ -304,7 +305,7 @@ class SpanTable:
         """Deletes tuples of a level and all below them. Parents that are left without any stay."""
         at = self.tree.relation(path)
         chosen, _ = written(self._chosen(at, predicate))
-        return self._done(_deleted(self.store, at, chosen), "delete", [], lost=chosen.count())
+        return self._done(_deleted(self.store, at, chosen), "delete", [], lost_tuples=chosen)
 
     def update(self, path: str, predicate: Column, values: dict[str, Column]) -> SpanTable:
         """Sets atoms of the chosen tuples of a level (expressions may name the level's atoms), then merges tuples that became equal."""

@@ -319,37 +319,47 @@ PAIRS = """SELECT DISTINCT a.l_partkey AS gid1, b.l_partkey AS gid2 FROM lineite
 
 @query(f"SELECT gid1 || '-' || gid2 AS pair_id, gid1, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
 def move_brand_flat(spark, d):
-    span = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip")  # the part key stays: parents cannot merge
+    span = SpanTable(W.stored_pairs(spark, d)).move_in("p_brand", "pairs", merge="skip")  # the part key stays: parents cannot merge
     return span.store.flat("pairs/pair_id", "pairs/gid1", "pairs/p_brand")
 
 
 @query(f"SELECT DISTINCT p_partkey, p_brand FROM part JOIN ({PAIRS}) ON gid1 = p_partkey")
 def move_brand_back(spark, d):
-    span = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip").move_out("pairs/p_brand")
+    span = SpanTable(W.stored_pairs(spark, d)).move_in("p_brand", "pairs", merge="skip").move_out("pairs/p_brand")
     return span.store.flat("p_partkey", "p_brand")
 
 
 @query(f"SELECT gid1 || '-' || gid2 AS pair_id, gid1, p_brand FROM ({PAIRS}) JOIN part ON p_partkey = gid1")
 def move_brand_wide(spark, d):
-    wide = WideStore(table(spark, d, "part").select("p_partkey", "p_name", "p_type", "p_size", "p_brand"), W.part_pairs(spark, d), "p_partkey", "gid1")
-    return wide.transport("p_brand").child.select("pair_id", "gid1", "p_brand")
+    return W.stored_wide(spark, d).transport("p_brand").child.select("pair_id", "gid1", "p_brand")
 
 
 SHOWN = ["p_partkey", "p_name", "p_type", "p_size", "p_brand"]
 
 
+def partners(store: FlatStore, k: int) -> DataFrame:
+    """The first k attributes of the parts that are paired with a part named like gear, from the vertical store: only the tables of these atoms, the name and both keys are read, one join for each."""
+    g1, g2 = (store.tables[store.tree.atom(f"pairs/{g}")].select("id", F.col("val").alias(g)) for g in ("gid1", "gid2"))
+    both = g1.join(g2, "id")
+    name = store.tables[store.tree.atom("p_name")].where(F.col("val").like("%gear%")).select(F.col("id").alias("hit"))
+    ways = both.select(F.col("gid1").alias("hit"), F.col("gid2").alias("id")).unionByName(both.select(F.col("gid2").alias("hit"), F.col("gid1").alias("id")))
+    found = ways.join(name, "hit", "left_semi")
+    for a in SHOWN[:k]:
+        found = found.join(store.tables[store.tree.atom(a)].select("id", F.col("val").alias(a)), "id")
+    return found.select(*SHOWN[:k])
+
+
+def partners_wide(wide: WideStore, k: int) -> DataFrame:
+    """The same from the wide store: whatever k, one join with the table of parts."""
+    pairs = wide.child.select("gid1", "gid2")
+    ways = pairs.select(F.col("gid1").alias("hit"), F.col("gid2").alias("p_partkey")).unionByName(pairs.select(F.col("gid2").alias("hit"), F.col("gid1").alias("p_partkey")))
+    hits = wide.parent.where(F.col("p_name").like("%gear%")).select(F.col("p_partkey").alias("hit"))
+    return ways.join(hits, "hit").join(wide.parent, "p_partkey").select(*SHOWN[:k])
+
+
 def _display(k: int):
     def run(spark, d):
-        store = W.pair_store(spark, d)
-        pairs = store.tree.relation("pairs")
-        g1, g2 = (store.tables[store.tree.atom(f"pairs/{g}")].select("id", F.col("val").alias(g)) for g in ("gid1", "gid2"))
-        both = store.tables[pairs].select(F.col("cid").alias("id")).join(g1, "id").join(g2, "id")
-        name = store.tables[store.tree.atom("p_name")].where(F.col("val").like("%gear%")).select(F.col("id").alias("hit"))
-        ways = both.select(F.col("gid1").alias("hit"), F.col("gid2").alias("id")).unionByName(both.select(F.col("gid2").alias("hit"), F.col("gid1").alias("id")))
-        found = ways.join(name, "hit", "left_semi")
-        for a in SHOWN[:k]:
-            found = found.join(store.tables[store.tree.atom(a)].select("id", F.col("val").alias(a)), "id")
-        return found.select(*SHOWN[:k])
+        return partners(W.stored_pairs(spark, d), k)
 
     run.__name__ = f"display_pairs_k{k}"
     query(f"""SELECT {', '.join('q.' + a for a in SHOWN[:k])} FROM (SELECT gid1 AS hit, gid2 AS other FROM ({PAIRS}) UNION ALL SELECT gid2, gid1 FROM ({PAIRS})) w
@@ -363,10 +373,7 @@ for _k in range(1, 6):
 @query(f"""SELECT q.p_partkey, q.p_name, q.p_type, q.p_size FROM (SELECT gid1 AS hit, gid2 AS other FROM ({PAIRS}) UNION ALL SELECT gid2, gid1 FROM ({PAIRS})) w
  JOIN part p ON p.p_partkey = w.hit JOIN part q ON q.p_partkey = w.other WHERE p.p_name LIKE '%gear%'""")
 def display_wide(spark, d):
-    part, pairs = table(spark, d, "part").select(*SHOWN), W.part_pairs(spark, d)
-    ways = pairs.select(F.col("gid1").alias("hit"), F.col("gid2").alias("p_partkey")).unionByName(pairs.select(F.col("gid2").alias("hit"), F.col("gid1").alias("p_partkey")))
-    hits = part.where(F.col("p_name").like("%gear%")).select(F.col("p_partkey").alias("hit"))
-    return ways.join(hits, "hit").join(part, "p_partkey").select("p_partkey", "p_name", "p_type", "p_size")
+    return partners_wide(W.stored_wide(spark, d), 4)
 
 
 @query("SELECT c_custkey, c_mktsegment FROM customer WHERE c_mktsegment LIKE 'B%' ORDER BY c_custkey LIMIT 20 OFFSET 5")
@@ -664,7 +671,7 @@ def move_brand_designer_script(spark, d):
 def steps_by_tool(spark, d):
     """Steps that each tool took to move the brand to the pairs, and rows it wrote; all three are executed."""
     part, pairs = table(spark, d, "part").select("p_partkey", "p_name", "p_brand"), W.part_pairs(spark, d).select("pair_id", "gid1", "gid2")
-    moved = SpanTable(W.pair_store(spark, d)).move_in("p_brand", "pairs", merge="skip")
+    moved = SpanTable(W.stored_pairs(spark, d)).move_in("p_brand", "pairs", merge="skip")
     values = moved.store.tables[moved.tree.atom("pairs/p_brand")]
     book = part.join(pairs.groupBy(F.col("gid1").alias("p_partkey")).agg(F.array_sort(F.collect_list(F.struct("pair_id", "gid2"))).alias("pairs")), "p_partkey")
     by_hand, steps = baselines.move_in_by_hand(book, "p_brand", "pairs")

@@ -14,6 +14,7 @@ import shutil
 import tempfile
 import uuid
 from dataclasses import asdict, dataclass, field, replace
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -54,10 +55,15 @@ class OpReport:
     op: str
     merged: int = 0
     split: int = 0
-    lost: int = 0
+    #: A number, or the tuples themselves, which are counted when somebody asks.
+    lost_tuples: int | DataFrame = 0
     tables: int = 0
     levels: tuple = ()
 
+    @cached_property
+    def lost(self) -> int:
+        return self.lost_tuples if isinstance(self.lost_tuples, int) else self.lost_tuples.count()
+
 
 @dataclass(frozen=True)
 class FlatStore:

@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from malleon.sources.flat import FlatStore
+from malleon.sources.flat import FlatStore, written
 from malleon.sources.readers import table
+from malleon.sources.wide import WideStore
 from malleon.plans.tree import SchemaTree
 
 FD5 = ["c1", "c2", "c3", "c4", "c5"]
@@ -79,6 +80,27 @@ def pair_store(spark: SparkSession, d: str) -> FlatStore:
     return FlatStore.from_keys(PAIR_TREE, {"": (p, "p_partkey", None), "pairs": (pairs, "_key", "gid1")})
 
 
+_stored: dict[tuple[str, str, str], object] = {}
+
+
+def _once(spark: SparkSession, d: str, kind: str, make):
+    key = (spark.sparkContext.applicationId, d, kind)
+    if key not in _stored:
+        _stored[key] = make()
+    return _stored[key]
+
+
+def stored_pairs(spark: SparkSession, d: str) -> FlatStore:
+    """The pair store on disk, a file set for each atom and each link; written once for an application and a folder."""
+    return _once(spark, d, "vertical", lambda: pair_store(spark, d).materialised())
+
+
+def stored_wide(spark: SparkSession, d: str) -> WideStore:
+    """The same in full width: a table of parts and one of pairs, written once."""
+    part = table(spark, d, "part").select("p_partkey", "p_name", "p_type", "p_size", "p_brand")
+    return _once(spark, d, "wide", lambda: WideStore(written(part)[0], written(part_pairs(spark, d))[0], "p_partkey", "gid1"))
+
+
 def conversations(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "conversations")
 
