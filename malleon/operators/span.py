@@ -166,7 +166,18 @@ class SpanTable:
         for upper, lower in zip(reversed(chain[:-1]), reversed(chain[1:]), strict=True):
             below = store.tables[lower].join(need[lower].withColumnRenamed("id", "cid"), "cid").select(F.col("pid").alias("id"), "val").distinct()
             own = store.tables[upper].select(F.col("cid").alias("id"))
-            need[upper] = own.join(below, "id", how).select("id", "val")
+            need[upper], _ = written(own.join(below, "id", how).select("id", "val"))
+        after = tree.move(p, top)
+        after = after.drop(source) if last else after
+        bare = self._bare(need, chain)
+        if bare is not None:
+            # No tuple on the way has two values, so none splits: the moved values get new ids, and tuples without any go.
+            total = 0
+            for r, n in bare.items():
+                total += n
+                if n:
+                    store = _deleted(store, r, store.tables[r].select(F.col("cid").alias("id")).join(need[r].select("id"), "id", "left_anti"))
+            return self._done(store.evolve(after, {p: need[top]} | ({source: None} if last else {})), "move_out", [], lost_tuples=total)
         split, lost, made = {}, 0, 0
         for r in chain[:-1]:
             first = need[r].groupBy("id").agg(F.min(F.struct("val")).alias("first"), F.count(F.lit(1)).alias("n"))
@@ -191,12 +202,20 @@ class SpanTable:
             changed[lower] = met.select(F.col("to").alias("pid"), F.col("from").alias("cid"))
         changed[top] = store.tables[top].join(split[top].select(F.col("old").alias("cid"), "new"), "cid").select("pid", F.col("new").alias("cid"))
         changed[p] = split[top].select(F.col("new").alias("id"), "val")
-        after = tree.move(p, top)
         if last:
-            after = after.drop(source)
             changed[source] = None
         return self._done(store.evolve(after, changed), "move_out", [], split=made, lost_tuples=lost)
 
+    def _bare(self, need: dict[int, DataFrame], chain: list[int]) -> dict[int, int] | None:
+        """For each of the chain's relations but the last, how many tuples have no row in need; None if any has several."""
+        out = {}
+        for r in chain[:-1]:
+            seen = need[r].agg(F.count(F.lit(1)).alias("n"), F.count_distinct("id").alias("ids")).first()
+            if seen["n"] != seen["ids"]:
+                return None
+            out[r] = self.store.tables[r].count() - seen["ids"]
+        return out
+
     def wrap(self, attr: str, name: str) -> SpanTable:
         """An atom (by path) becomes a new relation of its values at its own level. The new relation takes over the ids, so the atom's table stays."""
         tree, p = self.tree, self.tree.atom(attr)
