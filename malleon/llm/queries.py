@@ -98,11 +98,13 @@ FROM judged GROUP BY doc_id""",
   SELECT a.doc_id, count(*) AS n, string_agg(a.word, ' ' ORDER BY a.i) AS body
   FROM (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS i FROM words) a ANTI JOIN gone g ON a.doc_id = g.doc_id AND a.i = g.i GROUP BY a.doc_id
 ) SELECT doc_id, len(w)::BIGINT AS n_words, (len(w) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(body, '')) AS kept_sha256 FROM words LEFT JOIN kept USING (doc_id)""",
-    "op9_exact_top_k": f"""WITH parts AS (
-  SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+    "op9_exact_top_k": f"""WITH every AS (
+  SELECT vec_id, embedding, row_number() OVER () AS r FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
+), parts AS (
+  SELECT r, vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM every
 ), fine AS (
-  SELECT vec_id, i, floor({topk.SCALE} * x::DOUBLE)::BIGINT AS v FROM parts WHERE vec_id NOT IN (SELECT vec_id FROM parts WHERE x IS NULL OR NOT isfinite(x))
+  SELECT r, vec_id, i, floor({topk.SCALE} * x::DOUBLE)::BIGINT AS v FROM parts WHERE r NOT IN (SELECT r FROM parts WHERE x IS NULL OR NOT isfinite(x))
 ), scored AS (
-  SELECT q.vec_id AS query_id, c.vec_id, sum(q.v * c.v)::BIGINT AS score FROM fine q JOIN fine c ON q.i = c.i AND q.vec_id <> c.vec_id WHERE q.vec_id % {topk.QUERY_STEP} = 0 GROUP BY q.vec_id, c.vec_id
-) SELECT query_id, rank, vec_id, score FROM (SELECT *, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank FROM scored) WHERE rank <= {topk.K}""",
+  SELECT q.r, q.vec_id AS query_id, c.vec_id, sum(q.v * c.v)::BIGINT AS score FROM fine q JOIN fine c ON q.i = c.i AND q.r <> c.r WHERE q.vec_id % {topk.QUERY_STEP} = 0 GROUP BY q.r, q.vec_id, c.r, c.vec_id
+) SELECT query_id, rank, vec_id, score FROM (SELECT *, (row_number() OVER (PARTITION BY r ORDER BY score DESC, vec_id))::INT AS rank FROM scored) WHERE rank <= {topk.K}""",
 }

@@ -94,19 +94,39 @@ def test_odd_rows_and_missing_labels(spark, odd):
 
 def plain_top_k(rows, k, step):
     out = []
-    fine = [(i, [int(np.floor(1024 * float(c))) for c in v]) for i, v in rows if i is not None and v is not None and all(c is not None and np.isfinite(c) for c in v)]
-    for i, q in fine:
+    fine = [(n, i, [int(np.floor(1024 * float(c))) for c in v]) for n, (i, v) in enumerate(rows) if i is not None and v is not None and all(c is not None and np.isfinite(c) for c in v)]
+    for m, i, q in fine:
         if i % step == 0:
-            scores = sorted((-sum(a * b for a, b in zip(q, v, strict=False)), j) for j, v in fine if j != i)
+            scores = sorted((-sum(a * b for a, b in zip(q, v, strict=False)), j) for n, j, v in fine if n != m)
             out += [(i, r + 1, j, -s) for r, (s, j) in enumerate(scores[:k])]
     return sorted(out)
 
 
-@pytest.mark.parametrize(("pivots", "cell"), [(32, 4096), (5, 16)])
-def test_top_k(spark, small, pivots, cell):
+@pytest.mark.parametrize(("pivots", "cell", "growth", "queries_a_cell"), [(32, 4096, 8, 65_536), (5, 16, 2, 3)])
+def test_top_k(spark, small, pivots, cell, growth, queries_a_cell):
     df = spark.read.parquet(f"{small}/embeddings.parquet")
     want = plain_top_k([(r.vec_id, r.embedding) for r in df.collect()], 10, 100)
-    assert sorted(map(tuple, topk.top_k(df, pivots=pivots, cell=cell).collect())) == want
+    assert sorted(map(tuple, topk.top_k(df, pivots=pivots, cell=cell, growth=growth, queries_a_cell=queries_a_cell).collect())) == want
+
+
+def test_top_k_rules_out_far_rings(spark):
+    """Vectors in tight clusters: the bounds leave most of them unvisited."""
+    rng = np.random.default_rng(8)
+    at = rng.normal(size=(20, 3)) * 5
+    rows = [(i, (at[i % 20] + rng.normal(size=3) * 0.01).tolist()) for i in range(2_000)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    scored = spark.sparkContext.accumulator(0)
+    got = topk.top_k(df, k=5, cell=40, pivots=20, growth=2, scored=scored)
+    assert sorted(map(tuple, got.collect())) == plain_top_k(rows, 5, 100)
+    assert 0 < scored.value < 0.2 * 20 * 2_000
+
+
+def test_top_k_repeated_rows(spark):
+    """Rows that repeat an id, or an id and its vector, are each a candidate of all the others, and a query if the id is one."""
+    rows = [(100, [1.0, 0.5])] * 4 + [(100, [0.5, 1.0])] * 2 + [(7, [1.0, 1.0])] * 3 + [(200, [0.0, 0.0])] + [(i, [0.01 * i, 0.3]) for i in range(10, 60)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(5)
+    for k in (2, 5, 80):
+        assert sorted(map(tuple, topk.top_k(df, k=k, cell=6, pivots=3).collect())) == plain_top_k(rows, k, 100)
 
 
 def test_top_k_odd_vectors(spark):
