@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from malleon.llm import topk, toxicity
+from tests.llm.conftest import odd_texts
 
 INSULTS = ["idiot", "moron", "loser", "scum", "clown", "trash"]
 
@@ -154,3 +155,32 @@ def test_pipeline(spark, small):
     out = corpus_pipeline.run(spark, small)
     assert out.select("doc_id").distinct().count() == docs.count()
     assert out.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 1024").isEmpty()
+
+
+def test_pipeline_stages_on_odd_rows(spark, odd, small):
+    """Nulls, empty and long texts, ties, repeated rows and clashing columns pass all stages; each keeps the columns and only rows that it had."""
+    import corpus_pipeline
+
+    docs, many = odd, odd.count()
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        after = stage(spark, docs, small)
+        assert after.columns == odd.columns, name
+        rows = after.collect()
+        assert len(rows) <= many, name
+        assert {r.doc_id for r in rows} <= {i for i, _ in odd_texts()}, name
+        docs, many = spark.createDataFrame(rows, odd.schema), len(rows)
+    packed = corpus_pipeline.STAGES[-1][1](spark, docs, small).collect()
+    assert {r.doc_id for r in packed} == {r.doc_id for r in docs.collect()}
+    # Lines that three texts share stay in one at most.
+    left = {r.doc_id: r.text for r in docs.collect()}
+    assert sum("line 5 of a shared passage" in (t or "") for t in left.values()) <= 1
+
+
+def test_pipeline_stages_on_empty_tables(spark, odd, small):
+    import corpus_pipeline
+
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, odd.limit(0), small).isEmpty(), name
+    none = spark.createDataFrame([], odd.schema)
+    assert toxicity.training_rows(none, spark.createDataFrame([], "doc_id long, toxic int")) == []
+    assert toxicity.classify(none, toxicity.fit([], [])).isEmpty()
