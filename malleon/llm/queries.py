@@ -15,44 +15,54 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_multiset_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of every document and of its edited text, and how alike they are. Null text: empty; null ids follow the others; repeated rows each get a row."""
     return fingerprints.edited_fingerprints(_table(spark, sf_dir, "documents"))
 
 
 def op2_bounded_load_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's place in shards 0 to 7 by the law `rows`: counts at most one apart. Null text: size 1; repeated rows each get a slot."""
     placed = sharding.shard(_table(spark, sf_dir, "documents"), spread=("source", "lang", "n_chars"))
     return placed.selectExpr("doc_id", "size", "text_crc32", "'rows' AS law", "shard", "slot", "CAST(NULL AS INT) AS grown_shard")
 
 
 def op3_simhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and component of every document; links are fingerprints at 2 or fewer differing bits. Null or empty text: fingerprint zero."""
     return near_dup.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of every document as the tokenizer library counts them. Null or empty text: none."""
     return token_counts.count_tokens(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Score of every document by the classifier that the labels not held out teach. Null text: empty; every row gets a score."""
     docs = _table(spark, sf_dir, "documents")
     return toxicity.classify(docs, toxicity.train(docs, _table(spark, sf_dir, "labels")))
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What of every document's lines is left when repeated chunks are gone from all documents but one. Null text: empty."""
     return line_dedup.dedup(_table(spark, sf_dir, "documents"))
 
 
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every piece's sequence and place in it. Null or empty text: its end token alone."""
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
 def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of every document, how many lie in repeated windows, and the hash of the rest. Null text: no words."""
     return substring_dedup.dedup(_table(spark, sf_dir, "documents"))
 
 
 def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 10 best of every query against all other rows. Null or non-finite vectors take no part; rows that repeat an id are rows of their own."""
     return topk.top_k(_table(spark, sf_dir, "embeddings"))
 
 
 def op10_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token ids of every document and the bytes they decode to, as hashes. Null text: empty."""
     return bpe.encode(_table(spark, sf_dir, "documents"), _tokenizer_assets.path(RANKS))
 
 
