@@ -42,7 +42,7 @@ def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What of every document's lines is left when repeated chunks are gone from all documents but one. Null text: empty."""
+    """What of every document's lines is left when repeated chunks are gone from all documents but one. Null text: one empty line."""
     return line_dedup.dedup(_table(spark, sf_dir, "documents"))
 
 
