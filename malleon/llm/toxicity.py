@@ -32,7 +32,7 @@ from malleon.llm.runtime import ship, text_of, tidy
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
-#: Bytes of a training text at most, so that what the driver gathers is bounded in bytes too; longer labelled texts teach nothing.
+#: Bytes of a training text at most, so that what the fitting task gathers is bounded in bytes too; longer labelled texts teach nothing.
 TRAIN_BYTES = 1 << 15
 #: Words whose margins a worker process keeps.
 WORDS_KEPT = 500_000
@@ -174,11 +174,14 @@ def _text_units(text: str) -> set[str]:
 def _svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 30) -> np.ndarray:
     """Linear support vector machine with squared hinge loss, by Newton steps; the last weight is the bias."""
     x = np.concatenate([x, np.ones((len(x), 1), x.dtype)], axis=1).astype(np.float64)
+    root = np.sqrt(cost)
+    x *= root[:, None]
+    y = y * root
     w = np.zeros(x.shape[1])
     for _ in range(rounds):
-        inside = y * (x @ w) < 1
-        xs, cs = x[inside], cost[inside]
-        fresh = np.linalg.solve(np.eye(len(w)) * 1.0 + (xs * cs[:, None]).T @ xs, (xs * cs[:, None]).T @ y[inside])
+        inside = y * (x @ w) < cost
+        xs = x[inside]
+        fresh = np.linalg.solve(np.eye(len(w)) + xs.T @ xs, xs.T @ y[inside])
         if np.abs(fresh - w).max() < 1e-6:
             break
         w = fresh
@@ -267,7 +270,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
     return Model(model.weights, model.bias, knots, levels)
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> list:
+def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> DataFrame:
     """(text, toxic) of at most so many labelled rows of each class, none of them held out, in order of a hash of the id.
 
     Ids are chosen first, so that only chosen texts move; of texts, only those of at
@@ -283,7 +286,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     chosen = part(1, toxic).unionByName(part(0, other)).collect()  # at most toxic + other rows
     table = docs.sparkSession.createDataFrame(chosen, known.schema)
     rows = short.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(F.broadcast(table), "key")
-    return rows.orderBy(F.xxhash64("key"), "key", "text").limit(2 * (toxic + other)).select("text", "toxic").collect()
+    return rows.orderBy(F.xxhash64("key"), "key", "text").limit(2 * (toxic + other)).select("text", "toxic")
 
 
 def held_out(ident: Column) -> Column:
@@ -291,10 +294,19 @@ def held_out(ident: Column) -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
-    """Fits the model on the bounded sample of training_rows."""
-    rows = training_rows(docs, labels, id_col, text_col)
-    rows.sort(key=lambda r: (r.toxic, r.text))
-    return fit([r.text for r in rows], [r.toxic for r in rows])
+    """Fits the model on the bounded sample of training_rows, in one task: only what was learnt comes to the driver."""
+    ship(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = sorted((toxic, text) for b in batches for text, toxic in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
+        model = fit([t for _, t in rows], [y for y, _ in rows])
+        yield pa.RecordBatch.from_pylist([{"weights": model.weights.tobytes(), "bias": model.bias, "knots": model.knots.tolist(), "levels": model.levels.tolist()}])
+
+    learnt = training_rows(docs, labels, id_col, text_col).repartition(1).mapInArrow(tidy(run), "weights binary, bias double, knots array<double>, levels array<double>").collect()
+    if not learnt:  # no rows, no task
+        return fit([], [])
+    [row] = learnt
+    return Model(np.frombuffer(row.weights, np.float32), row.bias, np.array(row.knots), np.array(row.levels))
 
 
 def _scored(model: Model, spark) -> callable:
