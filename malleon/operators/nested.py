@@ -35,8 +35,9 @@ def _members(df: DataFrame, relation: str) -> list[str]:
 
 
 def as_set(tuples: Column) -> Column:
-    """Canonical form of a relation: sorted, each tuple once."""
-    return F.array_sort(F.array_distinct(tuples))
+    """Canonical form of a relation: sorted, each tuple once. Equal tuples are neighbours once sorted; array_distinct compares all pairs of structs."""
+    once = lambda s: F.filter(s, lambda x, i: (i == 0) | ~x.eqNullSafe(F.get(s, i - 1)))
+    return F.transform(F.array(F.array_sort(tuples)), once)[0]  # the sorted array as a lambda's variable, so that it is sorted once and not for each tuple
 
 
 def _member(tuples: Column, name: str) -> Column:

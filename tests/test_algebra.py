@@ -1,6 +1,7 @@
 """Lemmas, theorems, worked shapes and invariants of the algebra; nested reference, vertical store and composed nest/unnest are three independent ways."""
 
 import random
+import threading
 
 import pytest
 from pyspark.sql import functions as F
@@ -206,3 +207,19 @@ def test_bucketed_tables_join_without_a_shuffle(spark):
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
     assert "Exchange hashpartitioning" not in plan and level.count() == 500
+
+
+def test_relations_are_sets_without_comparing_all_pairs(spark):
+    nan, none = float("nan"), None
+    rows = spark.createDataFrame([([(2, nan, ["b"]), (1, none, ["a"]), (2, nan, ["b"]), none, (none, 0.0, []), (none, -0.0, []), (1, none, ["a"]), none, (1, none, none)],), ([],), (none,)], "r array<struct<a: int, b: double, c: array<string>>>")
+    sets = rows.select(F.to_json(F.struct(nested.as_set(F.col("r")).alias("r")), {"ignoreNullFields": "false"}).alias("j"), F.to_json(F.struct(F.array_sort(F.array_distinct("r")).alias("r")), {"ignoreNullFields": "false"}).alias("k")).collect()
+    assert all(r["j"] == r["k"] for r in sets)
+    assert rows.select(F.size(nested.as_set(F.col("r"))).alias("n")).first()["n"] == 5
+    n = 200_000
+    many = spark.range(1).select(F.transform(F.sequence(F.lit(1), F.lit(n)), lambda x: F.struct((x * 7 % n).alias("a"), (x % 3).alias("b"))).alias("r"))
+    limit = threading.Timer(60, lambda: spark.sparkContext.cancelAllJobs())
+    limit.start()
+    try:
+        assert many.select(F.size(nested.as_set(F.concat("r", "r"))).alias("n")).first()["n"] == n
+    finally:
+        limit.cancel()
