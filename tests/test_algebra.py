@@ -223,3 +223,13 @@ def test_relations_are_sets_without_comparing_all_pairs(spark):
         assert many.select(F.size(nested.as_set(F.concat("r", "r"))).alias("n")).first()["n"] == n
     finally:
         limit.cancel()
+
+
+def test_structure_table_counts_what_the_given_tables_hold(spark, small):
+    from malleon.queries import QUERIES
+
+    df = spark.createDataFrame([("u", 1, [(1, "s"), (2, None)], []), ("v", None, [], [(5,)])], SHAPE)
+    store = FlatStore.decompose(df)
+    held = {store.tree.path(r["node_id"]): r["entries"] for r in store.entries().collect()}
+    assert held == {"": 2, "p": 2, "a": 1, "q": 2, "q/b": 2, "q/c": 1, "x": 1, "x/e": 1}
+    assert QUERIES["structure_table"](spark, small).inputFiles()
