@@ -270,7 +270,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
     return Model(model.weights, model.bias, knots, levels)
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> DataFrame:
+def training_table(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> DataFrame:
     """(text, toxic) of at most so many labelled rows of each class, none of them held out, in order of a hash of the id.
 
     Ids are chosen first, so that only chosen texts move; of texts, only those of at
@@ -289,12 +289,17 @@ def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     return rows.orderBy(F.xxhash64("key"), "key", "text").limit(2 * (toxic + other)).select("text", "toxic")
 
 
+def training_rows(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", toxic: int = TRAIN_TOXIC, other: int = TRAIN_OTHER) -> list:
+    """The rows of training_table, gathered by the driver; train does without."""
+    return training_table(docs, labels, id_col, text_col, toxic, other).collect()
+
+
 def held_out(ident: Column) -> Column:
     return F.crc32(F.encode(ident.cast("string"), "UTF-8")) % 3 == 1
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
-    """Fits the model on the bounded sample of training_rows, in one task: only what was learnt comes to the driver."""
+    """Fits the model on the bounded sample of training_table, in one task: only what was learnt comes to the driver."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,7 +307,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         model = fit([t for _, t in rows], [y for y, _ in rows])
         yield pa.RecordBatch.from_pylist([{"weights": model.weights.tobytes(), "bias": model.bias, "knots": model.knots.tolist(), "levels": model.levels.tolist()}])
 
-    learnt = training_rows(docs, labels, id_col, text_col).repartition(1).mapInArrow(tidy(run), "weights binary, bias double, knots array<double>, levels array<double>").collect()
+    learnt = training_table(docs, labels, id_col, text_col).repartition(1).mapInArrow(tidy(run), "weights binary, bias double, knots array<double>, levels array<double>").collect()
     if not learnt:  # no rows, no task
         return fit([], [])
     [row] = learnt
