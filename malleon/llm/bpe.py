@@ -26,8 +26,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from malleon.llm.pieces import PATTERN, RankTokenizer, once
-from malleon.llm.runtime import ship, text_of, tidy
+from malleon.llm.pieces import PATTERN, RankTokenizer
+from malleon.llm.runtime import once, ship, text_of, tidy
 
 #: Chunks within a worker, and blocks of very long texts, which go to several.
 CHUNK_CHARS, OVERLAP_CHARS = 2_048, 128
@@ -92,7 +92,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             names = ["id", "n_tokens", "ids_sha256", "decoded_sha256"]
             yield pa.RecordBatch.from_arrays(arrays + [pa.array(every, pa.list_(pa.int32()))] * keep_ids, names + ["ids"] * keep_ids)
 
-    short = source.where(F.length("text") <= block_chars).mapInArrow(tidy(whole), shape)
+    short = source.where(F.length("text") <= block_chars).mapInArrow(tidy(whole, RankTokenizer), shape)
 
     # Rows equal in id and text are encoded once and counted; the group's columns name a long text from here on.
     name = ["id", "h1", "h2", "copies"]
@@ -117,7 +117,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(heads, pa.list_(pa.int32())), pa.array(tails, pa.list_(pa.int32()))], [*batch.schema.names, "heads", "tails"])
 
     plain = f"id {id_type}, h1 long, h2 long, copies long"
-    found = blocks.repartition("id", "h1", "h2", "k").mapInArrow(tidy(pretokenise), f"{plain}, k int, at int, body string, heads array<int>, tails array<int>")
+    found = blocks.repartition("id", "h1", "h2", "k").mapInArrow(tidy(pretokenise, RankTokenizer), f"{plain}, k int, at int, body string, heads array<int>, tails array<int>")
     in_order = Window.partitionBy(*name).orderBy("k")
     # cut: the first boundary that this block and the one before share. A block without one joins its predecessor.
     cuts = found.withColumn("cut", F.when(F.col("k") == 0, F.lit(0)).otherwise(F.array_min(F.array_intersect("heads", F.lag("tails").over(in_order)))))
@@ -148,7 +148,7 @@ def encode(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
         row = {"id": None if pd.isna(ident) else ident, "n_tokens": n, "ids_sha256": ids_sha.hexdigest(), "decoded_sha256": raw_sha.hexdigest()} | ({"ids": every} if keep_ids else {})
         return pd.DataFrame([row] * int(pdf["copies"].iloc[0]))
 
-    by_part = between.select(*name, "part", "body").mapInArrow(tidy(encode_parts), f"{plain}, part long, ids binary")
+    by_part = between.select(*name, "part", "body").mapInArrow(tidy(encode_parts, RankTokenizer), f"{plain}, part long, ids binary")
     out = short.unionByName(by_part.groupBy(*name).applyInPandas(assemble, shape))
     return out.select(F.col("id").alias(id_col), "n_tokens", "ids_sha256", "decoded_sha256", *(["ids"] if keep_ids else []))
 

@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from malleon.llm.components import components
-from malleon.llm.runtime import row_key, scope, ship, stash, text_of, tidy
+from malleon.llm.runtime import local_rows, row_key, scope, ship, stash, text_of, tidy
 
 BITS, DISTANCE, SHINGLE, SEED = 64, 2, 3, 42
 HOT_BUCKET = 4_096
@@ -262,7 +262,7 @@ def links(nodes: DataFrame, distance: int = DISTANCE, hot_bucket: int = HOT_BUCK
             free = [b for b in range(BITS) if not used >> b & 1]
             groups = [free[g :: distance + 1] for g in range(distance + 1)]
             options += [(part, sub, _signed(sub % (1 << BITS) | sum(1 << b for b in g))) for g in groups if g]
-        finer = nodes.sparkSession.createDataFrame(options, "part int, sub_mask long, finer long")
+        finer = local_rows(nodes.sparkSession, options, "part int, sub_mask long, finer long")
         again = rows.join(hot, _BUCKET, "left_semi").join(F.broadcast(finer), ["part", "sub_mask"])
         rows = again.select("part", "key", F.col("finer").alias("sub_mask"), F.col("fp").bitwiseAND(F.col("finer")).alias("sub_key"), "role", "fp")
         rows = stash(rows, f"finer-{level}")

@@ -13,7 +13,7 @@ among the bins of its fill.
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -22,8 +22,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from malleon.llm.pieces import LibraryTokenizer, once
-from malleon.llm.runtime import ship, stash, text_of, tidy
+from malleon.llm.pieces import LibraryTokenizer
+from malleon.llm.runtime import local_rows, once, ship, stash, text_of, tidy
 
 CAPACITY, END_ID = 1024, 2
 #: A bin with at most this share of its room left is done in any round but the last.
@@ -110,10 +110,10 @@ def _merged_counts(bins: DataFrame, capacity: int, level: int, slice_bins: int)
             runs.append((size, below, below + n, first, offset))
             below += n
     spark = bins.sparkSession
-    ranked = sliced.join(F.broadcast(spark.createDataFrame(before, "fill long, slice int, before long")), ["fill", "slice"])
+    ranked = sliced.join(F.broadcast(local_rows(spark, before, "fill long, slice int, before long")), ["fill", "slice"])
     rank = F.row_number().over(Window.partitionBy("fill", "slice").orderBy("bin")).cast("long") - 1 + F.col("before")
     ranked = ranked.withColumn("rank", rank)
-    ranges = spark.createDataFrame(runs, "fill long, lo long, hi long, first long, offset long")
+    ranges = local_rows(spark, runs, "fill long, lo long, hi long, first long, offset long")
     placed = ranked.join(F.broadcast(ranges), "fill").where("rank >= lo AND rank < hi")
     parent = F.lit(level << 58) + F.col("first") + F.col("rank") - F.col("lo")
     return placed.select("bin", parent.alias("parent"), F.col("offset").alias("shift"), "fill")
@@ -122,7 +122,15 @@ def _merged_counts(bins: DataFrame, capacity: int, level: int, slice_bins: int)
 def tokenised_pieces(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
     """id, piece, start, length, ids_crc32 of every piece; a document of more than capacity ids is cut, its first piece takes the rest of the division."""
     ship(df.sparkSession)
-    id_type = df.schema[id_col].dataType.simpleString()
+    source = df.select(F.col(id_col).alias("id"), text_of(text_col).alias("text"))
+    return source.mapInArrow(tidy(_cutter(path, capacity, end_id), LibraryTokenizer), f"id {source.schema['id'].dataType.simpleString()}, {_PIECE}")
+
+
+_PIECE = "piece int, start long, length long, ids_crc32 long"
+
+
+def _cutter(path: str, capacity: int, end_id: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Gives the pieces of rows (id, text)."""
     end = np.array([end_id], "<u4").tobytes()
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,8 +149,7 @@ def tokenised_pieces(df: DataFrame, path: str, id_col: str = "doc_id", text_col:
                     crc.append(zlib.crc32(ids[4 * a : 4 * b]))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), *(pa.array(x, pa.int64()) for x in (start, length, crc))], ["id", "piece", "start", "length", "ids_crc32"])
 
-    source = df.select(F.col(id_col).alias("id"), text_of(text_col).alias("text"))
-    return source.mapInArrow(cut, f"id {id_type}, piece int, start long, length long, ids_crc32 long")
+    return cut
 
 
 def _numbered(fill: Iterable[int], level: int) -> np.ndarray:
@@ -157,12 +164,13 @@ def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text
     A null text is empty: one piece that holds the end id. Null ids stay null,
     repeated rows are packed each on its own, an empty table packs to nothing.
     """
-    pieces = tokenised_pieces(df, path, id_col, text_col, capacity, end_id)
-    id_type = pieces.schema["id"].dataType.simpleString()
+    ship(df.sparkSession)
+    source = df.select(F.col(id_col).alias("id"), text_of(text_col).alias("text"))
+    cut = _cutter(path, capacity, end_id)
     done_at = capacity - int(capacity * NEARLY_FULL)
 
     def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Packs each run of about PIECES_HELD pieces of the partition; its bins get numbers from a counter that goes on."""
+        """Cuts the partition's documents, in the same process, and packs each run of about PIECES_HELD pieces; its bins get numbers from a counter that goes on."""
         given = 0
         held: list[pa.RecordBatch] = []
 
@@ -176,14 +184,14 @@ def pack(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text
             held.clear()
             return t.combine_chunks().to_batches()
 
-        for batch in batches:
+        for batch in cut(batches):
             held.append(batch)
             if sum(x.num_rows for x in held) >= PIECES_HELD:
                 yield from flush()
         if sum(x.num_rows for x in held):
             yield from flush()
 
-    packed = stash(pieces.mapInArrow(tidy(first), f"id {id_type}, piece int, start long, length long, ids_crc32 long, bin long, at long, fill long"), "pack-0")
+    packed = stash(source.mapInArrow(tidy(first, LibraryTokenizer), f"id {source.schema['id'].dataType.simpleString()}, {_PIECE}, bin long, at long, fill long"), "pack-0")
     bins = packed.where((F.col("at") == 0) & (F.col("fill") < done_at)).select("bin", "fill")
     moves: list[DataFrame] = []
     open_bins, width = bins.agg(F.count(F.lit(1)), F.count_distinct(F.shiftright("bin", 34))).first()

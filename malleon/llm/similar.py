@@ -31,8 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from malleon.llm.near_dup import DISTANCE, LOWER, links, rooted, simhash_of
-from malleon.llm.pieces import once
-from malleon.llm.runtime import BATCH_ROWS, row_key, scope, ship, stash, text_of, tidy
+from malleon.llm.runtime import BATCH_ROWS, once, row_key, scope, ship, stash, text_of, tidy
 from malleon.llm.words import FACTOR, HashedWords, mix, rolled
 
 SHINGLE, SIMILARITY = 5, 0.8
@@ -329,7 +328,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
 
 def _classes(df: DataFrame, id_col: str, text_col: str, shingle: int, similarity: float, distance: int, cell_nodes: int, partners: int) -> DataFrame:
     source = _sources(df, id_col, text_col)
-    marked = stash(source.mapInArrow(tidy(_signed(shingle, similarity)), f"id {source.schema['id'].dataType.simpleString()}, {_SIGNED}"), "signed")
+    marked = stash(source.mapInArrow(tidy(_signed(shingle, similarity), HashedWords), f"id {source.schema['id'].dataType.simpleString()}, {_SIGNED}"), "signed")
 
     def with_sigs(rows: DataFrame) -> DataFrame:
         one = marked.groupBy(F.col("node").alias("y")).agg(F.first("sig").alias("sig"), F.first("bands").alias("bands"))
@@ -362,7 +361,7 @@ def _classes(df: DataFrame, id_col: str, text_col: str, shingle: int, similarity
     slices = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / partners).cast("int").alias("slices"))
     dealt = pairs.join(slices, "a").select("a", F.pmod(F.xxhash64(F.lit(13), "b"), "slices").cast("int").alias("s"), "b")
     meeting = dealt.select("a", "s", F.lit(False).alias("tail"), F.col("a").alias("y")).distinct().unionByName(dealt.select("a", "s", F.lit(True).alias("tail"), F.col("b").alias("y")))
-    met = with_text(stash(meeting, "meeting")).repartition("a", "s").sortWithinPartitions("a", "s", "tail").mapInArrow(tidy(_verified(shingle, similarity)), "a long, b long")
+    met = with_text(stash(meeting, "meeting")).repartition("a", "s").sortWithinPartitions("a", "s", "tail").mapInArrow(tidy(_verified(shingle, similarity), HashedWords), "a long, b long")
 
     followed = marked.select("node", F.explode(F.array_distinct("lead")).alias("a")).where("a <> node").select("a", F.col("node").alias("b"))
     linked = stash(followed.unionByName(met).distinct(), "linked")
@@ -375,7 +374,7 @@ def _classes(df: DataFrame, id_col: str, text_col: str, shingle: int, similarity
     if not cells.isEmpty():
         worth = with_sigs(cells).repartition(*_CELL).sortWithinPartitions(*_CELL, "y").mapInArrow(tidy(_worth(similarity)), "band int, x long, p int, q int, y long, root long")
         worth = stash(worth, "worth")
-        ties = with_text(with_sigs(worth)).repartition(*_CELL).sortWithinPartitions(*_CELL, "y").mapInArrow(tidy(_ties(shingle, similarity)), "a long, b long")
+        ties = with_text(with_sigs(worth)).repartition(*_CELL).sortWithinPartitions(*_CELL, "y").mapInArrow(tidy(_ties(shingle, similarity), HashedWords), "a long, b long")
         roots = rooted(nodes, linked.unionByName(stash(ties, "ties")))
     return stash(marked.join(roots.select(F.col("fp").alias("node"), "root"), "node").select("id", "key_id", "key_text", "root"), "classes", outer=True)
 

@@ -18,8 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from malleon.llm.pieces import LONGEST_CACHED, PATTERN, LibraryTokenizer, PieceCache, once, segments
-from malleon.llm.runtime import ship, text_of
+from malleon.llm.pieces import LONGEST_CACHED, PATTERN, LibraryTokenizer, PieceCache, segments
+from malleon.llm.runtime import once, ship, text_of
 
 #: Rows of the broadcast table; with pieces of at most LONGEST_CACHED characters it stays under 10 MB.
 TABLE_ROWS = 32_768

@@ -17,8 +17,9 @@ one table of weights for character triples; scoring needs that table only.
 from __future__ import annotations
 
 import re
+from array import array
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from itertools import combinations
 
@@ -27,15 +28,17 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from malleon.llm.runtime import ship, text_of, tidy
+from malleon.llm.runtime import local_rows, ship, text_of, tidy
 
 THRESHOLD = 0.7
 #: The bounded sample that the classifier is fitted on: labelled texts of each class, in order of a hash of the id.
 TRAIN_TOXIC, TRAIN_OTHER = 1_500, 3_000
 #: Bytes of a training text at most, so that what the fitting task gathers is bounded in bytes too; longer labelled texts teach nothing.
 TRAIN_BYTES = 1 << 15
-#: Words whose margins a worker process keeps.
+#: Words whose margins a task keeps.
 WORDS_KEPT = 500_000
+#: Rows that the machine is trained on at a time, so that no copy of all is made.
+BLOCK = 4_096
 LANDMARKS = 320
 WIDTH, DECAY, SPAN = 8, 0.6, 5
 #: Units taken from a toxic training text at most, and the least log likelihood ratio of a suspicious stretch.
@@ -171,17 +174,29 @@ def _text_units(text: str) -> set[str]:
     return out
 
 
+def _whitened(units: list[str], marks: list[str], whiten: np.ndarray) -> np.ndarray:
+    """The units' kernel values with the landmarks, whitened, and a last column of ones for the bias."""
+    out = np.ones((len(units), whiten.shape[1] + 1))
+    for at in range(0, len(units), BLOCK):
+        out[at : at + BLOCK, :-1] = kernel(units[at : at + BLOCK], marks) @ whiten
+    return out
+
+
 def _svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 30) -> np.ndarray:
-    """Linear support vector machine with squared hinge loss, by Newton steps; the last weight is the bias."""
-    x = np.concatenate([x, np.ones((len(x), 1), x.dtype)], axis=1).astype(np.float64)
+    """Linear support vector machine with squared hinge loss, by Newton steps; the last weight is the bias. x, whose last column is ones, is used up."""
     root = np.sqrt(cost)
     x *= root[:, None]
     y = y * root
     w = np.zeros(x.shape[1])
     for _ in range(rounds):
-        inside = y * (x @ w) < cost
-        xs = x[inside]
-        fresh = np.linalg.solve(np.eye(len(w)) + xs.T @ xs, xs.T @ y[inside])
+        inside = np.flatnonzero(y * (x @ w) < cost)
+        gram, right = np.eye(len(w)), np.zeros(len(w))
+        for at in range(0, len(inside), BLOCK):
+            i = inside[at : at + BLOCK]
+            xs = x[i]
+            gram += xs.T @ xs
+            right += xs.T @ y[i]
+        fresh = np.linalg.solve(gram, right)
         if np.abs(fresh - w).max() < 1e-6:
             break
         w = fresh
@@ -213,18 +228,28 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
     number: dict[str, int] = {}
     per_text = [np.array([number.setdefault(u, len(number)) for u in sorted(_text_units(t))], np.int32) for t in texts]
     names = list(number)
+    del number
+    if not names:
+        return flat
     n_bad, n_good = int(y.sum()), int(len(y) - y.sum())
     # How surely a stretch of STRETCH characters occurs oftener in toxic texts (a log likelihood ratio); a unit is as suspicious as its worst stretch.
     stretch: dict[str, int] = {}
-    of_unit = [[stretch.setdefault(u[i : i + STRETCH], len(stretch)) for i in range(max(1, len(u) - STRETCH + 1))] for u in names]
-    seen = np.zeros((2, len(stretch)))
+    found, ends = array("i"), array("q", [0])
+    for u in names:
+        found.extend([stretch.setdefault(u[i : i + STRETCH], len(stretch)) for i in range(max(1, len(u) - STRETCH + 1))])
+        ends.append(len(found))
+    stretches, of_unit, begin = len(stretch), np.frombuffer(found, np.int32), np.frombuffer(ends, np.int64)[:-1]
+    del stretch
+    many = np.diff(begin, append=len(of_unit))
+    seen = np.zeros((2, stretches))
     for units, label in zip(per_text, y.tolist(), strict=True):
-        seen[label][list({g for u in units.tolist() for g in of_unit[u]})] += 1
+        k = many[units]
+        seen[label][np.unique(of_unit[np.repeat(begin[units] - np.cumsum(k) + k, k) + np.arange(k.sum())])] += 1
     share_bad, n = n_bad / len(y), seen.sum(0)
     log_part = lambda k, p: np.where(k > 0, k * np.log(np.maximum(k, 1e-9) / np.maximum(n, 1) / p), 0.0)
     ratio = np.where(seen[1] > share_bad * n, log_part(seen[1], share_bad) + log_part(seen[0], 1 - share_bad), -1.0)
-    suspicion = np.array([max(ratio[g]) for g in of_unit])
-    sure = max(SURE, float(np.log(len(stretch))))
+    suspicion = np.maximum.reduceat(ratio[of_unit], begin)
+    sure = max(SURE, float(np.log(stretches)))
 
     def worst(of: np.ndarray) -> list[tuple[int, float]]:
         """Each text's worst unit, -1 for none, by a value for each unit."""
@@ -256,7 +281,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = LANDMARKS, seed: i
         units = [*bad, *base, *hard]
         sign = np.array([1.0] * len(bad) + [-1.0] * (len(units) - len(bad)))
         cost = np.where(sign > 0, min(40.0, 4.0 * (len(units) - len(bad)) / len(bad)), np.array([4.0] * (len(bad) + len(base)) + [4.0 + 4.0 * n for n in hard.values()]))
-        w = _svm(kernel([names[u] for u in units], marks) @ whiten, sign, cost)
+        w = _svm(_whitened([names[u] for u in units], marks, whiten), sign, cost)
         alpha = whiten @ w[:-1]
         weights = np.zeros(_SYMBOLS**3)
         for j in range(len(marks)):
@@ -284,7 +309,7 @@ def training_table(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
     known = known.join(short.select(F.col(id_col).alias("key")), "key", "left_semi")
     part = lambda label, n: known.where(F.col("toxic") == label).orderBy(F.xxhash64("key"), "key").limit(n)
     chosen = part(1, toxic).unionByName(part(0, other)).collect()  # at most toxic + other rows
-    table = docs.sparkSession.createDataFrame(chosen, known.schema)
+    table = local_rows(docs.sparkSession, chosen, known.schema)
     rows = short.select(F.col(id_col).alias("key"), text_of(text_col).alias("text")).join(F.broadcast(table), "key")
     return rows.orderBy(F.xxhash64("key"), "key", "text").limit(2 * (toxic + other)).select("text", "toxic")
 
@@ -304,7 +329,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = sorted((toxic, text) for b in batches for text, toxic in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
-        model = fit([t for _, t in rows], [y for y, _ in rows])
+        labels, texts = [y for y, _ in rows], [t for _, t in rows]
+        del rows
+        model = fit(texts, labels)
         yield pa.RecordBatch.from_pylist([{"weights": model.weights.tobytes(), "bias": model.bias, "knots": model.knots.tolist(), "levels": model.levels.tolist()}])
 
     learnt = training_table(docs, labels, id_col, text_col).repartition(1).mapInArrow(tidy(run), "weights binary, bias double, knots array<double>, levels array<double>").collect()
@@ -314,26 +341,16 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     return Model(np.frombuffer(row.weights, np.float32), row.bias, np.array(row.knots), np.array(row.levels))
 
 
-def _scored(model: Model, spark) -> callable:
+def _scored(model: Model, spark) -> Callable[[], Callable[[pa.Array], list[float]]]:
+    """What gives each task a scorer of its own. Spark hands tasks to idle workers in turn, so scorers that outlived their task would fill every worker of an executor."""
     ship(spark)
     shared = spark.sparkContext.broadcast(model)
 
-    def scores(texts: pa.Array) -> list[float]:
-        scorer = _scorer(shared)
-        return [scorer.model.score(m) for m in scorer.margins([t or "" for t in texts.to_pylist()])]
-
-    return scores
-
-
-_scorers: dict[int, Scorer] = {}
-
+    def task() -> Callable[[pa.Array], list[float]]:
+        scorer = Scorer(shared.value)
+        return lambda texts: [scorer.model.score(m) for m in scorer.margins([t or "" for t in texts.to_pylist()])]
 
-def _scorer(shared) -> Scorer:
-    """One for each broadcast model in a worker process; only the last is kept."""
-    if id(shared.value) not in _scorers:
-        _scorers.clear()
-        _scorers[id(shared.value)] = Scorer(shared.value)
-    return _scorers[id(shared.value)]
+    return task
 
 
 def classify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -342,10 +359,11 @@ def classify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
     A null text is empty; the empty text has the score of having no units. A null id
     is not held out. Repeated rows give repeated results; an empty table gives none.
     """
-    scores = _scored(model, df.sparkSession)
+    task = _scored(model, df.sparkSession)
     source = df.select(F.col(id_col).alias("id"), F.coalesce(held_out(F.col(id_col)), F.lit(False)).alias("held_out"), text_of(text_col).alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        scores = task()
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(scores(batch.column(2)), pa.float64())], ["id", "held_out", "score"])
 
@@ -355,9 +373,10 @@ def classify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
 
 def clean(df: DataFrame, model: Model, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """df without the rows whose text scores threshold or more; rows and columns are otherwise as they came."""
-    scores, at = _scored(model, df.sparkSession), df.columns.index(text_col)
+    task, at = _scored(model, df.sparkSession), df.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        scores = task()
         for batch in batches:
             yield batch.filter(pa.array([s < threshold for s in scores(batch.column(at))]))
 
